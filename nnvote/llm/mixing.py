@@ -10,7 +10,7 @@ below its cap if all before it were full.
 Documents of a source are ordered by a hash-random key. Whole epochs are taken as
 long as the target covers the source, the last, partial epoch ends exactly at the
 budget. The running totals are distributed: the key's range is cut into slices of
-about slice_rows documents, slice totals are summed up per source over the small slice
+about slice_rows documents (5,000 by default), slice totals are summed up per source over the small slice
 table, and the remaining prefix is a window inside (source, slice) - so a source with
 a third of all rows is spread over as many tasks as it has slices.
 
@@ -60,7 +60,7 @@ def mix(
     share: float = 1.5,
     max_epochs: int = 2,
     seed: int = 7,
-    slice_rows: int = 20_000,
+    slice_rows: int = 5_000,
 ) -> DataFrame:
     """doc_id, source, size, source_size, target, taken: the words the mix takes of each document."""
     key = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
