@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, gathered, rolled, settled_starts, texts
+from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, rolled, settled_starts, texts
 
 #: Fixed value: average bytes of a line, from which bucket counts are planned.
 LINE_BYTES = 40
@@ -75,8 +75,9 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """doc_id, n_lines, n_removed, kept_sha256 and, with_text, kept_text (kept lines joined by \\n)."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    packs = source.mapInArrow(_windows(window, buckets_for(size // LINE_BYTES)), PACKED)
-    starts = gathered(settled_starts(packs, first_only=True, with_extra=True))
+    bits = buckets_for(size // LINE_BYTES)
+    packs = source.mapInArrow(_windows(window, bits), PACKED)
+    starts = settled_starts(packs, first_only=True, with_extra=True, bits=bits)
     schema = "doc_id long, n_lines long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)
 

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, gathered, rolled, settled_starts, texts
+from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, rolled, settled_starts, texts
 
 #: Perfect difference sets: period -> cover. Any difference modulo the period is one of two members.
 COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14, 16)}
@@ -115,8 +115,8 @@ def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     bits = buckets_for(size // WORD_BYTES // 3)
-    anchors = gathered(settled_starts(source.mapInArrow(_anchors(window, bits), PACKED), first_only=False, with_extra=False))
+    anchors = settled_starts(source.mapInArrow(_anchors(window, bits), PACKED), first_only=False, with_extra=False, bits=bits)
     windows = source.join(anchors, "doc_id", "left").mapInArrow(_windows(window, bits), PACKED)
-    starts = gathered(settled_starts(windows, first_only=True, with_extra=True))
+    starts = settled_starts(windows, first_only=True, with_extra=True, bits=bits)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)

@@ -16,15 +16,15 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 #: Occurrences a task gathers before it sends a pack (about 30 bytes each).
-PACK = 2_000_000
+PACK = 1_000_000
 #: Distinct tokens whose hashes a Python worker keeps.
-CACHE = 1_500_000
+CACHE = 300_000
 MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93], np.uint64)
 
 PACKED = "bucket long, keys binary, extra binary, ids binary, places binary, settled boolean"
+DEALT = "lot long, ids binary, places binary"
 STARTS = "doc_id long, starts binary"
 
 
@@ -90,7 +90,7 @@ class Packer:
         same = (keys[1:] == keys[:-1]) & (extra[1:] == extra[:-1])
         later = np.concatenate([[False], same])
         if self.first_only:
-            known, sent, tagged = later, ~later, np.zeros(len(ids), bool)
+            known, sent, tagged = later & _elsewhere(later, ids, places), ~later, np.zeros(len(ids), bool)
         else:
             known = later | np.concatenate([same, [False]])
             sent, tagged = ~later, known
@@ -105,9 +105,16 @@ class Packer:
             yield packed(int(bucket[lo]), keys[inside], extra[inside], ids[inside], places[inside], False)
 
 
+def _elsewhere(later: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.ndarray:
+    """Which occurrences are not the very place where their key's run begins (a repeated row is no second place)."""
+    start = np.flatnonzero(~later)
+    first = np.repeat(start, np.diff(np.append(start, len(later))))
+    return (ids != ids[first]) | (places != places[first])
+
+
 def packed(bucket: int, keys, extra, ids, places, settled: bool) -> pa.RecordBatch:
     if settled:  # nothing meets there: deal it out by its content
-        bucket = -1 - int(ids[0] & 0xFFFF)
+        bucket = -1 - int(ids[0] % 4096)
     columns = [pa.array([bucket], pa.int64()), *(pa.array([x.tobytes()], pa.binary()) for x in (keys, extra, runs(ids), places)), pa.array([settled])]
     return pa.RecordBatch.from_arrays(columns, names=["bucket", "keys", "extra", "ids", "places", "settled"])
 
@@ -123,17 +130,29 @@ def unrun(data: bytes) -> np.ndarray:
     return np.repeat(pairs[:, 0], pairs[:, 1])
 
 
-def per_document(ids: np.ndarray, places: np.ndarray) -> pa.Table:
-    """One row per document with its places as packed 32-bit integers."""
-    order = np.lexsort((places, ids))
+def dealt(ids: np.ndarray, places: np.ndarray, bits: int) -> pa.Table:
+    """Places packed by lot of documents: at most one row for each lot."""
+    lots = ((ids.view(np.uint64) * MULTIPLIERS[0]) >> np.uint64(64 - bits)).astype(np.int64)
+    order = np.lexsort((ids, lots))
+    ids, places, lots = ids[order], places[order], lots[order]
+    cuts = [0, *(np.flatnonzero(np.diff(lots)) + 1), len(lots)] if len(lots) else [0]
+    spans = list(zip(cuts[:-1], cuts[1:], strict=True))
+    columns = [pa.array([int(lots[lo]) for lo, _ in spans], pa.int64()), *(pa.array([f(x[lo:hi]).tobytes() for lo, hi in spans], pa.binary()) for f, x in ((runs, ids), (np.asarray, places)))]
+    return pa.Table.from_arrays(columns, names=["lot", "ids", "places"])
+
+
+def _per_document(group: pa.Table) -> pa.Table:
+    """One row per document of a lot with its places as packed 32-bit integers."""
+    ids = np.concatenate([unrun(x) for x in group.column("ids").to_pylist()])
+    places = np.concatenate([np.frombuffer(x, np.int32) for x in group.column("places").to_pylist()])
+    order = np.argsort(ids, kind="stable")
     ids, places = ids[order], places[order]
-    cuts = np.concatenate([[0], np.flatnonzero(np.diff(ids)) + 1, [len(ids)]]) if len(ids) else np.zeros(1, int)
-    docs = ids[cuts[:-1]]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(ids)) + 1, [len(ids)]]).astype(int)
     blobs = [places[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-    return pa.table({"doc_id": pa.array(docs, pa.int64()), "starts": pa.array(blobs, pa.binary())})
+    return pa.table({"doc_id": pa.array(ids[cuts[:-1]], pa.int64()), "starts": pa.array(blobs, pa.binary())})
 
 
-def _settle(first_only: bool, with_extra: bool):
+def _settle(first_only: bool, with_extra: bool, bits: int):
     def run(group: pa.Table) -> pa.Table:
         rows = group.to_pylist()
         done = [r for r in rows if r["settled"]]
@@ -150,7 +169,7 @@ def _settle(first_only: bool, with_extra: bool):
             same = (keys[1:] == keys[:-1]) & (extra[1:] == extra[:-1])
             later = np.concatenate([[False], same])
             if first_only:
-                hit = later
+                hit = later & _elsewhere(later, i, p) if len(p) else later
             elif len(p):
                 start = np.flatnonzero(~later)
                 size = np.diff(np.append(start, len(keys)))
@@ -159,19 +178,15 @@ def _settle(first_only: bool, with_extra: bool):
             else:
                 hit = later
             ids, places = np.concatenate([ids, i[hit]]), np.concatenate([places, p[hit]])
-        return per_document(ids, places)
+        return dealt(ids, places, bits)
 
     return run
 
 
-def settled_starts(packs: DataFrame, first_only: bool, with_extra: bool) -> DataFrame:
-    """(doc_id, starts): the places whose key occurs earlier (first_only) or elsewhere; a document may have several rows."""
-    return packs.groupBy("bucket").applyInArrow(_settle(first_only, with_extra), STARTS)
-
-
-def gathered(starts: DataFrame) -> DataFrame:
-    """One row per document with all its packs of places, in no order."""
-    return starts.groupBy("doc_id").agg(F.collect_list("starts").alias("starts"))
+def settled_starts(packs: DataFrame, first_only: bool, with_extra: bool, bits: int) -> DataFrame:
+    """(doc_id, starts): the places whose key occurs earlier (first_only) or elsewhere, one row per document that has any."""
+    lots = packs.groupBy("bucket").applyInArrow(_settle(first_only, with_extra, bits), DEALT)
+    return lots.groupBy("lot").applyInArrow(_per_document, STARTS)
 
 
 def texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[tuple[int | None, bytes, np.ndarray]]:
@@ -182,7 +197,7 @@ def texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[tuple[int | None,
         found = part.column("starts").to_pylist() if joined else [None] * part.num_rows
         rows = zip(part.column("doc_id").to_pylist(), part.column("text").cast(pa.binary()).to_pylist(), found, strict=True)
         for doc_id, text, packs in rows:
-            yield doc_id, text or b"", np.frombuffer(b"".join(packs or ()), np.int32)
+            yield doc_id, text or b"", np.frombuffer(packs or b"", np.int32)
 
 
 def covered(starts: np.ndarray, width: int, n: int) -> np.ndarray:
