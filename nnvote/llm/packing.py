@@ -18,6 +18,7 @@ gives no rows.
 
 from __future__ import annotations
 
+import struct
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
@@ -31,25 +32,85 @@ from nnvote.sources.storage import materialize
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 PACKED = PIECES + ", sequence_id long, offset long"
-#: Encoded pieces of text that a Python worker keeps.
-CACHE = 1_000_000
+#: Encodings that a Python worker keeps.
+CACHE = 700_000
+
+
+def _byte_letters() -> list[str]:
+    """The letter that stands for each byte in a byte-level vocabulary: printable Latin-1 for itself, others from U+0100 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return [chr(b) if b in plain else chr(256 + rest.index(b)) for b in range(256)]
+
+
+def merge_engine(model: dict):
+    """The vocabulary's merge table in the byte-pair engine of tiktoken, whose ranks then are the ids.
+
+    The end-of-word mark becomes the byte FF, which UTF-8 never holds: single letters
+    join it first, as their ids say. None if the vocabulary isn't of that kind.
+    """
+    import tiktoken
+
+    vocabulary, mark = model["vocab"], model["end_of_word_suffix"]
+    merged = [vocabulary["".join(m if isinstance(m, list) else m.split(" "))] for m in model["merges"]]
+    if model["type"] != "BPE" or not mark or merged != sorted(set(merged)):
+        return None
+    byte_of = {c: bytes([b]) for b, c in enumerate(_byte_letters())}
+    ranks = {}
+    for token, rank in vocabulary.items():
+        stem = token.removesuffix(mark)
+        if all(c in byte_of for c in stem):
+            ranks[b"".join(byte_of[c] for c in stem) + b"\xff" * (stem != token)] = rank
+    if len(ranks) != len(vocabulary) or any(bytes([b]) not in ranks for b in range(256)):
+        return None
+    return tiktoken._tiktoken.CoreBPE(ranks, {}, r"\S+")
 
 
 class Encoder(dict):
-    """Ids of a run of text without spaces, as little-endian unsigned 32-bit bytes."""
+    """Ids of a run of text without spaces, as little-endian unsigned 32-bit bytes.
+
+    Printable runs below U+0180 are lower-cased and split here by the vocabulary's own
+    pattern, and the merge table alone is applied to each pre-token; the rest, and what
+    might hold a special token, goes through the whole tokenizer. The ids are the same.
+    """
 
     def __init__(self, path: str):
+        import json
+
+        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        state = json.loads(self.tokenizer.to_str())
+        steps = [x["type"] for x in (state["normalizer"] or {}).get("normalizers", [])]
+        split = ((state["pre_tokenizer"] or {}).get("pretokenizers") or [{}])[0]
+        plain = steps == ["NFC", "Replace", "Lowercase"] and split.get("type") == "Split" and split["behavior"] == "Removed" and split["invert"]
+        engine = merge_engine(state["model"]) if plain else None
+        self.merge = engine and engine.encode_single_piece
+        self.findall = regex.compile(split["pattern"]["Regex"]).findall if engine else None
+
+    def piece(self, pretoken: str) -> list[int]:
+        return self.merge(pretoken.encode() + b"\xff")
 
     def __missing__(self, run: str) -> bytes:
         if len(self) >= CACHE:
             self.clear()
-        ids = self.tokenizer.encode(run, add_special_tokens=False).ids if run else []
-        value = self[run] = np.array(ids, "<u4").tobytes()
+        if self.merge is None or not run or not (run.isascii() or (max(run) < "\u0180" and "\u0130" not in run)):
+            ids = self.whole(run)
+        elif run.isalpha():  # letters alone are one pre-token
+            ids = self.merge(run.lower().encode() + b"\xff")
+        elif run[-1] in ",.;:!?" and run[:-1].isalpha():
+            ids = self.piece(run[:-1].lower()) + self.piece(run[-1])
+        elif run.isprintable() and "<|" not in run:
+            ids = [i for p in self.findall(run.lower()) for i in self.piece(p)]
+        else:
+            ids = self.whole(run)
+        value = self[run] = struct.pack(f"<{len(ids)}I", *ids)
         return value
 
+    def whole(self, run: str) -> list[int]:
+        return self.tokenizer.encode(run, add_special_tokens=False).ids
+
     def ids(self, text: str) -> bytes:
         return b"".join(map(self.__getitem__, text.replace("\n", " ").replace("\t", " ").split(" ")))
 
