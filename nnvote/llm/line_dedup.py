@@ -77,7 +77,7 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     bits = buckets_for(size // LINE_BYTES)
     packs = source.mapInArrow(_windows(window, bits), PACKED)
-    starts = settled_starts(packs, first_only=True, with_extra=True, bits=bits)
+    starts = settled_starts(packs, first_only=True, bits=bits)
     schema = "doc_id long, n_lines long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)
 

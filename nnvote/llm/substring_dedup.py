@@ -115,8 +115,8 @@ def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     bits = buckets_for(size // WORD_BYTES // 3)
-    anchors = settled_starts(source.mapInArrow(_anchors(window, bits), PACKED), first_only=False, with_extra=False, bits=bits)
+    anchors = settled_starts(source.mapInArrow(_anchors(window, bits), PACKED), first_only=False, bits=bits)
     windows = source.join(anchors, "doc_id", "left").mapInArrow(_windows(window, bits), PACKED)
-    starts = settled_starts(windows, first_only=True, with_extra=True, bits=bits)
+    starts = settled_starts(windows, first_only=True, bits=bits)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)

@@ -67,7 +67,9 @@ class Packer:
 
     With first_only, later occurrences of a key inside the pack are settled as repeated
     and only the earliest is sent; without, every occurrence whose key repeats inside
-    the pack is settled and one entry of it is sent without an id.
+    the pack is settled and one entry of it is sent without a place. Keys that only
+    preselect (not first_only) travel with 32 bits besides their bucket: since a bucket
+    holds some 400,000, one in ten thousand is preselected in vain at any size.
     """
 
     def __init__(self, bits: int, first_only: bool):
@@ -95,14 +97,19 @@ class Packer:
             known = later | np.concatenate([same, [False]])
             sent, tagged = ~later, known
         if known.any():
-            yield packed(0, keys[:0], extra[:0], ids[known], places[known], True)
+            by = np.flatnonzero(known)
+            by = by[np.argsort(ids[by], kind="stable")]
+            for lo in range(0, len(by), PACK // 4):
+                part = by[lo : lo + PACK // 4]
+                yield packed(0, keys[:0], extra[:0], ids[part], places[part], True)
         keys, extra, ids, places, tagged = keys[sent], extra[sent], ids[sent], places[sent], tagged[sent]
         places = np.where(tagged, -1, places).astype(np.int32)
         bucket = (keys >> np.uint64(64 - self.bits)).astype(np.int64)
         cuts = np.flatnonzero(np.diff(bucket)) + 1
         for lo, hi in zip([0, *cuts], [*cuts, len(bucket)], strict=True):
             inside = np.lexsort((places[lo:hi], ids[lo:hi])) + lo
-            yield packed(int(bucket[lo]), keys[inside], extra[inside], ids[inside], places[inside], False)
+            own = keys[inside] if self.first_only else (keys[inside] << np.uint64(self.bits) >> np.uint64(32)).astype(np.uint32)
+            yield packed(int(bucket[lo]), own, extra[inside] if self.first_only else extra[:0], ids[inside], places[inside], False)
 
 
 def _elsewhere(later: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.ndarray:
@@ -115,19 +122,32 @@ def _elsewhere(later: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.nda
 def packed(bucket: int, keys, extra, ids, places, settled: bool) -> pa.RecordBatch:
     if settled:  # nothing meets there: deal it out by its content
         bucket = -1 - int(ids[0] % 4096)
-    columns = [pa.array([bucket], pa.int64()), *(pa.array([x.tobytes()], pa.binary()) for x in (keys, extra, runs(ids), places)), pa.array([settled])]
+    blobs = (keys.tobytes(), extra.tobytes(), steps(ids), narrow(places + 1))
+    columns = [pa.array([bucket], pa.int64()), *(pa.array([x], pa.binary()) for x in blobs), pa.array([settled])]
     return pa.RecordBatch.from_arrays(columns, names=["bucket", "keys", "extra", "ids", "places", "settled"])
 
 
-def runs(ids: np.ndarray) -> np.ndarray:
-    """Run-length code of ids: value, count, value, count, ..."""
-    cuts = np.concatenate([[0], np.flatnonzero(np.diff(ids)) + 1, [len(ids)]])
-    return np.stack([ids[cuts[:-1]], np.diff(cuts)], axis=1).ravel().astype(np.int64) if len(ids) else ids
+def narrow(x: np.ndarray) -> bytes:
+    """Non-negative integers in the least of 1, 2, 4 or 8 bytes each, after a byte that says which."""
+    top = int(x.max()) if len(x) else 0
+    size = 1 if top < 1 << 8 else 2 if top < 1 << 16 else 4 if top < 1 << 32 else 8
+    return bytes([size]) + x.astype(f"<u{size}").tobytes()
 
 
-def unrun(data: bytes) -> np.ndarray:
-    pairs = np.frombuffer(data, np.int64).reshape(-1, 2)
-    return np.repeat(pairs[:, 0], pairs[:, 1])
+def widen(data: bytes) -> np.ndarray:
+    return np.frombuffer(data, f"<u{data[0]}", offset=1).astype(np.int64)
+
+
+def steps(ids: np.ndarray) -> bytes:
+    """Ascending ids as their first and the steps between them."""
+    return ids[:1].astype("<i8").tobytes() + narrow(np.diff(ids).view(np.uint64))
+
+
+def unstep(data: bytes) -> np.ndarray:
+    if not data[8:]:
+        return np.zeros(0, np.int64)
+    with np.errstate(over="ignore"):
+        return np.cumsum(np.concatenate([np.frombuffer(data, "<i8", 1), widen(data[8:])]))
 
 
 def dealt(ids: np.ndarray, places: np.ndarray, bits: int) -> pa.Table:
@@ -137,14 +157,14 @@ def dealt(ids: np.ndarray, places: np.ndarray, bits: int) -> pa.Table:
     ids, places, lots = ids[order], places[order], lots[order]
     cuts = [0, *(np.flatnonzero(np.diff(lots)) + 1), len(lots)] if len(lots) else [0]
     spans = list(zip(cuts[:-1], cuts[1:], strict=True))
-    columns = [pa.array([int(lots[lo]) for lo, _ in spans], pa.int64()), *(pa.array([f(x[lo:hi]).tobytes() for lo, hi in spans], pa.binary()) for f, x in ((runs, ids), (np.asarray, places)))]
+    columns = [pa.array([int(lots[lo]) for lo, _ in spans], pa.int64()), *(pa.array([f(x[lo:hi]) for lo, hi in spans], pa.binary()) for f, x in ((steps, ids), (narrow, places)))]
     return pa.Table.from_arrays(columns, names=["lot", "ids", "places"])
 
 
 def _per_document(group: pa.Table) -> pa.Table:
     """One row per document of a lot with its places as packed 32-bit integers."""
-    ids = np.concatenate([unrun(x) for x in group.column("ids").to_pylist()])
-    places = np.concatenate([np.frombuffer(x, np.int32) for x in group.column("places").to_pylist()])
+    ids = np.concatenate([unstep(x) for x in group.column("ids").to_pylist()])
+    places = np.concatenate([widen(x) for x in group.column("places").to_pylist()]).astype(np.int32)
     order = np.argsort(ids, kind="stable")
     ids, places = ids[order], places[order]
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(ids)) + 1, [len(ids)]]).astype(int)
@@ -152,18 +172,18 @@ def _per_document(group: pa.Table) -> pa.Table:
     return pa.table({"doc_id": pa.array(ids[cuts[:-1]], pa.int64()), "starts": pa.array(blobs, pa.binary())})
 
 
-def _settle(first_only: bool, with_extra: bool, bits: int):
+def _settle(first_only: bool, bits: int):
     def run(group: pa.Table) -> pa.Table:
         rows = group.to_pylist()
         done = [r for r in rows if r["settled"]]
         rest = [r for r in rows if not r["settled"]]
-        ids = np.concatenate([unrun(r["ids"]) for r in done] or [np.zeros(0, np.int64)])
-        places = np.concatenate([np.frombuffer(r["places"], np.int32) for r in done] or [np.zeros(0, np.int32)])
+        ids = np.concatenate([unstep(r["ids"]) for r in done] or [np.zeros(0, np.int64)])
+        places = np.concatenate([widen(r["places"]) for r in done] or [np.zeros(0, np.int64)]).astype(np.int32) - 1
         if rest:
-            keys = np.concatenate([np.frombuffer(r["keys"], np.uint64) for r in rest])
-            extra = np.concatenate([np.frombuffer(r["extra"], np.uint32) for r in rest]) if with_extra else np.zeros(len(keys), np.uint32)
-            i = np.concatenate([unrun(r["ids"]) for r in rest])
-            p = np.concatenate([np.frombuffer(r["places"], np.int32) for r in rest])
+            keys = np.concatenate([np.frombuffer(r["keys"], np.uint64 if first_only else np.uint32) for r in rest])
+            extra = np.concatenate([np.frombuffer(r["extra"], np.uint32) for r in rest]) if first_only else np.zeros(len(keys), np.uint32)
+            i = np.concatenate([unstep(r["ids"]) for r in rest])
+            p = np.concatenate([widen(r["places"]) for r in rest]).astype(np.int32) - 1
             order = np.lexsort((p, i, extra, keys)) if first_only else np.argsort(keys, kind="stable")
             keys, extra, i, p = keys[order], extra[order], i[order], p[order]
             same = (keys[1:] == keys[:-1]) & (extra[1:] == extra[:-1])
@@ -183,9 +203,9 @@ def _settle(first_only: bool, with_extra: bool, bits: int):
     return run
 
 
-def settled_starts(packs: DataFrame, first_only: bool, with_extra: bool, bits: int) -> DataFrame:
+def settled_starts(packs: DataFrame, first_only: bool, bits: int) -> DataFrame:
     """(doc_id, starts): the places whose key occurs earlier (first_only) or elsewhere, one row per document that has any."""
-    lots = packs.groupBy("bucket").applyInArrow(_settle(first_only, with_extra, bits), DEALT)
+    lots = packs.groupBy("bucket").applyInArrow(_settle(first_only, bits), DEALT)
     return lots.groupBy("lot").applyInArrow(_per_document, STARTS)
 
 
