@@ -254,13 +254,35 @@ def knn_scan(index: VoteIndex, queries: DataFrame, rules: Rules) -> DataFrame:
 
 
 def _cut(index: VoteIndex, queries: DataFrame, cut: DataFrame, need: int) -> DataFrame:
-    """Of the objects that qualify in the level of the cut, those up to the position where room is used up, ties included."""
-    qb = query_bids(index, queries)
-    buckets = bucket_positions(index.directory, qb, index)
+    """Of the objects that qualify in the level of the cut, those up to the position where room is used up, ties included.
+
+    Votes from below that level are a count; only buckets the level adds (the ring) get steps,
+    and only the postings of these objects are looked at."""
+    c = index.params.c
+    widths = F.when(F.lit(False), F.lit(0))
+    for j in range(index.base.levels + 1):
+        widths = widths.when(F.col("cut") == j, F.lit(c**j))
+    asked = cut.select("query_id", "cut").distinct()
+    ring = query_bids(index, queries).join(F.broadcast(asked), "query_id").withColumn("r", widths.cast("long"))
+    inner = F.greatest((F.col("r") / c).cast("long"), F.lit(1))
+    ring = ring.withColumn("lo", F.col("h") - F.pmod("h", "r")).withColumn("in_lo", F.when(F.col("r") > 1, F.col("h") - F.pmod(F.col("h"), inner)).otherwise(F.col("h") + 1))
+    ring = ring.withColumn("in_hi", F.when(F.col("r") > 1, F.col("in_lo") + inner - 1).otherwise(F.col("h"))).withColumn("hi", F.col("lo") + F.col("r") - 1)
+    ring = ring.select("query_id", "fn", "h", "lo", "hi", "in_lo", "in_hi")
+    inside = F.col("bid").between(F.col("in_lo"), F.col("in_hi"))
+    dirs = index.directory.select("fn", "bid").join(F.broadcast(ring), "fn").filter(F.col("bid").between(F.col("lo"), F.col("hi")) & ~inside)
+    left, gap = F.col("bid") < F.col("h"), F.abs(F.col("bid") - F.col("h"))
+    r = F.row_number().over(Window.partitionBy("query_id", "fn", "left").orderBy("gap"))
+    whole = Window.partitionBy("query_id", "fn")
+    dirs = dirs.withColumn("left", left).withColumn("gap", gap).withColumn("r", r).withColumn("nl", F.count_if("left").over(whole)).withColumn("n", F.count("*").over(whole))
+    other = F.when(F.col("left"), F.least(F.col("r") - 1, F.col("n") - F.col("nl"))).otherwise(F.least("r", "nl"))
+    step = F.when(F.col("gap") == 0, 1).otherwise(F.col("r") + other)
+    steps = dirs.select("query_id", "fn", "bid", (step * STEP + F.col("fn")).alias("pos"))
     rows = postings_of(index.signatures.join(cut.select("vec_id").distinct(), "vec_id", "left_semi"))
-    met = rows.join(cut, "vec_id").join(buckets.select("query_id", "fn", "bid", "level", "pos"), ["query_id", "fn", "bid"]).filter("level <= cut")
+    met = rows.join(cut.select("query_id", "vec_id", "dist2", "room"), "vec_id").join(F.broadcast(ring), ["query_id", "fn"]).filter(F.col("bid").between(F.col("lo"), F.col("hi")))
+    met = met.withColumn("pos", F.when(inside, F.lit(0).cast("long"))).select("query_id", "vec_id", "fn", "bid", "dist2", "room", "pos")
+    placed = met.filter("pos = 0").unionByName(met.filter("pos is null").drop("pos").join(steps, ["query_id", "fn", "bid"]).select(*met.columns))
     nth = F.row_number().over(Window.partitionBy("query_id", "vec_id").orderBy("pos"))
-    reached = met.withColumn("nth", nth).filter(F.col("nth") == need)
+    reached = placed.withColumn("nth", nth).filter(F.col("nth") == need)
     rank = F.rank().over(Window.partitionBy("query_id").orderBy("pos"))
     return reached.withColumn("place", rank).filter("place <= room").select("query_id", "vec_id", "dist2")
 
