@@ -29,6 +29,7 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -138,7 +139,7 @@ def scan(book: Codebook, codes: np.ndarray, queries: np.ndarray) -> np.ndarray:
 def vectors_of(column: pa.Array, d: int | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Indexes of the usable vectors and their rows in double precision."""
     column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
-    sizes = np.array([-1 if s is None else s for s in pa.compute.list_value_length(column).to_pylist()])
+    sizes = np.array([-1 if s is None else s for s in pc.list_value_length(column).to_pylist()])
     if d is None:
         usual = Counter(sizes[sizes > 0].tolist()).most_common(1)
         d = usual[0][0] if usual else 1
