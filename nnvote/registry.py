@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nnvote.plans import votes
+from nnvote.plans import relational, votes
 
 Query = Callable[[SparkSession, str], DataFrame]
-MODULES = (votes,)
+MODULES = (votes, relational)
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
