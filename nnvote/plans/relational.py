@@ -138,7 +138,7 @@ def rel_agg_distinct(spark, sf):
     return table(spark, sf, "lineitem").groupBy("l_suppkey").agg(F.count_distinct("l_partkey").alias("parts"), F.sum_distinct("l_quantity").cast("long").alias("quantities"))
 
 
-@query("rel_agg_conditional", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS done, count_if(o_totalprice > 100000) AS large, bool_or(o_totalprice > 499000) AS huge, bool_and(o_totalprice > 0) AS positive, arg_max(o_orderkey, (o_totalprice, o_orderkey)) AS dearest FROM orders GROUP BY o_orderpriority")
+@query("rel_agg_conditional", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS done, CAST(count_if(o_totalprice > 100000) AS BIGINT) AS large, bool_or(o_totalprice > 499000) AS huge, bool_and(o_totalprice > 0) AS positive, arg_max(o_orderkey, (o_totalprice, o_orderkey)) AS dearest FROM orders GROUP BY o_orderpriority")
 def rel_agg_conditional(spark, sf):
     return table(spark, sf, "orders").groupBy("o_orderpriority").agg(F.count_if(F.col("o_orderstatus") == "F").alias("done"), F.count_if(F.col("o_totalprice") > 100000).alias("large"), F.bool_or(F.col("o_totalprice") > 499000).alias("huge"), F.bool_and(F.col("o_totalprice") > 0).alias("positive"), F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("dearest"))
 
@@ -168,7 +168,7 @@ def rel_grouping_sets(spark, sf):
     return spark.sql("SELECT l_returnflag, l_shipmonth, count(*) AS n FROM __li GROUP BY GROUPING SETS ((l_returnflag), (l_shipmonth), ())")
 
 
-@query("rel_pivot", "SELECT user_id, count_if(event_type = 'click') AS click, count_if(event_type = 'purchase') AS purchase, count_if(event_type = 'view') AS view FROM events GROUP BY user_id")
+@query("rel_pivot", "SELECT user_id, CAST(count_if(event_type = 'click') AS BIGINT) AS click, CAST(count_if(event_type = 'purchase') AS BIGINT) AS purchase, CAST(count_if(event_type = 'view') AS BIGINT) AS view FROM events GROUP BY user_id")
 def rel_pivot(spark, sf):
     return table(spark, sf, "events").groupBy("user_id").pivot("event_type", ["click", "purchase", "view"]).count().fillna(0)
 
@@ -285,7 +285,7 @@ def rel_date_funcs(spark, sf):
     return table(spark, sf, "orders").select("o_orderkey", F.year(d).cast("long").alias("y"), F.month(d).cast("long").alias("m"), F.day(d).cast("long").alias("d"), F.date_trunc("month", d).cast("timestamp_ntz").alias("t"), F.datediff(d.cast("date"), F.lit("1995-01-01").cast("date")).cast("long").alias("days"), F.add_months(d.cast("date"), 2).alias("later"), F.date_format(d, "yyyy/MM").alias("f"))
 
 
-@query("rel_math_funcs", "SELECT p_partkey, floor(p_retailprice) AS f, ceil(p_retailprice) AS c, round(sqrt(p_retailprice), 6) AS s, round(ln(p_retailprice), 6) AS l, round(pow(p_size, 1.5), 6) AS p, abs(p_size - 25) AS a, sign(p_size - 25) AS g, greatest(p_size, 10) AS hi, least(p_size, 10) AS lo, p_size & 7 AS low_bits, p_size >> 2 AS shifted, xor(p_size, 5) AS flipped FROM part")
+@query("rel_math_funcs", "SELECT p_partkey, floor(p_retailprice) AS f, ceil(p_retailprice) AS c, round(sqrt(p_retailprice), 6) AS s, round(ln(p_retailprice), 6) AS l, round(pow(p_size, 1.5), 6) AS p, abs(p_size - 25) AS a, CAST(sign(p_size - 25) AS INT) AS g, greatest(p_size, 10) AS hi, least(p_size, 10) AS lo, p_size & 7 AS low_bits, p_size >> 2 AS shifted, xor(p_size, 5) AS flipped FROM part")
 def rel_math_funcs(spark, sf):
     p, n = F.col("p_retailprice"), F.col("p_size")
     return table(spark, sf, "part").select("p_partkey", F.floor(p).cast("double").alias("f"), F.ceil(p).cast("double").alias("c"), F.round(F.sqrt(p), 6).alias("s"), F.round(F.log(p), 6).alias("l"), F.round(F.pow(n, F.lit(1.5)), 6).alias("p"), F.abs(n - 25).alias("a"), F.signum(n - 25).cast("int").alias("g"), F.greatest(n, F.lit(10)).alias("hi"), F.least(n, F.lit(10)).alias("lo"), n.bitwiseAND(7).alias("low_bits"), F.shiftright(n, 2).alias("shifted"), n.bitwiseXOR(5).alias("flipped"))

@@ -248,7 +248,7 @@ def rank_ratio(spark, sf_dir):
     return metrics.rank_ratio(*_result_and_truth(spark, sf_dir)).withColumn("ratio", F.round("ratio", 6))
 
 
-@query("overall_ratio", _search_sql(3, _R) + _RATIO + "SELECT query_id, round(avg(ratio), 6) AS ratio, count_if(missing) AS n_missing, count_if(ratio IS NULL AND NOT missing) AS n_undefined FROM ratios GROUP BY query_id")
+@query("overall_ratio", _search_sql(3, _R) + _RATIO + "SELECT query_id, round(avg(ratio), 6) AS ratio, CAST(count_if(missing) AS BIGINT) AS n_missing, CAST(count_if(ratio IS NULL AND NOT missing) AS BIGINT) AS n_undefined FROM ratios GROUP BY query_id")
 def overall_ratio(spark, sf_dir):
     return metrics.overall_ratio(*_result_and_truth(spark, sf_dir)).withColumn("ratio", F.round("ratio", 6))
 

@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nnvote.plans import relational, votes
+from nnvote.plans import relational, streams, votes
 
 Query = Callable[[SparkSession, str], DataFrame]
-MODULES = (votes, relational)
+MODULES = (votes, relational, streams)
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
