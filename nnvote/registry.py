@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nnvote.plans import relational, streams, votes
+from nnvote.plans import relational, streams, votes, workloads
 
 Query = Callable[[SparkSession, str], DataFrame]
-MODULES = (votes, relational, streams)
+MODULES = (votes, relational, streams, workloads)
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
