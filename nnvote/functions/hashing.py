@@ -134,14 +134,23 @@ def delta_ranges(h: Column, r: int, c: int) -> Column:
     return F.filter(runs, lambda x: x["lo"] <= x["hi"])
 
 
+def meets(a: Column, b: Column, c: int, levels: int) -> Column:
+    """Whether two buckets fall together at the top level, and so at some level."""
+    return F.floor(a / float(c**levels)) == F.floor(b / float(c**levels))
+
+
+def levels_apart(a: Column, b: Column, c: int, levels: int) -> Column:
+    """How many of the levels below the top keep two buckets apart: since levels nest, that is where they meet if they
+    do. A flat sum that is evaluated once; doubles hold these integers exactly."""
+    apart = F.lit(0)
+    for j in range(levels):
+        apart = apart + (F.floor(a / float(c**j)) != F.floor(b / float(c**j))).cast("int")
+    return apart
+
+
 def meet_level(a: Column, b: Column, c: int, levels: int) -> Column:
     """Least level at which two buckets fall together; null if none up to the top."""
-    out = F.when(a == b, 0)
-    r = 1
-    for j in range(1, levels + 1):
-        r *= c
-        out = out.when((a - F.pmod(a, F.lit(r))) == (b - F.pmod(b, F.lit(r))), j)
-    return out
+    return F.when(meets(a, b, c, levels), levels_apart(a, b, c, levels))
 
 
 def meet_level_sql(a: str, b: str, c: int, levels: int) -> str:

@@ -25,9 +25,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from nnvote.functions.hashing import dist2, level_bid, matrix, meet_level, sign
+from nnvote.functions.hashing import dist2, level_bid, levels_apart, matrix, meets, sign
 from nnvote.operators.exact import collect_queries, squared, top_k
 from nnvote.operators.index import VoteIndex, postings_of
+from nnvote.sources.storage import materialize
 
 #: position = level * LEVEL + step * STEP + fn
 LEVEL, STEP = 10**14, 10**4
@@ -119,7 +120,8 @@ def bucket_positions(directory: DataFrame, q: DataFrame, index: VoteIndex, order
     """(query_id, fn, bid, n_obj, level, pos) of every non-empty bucket that meets the query's at some level.
 
     Windows run over directory rows of one query, function, level and side."""
-    met = directory.join(F.broadcast(q), "fn").withColumn("level", meet_level(F.col("bid"), F.col("h"), index.params.c, index.base.levels)).filter("level is not null")
+    pair = (F.col("bid"), F.col("h"), index.params.c, index.base.levels)
+    met = directory.join(F.broadcast(q), "fn").filter(meets(*pair)).withColumn("level", levels_apart(*pair))
     if order == "level":
         return met.select("query_id", "fn", "bid", "n_obj", "level", (F.col("level") * LEVEL).alias("pos"))
     ring = Window.partitionBy("query_id", "fn", "level")
@@ -158,13 +160,13 @@ def _within(pos, level_of, rules: Rules):
 
 
 def qualified_windows(index: VoteIndex, queries: DataFrame, rules: Rules) -> tuple[DataFrame, DataFrame]:
-    """(qualified objects with position and distance, bucket positions) over all levels."""
+    """(qualified objects with position and distance, bucket positions) over all levels, written once for their many readers."""
     q = query_bids(index, queries)
-    buckets = bucket_positions(index.directory, q, index, rules.order)
+    buckets = materialize(bucket_positions(index.directory, q, index, rules.order), "buckets")
     at = index.postings.join(buckets.select("query_id", "fn", "bid", "pos"), ["fn", "bid"])
     nth = F.row_number().over(Window.partitionBy("query_id", "vec_id").orderBy("pos"))
     reached = at.withColumn("nth", nth).filter(F.col("nth") == index.params.threshold(rules.criterion)).select("query_id", "vec_id", "pos")
-    return with_distance(index.vectors, queries, reached), buckets
+    return materialize(with_distance(index.vectors, queries, reached), "qualified"), buckets
 
 
 def knn_windows(index: VoteIndex, queries: DataFrame, rules: Rules) -> tuple[DataFrame, DataFrame]:
@@ -293,8 +295,6 @@ def knn_levels(index: VoteIndex, queries: DataFrame, rules: Rules) -> tuple[Data
     One round per level for all unfinished queries: C1 on entry, then only buckets that the
     wider radius adds are read, votes are added up, new qualifiers get their distance. Returns (result, trace of levels).
     """
-    from nnvote.sources.storage import materialize
-
     spark, c, need, extra = index.spark, index.params.c, index.params.threshold(rules.criterion), index.params.n_extra
     qb = materialize(query_bids(index, queries), "query-bids")
     active = [r[0] for r in queries.select("query_id").collect()]
