@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, sign
 from nnvote.operators.exact import top_k
 from nnvote.operators.search import with_distance
+from nnvote.plans.broadcasts import stated
 
 
 def compound_base(d: int, k: int, tables: int, t: int, w: float, radius: float = 1.0, seed: int = 0) -> FunctionBase:
@@ -45,6 +46,7 @@ class StaticTables:
 
     def colliding(self, queries: DataFrame, probes: int = 0) -> DataFrame:
         """(query_id, vec_id, tab): every collision. probes=1 also looks into keys one step off in one function."""
+        queries, _ = stated(queries)
         q = self.keys(queries.select(F.col("query_id").alias("vec_id"), "coords")).withColumnRenamed("vec_id", "query_id")
         if probes:
             moves = F.flatten(F.transform(F.sequence(F.lit(0), F.lit(self.k - 1)), lambda i: F.array(*[F.transform("key", lambda x, j: x + F.when(j == i, s).otherwise(0)) for s in (-1, 1)])))
@@ -136,6 +138,7 @@ class ZForest:
     def visited(self, queries: DataFrame, k: int, budget: int, distance_rule: bool = True) -> DataFrame:
         """(query_id, vec_id, llcp, dist2, place): entries by falling prefix length (ties: tree, id) until `budget` entries
         are read or, with the rule, until k of those read lie within the cell size that the current prefix stands for."""
+        queries, _ = stated(queries)
         q = self.points(queries.select(F.col("query_id").alias("vec_id"), "coords")).select(F.col("vec_id").alias("query_id"), "tree", F.col("g").alias("qg"))
         met = self.points(self.vectors).join(F.broadcast(q), "tree").select("query_id", "vec_id", "tree", self.llcp(F.col("g"), F.col("qg")).alias("llcp"))
         place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("llcp"), "tree", "vec_id"))
@@ -158,6 +161,7 @@ class ZForest:
 def median_rank_knn(vectors: DataFrame, queries: DataFrame, base: FunctionBase, k: int) -> DataFrame:
     """query_id, rank, vec_id, median_rank: objects ordered by the rank they reach on more than half of the projections,
     where a projection ranks objects by their gap to the query's."""
+    queries, _ = stated(queries)
     lines = F.broadcast(base.frame(vectors.sparkSession))
     p = vectors.crossJoin(lines).select("vec_id", "fn", dot(F.col("a"), F.col("coords")).alias("h"))
     q = queries.crossJoin(lines).select("query_id", "fn", dot(F.col("a"), F.col("coords")).alias("g"))

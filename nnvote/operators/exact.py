@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnvote.functions.hashing import dist2, matrix
+from nnvote.plans.broadcasts import stated
 
 RESULT = "query_id long, vec_id long, dist2 long"
 
@@ -23,14 +24,14 @@ def top_k(pairs: DataFrame, k: int) -> DataFrame:
 
 def knn_exact(vecs: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """Declarative form: the queries, a stated set, are the broadcast side of a nested-loop join."""
+    queries, _ = stated(queries)
     pairs = vecs.crossJoin(F.broadcast(queries.select("query_id", F.col("coords").alias("q"))))
     return top_k(pairs.select("query_id", "vec_id", dist2(F.col("coords"), F.col("q")).alias("dist2")), k)
 
 
 def collect_queries(queries: DataFrame, limit: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
     """Ids and coordinates of a query set of checked size."""
-    if (n := queries.count()) > limit:
-        raise ValueError(f"{n} queries: search them in blocks of {limit}")
+    queries, n = stated(queries, limit)
     t = queries.select("query_id", "coords").toArrow()
     return t.column(0).to_numpy(), matrix(t.column(1).combine_chunks()) if n else np.zeros((0, 1), np.int64)
 

@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 from nnvote.functions.hashing import dist2, level_bid, levels_apart, matrix, meets, sign
 from nnvote.operators.exact import collect_queries, squared, top_k
 from nnvote.operators.index import VoteIndex, postings_of
+from nnvote.plans.broadcasts import stated
 from nnvote.sources.storage import materialize
 
 #: position = level * LEVEL + step * STEP + fn
@@ -35,7 +36,8 @@ LEVEL, STEP = 10**14, 10**4
 
 
 def query_bids(index: VoteIndex, queries: DataFrame) -> DataFrame:
-    """(query_id, fn, h) for a query set (query_id, coords)."""
+    """(query_id, fn, h) for a query set (query_id, coords) of checked size: it is what later joins broadcast."""
+    queries, _ = stated(queries)
     signed = sign(queries.select(F.col("query_id").alias("vec_id"), "coords"), index.base)
     return signed.select(F.col("vec_id").alias("query_id"), F.posexplode("bids").alias("fn", "h"))
 

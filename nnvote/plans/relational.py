@@ -391,3 +391,37 @@ def rel_io_partitioned(spark, sf):
     path = f"{shared_dir(spark)}/nnvote-io-{uuid.uuid4().hex}"
     table(spark, sf, "orders").repartition("o_orderstatus").write.partitionBy("o_orderstatus").parquet(path)
     return spark.read.parquet(path).filter("o_orderstatus = 'F'").groupBy("o_orderstatus").agg(F.count("*").alias("n"))
+
+
+@query("rel_quantile_sketch", "SELECT l_returnflag, TRUE AS close FROM lineitem GROUP BY l_returnflag")
+def rel_quantile_sketch(spark, sf):
+    """Sketched median of the price per flag, within two hundredths of its rank."""
+    li = table(spark, sf, "lineitem").select("l_returnflag", "l_extendedprice")
+    mid = li.groupBy("l_returnflag").agg(F.percentile_approx("l_extendedprice", 0.5, 1000).alias("mid"))
+    ranks = li.join(F.broadcast(mid), "l_returnflag").groupBy("l_returnflag").agg(F.avg((F.col("l_extendedprice") <= F.col("mid")).cast("double")).alias("r"))
+    return ranks.select("l_returnflag", (F.abs(F.col("r") - 0.5) <= 0.02).alias("close"))
+
+
+@query("rel_bucketed_join", "SELECT count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey")
+def rel_bucketed_join(spark, sf):
+    """Both sides written in buckets of the key: the join needs no shuffle."""
+    names = [f"nnvote_b{uuid.uuid4().hex[:12]}" for _ in range(2)]
+    for name, source, key in ((names[0], "orders", "o_orderkey"), (names[1], "lineitem", "l_orderkey")):
+        table(spark, sf, source).select(key).write.bucketBy(4, key).sortBy(key).option("path", f"{shared_dir(spark)}/{name}").saveAsTable(name)
+    a, b = spark.table(names[0]), spark.table(names[1])
+    return a.hint("merge").join(b, a.o_orderkey == b.l_orderkey).agg(F.count("*").alias("n"))
+
+
+@query("rel_sample_by", "SELECT o_orderstatus, TRUE AS close FROM orders GROUP BY o_orderstatus")
+def rel_sample_by(spark, sf):
+    """Stratified sampling, seeded: the shares come out near what was asked for."""
+    o = table(spark, sf, "orders").select("o_orderstatus", "o_orderkey")
+    want = {"F": 0.5, "O": 0.3, "P": 0.4}
+    got = o.sampleBy("o_orderstatus", want, seed=3).groupBy("o_orderstatus").agg(F.count("*").alias("got"))
+    asked = F.create_map(*[F.lit(x) for kv in want.items() for x in kv])
+    return o.groupBy("o_orderstatus").agg(F.count("*").alias("n")).join(got, "o_orderstatus", "left").select("o_orderstatus", (F.abs(F.coalesce("got", F.lit(0)) / F.col("n") - F.try_element_at(asked, F.col("o_orderstatus"))) < 0.1).alias("close"))
+
+
+@query("rel_group_hint_rebalance", "SELECT o_orderstatus, count(*) AS n FROM orders GROUP BY o_orderstatus")
+def rel_group_hint_rebalance(spark, sf):
+    return table(spark, sf, "orders").hint("rebalance", "o_orderstatus").groupBy("o_orderstatus").agg(F.count("*").alias("n"))

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nnvote.functions import hashing, params
-from nnvote.operators import baselines, exact, metrics, search
+from nnvote.operators import api, baselines, exact, metrics, search
 from nnvote.operators.index import VoteIndex, directory_of, postings_of
 from nnvote.plans import duck
 from nnvote.sources import vectors
@@ -230,6 +230,40 @@ def knn_exact_join(spark, sf_dir):
     return exact.knn_exact(*sets(spark, sf_dir), K)
 
 
+@query("knn_join_transform", SQL["knn_lookahead_c3"])
+def knn_join_transform(spark, sf_dir):
+    index, queries = index_of(spark, sf_dir, 3)
+    return queries.transform(api.knn_join(index, K))
+
+
+@query("knn_complete", SQL["knn_lookahead_c3"])
+def knn_complete(spark, sf_dir):
+    """With a linear scan for queries that run out of buckets (none does here)."""
+    index, queries = index_of(spark, sf_dir, 3)
+    return api.knn_complete(index, queries, search.Rules(K))
+
+
+@query("votes_in_sql", _votes_sql(RADIUS[3], f" SELECT v.query_id, v.vec_id, v.votes FROM votes v WHERE v.votes >= {settings(3).strict}"))
+def votes_in_sql(spark, sf_dir):
+    """Counting and the frequency filter as SQL over the views."""
+    index, queries = index_of(spark, sf_dir, 3)
+    api.register_views(index, queries)
+    return spark.sql(f"""SELECT q.query_id, p.vec_id, count(*) AS votes FROM vote_postings p JOIN vote_queries q
+      ON p.fn = q.fn AND level_bid(p.bid, {RADIUS[3]}) = level_bid(q.h, {RADIUS[3]}) GROUP BY q.query_id, p.vec_id HAVING count(*) >= (SELECT strict_votes FROM vote_meta)""")
+
+
+_WHOLE = search.Rules(K, "lookahead", "level")
+
+
+@query("knn_table_function", _search_sql(3, _WHOLE) + f" SELECT query_id, rank, vec_id, dist2 FROM ({duck.top_k('kept', K)})")
+def knn_table_function(spark, sf_dir):
+    """A lateral join with the table function."""
+    index, queries = index_of(spark, sf_dir, 3)
+    api.register_knn_function(index)
+    queries.createOrReplaceTempView("__queries")
+    return spark.sql(f"SELECT q.query_id, t.rank, t.vec_id, t.dist2 FROM __queries q, LATERAL knn(q.coords, {K}) t")
+
+
 # measures
 
 _RATIO = f""", got AS ({duck.top_k('kept', K)}), {duck.exact(K)}, truth AS ({duck.top_k('exact', K)}),
