@@ -43,7 +43,7 @@ WIDTH = 21
 START, AGAIN, FIRST = 0, 1, 2
 SHAPES = 1 << 16
 MAX_WORDS = (1 << WIDTH) - SHAPES - FIRST
-CACHE = 1_000_000
+CACHE = 400_000
 SCORES = "doc_id long, lang string, n_tokens long, nll double"
 
 

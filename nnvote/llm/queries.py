@@ -58,6 +58,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_exact_dedup": exact_dedup.ORACLE,
+        "op3_substring_dedup": substring_dedup.ORACLE,
         "op4_source_mixing": mixing.ORACLE,
         "op9_line_dedup": line_dedup.ORACLE,
     }

@@ -120,3 +120,18 @@ def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     starts = settled_starts(windows, first_only=True, bits=bits)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)
+
+
+ORACLE = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents),
+s AS (SELECT doc_id, words, unnest(range(greatest(len(words) - 19, 0))) AS start FROM d),
+k AS (SELECT doc_id, start, md5(array_to_string(list_slice(words, start + 1, start + 20), ' ')) AS key FROM s),
+r AS (SELECT doc_id, start FROM k QUALIFY row_number() OVER (PARTITION BY key ORDER BY doc_id, start) > 1),
+g AS (SELECT doc_id, list(DISTINCT start + o) AS gone FROM r, range(20) t(o) GROUP BY doc_id),
+c AS (SELECT d.doc_id, d.words, list_sort(g.gone) AS gone FROM d LEFT JOIN g USING (doc_id)),
+e AS (SELECT doc_id, unnest(words) AS word, generate_subscripts(words, 1) - 1 AS place FROM c),
+m AS (SELECT DISTINCT r.doc_id, r.start + t.o AS place FROM r, range(20) t(o))
+SELECT c.doc_id, len(c.words) AS n_words, coalesce(len(c.gone), 0) AS n_removed,
+       sha256(coalesce((SELECT string_agg(e.word, ' ' ORDER BY e.place) FROM e LEFT JOIN m ON m.doc_id = e.doc_id AND m.place = e.place WHERE e.doc_id = c.doc_id AND m.place IS NULL), '')) AS kept_sha256
+FROM c
+"""
