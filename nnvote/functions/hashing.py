@@ -88,17 +88,19 @@ def matrix(column: pa.Array) -> np.ndarray:
     return flat.reshape(n, -1) if n else flat.reshape(0, 1)
 
 
-def sign(vecs: DataFrame, base: FunctionBase) -> DataFrame:
-    """(vec_id, bids) of (vec_id, coords): one Arrow pass, no shuffle."""
+def sign(vecs: DataFrame, base: FunctionBase, keep_coords: bool = False) -> DataFrame:
+    """(vec_id, bids) of (vec_id, coords), with coords if asked for: one Arrow pass, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 bids = base.bids(matrix(batch.column("coords")))
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, bids.size + 1, base.m), pa.int32()), pa.array(bids.ravel()))
-                yield pa.RecordBatch.from_arrays([batch.column("vec_id"), lists], names=["vec_id", "bids"])
+                own = {"vec_id": batch.column("vec_id"), "bids": lists} | ({"coords": batch.column("coords")} if keep_coords else {})
+                yield pa.RecordBatch.from_arrays(list(own.values()), names=list(own))
 
-    return vecs.select("vec_id", "coords").mapInArrow(run, "vec_id long, bids array<long>")
+    schema = "vec_id long, bids array<long>" + ", coords array<long>" * keep_coords
+    return vecs.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(run, schema)
 
 
 def dot(x: Column, y: Column) -> Column:

@@ -63,7 +63,7 @@ def register_knn_function(index: VoteIndex, name: str = "knn", limit: int = 100_
     lookahead threshold. For literals and small lateral joins; query frames go through knn()."""
     from pyspark.sql.functions import udtf
 
-    rows, n = stated(index.signatures.join(index.vectors, "vec_id"), limit)
+    rows, n = stated(index.objects, limit)
     table = rows.select("vec_id", "bids", "coords").toArrow().combine_chunks()
     ids = table.column(0).to_numpy()
     bids, coords = (matrix(table.column(i).combine_chunks()) for i in (1, 2))

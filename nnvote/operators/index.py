@@ -35,17 +35,25 @@ def directory_of(postings: DataFrame, page_entries: int = 4096 // ENTRY_BYTES) -
 
 @dataclass
 class VoteIndex:
-    """Frames of one index. path is None while nothing is written."""
+    """Frames of one index. path is None while nothing is written.
+
+    objects holds (vec_id, bids, coords) together, so that counting votes and judging distances is one scan; being
+    columnar, it also serves as the signatures alone and the vectors alone.
+    """
 
     vectors: DataFrame
-    signatures: DataFrame
+    objects: DataFrame
     base: FunctionBase
     params: VoteParams
     path: str | None = None
 
     @property
     def spark(self) -> SparkSession:
-        return self.signatures.sparkSession
+        return self.objects.sparkSession
+
+    @property
+    def signatures(self) -> DataFrame:
+        return self.objects.select("vec_id", "bids")
 
     @property
     def postings(self) -> DataFrame:
@@ -61,15 +69,13 @@ class VoteIndex:
     def over(cls, vectors: DataFrame, params: VoteParams, t: int, d: int, seed: int = 0) -> VoteIndex:
         """An index that exists as a plan only."""
         base = make_base(d, params.m, params.c, t, params.w, seed)
-        return cls(vectors, sign(vectors, base), base, params)
+        return cls(vectors, sign(vectors, base, keep_coords=True), base, params)
 
     def save(self, path: str, fn_groups: int = 16, parts: int | None = None) -> VoteIndex:
-        """Write signatures, postings (ranges of (fn, bid), partitioned by function group) and directory."""
+        """Write objects, postings (ranges of (fn, bid), partitioned by function group) and directory."""
         n = parts or int(self.spark.conf.get("spark.sql.shuffle.partitions"))
-        self.vectors.write.mode("overwrite").parquet(f"{path}/vectors")
-        self.signatures.write.mode("overwrite").parquet(f"{path}/signatures")
-        signatures = self.spark.read.parquet(f"{path}/signatures")
-        rows = postings_of(signatures).withColumn("fn_group", F.pmod("fn", F.lit(fn_groups)))
+        self.objects.write.mode("overwrite").parquet(f"{path}/objects")
+        rows = postings_of(self.spark.read.parquet(f"{path}/objects")).withColumn("fn_group", F.pmod("fn", F.lit(fn_groups)))
         rows.repartitionByRange(n, "fn_group", "fn", "bid", "vec_id").sortWithinPartitions("fn_group", "fn", "bid", "vec_id").write.mode("overwrite").partitionBy("fn_group").parquet(f"{path}/postings")
         directory_of(self.spark.read.parquet(f"{path}/postings")).write.mode("overwrite").parquet(f"{path}/directory")
         meta = {"params": asdict(self.params), "base": {"a": self.base.a.tolist(), "b": self.base.b.tolist(), "width": self.base.width, "c": self.base.c, "levels": self.base.levels, "seed": self.base.seed}, "version": 1}
@@ -81,15 +87,15 @@ class VoteIndex:
         meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
         b = meta["base"]
         base = FunctionBase(np.array(b["a"], np.int64), np.array(b["b"], np.int64), b["width"], b["c"], b["levels"], b["seed"])
-        return cls(spark.read.parquet(f"{path}/vectors"), spark.read.parquet(f"{path}/signatures"), base, VoteParams(**meta["params"]), path)
+        objects = spark.read.parquet(f"{path}/objects")
+        return cls(objects.select("vec_id", "coords"), objects, base, VoteParams(**meta["params"]), path)
 
     def append(self, vectors: DataFrame) -> VoteIndex:
         """Add rows under the same base; the directory is summed up again. stale() says when the base has become too small."""
         if self.path is None:
-            return VoteIndex(self.vectors.unionByName(vectors), self.signatures.unionByName(sign(vectors, self.base)), self.base, self.params)
-        signed = sign(vectors, self.base)
-        vectors.write.mode("append").parquet(f"{self.path}/vectors")
-        signed.write.mode("append").parquet(f"{self.path}/signatures")
+            return VoteIndex(self.vectors.unionByName(vectors), self.objects.unionByName(sign(vectors, self.base, keep_coords=True)), self.base, self.params)
+        signed = sign(vectors, self.base, keep_coords=True)
+        signed.write.mode("append").parquet(f"{self.path}/objects")
         groups = self.spark.read.parquet(f"{self.path}/postings").select(F.max("fn_group")).first()[0] + 1
         postings_of(signed).withColumn("fn_group", F.pmod("fn", F.lit(groups))).sortWithinPartitions("fn_group", "fn", "bid").write.mode("append").partitionBy("fn_group").parquet(f"{self.path}/postings")
         directory_of(self.spark.read.parquet(f"{self.path}/postings")).write.mode("overwrite").parquet(f"{self.path}/directory")
@@ -97,7 +103,7 @@ class VoteIndex:
 
     def compact(self, path: str) -> VoteIndex:
         """Rewrite all parts, appended ones included, as one sorted index at another path."""
-        return VoteIndex(self.vectors, self.signatures, self.base, self.params).save(path)
+        return VoteIndex(self.vectors, self.objects, self.base, self.params).save(path)
 
     def stale(self, n: int) -> bool:
         """Whether n objects ask for more functions than the base has."""

@@ -219,7 +219,7 @@ def _levels_kernel(shared, c: int, levels: int, need: int, first: int):
 
 
 def knn_scan(index: VoteIndex, queries: DataFrame, rules: Rules) -> DataFrame:
-    """The result of knn_windows in passes over signatures joined with vectors once.
+    """The result of knn_windows in passes over signatures and vectors, which lie side by side: no join, no shuffle of objects.
 
     Pass one leaves (query, level) counts only. The C2 cut's positions are computed for
     objects that qualify exactly in the level of the cut, from the functions meeting there.
@@ -230,8 +230,7 @@ def knn_scan(index: VoteIndex, queries: DataFrame, rules: Rules) -> DataFrame:
         return top_k(index.spark.createDataFrame([], "query_id long, vec_id long, dist2 long"), rules.k)
     qb = index.base.bids(q)
     shared = index.spark.sparkContext.broadcast((ids, q, qb))
-    both = index.signatures.join(index.vectors, "vec_id")
-    found = both.select("vec_id", "bids", "coords").mapInArrow(_levels_kernel(shared, c, levels, need, 1 if rules.c1 == "start" else 0), "query_id long, vec_id long, level int, dist2 long, ripe int")
+    found = index.objects.select("vec_id", "bids", "coords").mapInArrow(_levels_kernel(shared, c, levels, need, 1 if rules.c1 == "start" else 0), "query_id long, vec_id long, level int, dist2 long, ripe int")
     counts = found.groupBy("query_id", "level", "ripe").agg(F.count("*").alias("n")).collect()  # at most queries * levels^2 rows
     plan = []
     for query in ids.tolist():

@@ -17,15 +17,21 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def _file_system(spark: SparkSession, path: str):
+    return spark._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark._jsc.hadoopConfiguration())
+
+
 def materialize(df: DataFrame, name: str = "t") -> DataFrame:
     """Write df once as parquet in the shared folder and return a scan of it.
 
     It cuts the lineage like a reliable checkpoint, survives lost executors, is
-    columnar, and computes df once (Dataset.checkpoint computes it twice).
+    columnar, and computes df once (Dataset.checkpoint computes it twice). The files go
+    when the application ends, or with discard().
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/nnvote-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _file_system(spark, path).deleteOnExit(spark._jvm.org.apache.hadoop.fs.Path(path))
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -36,5 +42,4 @@ def discard(*tables: DataFrame) -> None:
         for file in df.inputFiles()[:1]:
             folder = file.rpartition("/")[0]
             if "/nnvote-" in folder:
-                path = spark._jvm.org.apache.hadoop.fs.Path(folder)
-                path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+                _file_system(spark, folder).delete(spark._jvm.org.apache.hadoop.fs.Path(folder), True)
