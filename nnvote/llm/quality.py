@@ -5,12 +5,14 @@ times in the training sample stands for its shape (runs of lower case, upper cas
 digits and each other sign), or for "again" if it repeats the word just before it, so
 that odd spelling, foreign signs and stuttering all cost probability.
 
-Training: trusted documents (label 1) are split by a hash of their id. Of one half the
-max_trusted documents of smallest hash are the training sample: the documented bound
-(default 4,000) on what the model is fitted on. The other half, whole, is held out for the
-thresholds. Trigram counts are summed in shards of the n-gram key; continuation counts,
-context totals and interpolated probabilities are joins and sums between these count
-tables, all in the cluster. What leaves it is the finished table of a bounded sample.
+Training: trusted documents (label 1) are split by a hash of their id: every fourth is
+training text, all others are held out for the thresholds, so both grow with the corpus.
+Trigram counts are summed in shards of the n-gram key; continuation counts, context
+totals and interpolated probabilities are joins and sums between these count tables,
+all in the cluster and over all training text. What scoring looks up is pruned: n-grams
+seen less often than a cutoff (2 at least) give their mass to the back-off weight of
+their context, which keeps the model normalised; the cutoff is the least power of two
+that leaves at most max_ngrams per order. That bounds the table every task holds.
 
 Scoring: a map over all whole documents. The log likelihood is drawn towards the trusted
 mean with the weight of prior_tokens tokens, so a text of three words isn't judged by
@@ -37,7 +39,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nnvote.plans.broadcasts import bounded
-from nnvote.sources.storage import materialize
+from nnvote.sources.storage import discard, materialize
 
 WIDTH = 21
 START, AGAIN, FIRST = 0, 1, 2
@@ -127,11 +129,13 @@ def _discounted(c: Column, d: list[float]) -> Column:
     return F.greatest(c - F.when(c == 1, d[0]).when(c == 2, d[1]).otherwise(d[2]), F.lit(0.0))
 
 
-def _contexts(counts: DataFrame, d: list[float]) -> DataFrame:
-    """Total and back-off weight of each context h, the n-gram without its last word."""
-    shares = [F.count_if(F.col("c") == 1) * d[0], F.count_if(F.col("c") == 2) * d[1], F.count_if(F.col("c") > 2) * d[2]]
+def _contexts(counts: DataFrame, d: list[float], keep: int) -> DataFrame:
+    """Total and back-off weight of each context h, the n-gram without its last word: what its kept n-grams leave over.
+    Contexts without kept n-grams back off with weight one and need no row."""
     h = F.shiftrightunsigned("g", WIDTH).alias("h")
-    return counts.groupBy(h).agg(F.sum("c").alias("t"), (shares[0] + shares[1] + shares[2]).alias("held")).select("h", "t", (F.col("held") / F.col("t")).alias("back"))
+    own = F.sum(F.when(F.col("c") >= keep, _discounted(F.col("c"), d)).otherwise(0.0)).alias("own")
+    totals = counts.groupBy(h).agg(F.sum("c").alias("t"), own, F.max("c").alias("top")).filter(F.col("top") >= keep)
+    return totals.select("h", "t", (1 - F.col("own") / F.col("t")).alias("back"))
 
 
 def _interpolated(counts: DataFrame, contexts: DataFrame, lower: DataFrame, d: list[float], bits: int) -> DataFrame:
@@ -141,8 +145,27 @@ def _interpolated(counts: DataFrame, contexts: DataFrame, lower: DataFrame, d: l
     return rows.select("g", (_discounted(F.col("c"), d) / F.col("t") + F.col("back") * F.col("q")).alias("p"))
 
 
-def train(texts: DataFrame, min_count: int = 3, max_words: int = 400_000) -> NgramModel | None:
-    """The model of a bounded frame of texts (column text)."""
+def _cutoff(counts: DataFrame, least: int, most: int) -> int:
+    """The least power of two (or `least`) that leaves at most `most` n-grams, from a histogram of some 60 rows."""
+    by = {r.e: r.n for r in counts.groupBy(F.floor(F.log2("c")).cast("int").alias("e")).agg(F.count("*").alias("n")).collect()}
+    if least == 1 and sum(by.values()) <= most:
+        return 1
+    e = max(1, (least - 1).bit_length())
+    while sum(n for x, n in by.items() if x >= e) > most:
+        e += 1
+    return 1 << e
+
+
+def _bigrams(c2: DataFrame, x2: DataFrame, p1: DataFrame, d2: list[float], keep: int) -> DataFrame:
+    """Probability of every bigram: kept ones interpolate, the others are their context's back-off."""
+    rows = c2.select("g", "c", F.shiftrightunsigned("g", WIDTH).alias("h"), F.col("g").bitwiseAND((1 << WIDTH) - 1).alias("s"))
+    rows = rows.join(x2, "h", "left").join(p1.select(F.col("g").alias("s"), F.col("p").alias("q")), "s")
+    own = F.when(F.col("c") >= keep, _discounted(F.col("c"), d2) / F.col("t")).otherwise(0.0)
+    return rows.select("g", "c", (own + F.coalesce("back", F.lit(1.0)) * F.col("q")).alias("p"))
+
+
+def train(texts: DataFrame, min_count: int = 3, max_words: int = 40_000, least: int = 2, max_ngrams: int = 1_500_000) -> NgramModel | None:
+    """The model of a frame of texts (column text). Words listed: at most max_words, the most frequent first."""
     word = F.explode(F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"))).alias("w")
     listed = texts.select(word).groupBy("w").count().filter(F.col("count") >= min_count).orderBy(F.desc("count"), "w").limit(min(max_words, MAX_WORDS))
     words = {r.w.encode(): FIRST + i for i, r in enumerate(listed.collect())}
@@ -155,24 +178,31 @@ def train(texts: DataFrame, min_count: int = 3, max_words: int = 400_000) -> Ngr
     n, total, held = c1.agg(F.count("*"), F.sum("c"), F.count_if(F.col("c") == 1) * d1[0] + F.count_if(F.col("c") == 2) * d1[1] + F.count_if(F.col("c") > 2) * d1[2]).first()
     floor = held / total / (2 * n + 1000)
     p1 = c1.select("g", (_discounted(F.col("c"), d1) / total + floor).alias("p"))
-    x2, x3 = _contexts(c2, d2), _contexts(c3, d3)
-    p2 = materialize(_interpolated(c2, x2, p1, d2, WIDTH), "kn-p2")
-    p3 = _interpolated(c3, x3, p2, d3, 2 * WIDTH)
+    keep2, keep3 = _cutoff(c2, least, max_ngrams), _cutoff(c3, least, max_ngrams)
+    x2, x3 = materialize(_contexts(c2, d2, keep2), "kn-x2"), materialize(_contexts(c3, d3, keep3), "kn-x3")
+    kept3 = c3.filter(F.col("c") >= keep3)
+    suffixes = kept3.select(F.col("g").bitwiseAND((1 << 2 * WIDTH) - 1).alias("g")).distinct()
+    p2 = materialize(_bigrams(c2.filter(F.col("c") >= keep2).unionByName(c2.filter(F.col("c") < keep2).join(suffixes, "g", "left_semi")), x2, p1, d2, keep2), "kn-p2")
+    p3 = _interpolated(kept3, x3, p2, d3, 2 * WIDTH)
     first = np.full(FIRST + len(words) + SHAPES, np.log(floor), np.float32)
     k1, v1 = _arrays(p1, "g", "p")
     first[k1] = v1
-    return NgramModel(words, first, float(np.log(floor)), *_arrays(p2, "g", "p"), *_arrays(x2, "h", "back"), *_arrays(p3, "g", "p"), *_arrays(x3, "h", "back"))
+    model = NgramModel(words, first, float(np.log(floor)), *_arrays(p2.filter(F.col("c") >= keep2), "g", "p"), *_arrays(x2, "h", "back"), *_arrays(p3, "g", "p"), *_arrays(x3, "h", "back"))
+    discard(c3, c2, c1, x2, x3, p2)
+    return model
 
 
 def _arrays(df: DataFrame, key: str, value: str) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted keys and log values of a table that the training sample bounds."""
-    t = df.select(key, F.log(value).cast("float").alias("v")).toArrow()
+    """Sorted keys and log values of a table that max_ngrams bounds (unigrams: the number of symbols)."""
+    t = df.select(key, F.log(F.greatest(F.col(value), F.lit(1e-30))).cast("float").alias("v")).toArrow()
     k, v = t.column(0).to_numpy(), t.column(1).to_numpy()
     order = np.argsort(k)
     return k[order], v[order]
 
 
 def _found(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    if not len(keys):
+        return np.zeros(len(wanted), np.int64), np.zeros(len(wanted), bool)
     at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
     return at, keys[at] == wanted
 
@@ -181,17 +211,21 @@ def log_probabilities(model: NgramModel, grams: np.ndarray) -> np.ndarray:
     """Natural log probability of the last word of each trigram."""
     grams, where = np.unique(grams, return_inverse=True)
     at, hit = _found(model.keys3, grams)
-    out = np.where(hit, model.third[at], 0.0)
+    out = np.zeros(len(grams))
+    out[hit] = model.third[at[hit]]
     rest = np.flatnonzero(~hit)
     if len(rest):
         g = grams[rest]
         at, seen = _found(model.contexts3, g >> WIDTH)
-        p = np.where(seen, model.back3[at], 0.0)
+        p = np.zeros(len(g))
+        p[seen] = model.back3[at[seen]]
         low = g & ((1 << 2 * WIDTH) - 1)
         at, hit = _found(model.keys2, low)
         ctx, seen = _found(model.contexts2, low >> WIDTH)
-        deeper = np.where(seen, model.back2[ctx], 0.0) + model.first[low & ((1 << WIDTH) - 1)]
-        out[rest] = p + np.where(hit, model.second[at], deeper)
+        q = model.first[low & ((1 << WIDTH) - 1)].astype(np.float64)
+        q[seen] += model.back2[ctx[seen]]
+        q[hit] = model.second[at[hit]]
+        out[rest] = p + q
     return out[where]
 
 
@@ -219,25 +253,29 @@ def classify(
     text_col: str = "text",
     lang_col: str = "lang",
     label_col: str = "quality",
-    max_trusted: int = 4_000,
+    held_out: int = 4,
+    max_ngrams: int = 1_500_000,
     quantile: float = 0.995,
     least_trusted: int = 200,
     prior_tokens: float = 10.0,
 ) -> DataFrame:
-    """doc_id, lang, n_tokens, perplexity, threshold, kept for every document."""
+    """doc_id, lang, n_tokens, perplexity, threshold, kept for every document. Of held_out trusted documents one is training text."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
     spark = docs.sparkSession
     trusted = labels.groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).alias("q")).filter("q = 1 and doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"))
     trusted = materialize(trusted, "trusted")
-    ids = trusted.filter(F.col("h") % 2 == 0).orderBy("h").limit(max_trusted).select("doc_id")
-    sample = materialize(source.join(F.broadcast(ids), "doc_id").select("text"), "trusted-texts")
-    model = train(sample)
+    training = F.pmod("h", F.lit(held_out)) == 0
+    ids = trusted.filter(training).select("doc_id")
+    ids, _ = bounded(ids, ids.count(), 48)
+    sample = materialize(source.join(ids, "doc_id", "left_semi").select("text"), "trusted-texts")
+    model = train(sample, max_ngrams=max_ngrams)
+    discard(sample)
     if model is None:
         nothing = F.lit(None).cast("double")
         return source.select("doc_id", "lang", F.lit(None).cast("long").alias("n_tokens"), nothing.alias("perplexity"), nothing.alias("threshold"), F.lit(True).alias("kept"))
     shared = spark.sparkContext.broadcast(model)
     scores = materialize(source.mapInArrow(_scored(shared), SCORES), "quality-scores")
-    held = scores.join(trusted.filter(F.col("h") % 2 != 0).select("doc_id"), "doc_id", "left_semi")
+    held = scores.join(trusted.filter(~training).select("doc_id"), "doc_id", "left_semi")
     held = materialize(held, "held-out")
     if held.isEmpty():
         held = scores

@@ -42,7 +42,7 @@ class Reference:
 
 @pytest.fixture(scope="module")
 def model(spark):
-    return quality.train(spark.createDataFrame([(t,) for t in TEXTS], "text string").repartition(3), min_count=3)
+    return quality.train(spark.createDataFrame([(t,) for t in TEXTS], "text string").repartition(3), min_count=3, least=1)
 
 
 def test_probabilities_equal_the_definitions(model):
@@ -56,15 +56,19 @@ def test_probabilities_equal_the_definitions(model):
         assert got == pytest.approx(want, abs=2e-5)
 
 
-def test_probabilities_sum_to_one(model):
+@pytest.mark.parametrize("how", [{"least": 1}, {"least": 2}, {"least": 1, "max_ngrams": 3}])
+def test_probabilities_sum_to_one(spark, how):
+    """Kept, pruned and unseen contexts alike: pruning hands mass to the back-off, it loses none."""
+    model = quality.train(spark.createDataFrame([(t,) for t in TEXTS], "text string"), min_count=3, **how)
     codes = quality.Codes(model.words)
-    every = np.array([quality.START, quality.AGAIN, *range(quality.FIRST, quality.FIRST + len(model.words) + quality.SHAPES)], np.int64)
-    for context in ("the cat", "b b", "never seen"):
+    every = np.arange(quality.FIRST + len(model.words) + quality.SHAPES, dtype=np.int64)
+    seen = np.flatnonzero(model.first > model.floor + 1e-3)
+    for context in ("the cat", "b b", "a b", "never seen", "mat the"):
         a, b = codes.symbols(context.encode()).tolist()[-2:]
-        grams = (np.int64(a) << 42) | (np.int64(b) << 21) | every
-        total = np.exp(quality.log_probabilities(model, grams)).sum()
-        seen = len({k for k in model.first.tolist()})
-        assert 0.9 < total < 1.1 + len(every) * math.exp(model.floor) and seen
+        p = np.exp(quality.log_probabilities(model, (np.int64(a) << 42) | (np.int64(b) << 21) | every))
+        unseen = len(every) - len(seen)
+        spare = p[np.setdiff1d(every, seen)][0]
+        assert p.sum() - unseen * spare + spare * (2 * len(seen) + 1000 - len(seen)) == pytest.approx(1, abs=2e-3)
 
 
 def test_held_out_labels(spark):
