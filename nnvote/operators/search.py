@@ -180,12 +180,16 @@ def knn_windows(index: VoteIndex, queries: DataFrame, rules: Rules) -> tuple[Dat
 
 
 def _trace(stops: DataFrame, kept: DataFrame, buckets: DataFrame, index: VoteIndex, rules: Rules) -> DataFrame:
-    """query_id, stop, level, n_candidates, buckets_read, postings_read."""
+    """query_id, stop, level, n_candidates, buckets_read, postings_read, and postings_recounted: what would be read if
+    every level counted all of its buckets again instead of those it adds."""
     n = kept.groupBy("query_id").agg(F.count("*").alias("n_candidates"))
-    read = buckets.join(F.broadcast(stops), "query_id").filter(_within(F.col("pos"), F.col("level"), rules)).groupBy("query_id").agg(F.count("*").alias("buckets_read"), F.sum("n_obj").alias("postings_read"))
+    last = F.when(F.col("stop") == "C1", F.col("c1") - (1 if rules.c1 == "start" else 0)).when(F.col("stop") == "C2", F.floor(F.col("c2") / LEVEL)).otherwise(index.base.levels)
+    read = buckets.join(F.broadcast(stops), "query_id").filter(_within(F.col("pos"), F.col("level"), rules)).withColumn("times", last - F.col("level") + 1)
+    sums = [F.count("*").alias("buckets_read"), F.sum("n_obj").alias("postings_read"), F.sum(F.col("n_obj") * F.col("times")).alias("postings_recounted")]
+    read = read.groupBy("query_id").agg(*sums)
     level = F.when(F.col("stop") == "C1", F.col("c1").cast("long")).when(F.col("stop") == "C2", F.floor(F.col("c2") / LEVEL)).otherwise(F.lit(index.base.levels).cast("long"))
     out = stops.join(n, "query_id", "left").join(read, "query_id", "left")
-    return out.select("query_id", "stop", level.cast("int").alias("level"), *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("n_candidates", "buckets_read", "postings_read")])
+    return out.select("query_id", "stop", level.cast("int").alias("level"), *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("n_candidates", "buckets_read", "postings_read", "postings_recounted")])
 
 
 def _levels_kernel(shared, c: int, levels: int, need: int, first: int):

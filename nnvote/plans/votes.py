@@ -206,7 +206,8 @@ def knn_first_neighbour(spark, sf_dir):
 _TRACE = """ SELECT s.query_id, s.stop, CAST(CASE s.stop WHEN 'C1' THEN s.c1 WHEN 'C2' THEN s.c2 // {level} ELSE {top} END AS INT) AS level,
   coalesce((SELECT count(*) FROM kept k WHERE k.query_id = s.query_id), 0) AS n_candidates,
   coalesce((SELECT count(*) FROM readb r WHERE r.query_id = s.query_id), 0) AS buckets_read,
-  CAST(coalesce((SELECT sum(n_obj) FROM readb r WHERE r.query_id = s.query_id), 0) AS BIGINT) AS postings_read FROM stops s"""
+  CAST(coalesce((SELECT sum(n_obj) FROM readb r WHERE r.query_id = s.query_id), 0) AS BIGINT) AS postings_read,
+  CAST(coalesce((SELECT sum(n_obj * (CASE s.stop WHEN 'C1' THEN s.c1 - 1 WHEN 'C2' THEN s.c2 // {level} ELSE {top} END - level + 1)) FROM readb r WHERE r.query_id = s.query_id), 0) AS BIGINT) AS postings_recounted FROM stops s"""
 
 
 for _criterion in ("strict", "lookahead"):

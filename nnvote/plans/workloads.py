@@ -74,7 +74,7 @@ def index_for(w: Workload, c: int, v: int = 100, width: float = 1.0, delta: floa
 
 
 def cost_of(trace: DataFrame) -> dict:
-    row = trace.agg(F.avg("buckets_read").alias("buckets"), F.avg("postings_read").alias("postings"), F.avg("n_candidates").alias("candidates"), F.count_if(F.col("stop") == "C1").alias("c1"), F.count_if(F.col("stop") == "C2").alias("c2")).first()
+    row = trace.agg(F.avg("buckets_read").alias("buckets"), F.avg("postings_read").alias("postings"), F.avg("postings_recounted").alias("recounted"), F.avg("n_candidates").alias("candidates"), F.count_if(F.col("stop") == "C1").alias("c1"), F.count_if(F.col("stop") == "C2").alias("c2")).first()
     return row.asDict()
 
 
@@ -115,7 +115,7 @@ def compare_methods(w: Workload, k: int, c: int = 3, v: int = 100, page_bytes: i
 
     index = index_for(w, c, v)
     answers = knn_scan(index, w.queries, Rules(k))
-    io = metrics.io_cost(index, w.queries, Rules(k), page).agg(F.avg("pages_total")).first()[0] if w.n * index.params.m * n_q <= 8_000_000 else None
+    io = metrics.io_cost(index, w.queries, Rules(k), page).agg(F.avg("pages_total")).first()[0] if w.n * index.params.m * n_q <= 3_000_000 else None
     add("vote", answers, io, index.params.m)
     key = ztree_key_length(w.n, w.d, page)
     for method, trees in (("ztree", 1), ("zforest", min(forest_size(w.n, w.d, page), 24))):
@@ -236,11 +236,9 @@ def w12(spark, sf, name="embeddings", queries=5, k=10):
     truth = materialize(knn_exact_scan(w.base, w.queries, k), "truth")
     for label, rules in (("default", Rules(k, "strict")), ("c1 at end", Rules(k, "strict", c1="end")), ("whole levels", Rules(k, "strict", "level")), ("lookahead", Rules(k))):
         result, trace = knn_windows(index, w.queries, rules)
-        t, work = materialize(trace, "trace"), cost_of(trace)
-        # without delta ranges a level reads everything inside it again: about c times less is new at each level
-        recount = t.agg(F.avg(F.col("postings_read") * (1 + 1 / (index.params.c - 1)))).first()[0]
-        rows.append((label, metrics.average_ratio(result, truth).first().ratio, work["buckets"], work["postings"], recount, work["candidates"]))
-    return spark.createDataFrame(rows, "rule string, ratio double, buckets double, postings double, postings_recounted_bound double, candidates double")
+        work = cost_of(trace)
+        rows.append((label, metrics.average_ratio(result, truth).first().ratio, work["buckets"], work["postings"], work["recounted"], work["candidates"]))
+    return spark.createDataFrame(rows, "rule string, ratio double, buckets double, postings double, postings_recounted double, candidates double")
 
 
 @query("w13_separate_queries")
