@@ -8,13 +8,18 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Folder of this process where the session names none.
+_own: list[str] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; where it is unset (tests, a laptop) a temporary folder."""
-    found = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getConf().get("spark.checkpoint.dir", "")
-    if not found:
-        found = tempfile.mkdtemp(prefix="nnvote-")
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found.rstrip("/")
+    """spark.checkpoint.dir of the session; where it is unset (tests, a laptop) a temporary folder of this process."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
+    if found:
+        return found.rstrip("/")
+    if not _own:
+        _own.append(tempfile.mkdtemp(prefix="nnvote-"))
+    return _own[0]
 
 
 def _file_system(spark: SparkSession, path: str):
