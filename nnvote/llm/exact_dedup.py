@@ -18,6 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nnvote.llm.rows import one_of_each, text_key, without_rows
 from nnvote.plans.broadcasts import bounded
 from nnvote.sources.storage import materialize
 
@@ -108,9 +109,18 @@ def _verdicts(rows: DataFrame, groups: DataFrame, n_groups: int, hot_rows: int,
 
 
 def without_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs whose document stays, with all their columns."""
-    lost = exact_dedup(docs, id_col, text_col).filter(~F.col("kept")).select(F.col("doc_id").alias("__lost"))
-    return docs.join(lost, docs[id_col].eqNullSafe(F.col("__lost")), "left_anti")
+    """One row of each group of equal texts, with all its columns: that of the text with most code points, then of
+    the smallest id (null first), then of the smallest text key. Texts are equal if 256 bits of them normalised are."""
+    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    points = F.length(F.coalesce("text", F.lit(""))).cast("long").alias("points")
+    hashed = source.select("doc_id", text_key().alias("key"), F.unhex(F.sha2(squeezed(F.col("text")), 256)).alias("sha"), points)
+    texts = materialize(hashed.groupBy("sha", "doc_id", "key", "points").agg(F.count("*").alias("n")), "exact-texts")
+    best = F.min(F.struct((-F.col("points")).alias("short"), "doc_id", "key")).alias("best")
+    groups = materialize(texts.groupBy("sha").agg(F.sum("n").alias("size"), best, F.min_by("n", F.struct(-F.col("points"), "doc_id", "key")).alias("n")).filter("size > 1"), "exact-groups")
+    side, _ = bounded(groups.select("sha", "best"), groups.count(), 128)
+    first = F.col("doc_id").eqNullSafe(F.col("best.doc_id")) & F.col("key").eqNullSafe(F.col("best.key"))
+    left = without_rows(docs, texts.join(side, "sha").filter(~first), id_col, text_col)
+    return one_of_each(left, groups.filter("n > 1").select("best.doc_id", "best.key"), id_col, text_col)
 
 
 ORACLE = r"""

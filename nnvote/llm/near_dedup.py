@@ -30,6 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nnvote.llm.components import connected_components
+from nnvote.llm.rows import one_of_each, text_key, without_rows
 from nnvote.sources.storage import materialize
 
 BITS = 64
@@ -62,7 +63,8 @@ def _fingerprints(width: int):
                 part = batch.slice(at, 512)
                 texts = part.column("text").cast(pa.binary()).to_pylist()
                 prints = np.array([fingerprint(t or b"", width) for t in texts], np.uint64)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(prints.view(np.int64))], names=["doc_id", "fp"])
+                own = [n for n in part.schema.names if n != "text"]
+                yield pa.RecordBatch.from_arrays([*map(part.column, own), pa.array(prints.view(np.int64))], names=[*own, "fp"])
 
     return run
 
@@ -167,15 +169,32 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return _labelled(prints, classes)
 
 
-def _labelled(prints: DataFrame, classes: DataFrame, parts: int = 32) -> DataFrame:
-    """Class of each document by its fingerprint. Fingerprint and salt are the join key, so that one
+def _spread(prints: DataFrame, classes: DataFrame, parts: int = 32) -> DataFrame:
+    """prints with the columns of classes by their fingerprint. Fingerprint and salt are the join key, so that one
     fingerprint of a third of all documents is dealt to many tasks; the class side has the (fp, salt) pairs that occur."""
     salted = prints.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(parts)))
     spread = salted.select("fp", "salt").distinct().join(classes, "fp")
-    return salted.join(spread, ["fp", "salt"]).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
-
-
-def without_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, radius: int = 3) -> DataFrame:
-    """The rows of docs whose id is the smallest of its component, with all their columns."""
-    lost = simhash_components(docs, id_col, text_col, width, radius).filter(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__lost"))
-    return docs.join(lost, docs[id_col].eqNullSafe(F.col("__lost")), "left_anti")
+    return salted.join(spread, ["fp", "salt"])
+
+
+def _labelled(prints: DataFrame, classes: DataFrame) -> DataFrame:
+    return _spread(prints, classes).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+def without_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, radius: int = 3, block_size: int = 4096) -> DataFrame:
+    """One row of each component, with all its columns: that of the smallest id (null last), then of the smallest text
+    key. Nodes are fingerprints, not ids, so null ids are linked like others and an id of two texts links nothing."""
+    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), text_key(text_col).alias("key"))
+    prints = materialize(source.mapInArrow(_fingerprints(width), "doc_id long, key binary, fp long"), "simhash")
+    own = F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "key")
+    nodes = materialize(prints.groupBy("fp").agg(F.min(own).alias("best"), F.count("*").alias("n")), "simhash-nodes")
+    labels = connected_components(near_links(nodes.select(F.col("fp").alias("node"), "fp"), radius, block_size))
+    member = nodes.join(labels.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "best", "n", F.coalesce("component", "fp").alias("component"))
+    member = materialize(member, "simhash-members")
+    heads = member.groupBy("component").agg(F.min("best").alias("head"), F.sum("n").alias("size")).filter("size > 1")
+    classes = materialize(member.join(heads, "component").select("fp", "head"), "simhash-heads")
+    judged = materialize(_spread(prints, classes).select("doc_id", "key", "head"), "simhash-judged")
+    first = F.col("doc_id").eqNullSafe(F.col("head.doc_id")) & (F.col("key") == F.col("head.key"))
+    left = without_rows(docs, judged.filter(~first), id_col, text_col)
+    repeated = judged.filter(first).groupBy("doc_id", "key").count().filter("count > 1")
+    return one_of_each(left, repeated, id_col, text_col)

@@ -38,6 +38,7 @@ import zlib
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nnvote.llm.rows import text_key
 from nnvote.plans.broadcasts import bounded
 from nnvote.sources.storage import discard, materialize
 
@@ -46,7 +47,7 @@ START, AGAIN, FIRST = 0, 1, 2
 SHAPES = 1 << 16
 MAX_WORDS = (1 << WIDTH) - SHAPES - FIRST
 CACHE = 400_000
-SCORES = "doc_id long, lang string, n_tokens long, nll double"
+SCORES = "doc_id long, lang string{}, n_tokens long, nll double"
 
 
 def shape(word: str, longest: int = 8) -> str:
@@ -241,7 +242,8 @@ def _scored(shared):
                 cost = np.concatenate([[0.0], np.cumsum(-log_probabilities(model, np.concatenate(grams)))]) if sizes.sum() else np.zeros(1)
                 ends = np.cumsum(sizes)
                 nll = cost[ends] - cost[ends - sizes]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("lang"), pa.array(sizes), pa.array(nll)], names=["doc_id", "lang", "n_tokens", "nll"])
+                own = [n for n in part.schema.names if n != "text"]
+                yield pa.RecordBatch.from_arrays([*map(part.column, own), pa.array(sizes), pa.array(nll)], names=[*own, "n_tokens", "nll"])
 
     return run
 
@@ -258,9 +260,14 @@ def classify(
     quantile: float = 0.995,
     least_trusted: int = 200,
     prior_tokens: float = 10.0,
+    keyed: bool = False,
 ) -> DataFrame:
-    """doc_id, lang, n_tokens, perplexity, threshold, kept for every document. Of held_out trusted documents one is training text."""
+    """doc_id, lang, n_tokens, perplexity, threshold, kept for every document, and key (rows.text_key) if keyed.
+    Of held_out trusted documents one is training text."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
+    own = ["doc_id", "lang"]
+    if keyed:
+        source, own = source.withColumn("key", text_key()), [*own, "key"]
     spark = docs.sparkSession
     trusted = labels.groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).alias("q")).filter("q = 1 and doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"))
     trusted = materialize(trusted, "trusted")
@@ -272,9 +279,9 @@ def classify(
     discard(sample)
     if model is None:
         nothing = F.lit(None).cast("double")
-        return source.select("doc_id", "lang", F.lit(None).cast("long").alias("n_tokens"), nothing.alias("perplexity"), nothing.alias("threshold"), F.lit(True).alias("kept"))
+        return source.select(*own, F.lit(None).cast("long").alias("n_tokens"), nothing.alias("perplexity"), nothing.alias("threshold"), F.lit(True).alias("kept"))
     shared = spark.sparkContext.broadcast(model)
-    scores = materialize(source.mapInArrow(_scored(shared), SCORES), "quality-scores")
+    scores = materialize(source.mapInArrow(_scored(shared), SCORES.format(", key binary" * keyed)), "quality-scores")
     held = scores.join(trusted.filter(~training).select("doc_id"), "doc_id", "left_semi")
     held = materialize(held, "held-out")
     if held.isEmpty():
@@ -286,11 +293,14 @@ def classify(
     everywhere = held.agg(level).first()[0]
     by_lang = held.groupBy("lang").agg(level, F.count("*").alias("n")).filter(F.col("n") >= least_trusted).select(F.col("lang").alias("l"), F.col("threshold").alias("t"))
     by_lang, _ = bounded(by_lang, by_lang.count(), 64)
-    out = scores.join(by_lang, F.col("lang").eqNullSafe(F.col("l")), "left").select("doc_id", "lang", "n_tokens", perplexity.alias("perplexity"), F.coalesce("t", F.lit(everywhere)).alias("threshold"))
+    out = scores.join(by_lang, F.col("lang").eqNullSafe(F.col("l")), "left").select(*own, "n_tokens", perplexity.alias("perplexity"), F.coalesce("t", F.lit(everywhere)).alias("threshold"))
     return out.withColumn("kept", F.col("perplexity") <= F.col("threshold"))
 
 
-def trusted_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
-    """The rows of docs that are kept, with all their columns."""
-    lost = classify(docs, labels, id_col, **how).filter(~F.col("kept")).select(F.col("doc_id").alias("__lost"))
-    return docs.join(lost, docs[id_col].eqNullSafe(F.col("__lost")), "left_anti")
+def trusted_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **how) -> DataFrame:
+    """The rows of docs that are kept, with all their columns. The verdict is the row's own: its text and language decide, not its id."""
+    lost = classify(docs, labels, id_col, text_col, lang_col, keyed=True, **how).filter(~F.col("kept")).select("doc_id", "lang", "key")
+    lost = materialize(lost.distinct(), "lost").select(F.col("doc_id").alias("__id"), F.col("lang").alias("__lang"), F.col("key").alias("__key"))
+    lost, _ = bounded(lost, lost.count(), 80)
+    own = text_key(text_col).eqNullSafe(F.col("__key")) & docs[id_col].eqNullSafe(F.col("__id")) & docs[lang_col].eqNullSafe(F.col("__lang"))
+    return docs.join(lost, own, "left_anti")
