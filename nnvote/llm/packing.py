@@ -3,9 +3,9 @@
 Documents become token ids with an end id appended; only what is longer than the
 capacity is cut, into full pieces and a rest. Full pieces are sequences of their own.
 The rest are dealt at random into lots of about lot_pieces; each lot is packed by best
-fit on falling lengths, then improved: underfull bins exchange one piece for one, two
-for one, or hand one over whenever that raises the sum of squared fills, which drives
-small bins towards empty. Lots lose at most part of one bin each.
+fit on falling lengths, then improved: of all pairs of underfull bins one gives one or two
+pieces for one or none of the other's until nothing raises the sum of squared fills, which
+drives small bins towards empty. Lots lose at most part of one bin each.
 
 Tokens: texts are split at spaces, line feeds and tabs, which the tokenizer's own rules
 never cross, and the ids of each piece between them are looked up in a bounded memory
@@ -165,53 +165,87 @@ def best_fit(lengths: list[int], capacity: int) -> list[list[int]]:
     return bins
 
 
-def local_search(bins: list[list[int]], lengths: list[int], capacity: int, rounds: int = 4, partners: int = 64) -> list[list[int]]:
+def local_search(bins: list[list[int]], lengths: list[int], capacity: int) -> list[list[int]]:
     """Raise the sum of squared fills by moves and swaps between underfull bins until none helps.
 
-    The emptiest bins are worked on first, each against the underfull bins around its
-    size of room; a bin that loses its last piece disappears. partners bounds the
-    effort for one bin in one round, not what may be packed.
+    Every underfull bin in turn, fullest first, takes one or two pieces of another for one
+    or none of its own, choosing among all other bins what raises the squares most. Passes
+    go on until one changes nothing. A bin that loses its last piece disappears.
     """
     fill = [sum(lengths[i] for i in b) for b in bins]
-    for _ in range(rounds):
-        open_bins = sorted((b for b in range(len(bins)) if 0 < fill[b] < capacity), key=lambda b: fill[b])
+    index = _Units(capacity)
+    for b, members in enumerate(bins):
+        if 0 < fill[b] < capacity:
+            index.add(b, fill[b], [lengths[i] for i in members])
+    changed = True
+    while changed:
         changed = False
-        for at, a in enumerate(open_bins):
-            for b in reversed(open_bins[at + 1 :][-partners:]):
-                if not bins[a]:
-                    break
-                if fill[b] < fill[a] or fill[b] == capacity:
-                    continue
-                changed |= _improve(bins, fill, lengths, a, b, capacity)
-        if not changed:
-            break
+        for b in sorted(index.sums, key=lambda b: (-fill[b], b)):
+            if b not in index.sums:
+                continue
+            index.remove(b, fill[b])
+            while found := _best_exchange(index, [lengths[i] for i in bins[b]], fill[b], capacity):
+                a, total, back = found
+                index.remove(a, fill[a])
+                there = _unit(bins[a], lengths, total)
+                _shift(bins, fill, lengths, a, b, there, [next(i for i in bins[b] if lengths[i] == back)] if back else [])
+                if fill[a]:
+                    index.add(a, fill[a], [lengths[i] for i in bins[a]])
+                changed = True
+            if fill[b] < capacity:
+                index.add(b, fill[b], [lengths[i] for i in bins[b]])
     return [b for b in bins if b]
 
 
-def _improve(bins, fill, lengths, a: int, b: int, capacity: int) -> bool:
-    """One change that shifts weight from the emptier bin a to the fuller bin b; any such shift raises the squares."""
-    room = capacity - fill[b]
-    out = sorted(bins[a], key=lambda i: -lengths[i])
-    for i in out:  # hand one over
-        if lengths[i] <= room:
-            return _shift(bins, fill, lengths, a, b, [i], [])
-    back = sorted(bins[b], key=lambda i: lengths[i])
-    best = (0, [], [])
-    for i in out:  # one for one
-        for j in back:
-            gain = lengths[i] - lengths[j]
-            if best[0] < gain <= room:
-                best = (gain, [i], [j])
-    for x in range(len(out)):  # two for one
-        for y in range(x + 1, len(out)):
-            for j in back:
-                gain = lengths[out[x]] + lengths[out[y]] - lengths[j]
-                if best[0] < gain <= room:
-                    best = (gain, [out[x], out[y]], [j])
-    return best[0] > 0 and _shift(bins, fill, lengths, a, b, best[1], best[2])
-
-
-def _shift(bins, fill, lengths, a, b, there, back) -> bool:
+class _Units:
+    """The underfull bins by the lengths they can give: of one of their pieces or of two together."""
+
+    def __init__(self, capacity: int):
+        self.givers: list[list[tuple[int, int]]] = [[] for _ in range(capacity + 1)]  # by length: sorted (fill, bin)
+        self.least = np.full(capacity + 1, capacity * 4, np.int64)  # by length: the least fill of a giver
+        self.sums: dict[int, list[int]] = {}
+
+    def add(self, b: int, fill: int, own: list[int]) -> None:
+        kinds, times = np.unique(own, return_counts=True)
+        x, y = np.triu_indices(len(kinds), 1)
+        self.sums[b] = np.unique(np.concatenate([kinds, kinds[x] + kinds[y], 2 * kinds[times > 1]])).tolist()
+        for n in self.sums[b]:
+            insort(self.givers[n], (fill, b))
+            self.least[n] = self.givers[n][0][0]
+
+    def remove(self, b: int, fill: int) -> None:
+        for n in self.sums.pop(b):
+            del self.givers[n][bisect_left(self.givers[n], (fill, b))]
+            self.least[n] = self.givers[n][0][0] if self.givers[n] else 4 * (len(self.least) - 1)
+
+
+def _best_exchange(index: _Units, own: list[int], fill: int, capacity: int) -> tuple[int, int, int] | None:
+    """Giver, length given and length given back (or 0) that raise the squares most; None if nothing does.
+    A gain g from a bin of fill f adds 2 g (fill - f + g) to them."""
+    room, best, found = capacity - fill, 0, None
+    gains = np.arange(1, room + 1)
+    for back in sorted({0, *own}) if room else ():
+        raised = gains * (fill - index.least[back + 1 : back + room + 1] + gains)
+        at = int(raised.argmax())
+        if raised[at] > best:
+            best, found = int(raised[at]), (index.givers[back + 1 + at][0][1], back + 1 + at, back)
+    return found
+
+
+def _unit(members: list[int], lengths: list[int], total: int) -> list[int]:
+    """One piece of this length, or two that have it together."""
+    seen: dict[int, int] = {}
+    for i in members:
+        if lengths[i] == total:
+            return [i]
+    for i in members:
+        if total - lengths[i] in seen:
+            return [seen[total - lengths[i]], i]
+        seen[lengths[i]] = i
+    raise ValueError(f"no unit of {total}")
+
+
+def _shift(bins, fill, lengths, a, b, there, back) -> None:
     for i in there:
         bins[a].remove(i)
         bins[b].append(i)
@@ -221,7 +255,6 @@ def _shift(bins, fill, lengths, a, b, there, back) -> bool:
     moved = sum(lengths[i] for i in there) - sum(lengths[j] for j in back)
     fill[a] -= moved
     fill[b] += moved
-    return True
 
 
 def _pack(capacity: int):

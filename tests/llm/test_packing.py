@@ -58,6 +58,37 @@ def test_search_empties_a_bin_that_best_fit_leaves():
     assert len(packing.local_search(start, lengths, 12)) == 3
 
 
+def test_search_finds_partners_behind_many_fuller_bins():
+    lengths = [44, 24, 24, 22, 21, 17, 8, 8, 6, 6] + [59] * 64
+    first = packing.best_fit(lengths, 60)
+    assert len(first) == 68
+    assert len(packing.local_search(first, lengths, 60)) == 67
+
+
+def helpful(bins, lengths, capacity):
+    """Some exchange of one or two pieces for one or none that raises the squared fills, by enumeration."""
+    for a in bins:
+        for b in bins:
+            fa, fb = (sum(lengths[i] for i in x) for x in (a, b))
+            out = [*((i,) for i in a), *((i, j) for i in a for j in a if i < j)]
+            for there in out if a is not b else []:
+                for back in [(), *((j,) for j in b)]:
+                    g = sum(lengths[i] for i in there) - sum(lengths[j] for j in back)
+                    if 0 < g <= capacity - fb and (fa - g) ** 2 + (fb + g) ** 2 > fa**2 + fb**2:
+                        return there, back
+    return None
+
+
+def test_search_ends_only_where_no_exchange_helps():
+    rng = random.Random(9)
+    for _ in range(60):
+        capacity = rng.choice([20, 60, 200])
+        lengths = [rng.randint(1, max(2, capacity * 2 // 3)) for _ in range(rng.randint(1, 40))]
+        last = packing.local_search(packing.best_fit(lengths, capacity), lengths, capacity)
+        assert sorted(i for b in last for i in b) == list(range(len(lengths)))
+        assert helpful(last, lengths, capacity) is None
+
+
 def check(rows, out, capacity=2048):
     texts = {}
     for i, t in rows:
