@@ -7,7 +7,7 @@ float64 products, SQL's 64-bit sums and any other order of summation agree bit f
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -47,6 +47,9 @@ class FunctionBase:
     def frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame([(i, [int(v) for v in self.a[i]], int(self.b[i])) for i in range(self.m)], "fn int, a array<long>, b long")
 
+    def first(self, m: int) -> FunctionBase:
+        return replace(self, a=self.a[:m], b=self.b[:m])
+
     def sql_values(self) -> str:
         """The base as rows (fn, a, b) for a WITH clause."""
         rows = ", ".join(f"({i}, [{', '.join(map(str, self.a[i]))}]::BIGINT[], {self.b[i]}::BIGINT)" for i in range(self.m))
@@ -62,13 +65,14 @@ def make_base(d: int, m: int, c: int, t: int, w: float = 1.0, seed: int = 0, off
     """m functions for coordinates of at most t in size (data and queries).
 
     Offsets are uniform over c^E * w ('exact': a whole number of top-level buckets for
-    every w) or c^E * w^2 ('squared'); both agree at w = 1.
+    every w) or c^E * w^2 ('squared'); both agree at w = 1. The first functions of a larger
+    base are those of a smaller one, so a base can grow with its table.
     """
-    rng = np.random.default_rng(seed)
+    rng, offsets = np.random.default_rng(seed), np.random.default_rng([seed, 1])
     e = max_level(t, d, c) if levels is None else levels
     span = float(c) ** e * (w if offset_rule == "exact" else w * w)
     a = np.rint(rng.standard_normal((m, d)) * (1 << BITS)).astype(np.int64)
-    b = np.floor(rng.random(m) * span * (1 << BITS)).astype(np.int64)
+    b = np.floor(offsets.random(m) * span * (1 << BITS)).astype(np.int64)
     check_headroom(t, d, int(np.abs(a).max(initial=1)), int(b.max(initial=0)))
     return FunctionBase(a, b, round(w * (1 << BITS)), c, e, seed)
 

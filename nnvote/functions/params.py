@@ -97,6 +97,17 @@ def derive_params(n: int, c: int, w: float = 1.0, delta: float = 0.01, v: int =
     return VoteParams(n, int(c), w, delta, v if beta is None else round(beta * n), share, p1, p2, z, alpha, math.ceil(max(near, far) - 1e-9))
 
 
+def planned(n: int, c: int, w: float = 1.0, delta: float = 0.01, v: int = 100) -> VoteParams:
+    """Parameters for n counted objects; v falls back to a tenth of n where n is too small for it."""
+    return derive_params(n, c, w, delta, v if n > 2 * v else max(1, n // 10))
+
+
+def query_cost(n: int, d: int, params: VoteParams, k: int) -> float:
+    """Modelled operations of one query: m hashes over d coordinates, at most n * m votes counted one by one, and the
+    distances of k + v candidates. With m of order log n this is d log n + n log n."""
+    return params.m * d + n * params.m + (k + params.n_extra) * d
+
+
 def lookahead_error(params: VoteParams, s_over_r: float) -> float:
     """Bound on missing an object whose level is s_over_r times the current radius under the lookahead threshold."""
     gap = collision_prob(s_over_r, params.w) - params.lookahead_exact / params.m

@@ -23,7 +23,7 @@ def knn_join(index: VoteIndex | DataFrame | StaticTables | ZForest, k: int, meth
 
     def run(queries: DataFrame) -> DataFrame:
         if method == "vote":
-            return knn(index, queries, Rules(k, how.get("criterion", "lookahead")), how.get("layout", "signatures"))
+            return knn(index, queries, Rules(k, how.get("criterion", "lookahead")), how.get("layout", "auto"))
         if method == "exact":
             return knn_exact_scan(index, queries, k)
         if method == "static":

@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from collections.abc import Iterator
+from dataclasses import dataclass, replace
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, sign
-from nnvote.operators.exact import top_k
+from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, matrix, sign
+from nnvote.operators.exact import collect_queries, top_k
 from nnvote.operators.search import with_distance
-from nnvote.plans.broadcasts import stated
+from nnvote.plans.broadcasts import bounded, stated
+from nnvote.sources.storage import materialize
 
 
 def compound_base(d: int, k: int, tables: int, t: int, w: float, radius: float = 1.0, seed: int = 0) -> FunctionBase:
@@ -26,62 +29,131 @@ def compound_base(d: int, k: int, tables: int, t: int, w: float, radius: float =
 
 @dataclass(frozen=True)
 class StaticTables:
-    """`tables` hash tables keyed by k concatenated functions, for one radius."""
+    """`tables` hash tables keyed by k concatenated functions, for each of the radii (a rung each).
 
-    vectors: DataFrame
-    base: FunctionBase
+    All rungs share the projections; buckets are w * radius wide and offsets lie evenly in a bucket, so one projection of
+    an object gives its keys for every radius. keys holds them as written, if they are.
+    """
+
+    vectors: DataFrame | None
+    a: np.ndarray
+    u: np.ndarray
     k: int
     tables: int
     c: int
-    radius: float
+    radii: tuple[float, ...]
+    widths: tuple[int, ...]
+    keys: DataFrame | None = None
 
     @classmethod
-    def build(cls, vectors: DataFrame, d: int, k: int, tables: int, t: int, c: int = 2, w: float = 4.0, radius: float = 1.0, seed: int = 0) -> StaticTables:
-        return cls(vectors, compound_base(d, k, tables, t, w, radius, seed), k, tables, c, radius)
-
-    def keys(self, vecs: DataFrame) -> DataFrame:
-        """(vec_id, tab, key): the whole key is kept, so that only equal keys meet."""
-        slices = F.transform(F.sequence(F.lit(0), F.lit(self.tables - 1)), lambda i: F.slice("bids", i * self.k + 1, self.k))
-        return sign(vecs, self.base).select("vec_id", F.posexplode(slices).alias("tab", "key"))
+    def build(cls, vectors: DataFrame | None, d: int, k: int, tables: int, t: int, c: int = 2, w: float = 4.0, radii: tuple[float, ...] = (1.0,), seed: int = 0) -> StaticTables:
+        rng, offsets = np.random.default_rng(seed), np.random.default_rng([seed, 1])
+        a = np.rint(rng.standard_normal((k * tables, d)) * (1 << BITS)).astype(np.int64)
+        widths = tuple(round(w * r * (1 << BITS)) for r in radii)
+        check_headroom(t, d, int(np.abs(a).max(initial=1)), max(widths))
+        return cls(vectors, a, offsets.random(k * tables), k, tables, c, tuple(radii), widths)
+
+    def keys_of(self, vecs: DataFrame, probes: int = 0) -> DataFrame:
+        """(vec_id, rung, tab, key): the whole key is kept, as 64-bit numbers, so that only equal keys meet. probes=1 adds
+        the keys one step off in one function."""
+        a, u, k, tables, widths = self.a.T.astype(np.float64), self.u, self.k, self.tables, self.widths
+        moves = np.zeros((1, k), np.int64)
+        if probes:
+            moves = np.concatenate([moves, np.eye(k, dtype=np.int64), -np.eye(k, dtype=np.int64)])
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                ids, x = batch.column("vec_id").to_numpy(), matrix(batch.column("coords")).astype(np.float64) @ a
+                for rung, width in enumerate(widths):
+                    g = np.floor((x + np.floor(u * width)) / width).astype("<i8").reshape(len(ids), tables, 1, k) + moves
+                    n = tables * len(moves)
+                    keys = pa.Array.from_buffers(pa.binary(8 * k), len(ids) * n, [None, pa.py_buffer(np.ascontiguousarray(g).tobytes())]).cast(pa.binary())
+                    columns = [pa.array(np.repeat(ids, n)), pa.array(np.full(len(ids) * n, rung, np.int32)), pa.array(np.tile(np.repeat(np.arange(tables, dtype=np.int32), len(moves)), len(ids))), keys]
+                    yield pa.RecordBatch.from_arrays(columns, names=["vec_id", "rung", "tab", "key"])
+
+        return vecs.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(run, "vec_id long, rung int, tab int, key binary")
+
+    def written(self) -> StaticTables:
+        """The same with the objects' keys written once, for any number of searches."""
+        return replace(self, keys=materialize(self.keys_of(self.vectors), "table-keys"))
 
     def colliding(self, queries: DataFrame, probes: int = 0) -> DataFrame:
-        """(query_id, vec_id, tab): every collision. probes=1 also looks into keys one step off in one function."""
-        queries, _ = stated(queries)
-        q = self.keys(queries.select(F.col("query_id").alias("vec_id"), "coords")).withColumnRenamed("vec_id", "query_id")
-        if probes:
-            moves = F.flatten(F.transform(F.sequence(F.lit(0), F.lit(self.k - 1)), lambda i: F.array(*[F.transform("key", lambda x, j: x + F.when(j == i, s).otherwise(0)) for s in (-1, 1)])))
-            q = q.select("query_id", "tab", F.explode(F.concat(F.array("key"), moves)).alias("key"))
-        return self.keys(self.vectors).join(F.broadcast(q), ["tab", "key"]).select("query_id", "vec_id", "tab")
+        """(query_id, vec_id, rung, tab): every collision."""
+        queries, n = stated(queries)
+        q = self.keys_of(queries.select(F.col("query_id").alias("vec_id"), "coords"), probes).withColumnRenamed("vec_id", "query_id")
+        q, _ = bounded(q, n * self.tables * len(self.radii) * (1 + 2 * self.k * probes), 8 * self.k + 32)
+        own = self.keys if self.keys is not None else self.keys_of(self.vectors)
+        return own.join(q, ["rung", "tab", "key"]).select("query_id", "vec_id", "rung", "tab")
 
     def checked(self, queries: DataFrame, budget: int | None = None, probes: int = 0) -> DataFrame:
-        """(query_id, vec_id, dist2) of the first `budget` (3 per table) different objects met, by table, then id."""
-        met = self.colliding(queries, probes).groupBy("query_id", "vec_id").agg(F.min("tab").alias("tab"))
-        place = F.row_number().over(Window.partitionBy("query_id").orderBy("tab", "vec_id"))
-        first = met.withColumn("place", place).filter(F.col("place") <= (budget or 3 * self.tables)).select("query_id", "vec_id")
-        return with_distance(self.vectors, queries, first).select("query_id", "vec_id", "dist2")
+        """(query_id, vec_id, rung, dist2) of the first `budget` (3 per table) different objects met on each rung, by table, then id."""
+        met = self.colliding(queries, probes).groupBy("query_id", "rung", "vec_id").agg(F.min("tab").alias("tab"))
+        place = F.row_number().over(Window.partitionBy("query_id", "rung").orderBy("tab", "vec_id"))
+        first = met.withColumn("place", place).filter(F.col("place") <= (budget or 3 * self.tables)).select("query_id", "rung", "vec_id")
+        return with_distance(self.vectors, queries, first).select("query_id", "vec_id", "rung", "dist2")
 
     def decide(self, queries: DataFrame) -> DataFrame:
-        """query_id, answer, vec_id, dist2: the nearest checked object if it lies within c * radius."""
-        near = self.checked(queries).filter(F.col("dist2") <= (self.c * self.radius) ** 2)
+        """query_id, answer, vec_id, dist2 for the first radius: the nearest checked object if it lies within c times it."""
+        near = self.checked(queries).filter((F.col("rung") == 0) & (F.col("dist2") <= (self.c * self.radii[0]) ** 2))
         best = near.groupBy("query_id").agg(F.min(F.struct("dist2", "vec_id")).alias("b"))
         out = queries.select("query_id").join(best, "query_id", "left")
         return out.select("query_id", F.when(F.col("b").isNotNull(), "YES").otherwise("NO").alias("answer"), F.col("b.vec_id").alias("vec_id"), F.col("b.dist2").alias("dist2"))
 
     def knn(self, queries: DataFrame, k: int, probes: int = 0) -> DataFrame:
         """One heuristic radius for all queries: the k nearest of the checked objects, however far they are."""
-        return top_k(self.checked(queries, 3 * self.tables + k - 1, probes), k)
+        return top_k(self.checked(queries, 3 * self.tables + k - 1, probes).filter("rung = 0").select("query_id", "vec_id", "dist2"), k)
+
+    def ladder(self, queries: DataFrame, k: int) -> DataFrame:
+        """Radii ascending: a query is answered by the first rung whose checked objects hold k within c times its radius;
+        queries that none answers get the checked objects of the last. All rungs are one plan."""
+        rungs = self.checked(queries, 3 * self.tables + k - 1)
+        reach = F.array(*[F.lit(float((self.c * r) ** 2)) for r in self.radii])
+        good = rungs.groupBy("query_id", "rung").agg(F.count_if(F.col("dist2") <= F.get(reach, F.col("rung"))).alias("n")).filter(F.col("n") >= k).groupBy("query_id").agg(F.min("rung").alias("at"))
+        at = queries.select("query_id").join(good, "query_id", "left").select("query_id", F.coalesce("at", F.lit(len(self.radii) - 1)).alias("rung"))
+        return top_k(rungs.join(at, ["query_id", "rung"]).select("query_id", "vec_id", "dist2"), k)
+
+
+def packed_keys(g: np.ndarray, bits: int) -> np.ndarray:
+    """Interleaved keys (rows, bytes) of compound hashes (rows, k): bits from the highest on, function by function within a bit."""
+    planes = (g[:, None, :] >> np.arange(bits - 1, -1, -1)[None, :, None]) & 1
+    return np.packbits(planes.reshape(len(g), -1).astype(np.uint8), axis=1)
+
+
+#: Leading zero bits of a byte.
+LEADING = np.array([8 - int(b).bit_length() for b in range(256)], np.int64)
 
 
-def ladder_knn(structures: list[StaticTables], queries: DataFrame, k: int) -> DataFrame:
-    """One structure per radius, ascending. A query is answered by the first whose checked objects hold k within
-    c * radius; queries that none answers get the checked objects of the last. All rungs are one plan."""
-    rungs = None
-    for i, s in enumerate(structures):
-        rung = s.checked(queries, 3 * s.tables + k - 1).withColumn("rung", F.lit(i)).withColumn("near", F.col("dist2") <= float((s.c * s.radius) ** 2))
-        rungs = rung if rungs is None else rungs.unionByName(rung)
-    good = rungs.groupBy("query_id", "rung").agg(F.count_if("near").alias("n")).filter(F.col("n") >= k).groupBy("query_id").agg(F.min("rung").alias("at"))
-    at = queries.select("query_id").join(good, "query_id", "left").select("query_id", F.coalesce("at", F.lit(len(structures) - 1)).alias("rung"))
-    return top_k(rungs.join(F.broadcast(at), ["query_id", "rung"]).select("query_id", "vec_id", "dist2"), k)
+def common_prefix(keys: np.ndarray, q: np.ndarray, length: int) -> np.ndarray:
+    """Length in bits of the longest common prefix of each key (rows, bytes) with q."""
+    x = keys ^ q
+    first = (x != 0).argmax(1)
+    byte = x[np.arange(len(x)), first]
+    return np.where(byte == 0, length, np.minimum(8 * first + LEADING[byte], length))
+
+
+def nearest_in_order(keys: np.ndarray, ids: np.ndarray, q: np.ndarray, budget: int, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, prefix lengths) of the `budget` entries of longest common prefix with q, ties to the smaller id.
+
+    Keys are sorted: the best lie within budget places of q's place, and all that share a prefix with it are one run."""
+    text = np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel()
+    at = int(np.searchsorted(text, q.tobytes()))
+    lo, hi = max(0, at - budget), min(len(ids), at + budget)
+    near = common_prefix(keys[lo:hi], q, length)
+    if len(ids) > budget:
+        worst = int(np.partition(near, len(near) - budget)[len(near) - budget])
+        bits = np.unpackbits(q)
+        bits[worst:] = 0
+        low = np.packbits(bits).tobytes()
+        bits[worst:] = 1
+        lo, hi = int(np.searchsorted(text, low, "left")), int(np.searchsorted(text, np.packbits(bits).tobytes(), "right"))
+        near = common_prefix(keys[lo:hi], q, length)
+    order = np.lexsort((ids[lo:hi], -near))[:budget]
+    return ids[lo:hi][order], near[order]
+
+
+ENTRIES = "query_id long, vec_id long, tree int, llcp int"
 
 
 @dataclass(frozen=True)
@@ -89,19 +161,21 @@ class ZForest:
     """Ordered keys of interleaved bits, one tree per compound function; one tree is the plain Z-tree.
 
     shift makes every bucket number of coordinates up to t non-negative, bits is how many binary
-    digits they need then. Keys are bit strings, which order like the interleaved numbers.
+    digits they need then. Keys are bit strings, which order like the interleaved numbers;
+    stored, they are packed bytes behind the number of their tree.
     """
 
-    vectors: DataFrame
+    vectors: DataFrame | None
     base: FunctionBase
     k: int
     trees: int
     shift: int
     bits: int
     w: float
+    path: str | None = None
 
     @classmethod
-    def build(cls, vectors: DataFrame, d: int, k: int, trees: int, t: int, w: float = 4.0, seed: int = 0) -> ZForest:
+    def build(cls, vectors: DataFrame | None, d: int, k: int, trees: int, t: int, w: float = 4.0, seed: int = 0) -> ZForest:
         base = compound_base(d, k, trees, t, w, 1.0, seed)
         bound = int(np.abs(base.a).sum(1).max()) * t // base.width + 2
         return cls(vectors, base, k, trees, bound, (2 * bound).bit_length(), w)
@@ -118,46 +192,159 @@ class ZForest:
         return F.concat_ws("", by_bit)
 
     def entries(self) -> DataFrame:
-        """(tree, z, vec_id): what an ordered index stores."""
+        """(tree, z, vec_id) with z as a string of binary digits."""
         return self.points(self.vectors).select("tree", self.zvalue(F.col("g")).alias("z"), "vec_id")
 
-    def save(self, path: str, parts: int = 8) -> None:
-        """Entries in order of (tree, z): a prefix of z is then one run of row groups."""
-        self.entries().repartitionByRange(parts, "tree", "z").sortWithinPartitions("tree", "z").write.mode("overwrite").parquet(path)
-
-    @staticmethod
-    def under(stored: DataFrame, tree: int, prefix: str) -> DataFrame:
-        """Stored entries of a tree that share a prefix; both conditions reach the scan."""
-        return stored.filter((F.col("tree") == tree) & F.col("z").startswith(prefix))
-
-    def llcp(self, g: Column, q: Column) -> Column:
-        """Length of the longest common prefix of two keys, from the highest differing bit of each function."""
-        ends = F.zip_with(F.transform(F.zip_with(g, q, lambda x, y: x.bitwiseXOR(y)), lambda x: F.when(x == 0, 0).otherwise(F.length(F.bin(x)))), F.sequence(F.lit(0), F.lit(self.k - 1)), lambda n, i: F.when(n == 0, self.bits * self.k).otherwise((self.bits - n) * self.k + i))
-        return F.array_min(ends)
+    def tree_keys(self, x: np.ndarray) -> Iterator[np.ndarray]:
+        """Packed keys (rows, bytes), tree by tree."""
+        wide = x.astype(np.float64)
+        for tree in range(self.trees):
+            own = slice(tree * self.k, (tree + 1) * self.k)
+            h = wide @ self.base.a[own].T.astype(np.float64) + self.base.b[own]
+            yield packed_keys(np.floor(h / self.base.width).astype(np.int64) + self.shift, self.bits)
+
+    def save(self, path: str, parts: int = 8) -> ZForest:
+        """Write runs of (tree, key) as zones, and the zone map."""
+        me = replace(self, vectors=None)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                if batch.num_rows:
+                    ids, x = batch.column("vec_id"), matrix(batch.column("coords"))
+                    for tree, keys in enumerate(me.tree_keys(x)):
+                        whole = np.concatenate([np.full((len(keys), 1), tree, ">u4").view(np.uint8).reshape(len(keys), 4), keys], axis=1)
+                        yield pa.RecordBatch.from_arrays([ids, pa.array([r.tobytes() for r in whole], pa.binary())], names=["vec_id", "key"])
+
+        rows = self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(run, "vec_id long, key binary")
+        ranged = rows.repartitionByRange(parts, "key", "vec_id").withColumn("zone", F.spark_partition_id())
+        ranged.sortWithinPartitions("zone", "key", "vec_id").write.mode("overwrite").partitionBy("zone").parquet(f"{path}/entries")
+        stored = self.vectors.sparkSession.read.parquet(f"{path}/entries")
+        stored.groupBy("zone").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count("*").alias("n")).coalesce(1).write.mode("overwrite").parquet(f"{path}/zones")
+        return replace(self, path=path)
+
+    def _found(self, queries: DataFrame, budget: int) -> DataFrame:
+        """ENTRIES rows: of each task's entries the `budget` best of every query (and tree), whatever ties with the last."""
+        ids, x = collect_queries(queries)
+        spark, me = self.vectors.sparkSession, replace(self, vectors=None)
+        asked = [keys for keys in self.tree_keys(x)] if len(ids) else []
+        shared = spark.sparkContext.broadcast((me, ids, asked, budget))
+        if self.path is not None:
+            return self._stored(spark, asked, budget).select("vec_id", "key").mapInArrow(_search_entries(shared), ENTRIES)
+        return self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(_search_vectors(shared), ENTRIES)
+
+    def _stored(self, spark, asked: list[np.ndarray], budget: int) -> DataFrame:
+        """The zones around each query's place in each tree: as far as `budget` entries reach on either side, and as far as
+        the longest prefix reaches that this many entries are known to share."""
+        z = spark.read.parquet(f"{self.path}/zones").orderBy("low").toArrow()
+        low, high, n, zone = (z.column(c).to_pylist() for c in ("low", "high", "n", "zone"))
+        from bisect import bisect_left, bisect_right
+
+        wanted: set[int] = set()
+        for tree, keys in enumerate(asked):
+            head = tree.to_bytes(4, "big")
+            for q in keys:
+                key = head + q.tobytes()
+                at = min(bisect_left(high, key), len(zone) - 1)
+                lo = hi = at
+                for step in (-1, 1):
+                    i, have = at + step, 0
+                    while 0 <= i < len(zone) and have < budget:
+                        have += n[i]
+                        lo, hi = min(lo, i), max(hi, i)
+                        i += step
+                # entries between the outer borders number `budget` at least: what they all share bounds the prefix asked for
+                ends = [k for k in (low[lo], high[hi]) if k[:4] == head]
+                share = min((int(common_prefix(np.frombuffer(k[4:], np.uint8)[None], q, self.bits * self.k)[0]) for k in ends), default=0) if len(ends) == 2 else 0
+                bits = np.unpackbits(q)
+                bits[share:] = 0
+                first = bisect_left(high, head + np.packbits(bits).tobytes())
+                bits[share:] = 1
+                last = bisect_right(low, head + np.packbits(bits).tobytes())
+                wanted.update(range(min(lo, first), max(hi + 1, last)))
+        return spark.read.parquet(f"{self.path}/entries").filter(F.col("zone").isin([zone[i] for i in sorted(wanted)]))
 
     def visited(self, queries: DataFrame, k: int, budget: int, distance_rule: bool = True) -> DataFrame:
         """(query_id, vec_id, llcp, dist2, place): entries by falling prefix length (ties: tree, id) until `budget` entries
         are read or, with the rule, until k of those read lie within the cell size that the current prefix stands for."""
-        queries, _ = stated(queries)
-        q = self.points(queries.select(F.col("query_id").alias("vec_id"), "coords")).select(F.col("vec_id").alias("query_id"), "tree", F.col("g").alias("qg"))
-        met = self.points(self.vectors).join(F.broadcast(q), "tree").select("query_id", "vec_id", "tree", self.llcp(F.col("g"), F.col("qg")).alias("llcp"))
         place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("llcp"), "tree", "vec_id"))
-        read = with_distance(self.vectors, queries, met.withColumn("place", place).filter(F.col("place") <= budget))
-        if not distance_rule:
-            return read
+        first = self._found(queries, budget).withColumn("place", place).filter(F.col("place") <= budget)
+        read = with_distance(self.vectors, queries, first)
+        return self.stopped(materialize(read, "entries"), k) if distance_rule else read
+
+    def stopped(self, read: DataFrame, k: int) -> DataFrame:
+        """What of the entries read for a budget comes before k of them lie within the current cell."""
         cell = self.bits + 1 - F.ceil(F.log2(F.greatest(F.sqrt(F.col("dist2").cast("double")), F.lit(1.0)) / self.w))
         ripe = F.least(F.col("llcp"), self.k * cell + self.k - 1)
         nth = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("ripe")))
         # an object met in several trees is one answer: its longest prefix counts
         own = read.groupBy("query_id", "vec_id").agg(F.max("llcp").alias("llcp"), F.first("dist2").alias("dist2"))
         stop = own.withColumn("ripe", ripe).withColumn("nth", nth).filter(F.col("nth") == k).select("query_id", F.col("ripe").alias("stop"))
-        return read.join(F.broadcast(stop), "query_id", "left").filter(F.col("stop").isNull() | (F.col("llcp") >= F.col("stop"))).drop("stop")
+        return read.join(stop, "query_id", "left").filter(F.col("stop").isNull() | (F.col("llcp") >= F.col("stop"))).drop("stop")
 
     def knn(self, queries: DataFrame, k: int, budget: int, distance_rule: bool = True) -> DataFrame:
         seen = self.visited(queries, k, budget, distance_rule).select("query_id", "vec_id", "dist2").distinct()
         return top_k(seen, k)
 
 
+def _best(found: list[tuple], budget: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(ids, tree, llcp) of the `budget` best entries of one query."""
+    ids, tree, llcp = (np.concatenate(x) for x in zip(*found, strict=True))
+    order = np.lexsort((ids, tree, -llcp))[:budget]
+    return ids[order], tree[order], llcp[order]
+
+
+def _emit(ids: np.ndarray, best: list[list[tuple]], budget: int) -> Iterator[pa.RecordBatch]:
+    for query, found in zip(ids, best, strict=True):
+        if found:
+            vec, tree, llcp = _best(found, budget)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(vec), query, np.int64)), pa.array(vec), pa.array(tree.astype(np.int32)), pa.array(llcp.astype(np.int32))], names=["query_id", "vec_id", "tree", "llcp"])
+
+
+def _add(best: list[list[tuple]], i: int, tree: int, vec: np.ndarray, llcp: np.ndarray, budget: int) -> None:
+    best[i].append((vec, np.full(len(vec), tree), llcp))
+    if len(best[i]) > 16:
+        best[i] = [_best(best[i], budget)]
+
+
+def _search_vectors(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forest, ids, asked, budget = shared.value
+        best: list[list[tuple]] = [[] for _ in ids]
+        for batch in batches:
+            if not batch.num_rows or not len(ids):
+                continue
+            vec, x = batch.column("vec_id").to_numpy(), matrix(batch.column("coords"))
+            for tree, keys in enumerate(forest.tree_keys(x)):
+                order = np.argsort(np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel(), kind="stable")
+                keys, own = keys[order], vec[order]
+                for i in range(len(ids)):
+                    _add(best, i, tree, *nearest_in_order(keys, own, asked[tree][i], budget, forest.bits * forest.k), budget)
+        yield from _emit(ids, best, budget)
+
+    return run
+
+
+def _search_entries(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forest, ids, asked, budget = shared.value
+        best: list[list[tuple]] = [[] for _ in ids]
+        for batch in batches:
+            if not batch.num_rows or not len(ids):
+                continue
+            vec = batch.column("vec_id").to_numpy()
+            whole = np.frombuffer(b"".join(batch.column("key").to_pylist()), np.uint8).reshape(len(vec), -1)
+            tree_of = np.ascontiguousarray(whole[:, :4]).view(">u4").ravel().astype(np.int64)
+            for tree in np.unique(tree_of).tolist():
+                own = tree_of == tree
+                keys, mine = whole[own][:, 4:], vec[own]
+                order = np.argsort(np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel(), kind="stable")
+                for i in range(len(ids)):
+                    _add(best, i, tree, *nearest_in_order(keys[order], mine[order], asked[tree][i], budget, forest.bits * forest.k), budget)
+        yield from _emit(ids, best, budget)
+
+    return run
+
+
 def median_rank_knn(vectors: DataFrame, queries: DataFrame, base: FunctionBase, k: int) -> DataFrame:
     """query_id, rank, vec_id, median_rank: objects ordered by the rank they reach on more than half of the projections,
     where a projection ranks objects by their gap to the query's."""

@@ -7,9 +7,10 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nnvote.functions.hashing import dist2
 from nnvote.functions.params import derive_params, forest_size
-from nnvote.operators.index import ENTRY_BYTES, VoteIndex
-from nnvote.operators.search import Rules, _stops, _within, qualified_windows
+from nnvote.operators.index import ENTRY_BYTES, VoteIndex, directory_of
+from nnvote.operators.search import Rules, _stops, _within, count_votes_scan, qualified_windows
 
 
 def ratio_of(got: Column, true: Column) -> Column:
@@ -46,6 +47,20 @@ def recall_at_k(result: DataFrame, truth: DataFrame) -> DataFrame:
     return hit.groupBy("query_id").agg((F.count("hit") / F.count("*")).alias("recall"))
 
 
+def property_rates(index: VoteIndex, queries: DataFrame, radius: int, criterion: str = "strict") -> DataFrame:
+    """query_id, n_near, n_near_frequent, n_false, p1_holds, p2_holds: whether all objects within the radius are frequent,
+    and fewer than n_extra of those beyond c times it. Every pair is counted, from signatures, in one pass."""
+    c, need = index.params.c, index.params.threshold(criterion)
+    votes = count_votes_scan(index, queries, radius, need).select("query_id", "vec_id")
+    near = queries.select("query_id", F.col("coords").alias("q"))
+    pairs = index.vectors.select("vec_id", "coords").crossJoin(F.broadcast(near)).select("query_id", "vec_id", dist2(F.col("coords"), F.col("q")).alias("dist2"))
+    judged = pairs.join(votes.withColumn("hit", F.lit(True)), ["query_id", "vec_id"], "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
+    inside, outside = F.col("dist2") <= radius**2, F.col("dist2") > (c * radius) ** 2
+    sums = [F.count_if(inside).alias("n_near"), F.count_if(inside & F.col("hit")).alias("n_near_frequent"), F.count_if(outside & F.col("hit")).alias("n_false")]
+    out = judged.groupBy("query_id").agg(*sums)
+    return out.withColumn("p1_holds", F.col("n_near") == F.col("n_near_frequent")).withColumn("p2_holds", F.col("n_false") < index.params.n_extra)
+
+
 def pages_of_vector(d: int, page_bytes: int) -> int:
     """Pages to fetch one vector of d 4-byte coordinates."""
     return max(1, math.ceil(4 * d / page_bytes))
@@ -56,8 +71,6 @@ def io_cost(index: VoteIndex, queries: DataFrame, rules: Rules, page_bytes: int
     hold a bucket read up to the stop, and the pages of every candidate's vector."""
     qualified, buckets = qualified_windows(index, queries, rules)
     stops = F.broadcast(_stops(qualified, rules, index.params.n_extra, index.params.c, index.base.levels, queries))
-    from nnvote.operators.index import directory_of
-
     pages = directory_of(index.postings, page_bytes // ENTRY_BYTES).select("fn", "bid", "first_page", "last_page")
     read = buckets.join(stops, "query_id").filter(_within(F.col("pos"), F.col("level"), rules)).join(pages, ["fn", "bid"])
     touched = read.select("query_id", "fn", F.explode(F.sequence("first_page", "last_page")).alias("page")).distinct()

@@ -6,13 +6,17 @@ non-empty buckets of that level reaches it (left and right in turn, left first),
 the function. An object qualifies at its threshold-th smallest position. The search
 ends at the beginning of the first level where k candidates lie within c times the
 radius (C1), or at the position where k + n_extra objects have qualified (C2), whichever
-comes first; everything else about the sequential walk follows from positions, so no
-driver loop is needed.
+comes first; everything else about the sequential walk follows from positions.
 
-Two executions, same results: knn_windows (positions of all matching postings by window
-functions) and knn_scan (one map over signatures finds each object's qualifying level
-and distance, tiny per-query sums give the stopping level, and positions are worked out
-only for the objects of the level in which C2 cuts).
+Executions with the same results in either order:
+
+* knn_scan: one map over signatures finds each object's qualifying level and distance, tiny
+  per-query sums give the stopping level, and positions are worked out only for the objects
+  of the level in which C2 cuts. One pass over all objects for any number of queries.
+* knn_levels: level by level over stored postings. Only the zones are opened that hold
+  buckets which the wider radius adds; votes are carried from level to level.
+* knn_windows: positions of all matching postings by window functions, for small bases and as the SQL twin.
+* arrays.walk_all (its own module): queries are the distributed side, the base is broadcast if its size allows.
 """
 
 from __future__ import annotations
@@ -22,14 +26,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from nnvote.functions.hashing import dist2, level_bid, levels_apart, matrix, meets, sign
-from nnvote.operators.exact import collect_queries, squared, top_k
-from nnvote.operators.index import VoteIndex, postings_of
-from nnvote.plans.broadcasts import stated
-from nnvote.sources.storage import materialize
+from nnvote.operators.exact import collect_queries, knn_exact_scan, squared, top_k
+from nnvote.operators.index import VoteIndex, bucket_counts, bucket_key, postings_of
+from nnvote.plans.broadcasts import bounded, stated
+from nnvote.sources.storage import discard, materialize
 
 #: position = level * LEVEL + step * STEP + fn
 LEVEL, STEP = 10**14, 10**4
@@ -42,19 +46,66 @@ def query_bids(index: VoteIndex, queries: DataFrame) -> DataFrame:
     return signed.select(F.col("vec_id").alias("query_id"), F.posexplode("bids").alias("fn", "h"))
 
 
+@dataclass(frozen=True)
+class QuerySet:
+    """A stated query set on the driver: ids, coordinates and buckets (queries, m)."""
+
+    ids: np.ndarray
+    coords: np.ndarray
+    bids: np.ndarray
+
+    @classmethod
+    def of(cls, index: VoteIndex, queries: DataFrame, limit: int = 100_000) -> QuerySet:
+        ids, coords = collect_queries(queries, limit)
+        return cls(ids, coords, index.base.bids(coords) if len(ids) else np.zeros((0, index.base.m), np.int64))
+
+    def at(self, which: np.ndarray) -> QuerySet:
+        return QuerySet(self.ids[which], self.coords[which], self.bids[which])
+
+    def buckets(self, spark: SparkSession, radius: int, inner: int = 0) -> DataFrame:
+        """(query_id, fn, h, lbid, ibid): level-radius bucket and that of the level below; broadcast if small enough."""
+        n, m = self.bids.shape
+        flat = self.bids.ravel()
+        columns = {"query_id": np.repeat(self.ids, m), "fn": np.tile(np.arange(m, dtype=np.int32), n), "h": flat, "lbid": np.floor_divide(flat, radius), "ibid": np.floor_divide(flat, max(1, inner))}
+        frame = spark.createDataFrame(pa.table({k: pa.array(v) for k, v in columns.items()}), "query_id long, fn int, h long, lbid long, ibid long")
+        return bounded(frame, n * m, 48)[0]
+
+    def coordinates(self, spark: SparkSession) -> DataFrame:
+        n, d = self.coords.shape
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(0, n * d + 1, max(d, 1)), pa.int32()), pa.array(self.coords.ravel()))
+        frame = spark.createDataFrame(pa.table({"query_id": pa.array(self.ids), "q": lists}), "query_id long, q array<long>")
+        return bounded(frame, n, 8 * d + 24)[0]
+
+
+def met(index: VoteIndex, asked: QuerySet, radius: int, inner: int = 0) -> DataFrame:
+    """(query_id, vec_id, fn, bid, h) of the postings in the queries' level-radius buckets, without those that level
+    `inner` has covered already. Only zones that hold such buckets are opened."""
+    low = asked.bids - asked.bids % radius
+    runs = [(low, low + radius - 1)]
+    if inner:
+        covered = asked.bids - asked.bids % inner
+        runs = [(low, covered - 1), (covered + inner, low + radius - 1)]
+    fn = np.broadcast_to(np.arange(asked.bids.shape[1]), low.shape)
+    some = [(fn[a <= b], a[a <= b], b[a <= b]) for a, b in runs]
+    rows = index.postings_in(*(np.concatenate(x) for x in zip(*some, strict=True)))
+    p = rows.select("fn", "bid", "vec_id", level_bid(F.col("bid"), radius).alias("lbid"))
+    out = p.join(asked.buckets(index.spark, radius, inner), ["fn", "lbid"])
+    if inner:
+        out = out.filter(level_bid(F.col("bid"), inner) != F.col("ibid"))
+    return out.select("query_id", "vec_id", "fn", "bid", "h")
+
+
 def count_votes(index: VoteIndex, queries: DataFrame, radius: int = 1) -> DataFrame:
     """(query_id, vec_id, votes): functions that put both into one level-radius bucket; pairs without any are left out."""
-    q = query_bids(index, queries).select("query_id", "fn", level_bid(F.col("h"), radius).alias("lbid"))
-    p = index.postings.select("fn", level_bid(F.col("bid"), radius).alias("lbid"), "vec_id")
-    return p.join(F.broadcast(q), ["fn", "lbid"]).groupBy("query_id", "vec_id").agg(F.count("*").alias("votes"))
+    return met(index, QuerySet.of(index, queries), radius).groupBy("query_id", "vec_id").agg(F.count("*").alias("votes"))
 
 
 def count_votes_scan(index: VoteIndex, queries: DataFrame, radius: int = 1, threshold: int = 1, block: int = 32) -> DataFrame:
     """The same for pairs of at least threshold votes from signatures, without a shuffle. Functions are taken in
     blocks, and pairs that can't reach the threshold any more are given up early; with `threshold` > 1 counting
     stops at the block in which a pair reaches it, so votes are lower bounds then."""
-    ids, q = collect_queries(queries)
-    shared = index.spark.sparkContext.broadcast((ids, np.floor_divide(index.base.bids(q), radius) if len(ids) else np.zeros((0, index.base.m), np.int64)))
+    asked = QuerySet.of(index, queries)
+    shared = index.spark.sparkContext.broadcast((asked.ids, np.floor_divide(asked.bids, radius)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, qb = shared.value
@@ -84,11 +135,10 @@ def decide(index: VoteIndex, queries: DataFrame, radius: int, criterion: str = "
     of the function at which an object's votes reached the threshold, then of ids.
     """
     need, allowed = index.params.threshold(criterion), index.params.n_extra
-    q = query_bids(index, queries).select("query_id", "fn", level_bid(F.col("h"), radius).alias("lbid"))
-    p = index.postings.select("fn", level_bid(F.col("bid"), radius).alias("lbid"), "vec_id")
-    met = p.join(F.broadcast(q), ["fn", "lbid"])
-    nth = F.row_number().over(Window.partitionBy("query_id", "vec_id").orderBy("fn"))
-    reached = met.withColumn("nth", nth).filter(F.col("nth") == need).select("query_id", "vec_id", "fn")
+    asked = QuerySet.of(index, queries)
+    order = F.array_sort(F.collect_list("fn"))  # at most m functions
+    reached = met(index, asked, radius).groupBy("query_id", "vec_id").agg(F.count("*").alias("votes"), order.alias("fns")).filter(F.col("votes") >= need)
+    reached = reached.select("query_id", "vec_id", F.get("fns", F.lit(need - 1)).alias("fn"))
     first = F.row_number().over(Window.partitionBy("query_id").orderBy("fn", "vec_id"))
     judged = reached.withColumn("place", first).filter(F.col("place") <= allowed).select("query_id", "vec_id")
     near = with_distance(index.vectors, queries, judged).filter(F.col("dist2") <= (index.params.c * radius) ** 2)
@@ -117,6 +167,24 @@ class Rules:
         if self.order not in ("step", "level") or self.c1 not in ("start", "end"):
             raise ValueError("order: step or level; c1: start or end")
 
+    @property
+    def first(self) -> int:
+        """Levels between qualifying and counting for C1."""
+        return 1 if self.c1 == "start" else 0
+
+    def stops(self, upto: np.ndarray, ripe: np.ndarray, extra: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Per query, from running totals by level of qualified and of ripe objects: the last level that counts whole,
+        the level C2 cuts (or -1) and how many objects the cut has room for."""
+        levels = upto.shape[1] - 1
+        none = levels + 1
+        c2 = np.where((upto >= self.k + extra).any(1), (upto >= self.k + extra).argmax(1), none)
+        c1 = np.where((ripe >= self.k).any(1), (ripe >= self.k).argmax(1), none)
+        by_c1 = (c1 < none) & ((c1 <= c2) if self.c1 == "start" else (c1 < c2))
+        cut = np.where(~by_c1 & (c2 < none), c2, -1)
+        whole = np.where(by_c1, c1 - self.first, np.where(cut >= 0, c2 - 1, levels))
+        before = np.where(cut > 0, np.take_along_axis(upto, np.maximum(cut - 1, 0)[:, None], 1)[:, 0], 0)
+        return whole, cut, self.k + extra - before
+
 
 def bucket_positions(directory: DataFrame, q: DataFrame, index: VoteIndex, order: str = "step") -> DataFrame:
     """(query_id, fn, bid, n_obj, level, pos) of every non-empty bucket that meets the query's at some level.
@@ -192,152 +260,231 @@ def _trace(stops: DataFrame, kept: DataFrame, buckets: DataFrame, index: VoteInd
     return out.select("query_id", "stop", level.cast("int").alias("level"), *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("n_candidates", "buckets_read", "postings_read", "postings_recounted")])
 
 
-def _levels_kernel(shared, c: int, levels: int, need: int, first: int):
-    """Per object and query: the level in which the votes reach `need`, the distance, and where the pair is ripe for C1."""
+def first_levels(bids: list[np.ndarray], own: list[np.ndarray], need: int, top: int) -> np.ndarray:
+    """The least level up to top at which a row agrees with the query on `need` functions, else top + 1.
+    Votes grow with the level, so levels are halved, each time for the rows that are still open."""
+    out = np.full(len(bids[0]), top + 1, np.int32)
+    todo = [(None, 0, top + 1)]
+    while todo:
+        rows, lo, hi = todo.pop()
+        if lo == hi:
+            out[slice(None) if rows is None else rows] = lo
+            continue
+        mid = (lo + hi) // 2
+        hit = ((bids[mid] if rows is None else bids[mid][rows]) == own[mid]).sum(1) >= need
+        at = np.arange(len(out)) if rows is None else rows
+        for part, a, b in ((at[hit], lo, mid), (at[~hit], mid + 1, hi)):
+            if len(part):
+                todo.append((part, a, b))
+    return out
+
+
+def _small(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.int32) if x.size and np.abs(x).max() < 1 << 31 else x
+
+
+def _levels_kernel(shared, c: int, levels: int, need: int, first: int, most: int):
+    """Per object and query: the level in which the votes reach `need`, the distance, and where the pair is ripe for C1.
+    Once a task has `most` objects up to some level, the search can't go beyond that level and later ones are dropped."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, q, qb = shared.value
         radii = np.array([float(c) ** (2 * (j + 1)) for j in range(levels + 2)])
+        mine = [_small(np.floor_divide(qb, c**j)) for j in range(levels + 1)]
+        seen, caps = np.zeros((len(ids), levels + 1), np.int64), np.full(len(ids), levels)
+        slab = max(64, (1 << 24) // max(1, qb.shape[1] * (levels + 1)))
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            vec, bids, x = batch.column("vec_id").to_numpy(), matrix(batch.column("bids")), matrix(batch.column("coords"))
-            d2 = squared(x, q) if len(ids) else None
-            for i, query in enumerate(ids):
-                level, row = np.full(len(vec), -1, np.int32), np.arange(len(vec))
-                mine, other = qb[i].copy(), bids.copy()
-                for j in range(levels + 1):
-                    votes = (other == mine).sum(1)
-                    hit = votes >= need
-                    level[row[hit]] = j
-                    row, other = row[~hit], np.floor_divide(other[~hit], c)
-                    mine = np.floor_divide(mine, c)
-                    if not len(row):
-                        break
-                at = np.flatnonzero(level >= 0)
-                near = np.searchsorted(radii, d2[i][at], side="left")
-                ripe = np.where(near < len(radii), np.maximum(near, level[at] + first), levels + 2)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), query, np.int64)), pa.array(vec[at]), pa.array(level[at]), pa.array(d2[i][at]), pa.array(ripe.astype(np.int32))], names=["query_id", "vec_id", "level", "dist2", "ripe"])
+            for at in range(0, batch.num_rows if len(ids) else 0, slab):
+                part = batch.slice(at, slab)
+                vec, bids, x = part.column("vec_id").to_numpy(), matrix(part.column("bids")), matrix(part.column("coords"))
+                other = [_small(bids)]
+                for _ in range(levels):
+                    other.append(np.floor_divide(other[-1], c))
+                found = [[], [], [], [], []]
+                for lo in range(0, len(ids), 256):
+                    d2 = squared(x, q[lo : lo + 256])
+                    for i in range(lo, min(lo + 256, len(ids))):
+                        level = first_levels(other, [own[i] for own in mine], need, int(caps[i]))
+                        keep = np.flatnonzero(level <= caps[i])
+                        level, dist = level[keep], d2[i - lo][keep]
+                        seen[i] += np.bincount(level, minlength=levels + 1)
+                        enough = np.cumsum(seen[i]) >= most
+                        if enough.any():
+                            caps[i] = min(caps[i], int(enough.argmax()))
+                        near = np.searchsorted(radii, dist, side="left")
+                        ripe = np.where(near < len(radii), np.maximum(near, level + first), levels + 2)
+                        for column, values in zip(found, (np.full(len(keep), ids[i], np.int64), vec[keep], level, dist, ripe.astype(np.int32)), strict=True):
+                            column.append(values)
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(column)) for column in found], names=["query_id", "vec_id", "level", "dist2", "ripe"])
 
     return run
 
 
 def knn_scan(index: VoteIndex, queries: DataFrame, rules: Rules) -> DataFrame:
-    """The result of knn_windows in passes over signatures and vectors, which lie side by side: no join, no shuffle of objects.
+    """The result of knn_windows in a pass over signatures and vectors, which lie side by side: no join, no shuffle of objects.
 
-    Pass one leaves (query, level) counts only. The C2 cut's positions are computed for
-    objects that qualify exactly in the level of the cut, from the functions meeting there.
+    What qualifies early enough is written once. (query, level) counts say where each query
+    stops; the C2 cut's positions are computed for objects that qualify exactly in the level
+    of the cut, from the functions meeting there.
     """
     c, levels, need, extra = index.params.c, index.base.levels, index.params.threshold(rules.criterion), index.params.n_extra
-    ids, q = collect_queries(queries)
-    if not len(ids):
+    asked = QuerySet.of(index, queries)
+    if not len(asked.ids):
         return top_k(index.spark.createDataFrame([], "query_id long, vec_id long, dist2 long"), rules.k)
-    qb = index.base.bids(q)
-    shared = index.spark.sparkContext.broadcast((ids, q, qb))
-    found = index.objects.select("vec_id", "bids", "coords").mapInArrow(_levels_kernel(shared, c, levels, need, 1 if rules.c1 == "start" else 0), "query_id long, vec_id long, level int, dist2 long, ripe int")
-    counts = found.groupBy("query_id", "level", "ripe").agg(F.count("*").alias("n")).collect()  # at most queries * levels^2 rows
-    plan = []
-    for query in ids.tolist():
-        rows = [r for r in counts if r.query_id == query]
-        upto = np.cumsum([sum(r.n for r in rows if r.level == j) for j in range(levels + 1)])
-        ripe = np.cumsum([sum(r.n for r in rows if r.ripe == j) for j in range(levels + 1)])
-        c2 = next((j for j in range(levels + 1) if upto[j] >= rules.k + extra), None)
-        c1 = next((j for j in range(levels + 1) if ripe[j] >= rules.k), None)
-        if c1 is not None and (c2 is None or (c1 <= c2 if rules.c1 == "start" else c1 < c2)):
-            plan.append((query, c1 - 1 if rules.c1 == "start" else c1, None, None))
-        elif c2 is not None:
-            plan.append((query, c2 - 1, c2, rules.k + extra - (int(upto[c2 - 1]) if c2 else 0)))
-        else:
-            plan.append((query, levels, None, None))
-    stops = F.broadcast(index.spark.createDataFrame(plan, "query_id long, whole int, cut int, room long"))
-    placed = found.join(stops, "query_id")
+    shared = index.spark.sparkContext.broadcast((asked.ids, asked.coords, asked.bids))
+    kernel = _levels_kernel(shared, c, levels, need, rules.first, rules.k + extra)
+    found = materialize(index.objects.select("vec_id", "bids", "coords").mapInArrow(kernel, "query_id long, vec_id long, level int, dist2 long, ripe int"), "levels")
+    upto, ripe = (_running(found, column, asked.ids, levels) for column in ("level", "ripe"))
+    whole, cut, room = rules.stops(upto, ripe, extra)
+    plan = pa.table({"query_id": pa.array(asked.ids), "whole": pa.array(whole.astype(np.int32)), "cut": pa.array(cut.astype(np.int32)), "room": pa.array(room)})
+    plan = bounded(index.spark.createDataFrame(plan, "query_id long, whole int, cut int, room long"), len(asked.ids), 32)[0]
+    placed = found.join(plan, "query_id")
     kept = placed.filter("level <= whole").select("query_id", "vec_id", "dist2")
-    cut = placed.filter("level = cut").select("query_id", "vec_id", "dist2", "cut", "room")
-    if rules.order == "step" and any(p[2] is not None for p in plan):
-        kept = kept.unionByName(_cut(index, queries, cut, need))
-    else:
-        kept = kept.unionByName(cut.select("query_id", "vec_id", "dist2"))
+    edge = placed.filter("level = cut")
+    if rules.order == "level" or not (cut >= 0).any():
+        return top_k(kept.unionByName(edge.select("query_id", "vec_id", "dist2")), rules.k)
+    for level in np.unique(cut[cut >= 0]).tolist():
+        kept = kept.unionByName(_cut(index, asked.at(cut == level), edge.filter(F.col("cut") == level), level, need, rules.k + extra))
     return top_k(kept, rules.k)
 
 
-def _cut(index: VoteIndex, queries: DataFrame, cut: DataFrame, need: int) -> DataFrame:
-    """Of the objects that qualify in the level of the cut, those up to the position where room is used up, ties included.
-
-    Votes from below that level are a count; only buckets the level adds (the ring) get steps,
-    and only the postings of these objects are looked at."""
-    c = index.params.c
-    widths = F.when(F.lit(False), F.lit(0))
-    for j in range(index.base.levels + 1):
-        widths = widths.when(F.col("cut") == j, F.lit(c**j))
-    asked = cut.select("query_id", "cut").distinct()
-    ring = query_bids(index, queries).join(F.broadcast(asked), "query_id").withColumn("r", widths.cast("long"))
-    inner = F.greatest((F.col("r") / c).cast("long"), F.lit(1))
-    ring = ring.withColumn("lo", F.col("h") - F.pmod("h", "r")).withColumn("in_lo", F.when(F.col("r") > 1, F.col("h") - F.pmod(F.col("h"), inner)).otherwise(F.col("h") + 1))
-    ring = ring.withColumn("in_hi", F.when(F.col("r") > 1, F.col("in_lo") + inner - 1).otherwise(F.col("h"))).withColumn("hi", F.col("lo") + F.col("r") - 1)
-    ring = ring.select("query_id", "fn", "h", "lo", "hi", "in_lo", "in_hi")
-    inside = F.col("bid").between(F.col("in_lo"), F.col("in_hi"))
-    dirs = index.directory.select("fn", "bid").join(F.broadcast(ring), "fn").filter(F.col("bid").between(F.col("lo"), F.col("hi")) & ~inside)
-    left, gap = F.col("bid") < F.col("h"), F.abs(F.col("bid") - F.col("h"))
+def _running(found: DataFrame, column: str, ids: np.ndarray, levels: int) -> np.ndarray:
+    """Running totals (queries, levels + 1) of rows by a level column: at most that many rows reach the driver."""
+    t = found.filter(F.col(column) <= levels).groupBy("query_id", column).agg(F.count("*").alias("n")).toArrow()
+    out, order = np.zeros((len(ids), levels + 1), np.int64), np.argsort(ids)
+    at = order[np.searchsorted(ids, t.column(0).to_numpy(), sorter=order)]
+    np.add.at(out, (at, t.column(1).to_numpy()), t.column(2).to_numpy())
+    return np.cumsum(out, 1)
+
+
+def ring_steps(index: VoteIndex, asked: QuerySet, radius: int, inner: int) -> DataFrame:
+    """(query_id, fn, bid, pos) of the non-empty buckets that a level adds to the one below, pos = step * STEP + fn."""
+    low = asked.bids - asked.bids % radius
+    fn = np.broadcast_to(np.arange(asked.bids.shape[1]), low.shape)
+    stored = index.counts if index.path is not None else bucket_counts(index.postings_in(fn.ravel(), low.ravel(), (low + radius - 1).ravel()))
+    d = stored.select("fn", "bid", level_bid(F.col("bid"), radius).alias("lbid")).join(asked.buckets(index.spark, radius, inner), ["fn", "lbid"])
+    if inner:
+        d = d.filter(level_bid(F.col("bid"), inner) != F.col("ibid"))
+    d = d.withColumn("left", F.col("bid") < F.col("h")).withColumn("gap", F.abs(F.col("bid") - F.col("h")))
     r = F.row_number().over(Window.partitionBy("query_id", "fn", "left").orderBy("gap"))
     whole = Window.partitionBy("query_id", "fn")
-    dirs = dirs.withColumn("left", left).withColumn("gap", gap).withColumn("r", r).withColumn("nl", F.count_if("left").over(whole)).withColumn("n", F.count("*").over(whole))
+    d = d.withColumn("r", r).withColumn("nl", F.count_if("left").over(whole)).withColumn("n", F.count("*").over(whole))
     other = F.when(F.col("left"), F.least(F.col("r") - 1, F.col("n") - F.col("nl"))).otherwise(F.least("r", "nl"))
     step = F.when(F.col("gap") == 0, 1).otherwise(F.col("r") + other)
-    steps = dirs.select("query_id", "fn", "bid", (step * STEP + F.col("fn")).alias("pos"))
-    rows = postings_of(index.signatures.join(cut.select("vec_id").distinct(), "vec_id", "left_semi"))
-    met = rows.join(cut.select("query_id", "vec_id", "dist2", "room"), "vec_id").join(F.broadcast(ring), ["query_id", "fn"]).filter(F.col("bid").between(F.col("lo"), F.col("hi")))
-    met = met.withColumn("pos", F.when(inside, F.lit(0).cast("long"))).select("query_id", "vec_id", "fn", "bid", "dist2", "room", "pos")
-    placed = met.filter("pos = 0").unionByName(met.filter("pos is null").drop("pos").join(steps, ["query_id", "fn", "bid"]).select(*met.columns))
-    nth = F.row_number().over(Window.partitionBy("query_id", "vec_id").orderBy("pos"))
-    reached = placed.withColumn("nth", nth).filter(F.col("nth") == need)
+    return d.select("query_id", "fn", "bid", (step * STEP + F.col("fn")).alias("pos"))
+
+
+def _reached(placed: DataFrame, need: int, most: int) -> DataFrame:
+    """Of rows (query_id, vec_id, pos, room, ...) the objects whose need-th smallest position comes within the room left,
+    ties of the last position included."""
+    own = placed.groupBy("query_id", "vec_id").agg(F.array_sort(F.collect_list("pos")).alias("at"), F.first("room").alias("room"), F.first("need").alias("need"))
+    own = own.select("query_id", "vec_id", "room", F.get("at", (F.col("need") - 1).cast("int")).alias("pos")).filter("pos is not null")
     rank = F.rank().over(Window.partitionBy("query_id").orderBy("pos"))
-    return reached.withColumn("place", rank).filter("place <= room").select("query_id", "vec_id", "dist2")
+    return own.withColumn("place", rank).filter(F.col("place") <= most).filter("place <= room").select("query_id", "vec_id")
+
+
+def _cut(index: VoteIndex, asked: QuerySet, edge: DataFrame, level: int, need: int, most: int) -> DataFrame:
+    """Of the objects that qualify in the level of the cut, those up to the position where room is used up, ties included.
+
+    Only these objects are signed again; votes from below the level count as position 0."""
+    radius, inner = index.params.c**level, index.params.c ** (level - 1) if level else 0
+    ids = edge.select("vec_id").distinct()
+    rows = postings_of(sign(index.vectors.join(ids, "vec_id", "left_semi"), index.base))
+    pairs = edge.select("query_id", "vec_id", "room").join(rows, "vec_id").withColumn("lbid", level_bid(F.col("bid"), radius))
+    pairs = pairs.join(asked.buckets(index.spark, radius, inner).select("query_id", "fn", "lbid"), ["query_id", "fn", "lbid"])
+    placed = pairs.join(ring_steps(index, asked, radius, inner), ["query_id", "fn", "bid"], "left")
+    placed = placed.select("query_id", "vec_id", "room", F.coalesce("pos", F.lit(0).cast("long")).alias("pos"), F.lit(need).alias("need"))
+    return edge.select("query_id", "vec_id", "dist2").join(_reached(placed, need, most), ["query_id", "vec_id"])
 
 
 def knn_levels(index: VoteIndex, queries: DataFrame, rules: Rules) -> tuple[DataFrame, DataFrame]:
-    """Level at a time over postings, with delta ranges and votes carried from level to level; order 'level'.
+    """Level by level over postings, of a stored index from the zones alone that hold what the wider radius adds.
 
-    One round per level for all unfinished queries: C1 on entry, then only buckets that the
-    wider radius adds are read, votes are added up, new qualifiers get their distance. Returns (result, trace of levels).
+    One round per level for all unfinished queries: C1 on entry, then votes are added up over
+    the added buckets, and new qualifiers get their distance from the zones that hold their
+    vectors. In 'step' order the level in which C2 strikes is cut by positions. What the driver
+    sees are counts per query and the ids of candidates, at most k + n_extra per query
+    besides ties. Returns (result, trace of levels).
     """
     spark, c, need, extra = index.spark, index.params.c, index.params.threshold(rules.criterion), index.params.n_extra
-    qb = materialize(query_bids(index, queries), "query-bids")
-    active = [r[0] for r in queries.select("query_id").collect()]
-    votes = cands = None
-    done, log = [], []
-    for j in range(index.base.levels + 1):
-        r = c**j
-        if cands is not None and rules.c1 == "start":
-            good = {x.query_id for x in cands.filter(F.col("dist2") <= float(c * r) ** 2).groupBy("query_id").count().filter(F.col("count") >= rules.k).collect()}
-            done += [(x, "C1", j) for x in active if x in good]
-            active = [x for x in active if x not in good]
-        if not active:
+    asked, levels = QuerySet.of(index, queries), index.base.levels
+    n, most = len(asked.ids), rules.k + extra
+    live, have = np.ones(n, bool), np.zeros(n, np.int64)
+    ripe = np.zeros((n, levels + 3), np.int64)
+    stop, at = np.full(n, "exhausted", object), np.full(n, levels)
+    votes, kept, old = None, [], []
+
+    def finish(which: np.ndarray, why: str, level: int) -> None:
+        which = which & live
+        stop[which], at[which] = why, level
+        live[which] = False
+
+    def per_query(frame: DataFrame) -> np.ndarray:
+        t = frame.groupBy("query_id").agg(F.count("*").alias("n")).toArrow()
+        out, order = np.zeros(n, np.int64), np.argsort(asked.ids)
+        out[order[np.searchsorted(asked.ids, t.column(0).to_numpy(), sorter=order)]] = t.column(1).to_numpy()
+        return out
+
+    for j in range(levels + 1):
+        radius, inner = c**j, c ** (j - 1) if j else 0
+        if rules.c1 == "start" and j:
+            finish(ripe[:, : j + 1].sum(1) >= rules.k, "C1", j)
+        if not live.any():
             break
-        live = F.broadcast(spark.createDataFrame([(x,) for x in active], "query_id long"))
-        here = qb.join(live, "query_id").select("query_id", "fn", level_bid(F.col("h"), r).alias("lbid"), level_bid(F.col("h"), max(1, r // c)).alias("inner"))
-        read = index.postings.select("fn", "bid", "vec_id", level_bid(F.col("bid"), r).alias("lbid")).join(F.broadcast(here), ["fn", "lbid"])
-        if j:
-            read = read.filter(level_bid(F.col("bid"), r // c) != F.col("inner"))
-        new = read.select("query_id", "vec_id").groupBy("query_id", "vec_id").agg(F.count("*").alias("votes"))
+        open_set = asked.at(live)
+        added = met(index, open_set, radius, inner).groupBy("query_id", "vec_id").agg(F.count("*").alias("new")).select("query_id", "vec_id", F.lit(0).cast("long").alias("before"), "new")
+        if votes is not None:
+            ids = bounded(spark.createDataFrame(pa.table({"query_id": pa.array(open_set.ids)}), "query_id long"), len(open_set.ids), 16)[0]
+            carried = votes.join(ids, "query_id", "left_semi").select("query_id", "vec_id", (F.col("before") + F.col("new")).alias("before"), F.lit(0).cast("long").alias("new"))
+            added = carried.unionByName(added).groupBy("query_id", "vec_id").agg(F.sum("before").alias("before"), F.sum("new").alias("new"))
         if votes is not None:
-            new = votes.join(live, "query_id", "left_semi").unionByName(new).groupBy("query_id", "vec_id").agg(F.sum("votes").alias("votes"))
-        votes = materialize(new, "votes")
-        hits = votes.filter(F.col("votes") >= need).select("query_id", "vec_id")
-        if cands is not None:
-            hits = hits.join(cands, ["query_id", "vec_id"], "left_anti")
-        hits = with_distance(index.vectors, queries, hits).select("query_id", "vec_id", "dist2")
-        cands = materialize(hits if cands is None else cands.unionByName(hits), "candidates")
-        full = {x.query_id for x in cands.groupBy("query_id").count().filter(F.col("count") >= rules.k + extra).collect()}
-        log += [(x, j) for x in active]
-        done += [(x, "C2", j) for x in active if x in full]
-        active = [x for x in active if x not in full]
-        if rules.c1 == "end" and active:
-            good = {x.query_id for x in cands.filter(F.col("dist2") <= float(c * r) ** 2).groupBy("query_id").count().filter(F.col("count") >= rules.k).collect()}
-            done += [(x, "C1", j) for x in active if x in good]
-            active = [x for x in active if x not in good]
-    done += [(x, "exhausted", index.base.levels) for x in active]
-    trace = spark.createDataFrame(done, "query_id long, stop string, level int")
-    return top_k(cands.select("query_id", "vec_id", "dist2"), rules.k), trace
+            old.append(votes)
+        votes = materialize(added, "votes")
+        hits = votes.filter((F.col("before") < need) & (F.col("before") + F.col("new") >= need))
+        fresh = per_query(hits)
+        full = live & (have + fresh >= most)
+        if fresh.any():
+            pairs = hits.select("query_id", "vec_id")
+            if rules.order == "step" and full.any():
+                pairs = _cut_by_postings(index, asked.at(full), most - have[full], hits, pairs, radius, inner, need, most)
+            pairs = materialize(pairs, "qualified")
+            near = _distances(index, asked, pairs)
+            good = F.lit(levels + 2)
+            for level in reversed(range(levels + 2)):
+                good = F.when(F.col("dist2") <= F.lit(float(c) ** (2 * (level + 1))), level).otherwise(good)
+            near = materialize(near.withColumn("ripe", F.greatest(good, F.lit(j + rules.first)).cast("int")), "candidates")
+            kept.append(near)
+            old.append(pairs)
+            ripe += np.diff(_running(near, "ripe", asked.ids, levels + 2), axis=1, prepend=0)
+            have += fresh
+        finish(full, "C2", j)
+        if rules.c1 == "end":
+            finish(ripe[:, : j + 1].sum(1) >= rules.k, "C1", j)
+    discard(*old)
+    trace = spark.createDataFrame(pa.table({"query_id": pa.array(asked.ids), "stop": pa.array(stop.tolist(), pa.string()), "level": pa.array(at.astype(np.int32))}), "query_id long, stop string, level int")
+    found = spark.createDataFrame([], "query_id long, vec_id long, dist2 long")
+    for part in kept:
+        found = found.unionByName(part.select("query_id", "vec_id", "dist2"))
+    return top_k(found, rules.k), trace
+
+
+def _cut_by_postings(index: VoteIndex, asked: QuerySet, room: np.ndarray, hits: DataFrame, pairs: DataFrame, radius: int, inner: int, need: int, most: int) -> DataFrame:
+    """pairs without those of the cut queries that qualify after the room is used up, from the postings that the level adds."""
+    spark = index.spark
+    rooms = bounded(spark.createDataFrame(pa.table({"query_id": pa.array(asked.ids), "room": pa.array(room)}), "query_id long, room long"), len(asked.ids), 24)[0]
+    cutting = hits.join(rooms, "query_id").select("query_id", "vec_id", "room", (F.lit(need) - F.col("before")).alias("need"))
+    at = met(index, asked, radius, inner).join(ring_steps(index, asked, radius, inner), ["query_id", "fn", "bid"])
+    placed = at.select("query_id", "vec_id", "pos").join(cutting, ["query_id", "vec_id"])
+    return pairs.join(rooms, "query_id", "left_anti").unionByName(_reached(placed, need, most))
+
+
+def _distances(index: VoteIndex, asked: QuerySet, pairs: DataFrame) -> DataFrame:
+    """(query_id, vec_id, dist2); vectors come from the zones that hold the candidates' ids."""
+    vectors = index.vectors
+    if index.path is not None:
+        vectors = index.vectors_in(pairs.select("vec_id").distinct().toArrow().column(0).to_numpy())
+    rows = pairs.join(vectors, "vec_id").join(asked.coordinates(index.spark), "query_id")
+    return rows.select("query_id", "vec_id", dist2(F.col("coords"), F.col("q")).alias("dist2"))
 
 
 def plan_layout(n: int, d: int, m: int, touched_share: float, queries: int) -> str:
@@ -347,12 +494,45 @@ def plan_layout(n: int, d: int, m: int, touched_share: float, queries: int) -> s
     return min(cost, key=lambda x: cost[x])
 
 
-def knn(index: VoteIndex, queries: DataFrame, rules: Rules, layout: str = "signatures") -> DataFrame:
-    """query_id, rank, vec_id, dist2, dist by the layout asked for: signatures, postings (level order) or windows."""
+def touched_share(index: VoteIndex, queries: DataFrame, rules: Rules, sample: int = 512, asked: int = 16) -> float:
+    """Share of the postings that one query reads, estimated from a bounded sample of objects and queries: it decides
+    about cost, never about answers."""
+    rows = index.objects.select("bids").limit(sample).toArrow().column(0).combine_chunks()
+    q = QuerySet.of(index, queries.limit(asked))
+    if not len(rows) or not len(q.ids):
+        return 1.0
+    bids, need, c, levels = matrix(rows), index.params.threshold(rules.criterion), index.params.c, index.base.levels
+    least = max(1, round((rules.k + index.params.n_extra) * len(bids) / max(1, index.params.n)))
+    by_level = [np.floor_divide(bids, c**j) for j in range(levels + 1)]
+    shares = []
+    for own in q.bids:
+        mine = [np.floor_divide(own, c**j) for j in range(levels + 1)]
+        stop = int(min(levels, np.partition(first_levels(by_level, mine, need, levels), least - 1)[least - 1]))
+        shares.append(float((by_level[stop] == mine[stop]).mean()))
+    return float(np.mean(shares))
+
+
+def knn(index: VoteIndex, queries: DataFrame, rules: Rules, layout: str = "auto") -> DataFrame:
+    """query_id, rank, vec_id, dist2, dist by the layout asked for: arrays, signatures, postings or windows, which give the
+    same answers, or linear, which gives the exact ones. auto: arrays if the base fits into its bound, else, of a stored
+    index, postings or signatures, whichever reads less."""
+    from nnvote.operators import arrays  # it uses the rules above
+
+    if layout == "auto":
+        layout = "signatures"
+        if arrays.fits(index):
+            layout = "arrays"
+        elif index.path is not None:
+            share = touched_share(index, queries, rules)
+            layout = plan_layout(index.params.n, 1 << 40, index.params.m, share, queries.count())
+    if layout == "arrays":
+        return arrays.answers_of(arrays.walk_all(index, queries, [rules])).drop("rule")
     if layout == "windows":
         return knn_windows(index, queries, rules)[0]
     if layout == "postings":
-        return knn_levels(index, queries, Rules(rules.k, rules.criterion, "level", rules.c1))[0]
+        return knn_levels(index, queries, rules)[0]
     if layout == "signatures":
         return knn_scan(index, queries, rules)
+    if layout == "linear":
+        return knn_exact_scan(index.vectors, queries, rules.k)
     raise ValueError(f"layout {layout!r}")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from nnvote.functions.hashing import FunctionBase, meet_level_sql
+from nnvote.functions.params import collision_prob
 
 DIST2 = "CAST(list_sum(list_transform(list_zip({0}, {1}), lambda z: (z[1] - z[2]) * (z[1] - z[2]))) AS BIGINT)"
 DOT = "CAST(list_sum(list_transform(list_zip({0}, {1}), lambda z: z[1] * z[2])) AS BIGINT)"
@@ -12,11 +13,24 @@ def scaled(scale: int = 1000) -> str:
     return f"list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * {float(scale)} + 0.5) AS BIGINT))"
 
 
-def embedding_sets(first: int = 20) -> str:
+def embedding_sets(every: int = 20) -> str:
     """objs (vec_id, coords) and qs (query_id, coords)."""
     return f"""vecs AS (SELECT vec_id, {scaled()} AS coords FROM embeddings),
-objs AS (SELECT * FROM vecs WHERE vec_id >= {first}),
-qs AS (SELECT vec_id AS query_id, coords FROM vecs WHERE vec_id < {first})"""
+objs AS (SELECT * FROM vecs WHERE vec_id % {every} <> 0),
+qs AS (SELECT vec_id AS query_id, coords FROM vecs WHERE vec_id % {every} = 0)"""
+
+
+def planned(c: int, w: float = 1.0, delta: float = 0.01, v: int = 100) -> str:
+    """prm (n, v, m, strict, lookahead): parameters that follow from the number of objects."""
+    p1, p2, p4 = (collision_prob(x, w) for x in (1, c, c * c))
+    return f"""prm AS MATERIALIZED (SELECT n, v, m, CAST(ceil(alpha * m) AS BIGINT) AS strict, CAST(ceil({p4!r} / {p1!r} * alpha * m) AS BIGINT) AS lookahead FROM (
+  SELECT *, CAST(ceil(greatest(ln({1 / delta!r}) / (2 * pow({p1!r} - alpha, 2)), ln(2.0 * n / v) / (2 * pow(alpha - {p2!r}, 2))) - 1e-9) AS BIGINT) AS m FROM (
+  SELECT *, (z * {p1!r} + {p2!r}) / (1 + z) AS alpha FROM (SELECT *, sqrt(ln(2.0 * n / v) / ln({1 / delta!r})) AS z FROM (
+  SELECT n, CASE WHEN n > {2 * v} THEN {v} ELSE greatest(1, n // 10) END AS v FROM (SELECT CAST(count(*) AS DOUBLE) AS n FROM objs))))))"""
+
+
+def votes_needed(criterion: str) -> str:
+    return f"(SELECT {criterion} FROM prm)"
 
 
 def histogram(table: str, key: str, text: str, d: int, unit: int = 1000) -> str:
@@ -32,7 +46,8 @@ FROM (SELECT vec_id, map_from_entries(list((bin, n))) AS cells, sum(n) AS total
 def signatures(base: FunctionBase, name: str = "base") -> str:
     """post (fn, bid, vec_id) and qbids (query_id, fn, h)."""
     h = f"CAST(floor(({DOT.format('b.a', 'x.coords')} + b.b) / {float(base.width)}) AS BIGINT)"
-    return f"""{name} AS MATERIALIZED {base.sql_values()},
+    return f"""{planned(base.c)},
+{name} AS MATERIALIZED (SELECT * FROM {base.sql_values()} WHERE fn < (SELECT m FROM prm)),
 post AS MATERIALIZED (SELECT b.fn, {h} AS bid, x.vec_id FROM objs x, {name} b),
 qbids AS MATERIALIZED (SELECT x.query_id, b.fn, {h} AS h FROM qs x, {name} b)"""
 
@@ -46,7 +61,7 @@ def votes(radius: int) -> str:
   ON p.fn = q.fn AND {level('p.bid', radius)} = {level('q.h', radius)} GROUP BY ALL)"""
 
 
-def decision(radius: int, need: int, allowed: int, c: int) -> str:
+def decision(radius: int, need: str, c: int, allowed: str = "(SELECT v FROM prm)") -> str:
     """Final SELECT after votes' ingredients."""
     return f"""met AS (SELECT q.query_id, p.vec_id, p.fn FROM post p JOIN qbids q ON p.fn = q.fn AND {level('p.bid', radius)} = {level('q.h', radius)}),
 reached AS (SELECT query_id, vec_id, fn FROM met QUALIFY row_number() OVER (PARTITION BY query_id, vec_id ORDER BY fn) = {need}),
@@ -59,7 +74,7 @@ SELECT q.query_id, CASE WHEN b.vec_id IS NULL THEN 'NO' ELSE 'YES' END AS answer
 LEVEL, STEP = 10**14, 10**4
 
 
-def search(base: FunctionBase, need: int, k: int, extra: int, order: str = "step", c1: str = "start") -> str:
+def search(base: FunctionBase, need: str, k: int, order: str = "step", c1: str = "start") -> str:
     """CTEs up to kept (query_id, vec_id, pos, dist2), buckets and stops."""
     c, top = base.c, base.levels
     pos = f"level * {LEVEL}" if order == "level" else f"level * {LEVEL} + step * {STEP} + fn"
@@ -78,7 +93,7 @@ reached AS (SELECT b.query_id, p.vec_id, b.pos FROM post p JOIN buckets b ON p.f
 qualified AS MATERIALIZED (SELECT r.query_id, r.vec_id, r.pos, {DIST2.format('o.coords', 'q.coords')} AS dist2 FROM reached r JOIN objs o USING (vec_id) JOIN qs q USING (query_id)),
 ripened AS (SELECT *, greatest(CASE {ripe} END, pos // {LEVEL} + {first}) AS ripe, (CASE {ripe} END) IS NULL AS never FROM qualified),
 numbered AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY pos) AS np, row_number() OVER (PARTITION BY query_id ORDER BY CASE WHEN never THEN 999 ELSE ripe END) AS nr FROM ripened),
-ends AS (SELECT query_id, max(CASE WHEN np = {k + extra} THEN pos END) AS c2, max(CASE WHEN nr = {k} AND NOT never AND ripe <= {top} THEN ripe END) AS c1 FROM numbered GROUP BY query_id),
+ends AS (SELECT query_id, max(CASE WHEN np = {k} + (SELECT v FROM prm) THEN pos END) AS c2, max(CASE WHEN nr = {k} AND NOT never AND ripe <= {top} THEN ripe END) AS c1 FROM numbered GROUP BY query_id),
 stops AS (SELECT q.query_id, c1, c2, CASE WHEN c1 IS NOT NULL AND (c2 IS NULL OR {before.format(LEVEL)}) THEN 'C1' WHEN c2 IS NOT NULL THEN 'C2' ELSE 'exhausted' END AS stop FROM qs q LEFT JOIN ends USING (query_id)),
 kept AS (SELECT x.query_id, x.vec_id, x.pos, x.dist2 FROM qualified x JOIN stops s USING (query_id) WHERE {within.format(f'x.pos // {LEVEL}', 'x.pos')}),
 readb AS (SELECT b.* FROM buckets b JOIN stops s USING (query_id) WHERE {within.format('b.level', 'b.pos')})"""
@@ -92,25 +107,30 @@ def exact(k: int, name: str = "exact") -> str:
     return f"{name} AS MATERIALIZED (SELECT q.query_id, o.vec_id, {DIST2.format('o.coords', 'q.coords')} AS dist2 FROM objs o, qs q)"
 
 
-def static(base: FunctionBase, k: int, tables: int, name: str = "s", probes: int = 0) -> str:
-    """CTE {name}_met (query_id, vec_id, tab) of all collisions."""
-    h = f"CAST(floor(({DOT.format('b.a', 'x.coords')} + b.b) / {float(base.width)}) AS BIGINT)"
+def static(tables, probes: int = 0) -> str:
+    """CTE s_met (query_id, vec_id, rung, tab) of all collisions, and s_r (rung, width)."""
+    k = tables.k
+    rows = ", ".join(f"({i}, [{', '.join(map(str, tables.a[i]))}]::BIGINT[], {float(tables.u[i])!r}::DOUBLE)" for i in range(len(tables.u)))
+    key = "list(CAST(floor((p + floor(u * width)) / width) AS BIGINT) ORDER BY fn)"
     moved = ""
     if probes:
-        moved = f""" UNION ALL SELECT query_id, tab, list_transform(range({k}), lambda j: key[j + 1] + CASE WHEN j = m.i THEN m.s ELSE 0 END) AS key
-  FROM {name}_q0, (SELECT i, s FROM range({k}) r(i), (VALUES (-1), (1)) v(s)) m"""
-    return f"""{name}_base AS MATERIALIZED {base.sql_values()},
-{name}_o AS (SELECT x.vec_id, b.fn // {k} AS tab, list({h} ORDER BY b.fn) AS key FROM objs x, {name}_base b GROUP BY ALL),
-{name}_q0 AS (SELECT x.query_id, b.fn // {k} AS tab, list({h} ORDER BY b.fn) AS key FROM qs x, {name}_base b GROUP BY ALL),
-{name}_q AS (SELECT query_id, tab, key FROM {name}_q0{moved}),
-{name}_met AS (SELECT q.query_id, o.vec_id, o.tab FROM {name}_o o JOIN {name}_q q ON o.tab = q.tab AND o.key = q.key)"""
-
-
-def checked(name: str, budget: int) -> str:
-    """CTE {name}_chk (query_id, vec_id, dist2)."""
-    return f"""{name}_fst AS (SELECT query_id, vec_id FROM (SELECT query_id, vec_id, min(tab) AS tab FROM {name}_met GROUP BY ALL)
-  QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY tab, vec_id) <= {budget}),
-{name}_chk AS (SELECT f.query_id, f.vec_id, {DIST2.format('o.coords', 'q.coords')} AS dist2 FROM {name}_fst f JOIN objs o USING (vec_id) JOIN qs q USING (query_id))"""
+        moved = f""" UNION ALL SELECT query_id, rung, tab, list_transform(range({k}), lambda j: key[j + 1] + CASE WHEN j = m.i THEN m.s ELSE 0 END) AS key
+  FROM s_q0, (SELECT i, s FROM range({k}) r(i), (VALUES (-1), (1)) v(s)) m"""
+    return f"""s_base AS MATERIALIZED (SELECT * FROM (VALUES {rows}) AS t(fn, a, u)),
+s_r AS (SELECT rung, CAST(width AS DOUBLE) AS width FROM (VALUES {", ".join(f"({i}, {w})" for i, w in enumerate(tables.widths))}) t(rung, width)),
+s_op AS MATERIALIZED (SELECT x.vec_id, b.fn, b.u, {DOT.format('b.a', 'x.coords')} AS p FROM objs x, s_base b),
+s_qp AS MATERIALIZED (SELECT x.query_id, b.fn, b.u, {DOT.format('b.a', 'x.coords')} AS p FROM qs x, s_base b),
+s_o AS MATERIALIZED (SELECT vec_id, rung, fn // {k} AS tab, {key} AS key FROM s_op, s_r GROUP BY ALL),
+s_q0 AS MATERIALIZED (SELECT query_id, rung, fn // {k} AS tab, {key} AS key FROM s_qp, s_r GROUP BY ALL),
+s_q AS (SELECT query_id, rung, tab, key FROM s_q0{moved}),
+s_met AS (SELECT q.query_id, o.vec_id, o.rung, o.tab FROM s_o o JOIN s_q q ON o.rung = q.rung AND o.tab = q.tab AND o.key = q.key)"""
+
+
+def checked(budget: int) -> str:
+    """CTE s_chk (query_id, vec_id, rung, dist2)."""
+    return f"""s_fst AS (SELECT query_id, rung, vec_id FROM (SELECT query_id, rung, vec_id, min(tab) AS tab FROM s_met GROUP BY ALL)
+  QUALIFY row_number() OVER (PARTITION BY query_id, rung ORDER BY tab, vec_id) <= {budget}),
+s_chk AS MATERIALIZED (SELECT f.query_id, f.vec_id, f.rung, {DIST2.format('o.coords', 'q.coords')} AS dist2 FROM s_fst f JOIN objs o USING (vec_id) JOIN qs q USING (query_id))"""
 
 
 def zforest(base: FunctionBase, k: int, bits: int, shift: int, answers: int, budget: int, w: float) -> str:

@@ -6,7 +6,7 @@ import uuid
 
 from pyspark.sql import functions as F
 
-from nnvote.operators.index import VoteIndex
+from nnvote.functions import params
 from nnvote.operators.search import Rules
 from nnvote.plans import duck, votes
 from nnvote.sources import vectors
@@ -52,11 +52,11 @@ def batches(spark, df, name: str, mode: str):
 
 
 def ordered_events(spark, sf):
-    """Events in one file in time order: nothing is late."""
-    e = table(spark, sf, "events").orderBy("ts", "event_id")
+    """Events as files of ranges of time, all of them one micro-batch: nothing is late, and no task holds the table."""
+    e = table(spark, sf, "events")
     path = folder(spark, "events")
-    e.coalesce(1).write.parquet(path)
-    return pipelines.read_files(spark, path, e.schema)
+    e.repartitionByRange(8, "ts", "event_id").sortWithinPartitions("ts", "event_id").write.parquet(path)
+    return pipelines.read_files(spark, path, e.schema, 1_000)
 
 
 @query("stream_tumbling", "SELECT start, start + INTERVAL 1 HOUR AS stop, event_type, n, ids FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, event_type, count(*) AS n, CAST(sum(event_id) AS BIGINT) AS ids FROM events GROUP BY ALL)")
@@ -119,16 +119,17 @@ def stream_ingest(spark, sf):
 @query("stream_queries", votes.SQL["knn_lookahead_c3"])
 def stream_queries(spark, sf):
     """The query set arrives as a stream of two files."""
-    objects, queries = votes.sets(spark, sf)
-    index = VoteIndex.over(objects, votes.settings(3), votes.T, votes.D, votes.SEED)
+    index, queries = votes.index_of(spark, sf, 3)
     path = folder(spark, "answers")
     pipelines.answer_queries(staged(spark, queries, "queries", 2), index, Rules(votes.K), path, f"{path}-state")
     return spark.read.parquet(path).drop("batch")
 
 
-@query("stream_growth")
+@query("stream_growth", """WITH objs AS (SELECT * FROM embeddings), """ + duck.planned(3) + """, total AS (SELECT CAST(n AS BIGINT) AS n, m FROM prm)
+SELECT CAST(n AS BIGINT) AS n, CAST(m AS INT) AS m, TRUE AS stale FROM total""")
 def stream_growth(spark, sf):
-    """Rows so far, the base size they ask for and whether the built one is stale; batch borders are Spark's."""
+    """After the last batch: rows so far, the base size they ask for, and that a base for half of them is stale."""
     path = folder(spark, "growth")
-    pipelines.watch_growth(staged(spark, vectors.embeddings(spark, sf), "growing"), votes.settings(3), path, f"{path}-state")
-    return spark.read.parquet(path).drop("batch")
+    vecs = vectors.embeddings(spark, sf)
+    pipelines.watch_growth(staged(spark, vecs, "growing"), params.planned(vecs.count() // 2, 3), path, f"{path}-state")
+    return spark.read.parquet(path).orderBy(F.desc("batch_id")).limit(1).select("n", "m", "stale")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+from dataclasses import replace
 from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,23 +14,23 @@ from nnvote.operators import api, baselines, exact, metrics, search
 from nnvote.operators.index import VoteIndex, directory_of, postings_of
 from nnvote.plans import duck
 from nnvote.sources import vectors
+from nnvote.sources.storage import shared_dir
 from nnvote.sources.tables import table
 
-#: The embeddings workload: scaled by 1000, so no coordinate exceeds 1000; the first 20 ids are queries.
-D, T, QUERIES, K, SEED = 64, 1000, 20, 10, 7
-#: Planned size of its base, from which m and thresholds follow at any scale.
-PLANNED, EXTRA = 480, 20
+#: The embeddings workload: scaled by 1000, so no coordinate exceeds 1000; ids divisible by 20 are queries and leave the
+#: base. m, thresholds and table numbers follow from the number of objects that are counted in the base.
+D, T, EVERY, K, SEED = 64, 1000, 20, 10, 7
 RADIUS = {2: 1024, 3: 729}
-
-
-@lru_cache(maxsize=8)
-def settings(c: int) -> params.VoteParams:
-    return params.derive_params(PLANNED, c, v=EXTRA)
+#: SQL lists the functions of a base of up to this many objects and takes the first m of them.
+SQL_MOST = 2_000
+#: Objects of the base at the scale at which SQL is compared: the keys of tables and trees are spelled out for it.
+SQL_OBJECTS = 475
 
 
 @lru_cache(maxsize=8)
 def base_of(c: int) -> hashing.FunctionBase:
-    return hashing.make_base(D, settings(c).m, c, T, seed=SEED)
+    """The functions that SQL lists."""
+    return hashing.make_base(D, params.planned(SQL_MOST, c).m, c, T, seed=SEED)
 
 
 @lru_cache(maxsize=2)
@@ -37,12 +39,12 @@ def small_base() -> hashing.FunctionBase:
 
 
 def sets(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    return vectors.hold_out(vectors.embeddings(spark, sf_dir), 0, QUERIES)
+    return vectors.hold_out(vectors.embeddings(spark, sf_dir), EVERY)
 
 
 def index_of(spark: SparkSession, sf_dir: str, c: int) -> tuple[VoteIndex, DataFrame]:
     objects, queries = sets(spark, sf_dir)
-    return VoteIndex.over(objects, settings(c), T, D, SEED), queries
+    return VoteIndex.over(objects, params.planned(objects.count(), c), T, D, SEED), queries
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,7 +66,7 @@ def query(name: str, sql: str | None = None):
 
 
 def _prefix(c: int) -> tuple[str, str]:
-    return duck.embedding_sets(QUERIES), duck.signatures(base_of(c))
+    return duck.embedding_sets(), duck.signatures(base_of(c))
 
 
 H = duck.DOT
@@ -135,27 +137,27 @@ def collision_counts_scan(spark, sf_dir):
 
 for _criterion in ("strict", "lookahead"):
 
-    @query(f"frequent_{_criterion}", _votes_sql(RADIUS[3], f" SELECT * FROM votes WHERE votes >= {settings(3).threshold(_criterion)}"))
+    @query(f"frequent_{_criterion}", _votes_sql(RADIUS[3], f" SELECT * FROM votes WHERE votes >= {duck.votes_needed(_criterion)}"))
     def frequent(spark, sf_dir, criterion=_criterion):
         index, queries = index_of(spark, sf_dir, 3)
-        return search.frequent(search.count_votes(index, queries, RADIUS[3]), settings(3).threshold(criterion))
+        return search.frequent(search.count_votes(index, queries, RADIUS[3]), index.params.threshold(criterion))
 
-    @query(f"frequent_{_criterion}_early_stop", _votes_sql(RADIUS[3], f" SELECT query_id, vec_id FROM votes WHERE votes >= {settings(3).threshold(_criterion)}"))
+    @query(f"frequent_{_criterion}_early_stop", _votes_sql(RADIUS[3], f" SELECT query_id, vec_id FROM votes WHERE votes >= {duck.votes_needed(_criterion)}"))
     def frequent_early_stop(spark, sf_dir, criterion=_criterion):
         index, queries = index_of(spark, sf_dir, 3)
-        return search.count_votes_scan(index, queries, RADIUS[3], settings(3).threshold(criterion)).select("query_id", "vec_id")
+        return search.count_votes_scan(index, queries, RADIUS[3], index.params.threshold(criterion)).select("query_id", "vec_id")
 
 
 for _c in (2, 3):
 
-    @query(f"decide_rc_c{_c}", duck.with_(*_prefix(_c), duck.decision(RADIUS[_c], settings(_c).strict, EXTRA, _c)))
+    @query(f"decide_rc_c{_c}", duck.with_(*_prefix(_c), duck.decision(RADIUS[_c], duck.votes_needed('strict'), _c)))
     def decide_rc(spark, sf_dir, c=_c):
         index, queries = index_of(spark, sf_dir, c)
         return search.decide(index, queries, RADIUS[c])
 
 
 def _search_sql(c: int, rules: search.Rules) -> str:
-    return duck.with_(*_prefix(c), duck.search(base_of(c), settings(c).threshold(rules.criterion), rules.k, EXTRA, rules.order, rules.c1))
+    return duck.with_(*_prefix(c), duck.search(base_of(c), duck.votes_needed(rules.criterion), rules.k, rules.order, rules.c1))
 
 
 for _c in (2, 3):
@@ -168,6 +170,15 @@ for _c in (2, 3):
             return search.knn(index, queries, rules)
 
 
+for _criterion in ("strict", "lookahead"):
+
+    @query(f"knn_signatures_{_criterion}_c3", SQL[f"knn_{_criterion}_c3"])
+    def knn_signatures(spark, sf_dir, criterion=_criterion):
+        """One pass over signatures and vectors, for bases of any size."""
+        index, queries = index_of(spark, sf_dir, 3)
+        return search.knn(index, queries, search.Rules(K, criterion), "signatures")
+
+
 @query("knn_windows", SQL["knn_lookahead_c3"])
 def knn_windows(spark, sf_dir):
     """The single-pass relational form."""
@@ -218,7 +229,7 @@ for _criterion in ("strict", "lookahead"):
         return search.knn_windows(index, queries, search.Rules(K, criterion))[1]
 
 
-_EXACT = duck.with_(duck.embedding_sets(QUERIES), duck.exact(K))
+_EXACT = duck.with_(duck.embedding_sets(), duck.exact(K))
 
 
 @query("knn_exact", _EXACT + " " + duck.top_k("exact", K))
@@ -237,14 +248,69 @@ def knn_join_transform(spark, sf_dir):
     return queries.transform(api.knn_join(index, K))
 
 
-@query("knn_complete", SQL["knn_lookahead_c3"])
+#: A base that ends at radius 3^6: many searches run out of buckets before they have k answers.
+SHORT = 6
+
+
+@lru_cache(maxsize=1)
+def short_base() -> hashing.FunctionBase:
+    return replace(base_of(3), levels=SHORT)
+
+
+@query("knn_complete", duck.with_(*_prefix(3), duck.search(short_base(), duck.votes_needed("strict"), K), f"got AS ({duck.top_k('kept', K)})", duck.exact(K)) + f""",
+short AS (SELECT q.query_id FROM qs q LEFT JOIN got g USING (query_id) GROUP BY q.query_id HAVING count(g.vec_id) < {K})
+SELECT * FROM got WHERE query_id NOT IN (FROM short) UNION ALL SELECT * FROM ({duck.top_k('exact', K)}) WHERE query_id IN (FROM short)""")
 def knn_complete(spark, sf_dir):
-    """With a linear scan for queries that run out of buckets (none does here)."""
+    """A linear scan answers queries that run out of buckets."""
     index, queries = index_of(spark, sf_dir, 3)
-    return api.knn_complete(index, queries, search.Rules(K))
+    base = replace(index.base, levels=SHORT)
+    ending = VoteIndex(index.vectors, hashing.sign(index.vectors, base, keep_coords=True), base, index.params)
+    return api.knn_complete(ending, queries, search.Rules(K, "strict"))
+
+
+for _c in (2, 3):
 
+    @query(f"knn_postings_step_c{_c}", SQL[f"knn_lookahead_c{_c}"])
+    def knn_postings_step(spark, sf_dir, c=_c):
+        """Level by level over a written index, opening only the zones whose buckets are asked for, in step order."""
+        index, queries = index_of(spark, sf_dir, c)
+        stored = index.save(f"{shared_dir(spark)}/nnvote-index-{uuid.uuid4().hex}", parts=16)
+        return search.knn(stored, queries, search.Rules(K), "postings")
+
+
+@query("knn_linear_layout", duck.with_(duck.embedding_sets(), duck.exact(K)) + " " + duck.top_k("exact", K))
+def knn_linear_layout(spark, sf_dir):
+    index, queries = index_of(spark, sf_dir, 3)
+    return search.knn(index, queries, search.Rules(K), "linear")
 
-@query("votes_in_sql", _votes_sql(RADIUS[3], f" SELECT v.query_id, v.vec_id, v.votes FROM votes v WHERE v.votes >= {settings(3).strict}"))
+
+_RATES = " UNION ALL ".join(f"""SELECT {_r}::BIGINT AS radius, query_id, count_if(dist2 <= {_r * _r}) AS n_near, count_if(dist2 <= {_r * _r} AND votes{_r} >= (SELECT strict FROM prm)) AS n_near_frequent,
+  count_if(dist2 > {9 * _r * _r} AND votes{_r} >= (SELECT strict FROM prm)) AS n_false, count_if(dist2 <= {_r * _r}) = count_if(dist2 <= {_r * _r} AND votes{_r} >= (SELECT strict FROM prm)) AS p1_holds,
+  count_if(dist2 > {9 * _r * _r} AND votes{_r} >= (SELECT strict FROM prm)) < (SELECT v FROM prm) AS p2_holds FROM pairs GROUP BY query_id""" for _r in (243, 2187))
+
+
+@query("property_rates", duck.with_(*_prefix(3), duck.exact(K)) + ", pairs AS (SELECT e.query_id, e.vec_id, e.dist2, " + ", ".join(f"(SELECT count(*) FROM post p JOIN qbids q ON q.fn = p.fn AND {duck.level('p.bid', _r)} = {duck.level('q.h', _r)} WHERE p.vec_id = e.vec_id AND q.query_id = e.query_id) AS votes{_r}" for _r in (243, 2187)) + " FROM exact e) " + _RATES)
+def property_rates(spark, sf_dir):
+    """Per query and radius: near objects (within the radius) that are frequent, far ones (beyond c times it) that are, and
+    whether both properties hold."""
+    index, queries = index_of(spark, sf_dir, 3)
+    parts = [metrics.property_rates(index, queries, r).withColumn("radius", F.lit(r).cast("long")) for r in (243, 2187)]
+    return parts[0].unionByName(parts[1]).select("radius", "query_id", "n_near", "n_near_frequent", "n_false", "p1_holds", "p2_holds")
+
+
+_COSTS = [(n, d) for n in (10_000, 160_000, 10_000_000) for d in (100, 1000)]
+
+
+@query("query_cost_model", f"""WITH objs AS (SELECT NULL WHERE FALSE), g(n, d) AS (VALUES {", ".join(map(str, _COSTS))}),
+z AS (SELECT n, d, sqrt(ln(2.0 * n / 100) / ln(100.0)) AS z FROM g), a AS (SELECT *, (z * {params.collision_prob(1)!r} + {params.collision_prob(3)!r}) / (1 + z) AS alpha FROM z),
+m AS (SELECT n, d, CAST(ceil(greatest(ln(100.0) / (2 * pow({params.collision_prob(1)!r} - alpha, 2)), ln(2.0 * n / 100) / (2 * pow(alpha - {params.collision_prob(3)!r}, 2))) - 1e-9) AS BIGINT) AS m FROM a)
+SELECT CAST(n AS BIGINT) AS n, CAST(d AS BIGINT) AS d, m, CAST(m * d + n * m + (10 + 100) * d AS BIGINT) AS operations, m * n * 12 AS index_bytes FROM m""")
+def query_cost_model(spark, sf_dir):
+    rows = [(n, d, (p := params.planned(n, 3)).m, int(params.query_cost(n, d, p, 10)), n * p.m * 12) for n, d in _COSTS]
+    return spark.createDataFrame(rows, "n long, d long, m long, operations long, index_bytes long")
+
+
+@query("votes_in_sql", _votes_sql(RADIUS[3], f" SELECT v.query_id, v.vec_id, v.votes FROM votes v WHERE v.votes >= {duck.votes_needed('strict')}"))
 def votes_in_sql(spark, sf_dir):
     """Counting and the frequency filter as SQL over the views."""
     index, queries = index_of(spark, sf_dir, 3)
@@ -355,88 +421,99 @@ def space_rows(spark, sf_dir):
 
 # baselines
 
-SK, SL, SR = 6, 5, 512
+#: The fixed radius of the single structure, and the ladder's radii: 1, c, c^2, ... up to the largest distance of the set.
+SC, SR = 2, 512
+RUNGS = tuple(SC**i for i in range(12))
 
 
-@lru_cache(maxsize=8)
-def static_base(radius: int, seed: int = SEED) -> hashing.FunctionBase:
-    return baselines.compound_base(D, SK, SL, T, 4.0, radius, seed)
+def static_of(vecs: DataFrame | None, n: int, radii: tuple[int, ...]) -> baselines.StaticTables:
+    return baselines.StaticTables.build(vecs, D, *params.static_sizes(n, SC), T, SC, 4.0, radii, SEED)
 
 
-def _static(spark, sf_dir, radius=SR):
+def _static(spark, sf_dir, radii=(SR,)):
     objects, queries = sets(spark, sf_dir)
-    return baselines.StaticTables(objects, static_base(radius), SK, SL, 2, radius), queries
+    return static_of(objects, objects.count(), radii), queries
 
 
-def _static_sql(name: str = "s", radius: int = SR, budget: int = 3 * SL, probes: int = 0) -> str:
-    return duck.static(static_base(radius), SK, SL, name, probes) + ",\n" + duck.checked(name, budget)
+def _static_sql(radii=(SR,), answers: int | None = None, probes: int = 0) -> str:
+    tables = static_of(None, SQL_OBJECTS, radii)
+    budget = 3 * tables.tables + (answers - 1 if answers else 0)
+    return duck.static(tables, probes) + ",\n" + duck.checked(budget)
 
 
-@query("static_tables_decide", duck.with_(duck.embedding_sets(QUERIES), _static_sql()) + f""",
-best AS (SELECT * FROM s_chk WHERE dist2 <= {(2 * SR) ** 2} QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY dist2, vec_id) = 1)
+@query("static_tables_decide", duck.with_(duck.embedding_sets(), _static_sql()) + f""",
+best AS (SELECT * FROM s_chk WHERE dist2 <= {(SC * SR) ** 2} QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY dist2, vec_id) = 1)
 SELECT q.query_id, CASE WHEN b.vec_id IS NULL THEN 'NO' ELSE 'YES' END AS answer, b.vec_id, b.dist2 FROM qs q LEFT JOIN best b USING (query_id)""")
 def static_tables_decide(spark, sf_dir):
     tables, queries = _static(spark, sf_dir)
     return tables.decide(queries)
 
 
-@query("static_single_knn", duck.with_(duck.embedding_sets(QUERIES), _static_sql(budget=3 * SL + K - 1)) + " " + duck.top_k("s_chk", K))
+@query("static_single_knn", duck.with_(duck.embedding_sets(), _static_sql(answers=K)) + " " + duck.top_k("s_chk", K))
 def static_single_knn(spark, sf_dir):
     tables, queries = _static(spark, sf_dir)
     return tables.knn(queries, K)
 
 
-@query("static_multiprobe_knn", duck.with_(duck.embedding_sets(QUERIES), _static_sql(budget=3 * SL + K - 1, probes=1)) + " " + duck.top_k("s_chk", K))
+@query("static_multiprobe_knn", duck.with_(duck.embedding_sets(), _static_sql(answers=K, probes=1)) + " " + duck.top_k("s_chk", K))
 def static_multiprobe_knn(spark, sf_dir):
     tables, queries = _static(spark, sf_dir)
     return tables.knn(queries, K, probes=1)
 
 
-RUNGS = (256, 512, 1024)
-
-
-@query("static_ladder_knn", duck.with_(duck.embedding_sets(QUERIES), *[_static_sql(f"r{r}", r, 3 * SL + K - 1) for r in RUNGS]) + ", rungs AS (" + " UNION ALL ".join(f"SELECT *, {i} AS rung, dist2 <= {(2 * r) ** 2} AS near FROM r{r}_chk" for i, r in enumerate(RUNGS)) + f"""),
-good AS (SELECT query_id, min(rung) AS at_rung FROM (SELECT query_id, rung FROM rungs GROUP BY ALL HAVING count_if(near) >= {K}) GROUP BY query_id),
-picked AS (SELECT r.query_id, r.vec_id, r.dist2 FROM rungs r LEFT JOIN good g USING (query_id) WHERE r.rung = coalesce(g.at_rung, {len(RUNGS) - 1})) """ + duck.top_k("picked", K))
+@query("static_ladder_knn", duck.with_(duck.embedding_sets(), _static_sql(RUNGS, K)) + f""",
+good AS (SELECT query_id, min(rung) AS at_rung FROM (SELECT query_id, rung FROM s_chk GROUP BY ALL HAVING count_if(dist2 <= {SC**2}::BIGINT * any_radius * any_radius) >= {K}) GROUP BY query_id),
+picked AS (SELECT r.query_id, r.vec_id, r.dist2 FROM s_chk r LEFT JOIN good g USING (query_id) WHERE r.rung = coalesce(g.at_rung, {len(RUNGS) - 1})) """.replace("any_radius", f"CAST(pow({SC}, rung) AS BIGINT)") + duck.top_k("picked", K))
 def static_ladder_knn(spark, sf_dir):
-    rungs = [_static(spark, sf_dir, r)[0] for r in RUNGS]
-    return baselines.ladder_knn(rungs, sets(spark, sf_dir)[1], K)
+    """All radii of the series over one written key table."""
+    tables, queries = _static(spark, sf_dir, RUNGS)
+    return tables.written().ladder(queries, K)
 
 
-ZK, ZL, ZBUDGET = 7, 6, 96
+def z_sizes(n: int, page_bytes: int = 4096) -> tuple[int, int, int]:
+    """Key length, trees of the forest, and entries read per tree."""
+    return params.ztree_key_length(n, D, page_bytes), params.forest_size(n, D, page_bytes), max(K, 4 * (page_bytes // 4) // D)
 
 
-@lru_cache(maxsize=4)
-def _zparts(trees: int):
-    base = baselines.compound_base(D, ZK, trees, T, 4.0, 1.0, SEED)
-    forest = baselines.ZForest.build(None, D, ZK, trees, T, 4.0, SEED)
-    return base, forest.bits, forest.shift
+def _zsql(forest: bool) -> str:
+    key, trees, budget = z_sizes(SQL_OBJECTS)
+    trees = trees if forest else 1
+    z = baselines.ZForest.build(None, D, key, trees, T, 4.0, SEED)
+    return duck.with_(duck.embedding_sets(), duck.zforest(z.base, key, z.bits, z.shift, K, budget * trees, 4.0))
 
 
-def _zsql(trees: int, budget: int) -> str:
-    base, bits, shift = _zparts(trees)
-    return duck.with_(duck.embedding_sets(QUERIES), duck.zforest(base, ZK, bits, shift, K, budget, 4.0))
+def _forest(spark, sf_dir, forest: bool):
+    objects, queries = sets(spark, sf_dir)
+    key, trees, budget = z_sizes(objects.count())
+    trees = trees if forest else 1
+    return baselines.ZForest.build(objects, D, key, trees, T, 4.0, SEED), queries, budget * trees
 
 
-@query("ztree_knn", _zsql(1, ZBUDGET // 6) + " " + duck.top_k("seen", K))
+@query("ztree_knn", _zsql(False) + " " + duck.top_k("seen", K))
 def ztree_knn(spark, sf_dir):
-    objects, queries = sets(spark, sf_dir)
-    return baselines.ZForest.build(objects, D, ZK, 1, T, 4.0, SEED).knn(queries, K, ZBUDGET // 6)
+    forest, queries, budget = _forest(spark, sf_dir, False)
+    return forest.knn(queries, K, budget)
 
 
-@query("zforest_knn", _zsql(ZL, ZBUDGET) + " " + duck.top_k("seen", K))
+@query("zforest_knn", _zsql(True) + " " + duck.top_k("seen", K))
 def zforest_knn(spark, sf_dir):
-    objects, queries = sets(spark, sf_dir)
-    return baselines.ZForest.build(objects, D, ZK, ZL, T, 4.0, SEED).knn(queries, K, ZBUDGET)
+    forest, queries, budget = _forest(spark, sf_dir, True)
+    return forest.knn(queries, K, budget)
+
+
+@query("zforest_stored_knn", SQL["zforest_knn"])
+def zforest_stored_knn(spark, sf_dir):
+    """The same from written runs of keys: only the zones around each query's place in the order are read."""
+    forest, queries, budget = _forest(spark, sf_dir, True)
+    return forest.save(f"{shared_dir(spark)}/nnvote-z-{uuid.uuid4().hex}", 8).knn(queries, K, budget)
 
 
-@query("z_entries", _zsql(1, 1) + " SELECT CAST(tree AS INT) AS tree, z, vec_id FROM zo")
+@query("z_entries", _zsql(False) + " SELECT CAST(tree AS INT) AS tree, z, vec_id FROM zo")
 def z_entries(spark, sf_dir):
-    objects, _ = sets(spark, sf_dir)
-    return baselines.ZForest.build(objects, D, ZK, 1, T, 4.0, SEED).entries()
+    return _forest(spark, sf_dir, False)[0].entries()
 
 
-@query("median_rank_knn", duck.with_(duck.embedding_sets(QUERIES), f"base AS MATERIALIZED {small_base().sql_values()}") + f""",
+@query("median_rank_knn", duck.with_(duck.embedding_sets(), f"base AS MATERIALIZED {small_base().sql_values()}") + f""",
 g AS (SELECT q.query_id, o.vec_id, b.fn, abs({H.format('b.a', 'o.coords')} - {H.format('b.a', 'q.coords')}) AS gap FROM objs o, qs q, base b),
 r AS (SELECT *, row_number() OVER (PARTITION BY query_id, fn ORDER BY gap, vec_id) AS r FROM g),
 m AS (SELECT query_id, vec_id, r AS median_rank FROM r QUALIFY row_number() OVER (PARTITION BY query_id, vec_id ORDER BY r) = {16 // 2 + 1})

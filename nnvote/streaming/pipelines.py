@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from nnvote.functions.hashing import FunctionBase, sign
-from nnvote.functions.params import VoteParams, derive_params
+from nnvote.functions.params import VoteParams, planned
 from nnvote.operators.exact import top_k
 from nnvote.operators.index import VoteIndex, postings_of
 from nnvote.operators.search import Rules, knn
@@ -94,18 +94,24 @@ def user_profiles(events: DataFrame) -> DataFrame:
 
 def drift(n_rows: int, params: VoteParams) -> tuple[int, bool]:
     """(m that so many rows ask for, whether the built base has become too small)."""
-    m = derive_params(max(n_rows, params.n_extra + 1), params.c, params.w, params.delta, params.n_extra).m
+    m = planned(n_rows, params.c, params.w, params.delta).m
     return m, m > params.m
 
 
 def watch_growth(vectors: DataFrame, params: VoteParams, path: str, checkpoint: str) -> None:
-    """After every batch: rows so far, the base size they ask for, and whether the index is stale."""
-    total = {"n": 0}
+    """After every batch: rows so far, the base size they ask for, and whether the index is stale.
+
+    What came before is read from what earlier batches wrote, so a restart goes on where it
+    stopped and a replayed batch, which writes its own folder again, counts once."""
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        total["n"] += batch.count()
-        m, stale = drift(total["n"], params)
-        batch.sparkSession.createDataFrame([(batch_id, total["n"], m, stale)], "batch_id long, n long, m long, stale boolean").write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        spark = batch.sparkSession
+        earlier = 0
+        if batch_id:
+            earlier = spark.read.parquet(path).filter(F.col("batch_id") == batch_id - 1).first().n
+        n = earlier + batch.count()
+        m, stale = drift(n, params)
+        spark.createDataFrame([(batch_id, n, m, stale)], "batch_id long, n long, m int, stale boolean").write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
     run_available(vectors, checkpoint, write)
 

@@ -14,7 +14,7 @@ def sets(spark):
 
 
 def test_static_tables_check_at_most_three_per_table(spark, sets):
-    t = baselines.StaticTables.build(sets[0], 64, 4, 6, 1000, radius=600, seed=1)
+    t = baselines.StaticTables.build(sets[0], 64, 4, 6, 1000, radii=(600,), seed=1)
     checked = t.checked(sets[1]).groupBy("query_id").count().collect()
     assert checked and all(r["count"] <= 18 for r in checked)
     for r in t.decide(sets[1]).collect():
@@ -39,19 +39,29 @@ def test_static_properties_hold_more_often_than_not(spark):
 
 
 def test_ladder_stops_at_the_first_rung_that_answers(spark, sets):
-    rungs = [baselines.StaticTables.build(sets[0], 64, 4, 4, 1000, radius=r, seed=2) for r in (1, 512, 2048)]
-    got = baselines.ladder_knn(rungs, sets[1], 3).collect()
-    checked = [{q: [] for q in range(6)} for _ in rungs]
-    for i, s in enumerate(rungs):
-        for r in s.checked(sets[1], 3 * 4 + 2).collect():
-            checked[i][r.query_id].append((r.dist2, r.vec_id))
+    radii = (1, 512, 2048)
+    tables = baselines.StaticTables.build(sets[0], 64, 4, 4, 1000, radii=radii, seed=2).written()
+    got = tables.ladder(sets[1], 3).collect()
+    checked = {(i, q): [] for i in range(3) for q in range(6)}
+    for r in tables.checked(sets[1], 3 * 4 + 2).collect():
+        checked[r.rung, r.query_id].append((r.dist2, r.vec_id))
     for q in range(6):
-        at = next((i for i, s in enumerate(rungs) if sum(d <= (2 * s.radius) ** 2 for d, _ in checked[i][q]) >= 3), 2)
-        assert [(r.dist2, r.vec_id) for r in sorted((r for r in got if r.query_id == q), key=lambda r: r["rank"])] == sorted(checked[at][q])[:3]
+        at = next((i for i, radius in enumerate(radii) if sum(d <= (2 * radius) ** 2 for d, _ in checked[i, q]) >= 3), 2)
+        assert [(r.dist2, r.vec_id) for r in sorted((r for r in got if r.query_id == q), key=lambda r: r["rank"])] == sorted(checked[at, q])[:3]
+
+
+def test_keys_of_every_rung_by_the_definition(spark, sets):
+    tables = baselines.StaticTables.build(sets[0], 64, 3, 2, 1000, radii=(100, 400), seed=8)
+    x = {r.vec_id: np.array(r.coords) for r in sets[0].limit(20).collect()}
+    for r in tables.keys_of(sets[0]).collect():
+        if r.vec_id in x:
+            own = slice(3 * r.tab, 3 * r.tab + 3)
+            want = np.floor((tables.a[own] @ x[r.vec_id] + np.floor(tables.u[own] * tables.widths[r.rung])) / tables.widths[r.rung])
+            assert np.frombuffer(r.key, np.int64).tolist() == want.astype(int).tolist()
 
 
 def test_probing_only_adds_collisions(spark, sets):
-    t = baselines.StaticTables.build(sets[0], 64, 5, 4, 1000, radius=400, seed=4)
+    t = baselines.StaticTables.build(sets[0], 64, 5, 4, 1000, radii=(400,), seed=4)
     plain, probed = t.colliding(sets[1]), t.colliding(sets[1], 1)
     assert plain.exceptAll(probed).isEmpty() and probed.count() >= plain.count()
 
@@ -73,16 +83,18 @@ def test_keys_order_like_numbers_and_prefixes_like_strings(spark, sets):
         assert order == sorted(order, reverse=True)
 
 
-def test_stored_keys_answer_prefix_scans(spark, sets, tmp_path):
-    f = baselines.ZForest.build(sets[0], 64, 4, 2, 1000, seed=3)
-    f.save(str(tmp_path / "z"), 2)
-    stored = spark.read.parquet(str(tmp_path / "z"))
-    entries = [tuple(r) for r in f.entries().collect()]
-    z = entries[0][1]
-    for n in (0, 8, len(z)):
-        got = {tuple(r) for r in f.under(stored, 0, z[:n]).collect()}
-        assert got == {e for e in entries if e[0] == 0 and e[1].startswith(z[:n])}
-    assert "StringStartsWith(z" in f.under(stored, 0, z[:8])._jdf.queryExecution().executedPlan().toString()
+def test_stored_forest_reads_few_zones_and_answers_the_same(spark, sets, tmp_path):
+    f = baselines.ZForest.build(sets[0], 64, 4, 3, 1000, seed=3)
+    stored = f.save(str(tmp_path / "z"), 24)
+    for budget in (5, 40):
+        a, b = (sorted(map(tuple, x.visited(sets[1], 3, budget, distance_rule=False).select("query_id", "vec_id", "tree", "llcp", "place").collect())) for x in (f, stored))
+        assert a == b
+    one = sets[1].limit(1)
+    plan = stored._found(one, 5)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters" in plan and "zone" in plan
+    asked = list(f.tree_keys(np.array([one.first().coords])))
+    zones = stored._stored(spark, asked, 5).select("zone").distinct().count()
+    assert 3 <= zones < 24
 
 
 def test_whole_budget_is_the_exact_answer_and_forests_beat_trees(spark, sets):

@@ -8,8 +8,8 @@ import pytest
 
 from nnvote.functions import hashing as H
 from nnvote.functions.params import derive_params
-from nnvote.operators import exact, metrics, search
-from nnvote.operators.index import VoteIndex, range_predicate
+from nnvote.operators import arrays, exact, metrics, search
+from nnvote.operators.index import VoteIndex, Zones, bucket_key, range_predicate
 from nnvote.sources import vectors
 from nnvote.streaming.pipelines import drift
 
@@ -97,6 +97,16 @@ def test_windows_and_scan_equal_the_literal_walk(spark, c, criterion, c1):
             assert t.buckets_read == read
     assert got == sorted(want)
     assert answers(search.knn_scan(index, queries, rules)) == got
+    if (criterion == "strict") == (c == 2) == (c1 == "end"):
+        result, stops = search.knn_levels(index, queries, rules)
+        assert answers(result) == got
+        assert {r.query_id: (r.stop, r.level) for r in stops.collect()} == {i: (r.stop, r.level) for i, r in traced.items()}
+    walks = arrays.walk_all(index, queries, [search.Rules(1, criterion), rules]).filter("rule = 1")
+    assert answers(arrays.answers_of(walks)) == got
+    for r in walks.collect():
+        assert tuple(r[c] for c in ("stop", "level", "n_candidates", "buckets_read", "postings_read", "postings_recounted")) == tuple(traced[r.query_id][c] for c in ("stop", "level", "n_candidates", "buckets_read", "postings_read", "postings_recounted"))
+    cost = {r.query_id: (r.pages_find, r.pages_dist) for r in metrics.io_cost(index, queries, rules, 256).collect()}
+    assert cost == {r.query_id: (r.pages_find, r.pages_dist) for r in arrays.walk_all(index, queries, [rules], 256).collect()}
 
 
 @pytest.mark.parametrize("c1", ["start", "end"])
@@ -105,20 +115,46 @@ def test_level_order_in_three_executions(spark, c1):
     rules = search.Rules(5, "strict", "level", c1)
     windows = answers(search.knn_windows(index, queries, rules)[0])
     assert windows == answers(search.knn_scan(index, queries, rules)) == answers(search.knn_levels(index, queries, rules)[0])
+    assert windows == answers(arrays.answers_of(arrays.walk_all(index, queries, [rules])))
 
 
 def test_saved_index_gives_the_same_answers_and_appends(spark, tmp_path):
     index, queries = make(spark, 3)
-    want = answers(search.knn(index, queries, search.Rules(5)))
-    stored = index.save(str(tmp_path / "a"), fn_groups=4, parts=3)
-    assert answers(search.knn(stored, queries, search.Rules(5))) == want
+    rules = search.Rules(5)
+    want = answers(search.knn(index, queries, rules, "signatures"))
+    assert 0 < search.touched_share(index, queries, rules) <= 1
     early = VoteIndex.over(index.vectors.filter("vec_id < 50"), index.params, 1000, 64, 3).save(str(tmp_path / "b"), parts=2)
     grown = early.append(index.vectors.filter("vec_id >= 50"))
-    assert answers(search.knn(grown, queries, search.Rules(5))) == want
-    whole = grown.compact(str(tmp_path / "c"))
-    assert answers(search.knn(whole, queries, search.Rules(5), "postings")) == answers(search.knn(index, queries, search.Rules(5), "postings"))
-    plan = stored.postings.filter("fn_group = 1 AND fn = 1").filter(range_predicate([(1, 10, 20)]))._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [isnotnull(fn_group" in plan and "GreaterThanOrEqual(bid,10)" in plan
+    for layout in ("auto", "signatures", "postings"):
+        assert answers(search.knn(grown, queries, rules, layout)) == want
+    whole = grown.compact(str(tmp_path / "c"), 3)
+    a, b = grown.directory, whole.directory
+    assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
+    assert a.exceptAll(index.directory).isEmpty() and index.directory.exceptAll(a).isEmpty()
+
+
+def test_a_search_opens_only_the_zones_of_its_buckets(spark, tmp_path):
+    """Lookahead on objects with neighbours near by: under a fifth of the zones, all levels of the search together."""
+    rng = np.random.default_rng(2)
+    centres = rng.integers(-40_000, 40_000, (60, 16))
+    rows = [(i, [int(v) for v in centres[i % 60] + rng.integers(-40, 40, 16)]) for i in range(600)]
+    vecs = spark.createDataFrame(rows, "vec_id long, coords array<long>")
+    index = VoteIndex.over(vecs, derive_params(600, 3, delta=0.45, v=60), 50_000, 16, 1)
+    query = spark.createDataFrame([(-1, [int(v) for v in centres[7]])], "query_id long, coords array<long>")
+    asked = search.QuerySet.of(index, query)
+    result, trace = search.knn_levels(index, query, search.Rules(5))
+    assert answers(result) == answers(search.knn_scan(index, query, search.Rules(5)))
+    last = 3 ** trace.first().level
+    keys = np.sort(bucket_key(np.arange(index.base.m), index.base.bids(np.array([r[1] for r in rows]))).ravel())
+    zones = Zones(np.zeros(640, int), np.arange(640), *(np.array([z[i] for z in np.array_split(keys, 640)]) for i in (0, -1)))
+    low = (asked.bids - asked.bids % last).ravel()
+    opened = zones.meeting(bucket_key(np.arange(index.base.m), low), bucket_key(np.arange(index.base.m), low + last - 1))
+    assert 0 < len(opened) < 0.2 * 640
+    stored = index.save(str(tmp_path / "z"), parts=12)
+    plan = search.met(stored, asked, last)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters" in plan and "zone" in plan
+    pushed = stored.postings.filter(range_predicate([(1, 10, 20)]))._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(bid,10)" in pushed
 
 
 def test_counts_match_in_both_layouts_and_with_early_stop(spark):
@@ -151,7 +187,7 @@ def test_edges(spark):
     one = spark.createDataFrame([(i, [7]) for i in range(12)], "vec_id long, coords array<long>")
     q = spark.createDataFrame([(100, [7]), (101, [-7]), (102, [7])], "query_id long, coords array<long>")
     index = VoteIndex.over(one, derive_params(12, 2, v=3), 7, 1, 1)
-    for layout in ("signatures", "windows"):
+    for layout in ("signatures", "windows", "postings"):
         got = answers(search.knn(index, q, search.Rules(5), layout))
         assert [(g[2], g[3]) for g in got if g[0] == 100] == [(i, 0) for i in range(5)]
         assert [g[1:] for g in got if g[0] == 100] == [g[1:] for g in got if g[0] == 102]
