@@ -8,8 +8,9 @@ go. Windows without any letter or digit (three blank lines) mark nothing.
 
 Defined results: a null text is empty, which is one empty line. Documents of fewer
 than three lines lose nothing. A null doc_id takes no part and loses nothing. Rows
-that repeat a doc_id with its text get the same verdict each. Further columns are
-ignored; an empty table gives no rows.
+that repeat a doc_id with its text get the same verdict each; different texts under one
+id are documents of their own, in the order of (doc_id, 128-bit key of the text). Lines of
+any length are taken whole. Further columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -20,9 +21,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, rolled, settled_starts, texts
+from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, documents, rolled, settled_starts, texts, with_starts
 
 #: Fixed value: average bytes of a line, from which bucket counts are planned.
 LINE_BYTES = 40
@@ -36,7 +36,7 @@ def _windows(window: int, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, packer = Hashes(), Packer(bits, first_only=True)
         for batch in batches:
-            for doc_id, text, _ in texts(batch):
+            for doc_id, text, _, slot in texts(batch):
                 lines = _lines(text)
                 if doc_id is None or len(lines) < window:
                     continue
@@ -44,7 +44,7 @@ def _windows(window: int, bits: int):
                 filled = np.array([bool(line) for line in lines])
                 starts = np.flatnonzero(np.convolve(filled, np.ones(window, int), "valid") > 0)
                 extra = (rolled(hashes, window, 1)[starts] >> np.uint64(32)).astype(np.uint32)
-                yield from packer.add(doc_id, rolled(hashes, window)[starts], extra, starts)
+                yield from packer.add(doc_id, rolled(hashes, window)[starts], extra, starts, slot)
         yield from packer.flush()
 
     return run
@@ -54,7 +54,7 @@ def _cut(window: int, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for doc_id, text, starts in texts(batch):
+            for doc_id, text, starts, _ in texts(batch):
                 lines = text.split(b"\n")
                 kept = lines
                 if len(starts):
@@ -73,13 +73,12 @@ def _cut(window: int, with_text: bool):
 
 def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 3, with_text: bool = False) -> DataFrame:
     """doc_id, n_lines, n_removed, kept_sha256 and, with_text, kept_text (kept lines joined by \\n)."""
-    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    source, size = documents(docs, id_col, text_col)
     bits = buckets_for(size // LINE_BYTES)
     packs = source.mapInArrow(_windows(window, bits), PACKED)
     starts = settled_starts(packs, first_only=True, bits=bits)
     schema = "doc_id long, n_lines long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
-    return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)
+    return with_starts(source, starts, size).mapInArrow(_cut(window, with_text), schema)
 
 
 ORACLE = r"""

@@ -32,8 +32,8 @@ from nnvote.sources.storage import materialize
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 PACKED = PIECES + ", sequence_id long, offset long"
-#: Encodings that a Python worker keeps.
-CACHE = 700_000
+#: Encodings that a Python worker keeps, and the longest run of letters among them: some 200 MB at most.
+CACHE, CACHED_LETTERS = 700_000, 64
 
 
 def _byte_letters() -> list[str]:
@@ -105,7 +105,9 @@ class Encoder(dict):
             ids = [i for p in self.findall(run.lower()) for i in self.piece(p)]
         else:
             ids = self.whole(run)
-        value = self[run] = struct.pack(f"<{len(ids)}I", *ids)
+        value = struct.pack(f"<{len(ids)}I", *ids)
+        if len(run) <= CACHED_LETTERS:
+            self[run] = value
         return value
 
     def whole(self, run: str) -> list[int]:

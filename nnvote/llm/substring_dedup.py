@@ -16,8 +16,10 @@ cut; the two later ones share a single shuffle of the texts by doc_id.
 
 Defined results: a null text has no words. Documents shorter than a window lose
 nothing. A null doc_id takes no part and loses nothing. Rows that repeat a doc_id with
-its text are one document and get the same verdict each. Further columns are ignored;
-an empty table gives no rows.
+its text are one document and get the same verdict each; different texts under one id
+are documents of their own, in the order of (doc_id, 128-bit key of the text). Words and
+texts of any length are taken whole. Further columns are ignored; an empty table gives no
+rows.
 """
 
 from __future__ import annotations
@@ -28,9 +30,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, rolled, settled_starts, texts
+from nnvote.llm.windows import PACKED, Hashes, Packer, buckets_for, covered, documents, rolled, settled_starts, texts, with_starts
 
 #: Perfect difference sets: period -> cover. Any difference modulo the period is one of two members.
 COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14, 16)}
@@ -51,13 +52,13 @@ def _anchors(window: int, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, packer = Hashes(), Packer(bits, first_only=False)
         for batch in batches:
-            for doc_id, text, _ in texts(batch):
+            for doc_id, text, _, slot in texts(batch):
                 words = text.split()
                 if doc_id is None or len(words) < window:
                     continue
                 keys = rolled(known.of(words), width)
                 at = np.concatenate([np.arange(c, len(keys), period) for c in cover])
-                yield from packer.add(doc_id, keys[at], np.zeros(len(at), np.uint32), at)
+                yield from packer.add(doc_id, keys[at], np.zeros(len(at), np.uint32), at, slot)
         yield from packer.flush()
 
     return run
@@ -69,7 +70,7 @@ def _windows(window: int, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, packer = Hashes(), Packer(bits, first_only=True)
         for batch in batches:
-            for doc_id, text, anchors in texts(batch):
+            for doc_id, text, anchors, slot in texts(batch):
                 if not len(anchors):
                     continue
                 words = text.split()
@@ -81,7 +82,7 @@ def _windows(window: int, bits: int):
                 np.add.at(change, np.minimum(anchors + 1, n), -1)
                 starts = np.flatnonzero(np.cumsum(change[:n]) > 0)
                 extra = (rolled(hashes, window, 1)[starts] >> np.uint64(32)).astype(np.uint32)
-                yield from packer.add(doc_id, rolled(hashes, window)[starts], extra, starts)
+                yield from packer.add(doc_id, rolled(hashes, window)[starts], extra, starts, slot)
         yield from packer.flush()
 
     return run
@@ -91,7 +92,7 @@ def _cut(window: int, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for doc_id, text, starts in texts(batch):
+            for doc_id, text, starts, _ in texts(batch):
                 words = text.split()
                 kept = words
                 if len(starts):
@@ -112,14 +113,13 @@ def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """doc_id, n_words, n_removed, kept_sha256 and, with_text, kept_text (kept words joined by one space)."""
     if window < 2:
         raise ValueError("a window has two words at least")
-    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    source, size = documents(docs, id_col, text_col)
     bits = buckets_for(size // WORD_BYTES // 3)
     anchors = settled_starts(source.mapInArrow(_anchors(window, bits), PACKED), first_only=False, bits=bits)
-    windows = source.join(anchors, "doc_id", "left").mapInArrow(_windows(window, bits), PACKED)
+    windows = with_starts(source, anchors, size).mapInArrow(_windows(window, bits), PACKED)
     starts = settled_starts(windows, first_only=True, bits=bits)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
-    return source.join(starts, "doc_id", "left").mapInArrow(_cut(window, with_text), schema)
+    return with_starts(source, starts, size).mapInArrow(_cut(window, with_text), schema)
 
 
 ORACLE = r"""

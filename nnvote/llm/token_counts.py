@@ -30,7 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 LEAF = 512
-CACHE = 1_000_000
+#: Pre-tokens whose counts a worker keeps, and the longest among them: some 200 MB at most.
+CACHE, CACHED_LETTERS = 1_000_000, 64
 COUNTS = "doc_id long, n_tokens long, n_edits int, n_tokens_after long, pretokens_after long, pretokens_encoded long"
 
 
@@ -48,7 +49,9 @@ class Counter(dict):
     def __missing__(self, piece: str) -> int:
         if len(self) >= CACHE:
             self.clear()
-        value = self[piece] = len(self.tokenizer.encode(piece, add_special_tokens=False).ids)
+        value = len(self.tokenizer.encode(piece, add_special_tokens=False).ids)
+        if len(piece) <= CACHED_LETTERS:
+            self[piece] = value
         return value
 
     def counts(self, pieces: list[str]) -> np.ndarray:

@@ -5,7 +5,12 @@ one row carries, for one bucket of the key space, the keys, ids and positions of
 windows as binary columns, so that shuffles and sorts handle arrays, not rows. Before
 a pack is sent, repeats inside it are settled on the spot: only the earliest
 occurrence of a key leaves, so a window that a third of all documents share costs one
-entry per pack.
+entry per pack. A corpus of many buckets is packed twice: by coarse buckets first, and
+by fine ones in the tasks that each receive one coarse bucket, so that packs stay large.
+
+A document is an id with its text. Different texts under one id are told apart by a
+slot, the rank of the text's key among them, which travels in the upper half of a place
+and costs nothing where there is none; they come in the order of (id, slot).
 """
 
 from __future__ import annotations
@@ -15,12 +20,19 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from nnvote.llm.rows import text_key
+from nnvote.plans.broadcasts import bounded
+from nnvote.sources.storage import materialize
 
 #: Occurrences a task gathers before it sends a pack (about 30 bytes each).
 PACK = 1_000_000
-#: Distinct tokens whose hashes a Python worker keeps.
-CACHE = 300_000
+#: Distinct tokens whose hashes a Python worker keeps, and the longest that it does: some 100 MB at most.
+CACHE, CACHED_BYTES = 300_000, 256
+#: Bits of a coarse bucket, and the most that are packed at once.
+COARSE, AT_ONCE = 12, 13
 MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93], np.uint64)
 
 PACKED = "bucket long, keys binary, extra binary, ids binary, places binary, settled boolean"
@@ -29,9 +41,11 @@ STARTS = "doc_id long, starts binary"
 
 
 class Hashes(dict):
-    """64-bit hashes of tokens, remembered up to a bound."""
+    """64-bit hashes of tokens, remembered up to a bound of tokens and of their length."""
 
     def __missing__(self, token: bytes) -> int:
+        if len(token) > CACHED_BYTES:
+            return xxhash.xxh3_64_intdigest(token)
         if len(self) >= CACHE:
             self.clear()
         value = self[token] = xxhash.xxh3_64_intdigest(token)
@@ -69,15 +83,26 @@ class Packer:
     and only the earliest is sent; without, every occurrence whose key repeats inside
     the pack is settled and one entry of it is sent without a place. Keys that only
     preselect (not first_only) travel with 32 bits besides their bucket: since a bucket
-    holds some 400,000, one in ten thousand is preselected in vain at any size.
+    holds some 400,000, one in ten thousand is preselected in vain at any size. Packs by
+    coarse buckets (whole) keep all bits.
     """
 
     def __init__(self, bits: int, first_only: bool):
-        self.bits, self.first_only, self.held, self.parts = bits, first_only, 0, []
+        self.whole = bits > AT_ONCE
+        self.bits, self.first_only, self.held, self.parts = COARSE if self.whole else bits, first_only, 0, []
+
+    @classmethod
+    def fine(cls, bits: int, first_only: bool) -> Packer:
+        out = cls(AT_ONCE, first_only)
+        out.bits = bits
+        return out
 
-    def add(self, doc_id: int, keys: np.ndarray, extra: np.ndarray, places: np.ndarray) -> Iterator[pa.RecordBatch]:
+    def add(self, doc_id: int, keys: np.ndarray, extra: np.ndarray, places: np.ndarray, slot: int = 0) -> Iterator[pa.RecordBatch]:
+        yield from self.hold(np.full(len(keys), doc_id, np.int64), keys, extra, places.astype(np.int64) + (slot << 32))
+
+    def hold(self, ids: np.ndarray, keys: np.ndarray, extra: np.ndarray, places: np.ndarray) -> Iterator[pa.RecordBatch]:
         if len(keys):
-            self.parts.append((np.full(len(keys), doc_id, np.int64), keys, extra, places.astype(np.int32)))
+            self.parts.append((ids, keys, extra, places))
             self.held += len(keys)
         if self.held >= PACK:
             yield from self.flush()
@@ -94,8 +119,8 @@ class Packer:
         if self.first_only:
             known, sent, tagged = later & _elsewhere(later, ids, places), ~later, np.zeros(len(ids), bool)
         else:
-            known = later | np.concatenate([same, [False]])
-            sent, tagged = ~later, known
+            tagged = _crowded(later, places)
+            known, sent = tagged & (places >= 0), ~later
         if known.any():
             by = np.flatnonzero(known)
             by = by[np.argsort(ids[by], kind="stable")]
@@ -103,15 +128,22 @@ class Packer:
                 part = by[lo : lo + PACK // 4]
                 yield packed(0, keys[:0], extra[:0], ids[part], places[part], True)
         keys, extra, ids, places, tagged = keys[sent], extra[sent], ids[sent], places[sent], tagged[sent]
-        places = np.where(tagged, -1, places).astype(np.int32)
+        places = np.where(tagged, -1, places)
         bucket = (keys >> np.uint64(64 - self.bits)).astype(np.int64)
         cuts = np.flatnonzero(np.diff(bucket)) + 1
         for lo, hi in zip([0, *cuts], [*cuts, len(bucket)], strict=True):
             inside = np.lexsort((places[lo:hi], ids[lo:hi])) + lo
-            own = keys[inside] if self.first_only else (keys[inside] << np.uint64(self.bits) >> np.uint64(32)).astype(np.uint32)
+            own = keys[inside] if self.first_only or self.whole else (keys[inside] << np.uint64(self.bits) >> np.uint64(32)).astype(np.uint32)
             yield packed(int(bucket[lo]), own, extra[inside] if self.first_only else extra[:0], ids[inside], places[inside], False)
 
 
+def _crowded(later: np.ndarray, places: np.ndarray) -> np.ndarray:
+    """Which keys of a sorted run occur twice, or once besides an entry that stands for a repeated key."""
+    start = np.flatnonzero(~later)
+    size = np.diff(np.append(start, len(later)))
+    return np.repeat((size > 1) | np.logical_or.reduceat(places < 0, start), size)
+
+
 def _elsewhere(later: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.ndarray:
     """Which occurrences are not the very place where their key's run begins (a repeated row is no second place)."""
     start = np.flatnonzero(~later)
@@ -162,9 +194,9 @@ def dealt(ids: np.ndarray, places: np.ndarray, bits: int) -> pa.Table:
 
 
 def _per_document(group: pa.Table) -> pa.Table:
-    """One row per document of a lot with its places as packed 32-bit integers."""
+    """One row per id of a lot with its places as packed 64-bit integers."""
     ids = np.concatenate([unstep(x) for x in group.column("ids").to_pylist()])
-    places = np.concatenate([widen(x) for x in group.column("places").to_pylist()]).astype(np.int32)
+    places = np.concatenate([widen(x) for x in group.column("places").to_pylist()])
     order = np.argsort(ids, kind="stable")
     ids, places = ids[order], places[order]
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(ids)) + 1, [len(ids)]]).astype(int)
@@ -178,46 +210,90 @@ def _settle(first_only: bool, bits: int):
         done = [r for r in rows if r["settled"]]
         rest = [r for r in rows if not r["settled"]]
         ids = np.concatenate([unstep(r["ids"]) for r in done] or [np.zeros(0, np.int64)])
-        places = np.concatenate([widen(r["places"]) for r in done] or [np.zeros(0, np.int64)]).astype(np.int32) - 1
+        places = np.concatenate([widen(r["places"]) for r in done] or [np.zeros(0, np.int64)]) - 1
         if rest:
             keys = np.concatenate([np.frombuffer(r["keys"], np.uint64 if first_only else np.uint32) for r in rest])
             extra = np.concatenate([np.frombuffer(r["extra"], np.uint32) for r in rest]) if first_only else np.zeros(len(keys), np.uint32)
             i = np.concatenate([unstep(r["ids"]) for r in rest])
-            p = np.concatenate([widen(r["places"]) for r in rest]).astype(np.int32) - 1
+            p = np.concatenate([widen(r["places"]) for r in rest]) - 1
             order = np.lexsort((p, i, extra, keys)) if first_only else np.argsort(keys, kind="stable")
             keys, extra, i, p = keys[order], extra[order], i[order], p[order]
             same = (keys[1:] == keys[:-1]) & (extra[1:] == extra[:-1])
             later = np.concatenate([[False], same])
             if first_only:
                 hit = later & _elsewhere(later, i, p) if len(p) else later
-            elif len(p):
-                start = np.flatnonzero(~later)
-                size = np.diff(np.append(start, len(keys)))
-                crowd = np.repeat((size > 1) | np.logical_or.reduceat(p < 0, start), size)
-                hit = crowd & (p >= 0)
             else:
-                hit = later
+                hit = _crowded(later, p) & (p >= 0) if len(p) else later
             ids, places = np.concatenate([ids, i[hit]]), np.concatenate([places, p[hit]])
         return dealt(ids, places, bits)
 
     return run
 
 
+def _finer(first_only: bool, bits: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        packer = Packer.fine(bits, first_only)
+        for batch in batches:
+            for r in batch.to_pylist():
+                if r["settled"]:
+                    yield pa.RecordBatch.from_pylist([r], schema=batch.schema)
+                    continue
+                keys = np.frombuffer(r["keys"], np.uint64)
+                extra = np.frombuffer(r["extra"], np.uint32) if first_only else np.zeros(len(keys), np.uint32)
+                yield from packer.hold(unstep(r["ids"]), keys, extra, widen(r["places"]) - 1)
+        yield from packer.flush()
+
+    return run
+
+
 def settled_starts(packs: DataFrame, first_only: bool, bits: int) -> DataFrame:
-    """(doc_id, starts): the places whose key occurs earlier (first_only) or elsewhere, one row per document that has any."""
+    """(doc_id, starts): the places whose key occurs earlier (first_only) or elsewhere, one row per id that has any."""
+    if bits > AT_ONCE:
+        packs = packs.repartition(1 << COARSE, "bucket").mapInArrow(_finer(first_only, bits), PACKED)
     lots = packs.groupBy("bucket").applyInArrow(_settle(first_only, bits), DEALT)
     return lots.groupBy("lot").applyInArrow(_per_document, STARTS)
 
 
-def texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[tuple[int | None, bytes, np.ndarray]]:
-    """doc_id, text as UTF-8 and gathered places, row by row."""
+def documents(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, int]:
+    """(doc_id, text, slot) and the bytes of text. Only ids that have different texts cost a join."""
+    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    h = F.xxhash64(F.coalesce("text", F.lit("")))
+    by_id = source.groupBy("doc_id").agg(F.min(h).alias("a"), F.max(h).alias("b"), F.sum(F.octet_length("text")).alias("size"))
+    ids = materialize(by_id.select(F.when((F.col("a") != F.col("b")) & F.col("doc_id").isNotNull(), F.col("doc_id")).alias("doc_id"), "size").groupBy("doc_id").agg(F.sum("size").alias("size")), "ids")
+    size = ids.agg(F.sum("size")).first()[0] or 0
+    clashing = ids.filter("doc_id is not null").select("doc_id")
+    n = clashing.count()
+    if not n:
+        return source.withColumn("slot", F.lit(0).cast("long")), size
+    side, _ = bounded(clashing, n, 24)
+    keyed = source.withColumn("key", text_key())
+    texts = keyed.join(side, "doc_id", "left_semi").select("doc_id", "key").distinct()
+    slots = materialize(texts.withColumn("slot", (F.row_number().over(Window.partitionBy("doc_id").orderBy("key")) - 1).cast("long")), "slots")
+    slots, _ = bounded(slots, slots.count(), 64)
+    return keyed.join(slots, ["doc_id", "key"], "left").select("doc_id", "text", F.coalesce("slot", F.lit(0).cast("long")).alias("slot")), size
+
+
+def with_starts(source: DataFrame, starts: DataFrame, size: int) -> DataFrame:
+    """source with each row's starts (null: none). Rows without an id have none and aren't shuffled; the others are, in
+    partitions of some 64 MB of text if the session's number of them makes larger ones."""
+    parts = size >> 26
+    named = source.filter("doc_id is not null")
+    if parts > int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")):
+        named, starts = named.repartition(parts, "doc_id"), starts.repartition(parts, "doc_id")
+    nameless = source.filter("doc_id is null").withColumn("starts", F.lit(None).cast("binary"))
+    return named.join(starts, "doc_id", "left").unionByName(nameless)
+
+
+def texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[tuple[int | None, bytes, np.ndarray, int]]:
+    """doc_id, text as UTF-8, its own gathered places and its slot, row by row."""
     joined = "starts" in batch.schema.names
     for at in range(0, batch.num_rows, step):
         part = batch.slice(at, step)
         found = part.column("starts").to_pylist() if joined else [None] * part.num_rows
-        rows = zip(part.column("doc_id").to_pylist(), part.column("text").cast(pa.binary()).to_pylist(), found, strict=True)
-        for doc_id, text, packs in rows:
-            yield doc_id, text or b"", np.frombuffer(packs or b"", np.int32)
+        rows = zip(part.column("doc_id").to_pylist(), part.column("text").cast(pa.binary()).to_pylist(), found, part.column("slot").to_pylist(), strict=True)
+        for doc_id, text, packs, slot in rows:
+            places = np.frombuffer(packs or b"", np.int64)
+            yield doc_id, text or b"", (places[places >> 32 == slot] & 0xFFFFFFFF) if len(places) else places, slot
 
 
 def covered(starts: np.ndarray, width: int, n: int) -> np.ndarray:

@@ -2,7 +2,7 @@ import random
 
 import pytest
 
-from nnvote.llm import line_dedup, substring_dedup
+from nnvote.llm import line_dedup, substring_dedup, windows
 from nnvote.sources.tables import table
 from tests.llm import brute
 
@@ -56,3 +56,37 @@ def test_lines_with_odd_rows(spark):
     assert {r.doc_id: (r.n_lines, r.n_removed, r.kept_sha256) for r in out} == brute.lines(rows)
     assert {r.doc_id: r.kept_text for r in out}[2] == "x\ny"
     assert line_dedup.line_dedup(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def _clashing(rng, sep):
+    """Texts of equal, shorter and longer length under one id, one of them repeated, and a very long piece."""
+    own = lambda n: sep.join(rng.choice("abcdef") for _ in range(n))
+    base = own(60)
+    return [(1, base), (1, own(60)), (1, own(10)), (1, base + sep + own(90)), (1, base), (2, base), (2, "x" * 1_000_000 + sep + own(40)), (3, None), (3, base[20:]), (None, base), (None, own(30)), (9, "x" * 1_000_000 + sep + own(40))]
+
+
+@pytest.mark.parametrize("bits", [None, 15])
+def test_different_texts_under_one_id(spark, monkeypatch, bits):
+    """Each is a document of its own, in the order of (id, key of the text); packed in one level and in two."""
+    import hashlib
+
+    if bits:
+        monkeypatch.setattr(substring_dedup, "buckets_for", lambda n: bits)
+        monkeypatch.setattr(line_dedup, "buckets_for", lambda n: bits)
+        monkeypatch.setattr(windows, "COARSE", 3)
+    for sep, run, plain in ((" ", lambda d: substring_dedup.substring_dedup(d, window=5), lambda d: brute.substrings(d, 5)), ("\n", line_dedup.line_dedup, brute.lines)):
+        rows = _clashing(random.Random(7), sep)
+        key = lambda r: (r[0], hashlib.md5((r[1] or "").encode()).digest())
+        named = {key(r): r[1] for r in rows if r[0] is not None}
+        want = plain(named)
+        got = run(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+        count = "n_words" if sep == " " else "n_lines"
+        found = sorted((r.doc_id, r[count], r.n_removed, r.kept_sha256) for r in got if r.doc_id is not None)
+        assert found == sorted((r[0], *want[key(r)]) for r in rows if r[0] is not None)
+        assert [r.n_removed for r in got if r.doc_id is None] == [0, 0]
+
+
+def test_memory_of_tokens_is_bounded_in_bytes():
+    known = windows.Hashes()
+    known.of([b"a" * 300, b"b" * 200, b"c"])
+    assert sorted(map(len, known)) == [1, 200]
