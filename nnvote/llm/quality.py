@@ -1,53 +1,78 @@
 """Quality classifier: perplexity under an interpolated modified Kneser-Ney model of trusted text.
 
-Tokens are words between white space [\\x20\\x09-\\x0D]. A word seen less than min_count
-times in the training sample stands for its shape (runs of lower case, upper case,
-digits and each other sign), or for "again" if it repeats the word just before it, so
-that odd spelling, foreign signs and stuttering all cost probability.
-
-Training: trusted documents (label 1) are split by a hash of their id: every fourth is
-training text, all others are held out for the thresholds, so both grow with the corpus.
-Trigram counts are summed in shards of the n-gram key; continuation counts, context
-totals and interpolated probabilities are joins and sums between these count tables,
-all in the cluster and over all training text. What scoring looks up is pruned: n-grams
-seen less often than a cutoff (2 at least) give their mass to the back-off weight of
-their context, which keeps the model normalised; the cutoff is the least power of two
-that leaves at most max_ngrams per order. That bounds the table every task holds.
-
-Scoring: a map over all whole documents. The log likelihood is drawn towards the trusted
-mean with the weight of prior_tokens tokens, so a text of three words isn't judged by
-them. A document is rejected if its perplexity exceeds the given quantile of held-out
-trusted documents of its language, over all of them; languages with fewer than
-least_trusted of those use the quantile over all languages.
-
-Defined results: a null or blank text has no tokens and the trusted mean's perplexity,
-so it is kept. A null language is a language of its own. Labels without a document, or
-null labels, count for nothing; of repeated labels the largest counts. Without any
-trusted document there is no model: perplexity and threshold are null and all is kept.
-Repeated rows get one row each. Further columns are ignored; an empty table gives no rows.
+Tokens are words between white space [\\x20\\x09-\\x0D]; a document is START w1 .. wn END, of which w1 has the
+probability of a lone word and the others that of a trigram. Trusted documents (label 1) are split by a hash of their id: three quarters are training text, a quarter sets the thresholds.
+
+The log probability of a document is a sum over its trigrams (a, b, c) of values that are looked up independently and
+count nothing where training text lacks the n-gram:
+
+    u(b)        log p(b) - log of what an unseen word of b's shape gets + log back-off of b
+    d2(b, c)    log p(c | b) - log back-off of b - log p(c)
+    x3(a, b)    log back-off of a b
+    d3(a, b, c) log p(c | a b) - log back-off of a b - log p(c | b)
+
+All four belong to the middle word, so words, counts and documents meet in shards of the middle word, a shuffle each:
+
+1. Shards of the training text's trigrams count them, and the bigrams' continuations.
+2. Joins between these count tables give p(c), p(c | b), back-offs and discounts. No n-gram and no word is left out.
+3. Shards of all documents' trigrams, with the tables of their middle words beside them, sum up the values for each
+   document; a last grouping adds the shards' sums.
+
+Below single words lies the distribution of shapes (runs of lower case, upper case, digits and each other sign; 65,536
+hashed shapes, fitted on the distinct training words), which p(c) interpolates with. An unseen word has the probability of
+its shape, so perplexity is that of words or shapes: made-up but ordinary words are cheap, odd spelling and foreign signs
+aren't. A repetition of
+the word just before it is the token AGAIN, unless the word makes up a thousandth of training text. Words travel
+as codes: the 65,000 most frequent by rank, all others by 40 bits of their hash. A word that makes up much of the corpus
+has its trigrams dealt to several shards by their first word, and equal trigrams of a document travel once.
+
+A document is rejected if its perplexity, its log likelihood drawn towards the trusted mean with the weight of
+prior_tokens tokens, exceeds its language's threshold: the given quantile of the held-out trusted documents of the
+language, drawn (in logarithms) towards that of all languages with the weight of prior_documents documents.
+
+Defined results: a null or blank text has no tokens and the trusted mean's perplexity, so it is kept. A text as likely
+as its threshold is kept. Texts of any length are read whole. A null language is a language of its own. Labels without a
+document, or null labels, count for nothing; of repeated labels the largest counts. Without any trusted document there is
+no model: perplexity and threshold are null and all is kept; without held-out ones training documents set the
+thresholds. Repeated rows get one row each, and a label holds for all rows of its id. Further columns are ignored; an
+empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import zlib
+from collections import Counter
 from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
-import zlib
-from pyspark.sql import Column, DataFrame
+import xxhash
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nnvote.llm.rows import text_key
 from nnvote.plans.broadcasts import bounded
 from nnvote.sources.storage import discard, materialize
 
-WIDTH = 21
-START, AGAIN, FIRST = 0, 1, 2
+START, END, AGAIN, FIRST = 0, 1, 2, 3
+#: Codes below this are ranks; an unlisted word has this bit and 40 bits of its hash.
+LISTED, HASHED = (1 << 16) - 1, 1 << 40
 SHAPES = 1 << 16
-MAX_WORDS = (1 << WIDTH) - SHAPES - FIRST
-CACHE = 400_000
-SCORES = "doc_id long, lang string{}, n_tokens long, nll double"
+#: Words that make up 1 / COMMON of training text may repeat themselves; there are COMMON of them at most.
+COMMON = 1000
+#: Trigrams a task gathers before it sends a pack, and those a shard is planned to hold.
+PACK, SHARD = 2_000_000, 2_000_000
+#: Documents of a pack at most, and trigrams of a shard that are looked up at once.
+ROWS, SLICE = 1 << 20, 500_000
+#: Distinct words a worker remembers, and the longest of them.
+CACHE, CACHED_BYTES = 400_000, 64
+#: Fixed value: average bytes of a word and its space.
+WORD_BYTES = 6
+PACKED = "bucket long, kind int, pack long, data binary"
+COUNTS = "b long, c long, n long"
+SUMS = "pack long, header boolean, data binary"
+SCORES = "doc_id long, lang string, n_tokens long, nll double, train int"
 
 
 def shape(word: str, longest: int = 8) -> str:
@@ -61,193 +86,501 @@ def shape(word: str, longest: int = 8) -> str:
     return "".join(out)
 
 
+def shape_of(word: bytes) -> int:
+    return zlib.crc32(shape(word.decode("utf-8", "replace")).encode()) % SHAPES
+
+
+class Plan(NamedTuple):
+    """How trigrams are dealt: bits of a shard's number, listed words, into how many parts frequent ones go; and the words
+    that may repeat themselves."""
+
+    bits: int
+    listed: list[bytes]
+    parts: dict[int, int]
+    common: frozenset[bytes] = frozenset()
+
+
+#: Of END and AGAIN.
+NO_SHAPE = shape_of(b"")
+
+
 class Codes(dict):
-    """word -> its 21-bit symbol, with a hash of an unlisted word above it."""
+    """word -> its code in the lower 44 bits and its shape above them."""
 
-    def __init__(self, words: dict[bytes, int]):
-        super().__init__(words)
-        self.words = words
+    def __init__(self, plan: Plan):
+        super().__init__()
+        self.listed = {w: i + FIRST for i, w in enumerate(plan.listed)}
+        self.common = np.array(sorted(self.listed[w] for w in plan.common), np.int64)
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= CACHE + len(self.words):
-            self.clear()
-            self.update(self.words)
-        form = shape(word.decode("utf-8", "replace")).encode()
-        value = FIRST + len(self.words) + zlib.crc32(form) % SHAPES
-        value |= (zlib.crc32(word) << WIDTH) | (1 << 62)
-        self[word] = value
+        code = self.listed.get(word)
+        if code is None:
+            code = HASHED | (xxhash.xxh3_64_intdigest(word) >> 24)
+        value = code | (shape_of(word) << 44)
+        if len(word) <= CACHED_BYTES:
+            if len(self) >= CACHE:
+                self.clear()
+            self[word] = value
         return value
 
-    def symbols(self, text: bytes) -> np.ndarray:
+    def of(self, text: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """Codes and shapes of a text's words."""
         words = text.split()
-        codes = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        out = codes & ((1 << WIDTH) - 1)
-        out[1:][(codes[1:] == codes[:-1]) & (codes[1:] >= 1 << 62)] = AGAIN
-        return out
+        v = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
+        code, kind = v & ((1 << 44) - 1), v >> 44
+        again = np.flatnonzero(v[1:] == v[:-1]) + 1
+        again = again[~np.isin(code[again], self.common)]
+        code[again], kind[again] = AGAIN, NO_SHAPE
+        return code, kind
+
+
+def mixed(x: np.ndarray) -> np.ndarray:
+    """Well-spread 64-bit hashes of integers."""
+    h = x.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    h ^= h >> np.uint64(32)
+    h *= np.uint64(0xD6E8FEB86659FD93)
+    return h ^ (h >> np.uint64(32))
+
+
+def pair_key(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """One 64-bit key of two."""
+    return mixed(mixed(x) + y.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
+
+
+def triple_key(a: np.ndarray, b: np.ndarray, c: np.ndarray) -> np.ndarray:
+    return pair_key(pair_key(a, b), c)
+
+
+def shards_of(plan: Plan, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    h = mixed(b)
+    for code, parts in plan.parts.items():
+        own = b == code
+        if own.any():
+            h[own] = mixed(h[own] + mixed(a[own]) % np.uint64(parts))
+    return (h >> np.uint64(64 - plan.bits)).astype(np.int64)
+
+
+def shards_of_word(plan: Plan, code: int) -> list[int]:
+    """All shards that hold trigrams with this middle word."""
+    h = mixed(np.array([code]))
+    parts = plan.parts.get(int(code))
+    if parts:
+        h = mixed(h + np.arange(parts, dtype=np.uint64))
+    return sorted({int(x) for x in h >> np.uint64(64 - plan.bits)})
+
+
+def _codes_out(x: np.ndarray) -> list[bytes]:
+    rank = np.where(x < LISTED, x, LISTED).astype("<u2")
+    rest = x[x >= LISTED] & (HASHED - 1)
+    return [rank.tobytes(), (rest & 0xFFFFFFFF).astype("<u4").tobytes(), (rest >> 32).astype(np.uint8).tobytes()]
+
+
+def _codes_in(parts: list[bytes]) -> np.ndarray:
+    out = np.frombuffer(parts[0], "<u2").astype(np.int64)
+    out[out == LISTED] = np.frombuffer(parts[1], "<u4").astype(np.int64) | (np.frombuffer(parts[2], np.uint8).astype(np.int64) << 32) | HASHED
+    return out
+
+
+def _narrow(x: np.ndarray) -> bytes:
+    top = int(x.max()) if len(x) else 0
+    size = 1 if top < 1 << 8 else 2 if top < 1 << 16 else 4 if top < 1 << 32 else 8
+    return bytes([size]) + x.astype(f"<u{size}").tobytes()
 
 
-def trigrams(symbols: np.ndarray) -> np.ndarray:
-    s = np.concatenate([[START, START], symbols]).astype(np.int64)
-    return (s[:-2] << (2 * WIDTH)) | (s[1:-1] << WIDTH) | s[2:]
+def _widen(data: bytes) -> np.ndarray:
+    return np.frombuffer(data, f"<u{data[0]}", offset=1).astype(np.int64)
 
 
-def _counted(words: dict[bytes, int]):
+def _blob(parts: list[bytes]) -> bytes:
+    return np.array([len(p) for p in parts], "<i8").tobytes() + b"".join(parts)
+
+
+def _unblob(data: bytes, n: int) -> list[bytes]:
+    ends = 8 * n + np.cumsum(np.frombuffer(data, "<i8", n))
+    return [data[e - s : e] for e, s in zip(ends, np.frombuffer(data, "<i8", n), strict=True)]
+
+
+def trigram_blob(a, b, c, doc, n) -> bytes:
+    """Trigrams sorted by b: its values and run lengths, then a, c, document and count of each."""
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(b)) + 1]) if len(b) else np.zeros(0, np.int64)
+    return _blob([*_codes_out(b[cuts]), _narrow(np.diff(np.append(cuts, len(b)))), *_codes_out(a), *_codes_out(c), _narrow(doc), _narrow(n)])
+
+
+def trigrams_in(data: bytes) -> tuple[np.ndarray, ...]:
+    p = _unblob(data, 12)
+    return _codes_in(p[4:7]), np.repeat(_codes_in(p[0:3]), _widen(p[3])), _codes_in(p[7:10]), _widen(p[10]), _widen(p[11])
+
+
+def _row(bucket: int, kind: int, pack: int, data: bytes) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([bucket], pa.int64()), pa.array([kind], pa.int32()), pa.array([pack], pa.int64()), pa.array([data], pa.binary())], names=["bucket", "kind", "pack", "data"])
+
+
+def _sequence(codes: np.ndarray) -> np.ndarray:
+    return np.concatenate([[START], codes, [END]]).astype(np.int64)
+
+
+def _dealt(plan: Plan, grams: list[np.ndarray], docs: list[np.ndarray], pack: int) -> Iterator[pa.RecordBatch]:
+    """Packed trigrams (rows a, b, c) of a pack by shard, equal ones of a document once."""
+    if not grams:
+        return
+    a, b, c = np.concatenate(grams, axis=1)
+    doc = np.concatenate(docs)
+    shard = shards_of(plan, a, b)
+    order = np.lexsort((c, (a << 21) | doc, (shard << 41) + b))
+    a, b, c, doc, shard = a[order], b[order], c[order], doc[order], shard[order]
+    new = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1]) | (c[1:] != c[:-1]) | (doc[1:] != doc[:-1])]))
+    n = np.diff(np.append(new, len(a)))
+    a, b, c, doc, shard = a[new], b[new], c[new], doc[new], shard[new]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(shard)) + 1, [len(shard)]])
+    for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+        s = slice(lo, hi)
+        yield _row(int(shard[lo]), 0, pack, trigram_blob(a[s], b[s], c[s], doc[s], n[s]))
+
+
+def _training(plan: Plan):
+    """Training text to packs of distinct trigrams with their counts."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codes = Codes(words)
+        codes, held, grams = Codes(plan), 0, []
+
+        def flush():
+            yield from _dealt(plan, grams, [np.zeros(g.shape[1], np.int64) for g in grams], 0)
+
         for batch in batches:
-            texts = batch.column("text").cast(pa.binary()).to_pylist()
-            grams = [trigrams(codes.symbols(t)) for t in texts if t]
-            g, c = np.unique(np.concatenate(grams or [np.zeros(0, np.int64)]), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(c, pa.int64())], names=["g", "c"])
+            for text in _texts(batch):
+                t = _sequence(codes.of(text)[0])
+                if len(t) == 2:
+                    continue
+                grams.append(np.stack([t[:-2], t[1:-1], t[2:]]))
+                held += len(t) - 2
+                if held >= PACK:
+                    yield from flush()
+                    held, grams = 0, []
+        yield from flush()
 
     return run
 
 
-class NgramModel(NamedTuple):
-    """Natural logarithms; keys sorted. back2 and back3 belong to contexts."""
+def _texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[bytes]:
+    for at in range(0, batch.num_rows, step):
+        yield from (t or b"" for t in batch.slice(at, step).column("text").cast(pa.binary()).to_pylist())
+
 
-    words: dict[bytes, int]
-    first: np.ndarray
-    floor: float
-    keys2: np.ndarray
-    second: np.ndarray
-    contexts2: np.ndarray
-    back2: np.ndarray
-    keys3: np.ndarray
-    third: np.ndarray
-    contexts3: np.ndarray
-    back3: np.ndarray
+def _summed(a, b, c, n) -> tuple[np.ndarray, ...]:
+    """Distinct trigrams, sorted by (b, a, c), with summed counts."""
+    order = np.lexsort((c, a, b))
+    a, b, c, n = a[order], b[order], c[order], n[order]
+    if not len(a):
+        return a, b, c, n
+    new = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1]) | (c[1:] != c[:-1])]))
+    return a[new], b[new], c[new], np.add.reduceat(n, new)
 
 
-def _discounts(counts: DataFrame) -> list[float]:
+def _joined(blobs: list[bytes]) -> tuple[np.ndarray, ...]:
+    read = [trigrams_in(x) for x in blobs]
+    return tuple(np.concatenate(x) for x in zip(*read, strict=True))
+
+
+def _count_shard(group: pa.Table) -> pa.Table:
+    """(b, c, n): n different words come before b c. b < 0 holds how many trigrams occur c = 1 to 4 times."""
+    a, b, c, _, n = _joined(group.column("data").to_pylist())
+    a, b, c, n = _summed(a, b, c, n)
+    order = np.lexsort((c, b))
+    b2, c2 = b[order], c[order]
+    new = np.flatnonzero(np.concatenate([[True], (b2[1:] != b2[:-1]) | (c2[1:] != c2[:-1])]))
+    many = [int((n == i).sum()) for i in (1, 2, 3, 4)]
+    return pa.table({"b": np.concatenate([b2[new], [-1] * 4]), "c": np.concatenate([c2[new], [1, 2, 3, 4]]), "n": np.concatenate([np.diff(np.append(new, len(b2))), many])}).cast(pa.schema([("b", pa.int64()), ("c", pa.int64()), ("n", pa.int64())]))
+
+
+def discounts(n1: int, n2: int, n3: int, n4: int) -> list[float]:
     """Three discounts from the numbers of n-grams seen once to four times."""
-    n1, n2, n3, n4 = (max(1, x) for x in counts.agg(*[F.count_if(F.col("c") == i) for i in (1, 2, 3, 4)]).first())
+    n1, n2, n3, n4 = (max(1, x) for x in (n1, n2, n3, n4))
     y = n1 / (n1 + 2 * n2)
     return [min(max(k - (k + 1) * y * b / a, 0.05), float(k)) for k, a, b in ((1, n1, n2), (2, n2, n3), (3, n3, n4))]
 
 
-def _discounted(c: Column, d: list[float]) -> Column:
-    return F.greatest(c - F.when(c == 1, d[0]).when(c == 2, d[1]).otherwise(d[2]), F.lit(0.0))
-
-
-def _contexts(counts: DataFrame, d: list[float], keep: int) -> DataFrame:
-    """Total and back-off weight of each context h, the n-gram without its last word: what its kept n-grams leave over.
-    Contexts without kept n-grams back off with weight one and need no row."""
-    h = F.shiftrightunsigned("g", WIDTH).alias("h")
-    own = F.sum(F.when(F.col("c") >= keep, _discounted(F.col("c"), d)).otherwise(0.0)).alias("own")
-    totals = counts.groupBy(h).agg(F.sum("c").alias("t"), own, F.max("c").alias("top")).filter(F.col("top") >= keep)
-    return totals.select("h", "t", (1 - F.col("own") / F.col("t")).alias("back"))
-
-
-def _interpolated(counts: DataFrame, contexts: DataFrame, lower: DataFrame, d: list[float], bits: int) -> DataFrame:
-    """Probability of each n-gram: a join with its context's totals and one with the probability of its suffix."""
-    rows = counts.select("g", "c", F.shiftrightunsigned("g", WIDTH).alias("h"), F.col("g").bitwiseAND((1 << bits) - 1).alias("s"))
-    rows = rows.join(contexts, "h").join(lower.select(F.col("g").alias("s"), F.col("p").alias("q")), "s")
-    return rows.select("g", (_discounted(F.col("c"), d) / F.col("t") + F.col("back") * F.col("q")).alias("p"))
-
-
-def _cutoff(counts: DataFrame, least: int, most: int) -> int:
-    """The least power of two (or `least`) that leaves at most `most` n-grams, from a histogram of some 60 rows."""
-    by = {r.e: r.n for r in counts.groupBy(F.floor(F.log2("c")).cast("int").alias("e")).agg(F.count("*").alias("n")).collect()}
-    if least == 1 and sum(by.values()) <= most:
-        return 1
-    e = max(1, (least - 1).bit_length())
-    while sum(n for x, n in by.items() if x >= e) > most:
-        e += 1
-    return 1 << e
-
-
-def _bigrams(c2: DataFrame, x2: DataFrame, p1: DataFrame, d2: list[float], keep: int) -> DataFrame:
-    """Probability of every bigram: kept ones interpolate, the others are their context's back-off."""
-    rows = c2.select("g", "c", F.shiftrightunsigned("g", WIDTH).alias("h"), F.col("g").bitwiseAND((1 << WIDTH) - 1).alias("s"))
-    rows = rows.join(x2, "h", "left").join(p1.select(F.col("g").alias("s"), F.col("p").alias("q")), "s")
-    own = F.when(F.col("c") >= keep, _discounted(F.col("c"), d2) / F.col("t")).otherwise(0.0)
-    return rows.select("g", "c", (own + F.coalesce("back", F.lit(1.0)) * F.col("q")).alias("p"))
-
-
-def train(texts: DataFrame, min_count: int = 3, max_words: int = 40_000, least: int = 2, max_ngrams: int = 1_500_000) -> NgramModel | None:
-    """The model of a frame of texts (column text). Words listed: at most max_words, the most frequent first."""
-    word = F.explode(F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"))).alias("w")
-    listed = texts.select(word).groupBy("w").count().filter(F.col("count") >= min_count).orderBy(F.desc("count"), "w").limit(min(max_words, MAX_WORDS))
-    words = {r.w.encode(): FIRST + i for i, r in enumerate(listed.collect())}
-    c3 = materialize(texts.mapInArrow(_counted(words), "g long, c long").groupBy("g").agg(F.sum("c").alias("c")), "kn-3")
-    if c3.isEmpty():
-        return None
-    c2 = materialize(c3.groupBy(F.col("g").bitwiseAND((1 << 2 * WIDTH) - 1).alias("g")).agg(F.count("*").alias("c")), "kn-2")
-    c1 = materialize(c2.groupBy(F.col("g").bitwiseAND((1 << WIDTH) - 1).alias("g")).agg(F.count("*").alias("c")), "kn-1")
-    d1, d2, d3 = _discounts(c1), _discounts(c2), _discounts(c3)
-    n, total, held = c1.agg(F.count("*"), F.sum("c"), F.count_if(F.col("c") == 1) * d1[0] + F.count_if(F.col("c") == 2) * d1[1] + F.count_if(F.col("c") > 2) * d1[2]).first()
-    floor = held / total / (2 * n + 1000)
-    p1 = c1.select("g", (_discounted(F.col("c"), d1) / total + floor).alias("p"))
-    keep2, keep3 = _cutoff(c2, least, max_ngrams), _cutoff(c3, least, max_ngrams)
-    x2, x3 = materialize(_contexts(c2, d2, keep2), "kn-x2"), materialize(_contexts(c3, d3, keep3), "kn-x3")
-    kept3 = c3.filter(F.col("c") >= keep3)
-    suffixes = kept3.select(F.col("g").bitwiseAND((1 << 2 * WIDTH) - 1).alias("g")).distinct()
-    p2 = materialize(_bigrams(c2.filter(F.col("c") >= keep2).unionByName(c2.filter(F.col("c") < keep2).join(suffixes, "g", "left_semi")), x2, p1, d2, keep2), "kn-p2")
-    p3 = _interpolated(kept3, x3, p2, d3, 2 * WIDTH)
-    first = np.full(FIRST + len(words) + SHAPES, np.log(floor), np.float32)
-    k1, v1 = _arrays(p1, "g", "p")
-    first[k1] = v1
-    model = NgramModel(words, first, float(np.log(floor)), *_arrays(p2.filter(F.col("c") >= keep2), "g", "p"), *_arrays(x2, "h", "back"), *_arrays(p3, "g", "p"), *_arrays(x3, "h", "back"))
-    discard(c3, c2, c1, x2, x3, p2)
-    return model
-
-
-def _arrays(df: DataFrame, key: str, value: str) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted keys and log values of a table that max_ngrams bounds (unigrams: the number of symbols)."""
-    t = df.select(key, F.log(F.greatest(F.col(value), F.lit(1e-30))).cast("float").alias("v")).toArrow()
-    k, v = t.column(0).to_numpy(), t.column(1).to_numpy()
-    order = np.argsort(k)
-    return k[order], v[order]
-
-
-def _found(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    if not len(keys):
-        return np.zeros(len(wanted), np.int64), np.zeros(len(wanted), bool)
-    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
-    return at, keys[at] == wanted
-
-
-def log_probabilities(model: NgramModel, grams: np.ndarray) -> np.ndarray:
-    """Natural log probability of the last word of each trigram."""
-    grams, where = np.unique(grams, return_inverse=True)
-    at, hit = _found(model.keys3, grams)
-    out = np.zeros(len(grams))
-    out[hit] = model.third[at[hit]]
-    rest = np.flatnonzero(~hit)
-    if len(rest):
-        g = grams[rest]
-        at, seen = _found(model.contexts3, g >> WIDTH)
-        p = np.zeros(len(g))
-        p[seen] = model.back3[at[seen]]
-        low = g & ((1 << 2 * WIDTH) - 1)
-        at, hit = _found(model.keys2, low)
-        ctx, seen = _found(model.contexts2, low >> WIDTH)
-        q = model.first[low & ((1 << WIDTH) - 1)].astype(np.float64)
-        q[seen] += model.back2[ctx[seen]]
-        q[hit] = model.second[at[hit]]
-        out[rest] = p + q
-    return out[where]
-
-
-def _scored(shared):
+def _of_counts(counts: DataFrame, n: str) -> list[float]:
+    return discounts(*counts.agg(*[F.count_if(F.col(n) == i) for i in (1, 2, 3, 4)]).first())
+
+
+def _taken(n: Column, d: list[float]) -> Column:
+    return F.when(n == 1, d[0]).when(n == 2, d[1]).otherwise(d[2])
+
+
+class Tables(NamedTuple):
+    """words (b, u) and pairs (b, c, p, d), with the logs of p(c | b) and d2; discounts of trigrams; log p of END; and the
+    log probability of an unseen word by shape."""
+
+    words: DataFrame
+    pairs: DataFrame
+    d3: list[float]
+    end: float
+    unseen: np.ndarray
+
+
+def heavy_words(texts: DataFrame, tokens: int, share: int = 256) -> dict[bytes, int]:
+    """Occurrences of the words that make up 1 / share of some stretch of a million words, over all documents: at most
+    `share` a stretch leave it."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value
-        codes = Codes(model.words)
+        tally, held = Counter(), 0
+
+        def flush():
+            found = [(w, n) for w, n in tally.items() if n * share >= held]
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in found], pa.binary()), pa.array([n for _, n in found], pa.int64())], names=["w", "n"])
+
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                part = batch.slice(at, 64)
-                grams = [trigrams(codes.symbols(t or b"")) for t in part.column("text").cast(pa.binary()).to_pylist()]
-                sizes = np.array([len(g) for g in grams], np.int64)
-                cost = np.concatenate([[0.0], np.cumsum(-log_probabilities(model, np.concatenate(grams)))]) if sizes.sum() else np.zeros(1)
-                ends = np.cumsum(sizes)
-                nll = cost[ends] - cost[ends - sizes]
-                own = [n for n in part.schema.names if n != "text"]
-                yield pa.RecordBatch.from_arrays([*map(part.column, own), pa.array(sizes), pa.array(nll)], names=[*own, "n_tokens", "nll"])
+            for text in _texts(batch):
+                words = text.split()
+                tally.update(words)
+                held += len(words)
+                if held >= 1_000_000:
+                    yield from flush()
+                    tally, held = Counter(), 0
+        yield from flush()
+
+    found = texts.select("text").mapInArrow(run, "w binary, n long").groupBy("w").agg(F.sum("n").alias("n")).filter(F.col("n") * share * 2 >= tokens)
+    return {bytes(r.w): r.n for r in found.collect()}  # at most 2 * share words
+
+
+def _word_table(texts: DataFrame) -> DataFrame:
+    """(w, n): the distinct training words."""
+    words = texts.select(F.explode(F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"))).alias("w"))
+    return materialize(words.groupBy("w").agg(F.count("*").alias("n")), "kn-words")
+
+
+def _coded(words: DataFrame, plan: Plan) -> DataFrame:
+    """(c, shape) of the distinct training words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codes = Codes(plan)
+        for batch in batches:
+            v = np.fromiter((codes[w] for w in batch.column("w").cast(pa.binary()).to_pylist()), np.int64, batch.num_rows)
+            yield pa.RecordBatch.from_arrays([pa.array(v & ((1 << 44) - 1)), pa.array((v >> 44).astype(np.int32))], names=["c", "shape"])
+
+    return words.select("w").mapInArrow(run, "c long, shape int").groupBy("c").agg(F.min("shape").alias("shape"))
+
+
+def train(texts: DataFrame, plan: Plan, words: DataFrame) -> Tables:
+    """The count tables of training text, and what they give, by joins."""
+    spark = texts.sparkSession
+    counted = materialize(texts.mapInArrow(_training(plan), PACKED).groupBy("bucket").applyInArrow(_count_shard, COUNTS), "kn-counts")
+    many = {r.c: r.n for r in counted.filter("b < 0").groupBy("c").agg(F.sum("n").alias("n")).collect()}
+    d3 = discounts(*(many.get(i, 0) for i in (1, 2, 3, 4)))
+    bigrams = counted.filter("b >= 0")
+    if plan.parts:  # frequent words were counted in several shards, each with first words of its own
+        hot = F.col("b").isin(list(plan.parts))
+        bigrams = materialize(bigrams.filter(~hot).unionByName(bigrams.filter(hot).groupBy("b", "c").agg(F.sum("n").alias("n"))), "kn-bigrams")
+    d2 = _of_counts(bigrams, "n")
+    singles = materialize(bigrams.groupBy("c").agg(F.count("*").alias("n")), "kn-singles")
+    d1 = _of_counts(singles, "n")
+    total, held = singles.agg(F.sum("n"), F.sum(F.least(_taken(F.col("n"), d1), F.col("n").cast("double")))).first()
+    coded = materialize(_coded(words, plan), "kn-coded")
+    shapes = {r.shape: r.n for r in coded.groupBy("shape").agg(F.count("*").alias("n")).collect()}  # at most SHAPES rows
+    types = np.ones(SHAPES)
+    for s, n in shapes.items():
+        types[s] += n
+    unseen = np.log(held / total * types / types.sum())
+    n_words = singles.count()
+    by_shape = F.broadcast(spark.createDataFrame(pa.table({"shape": pa.array(np.arange(SHAPES, dtype=np.int32)), "q": pa.array(unseen)}), "shape int, q double"))
+    p1 = singles.join(bounded(coded, n_words, 24)[0], "c", "left").join(by_shape, "shape", "left").withColumn("q", F.coalesce("q", F.lit(float(unseen[NO_SHAPE]))))
+    p1 = materialize(p1.select("c", "q", F.log(F.greatest(F.col("n") - _taken(F.col("n"), d1), F.lit(0.0)) / total + F.exp("q")).alias("p")), "kn-p1")
+    end = p1.filter(F.col("c") == END).first().p
+    backs = bigrams.groupBy("b").agg(F.sum("n").alias("t"), F.sum(F.least(_taken(F.col("n"), d2), F.col("n").cast("double"))).alias("held"))
+    backs = materialize(backs.select("b", "t", F.log(F.col("held") / F.col("t")).alias("back")), "kn-backs")
+    pairs = bigrams.join(bounded(p1.select("c", F.col("p").alias("q")), n_words, 24)[0], "c").join(bounded(backs, n_words, 32)[0], "b")
+    lp = F.log(F.greatest(F.col("n") - _taken(F.col("n"), d2), F.lit(0.0)) / F.col("t") + F.exp(F.col("back") + F.col("q")))
+    pairs = pairs.select("b", "c", lp.cast("float").alias("p"), (lp - F.col("back") - F.col("q")).cast("float").alias("d"))
+    known = p1.withColumnRenamed("c", "b")
+    rows = backs.join(bounded(known, n_words, 32)[0], "b", "left")
+    rows = rows.select("b", (F.coalesce(F.col("p") - F.col("q"), F.lit(0.0)) + F.col("back")).cast("float").alias("u"))
+    return Tables(rows, pairs, d3, float(end), unseen)
+
+
+def _pairs_packed(plan: Plan, with_c: bool):
+    """Table rows to packs by the shards of their middle word."""
+
+    def flush(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(parts)
+        b = t.column("b").to_numpy()
+        own = (mixed(b) >> np.uint64(64 - plan.bits)).astype(np.int64)
+        spread = [(np.flatnonzero(b == code), shards_of_word(plan, code)) for code in plan.parts]
+        plain = np.ones(len(b), bool)
+        for rows, _ in spread:
+            plain[rows] = False
+        at = np.concatenate([np.flatnonzero(plain), *[np.tile(rows, len(shards)) for rows, shards in spread]]).astype(np.int64)
+        shard = np.concatenate([own[plain], *[np.repeat(shards, len(rows)) for rows, shards in spread]]).astype(np.int64)
+        columns = [t.column(x).to_numpy() for x in (("c", "p", "d") if with_c else ("u",))]
+        order = np.lexsort((b[at], shard))
+        at, shard = at[order], shard[order]
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(shard)) + 1, [len(shard)]]) if len(shard) else [0]
+        for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+            s = at[lo:hi]
+            codes = [*_codes_out(b[s]), *(_codes_out(columns[0][s]) if with_c else ())]
+            yield _row(int(shard[lo]), 1 if with_c else 2, 0, _blob([*codes, *(x[s].astype("<f4").tobytes() for x in columns[with_c:])]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, held = [], 0
+        for batch in batches:
+            parts.append(batch)
+            held += batch.num_rows
+            if held >= PACK:
+                yield from flush(parts)
+                parts, held = [], 0
+        if parts:
+            yield from flush(parts)
 
     return run
 
 
+def _all_documents(plan: Plan, unseen: np.ndarray, end: float, extra: tuple[str, ...]):
+    """Documents to packs of their trigrams by shard, and a header for each pack: what its documents are, and what they
+    would have if all their words were unseen."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        codes, number = Codes(plan), TaskContext.get().partitionId() << 24
+        held, grams, docs, rows = 0, [], [], []
+
+        def flush():
+            yield from _dealt(plan, grams, docs, number)
+            sink = pa.BufferOutputStream()
+            table = pa.Table.from_pylist(rows, schema=_header_schema(extra))
+            with pa.ipc.new_stream(sink, table.schema) as w:
+                w.write_table(table)
+            yield _row(-1 - number, 3, number, sink.getvalue().to_pybytes())
+
+        for batch in batches:
+            own = batch.drop_columns(["text"]).to_pylist()
+            for row, text in zip(own, _texts(batch), strict=True):
+                word, kinds = codes.of(text)
+                t, first = _sequence(word), len(rows)
+                base = float(unseen[kinds].sum() + end) if len(word) else 0.0
+                rows.append({**row, "n_tokens": len(word), "base": base})
+                if len(word):
+                    grams.append(np.stack([t[:-2], t[1:-1], t[2:]]))
+                    # the lowest bit of a document's number says whether it is training text
+                    docs.append(np.full(len(t) - 2, 2 * first + (row["train"] == 1), np.int64))
+                    held += len(t) - 2
+                if held >= PACK or len(rows) >= ROWS:
+                    yield from flush()
+                    number += 1
+                    held, grams, docs, rows = 0, [], [], []
+        if rows:
+            yield from flush()
+
+    return run
+
+
+def _header_schema(extra: tuple[str, ...]) -> pa.Schema:
+    return pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), ("train", pa.int32()), *[(x, pa.binary()) for x in extra], ("n_tokens", pa.int64()), ("base", pa.float64())])
+
+
+def _find(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Values of wanted keys, 0 for those that aren't there; keys ascend."""
+    if not len(keys):
+        return np.zeros(len(wanted))
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return np.where(keys[at] == wanted, values[at], 0.0)
+
+
+def _table(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
+    order = np.argsort(keys)
+    return keys[order], *(v[order] for v in values)
+
+
+def _score_shard(d3: list[float]):
+    def run(group: pa.Table) -> pa.Table:
+        rows = group.to_pylist()
+        if rows[0]["kind"] == 3:
+            return pa.table({"pack": pa.array([r["pack"] for r in rows], pa.int64()), "header": pa.array([True] * len(rows)), "data": pa.array([r["data"] for r in rows], pa.binary())})
+        packs = [r for r in rows if r["kind"] == 0]
+        pairs = [_unblob(r["data"], 8) for r in rows if r["kind"] == 1]
+        word = [_unblob(r["data"], 4) for r in rows if r["kind"] == 2]
+        none = np.zeros(0, np.int64)
+        k2 = pair_key(np.concatenate([_codes_in(p[:3]) for p in pairs] or [none]), np.concatenate([_codes_in(p[3:6]) for p in pairs] or [none]))
+        floats = lambda i: np.concatenate([np.frombuffer(p[i], "<f4") for p in pairs] or [none]).astype(np.float64)
+        k2, p2, delta2 = _table(k2, floats(6), floats(7))
+        k1, u = _table(mixed(np.concatenate([_codes_in(p[:3]) for p in word] or [none])), np.concatenate([np.frombuffer(p[3], "<f4") for p in word] or [none]).astype(np.float64))
+        training = [[x[(t[3] & 1) == 1] for x in t] for t in (trigrams_in(r["data"]) for r in packs)]
+        a, b, c, _, n = (np.concatenate(x) for x in zip(*(training or [[none] * 5]), strict=True))
+        ta, tb, tc, tn = _summed(a, b, c, n)
+        new = np.flatnonzero(np.concatenate([[True], (ta[1:] != ta[:-1]) | (tb[1:] != tb[:-1])])) if len(ta) else none
+        taken = np.minimum(np.array([0.0, *d3])[np.minimum(tn, 3)], tn)
+        sizes = np.diff(np.append(new, len(ta)))
+        total = np.add.reduceat(tn, new).astype(float) if len(new) else np.zeros(0)
+        back = np.log(np.add.reduceat(taken, new) / total) if len(new) else np.zeros(0)
+        lower = _find(k2, p2, pair_key(tb, tc))
+        backs = np.repeat(back, sizes)
+        delta3 = np.log((tn - taken) / np.repeat(total, sizes) + np.exp(backs + lower)) - backs - lower
+        k3, delta3 = _table(triple_key(ta, tb, tc), delta3)
+        kx, back = _table(pair_key(ta[new], tb[new]), back)
+        out = []
+        for some in _slices(packs):
+            read = [trigrams_in(r["data"]) for r in some]
+            a, b, c, doc, n = (np.concatenate(x) for x in zip(*read, strict=True))
+            of = np.repeat(np.arange(len(some)), [len(x[0]) for x in read])
+            value = _find(k1, u, mixed(b)) + _find(k2, delta2, pair_key(b, c)) + _find(kx, back, pair_key(a, b)) + _find(k3, delta3, triple_key(a, b, c))
+            where, at = np.unique((of << 32) | (doc >> 1), return_inverse=True)
+            sums = np.bincount(at, weights=value * n).astype("<f4")
+            cuts = np.searchsorted(where >> 32, np.arange(len(some) + 1))
+            out += [(r["pack"], _blob([_narrow(where[lo:hi] & 0xFFFFFFFF), sums[lo:hi].tobytes()])) for r, lo, hi in zip(some, cuts[:-1], cuts[1:], strict=True)]
+        return pa.table({"pack": pa.array([x for x, _ in out], pa.int64()), "header": pa.array([False] * len(out)), "data": pa.array([x for _, x in out], pa.binary())})
+
+    return run
+
+
+def _slices(packs: list[dict]) -> Iterator[list[dict]]:
+    """Packs of a shard in runs of some SLICE trigrams, of at least five bytes each."""
+    some, held = [], 0
+    for r in packs:
+        some.append(r)
+        held += len(r["data"]) // 5
+        if held >= SLICE:
+            yield some
+            some, held = [], 0
+    if some:
+        yield some
+
+
+def _added(extra: tuple[str, ...]):
+    def run(group: pa.Table) -> pa.Table:
+        rows = group.to_pylist()
+        t = pa.ipc.open_stream(next(r["data"] for r in rows if r["header"])).read_all()
+        log_p = t.column("base").to_numpy().copy()
+        for r in sorted((r["data"] for r in rows if not r["header"])):
+            where, sums = _unblob(r, 2)
+            log_p[_widen(where)] += np.frombuffer(sums, "<f4")
+        return t.drop_columns(["base"]).append_column("nll", pa.array(-log_p)).select(["doc_id", "lang", *extra, "n_tokens", "nll", "train"])
+
+    return run
+
+
+def score(docs: DataFrame, tables: Tables, plan: Plan, extra: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, lang, extra columns, n_tokens, nll and train of every row of docs (doc_id, text, lang, train, extra)."""
+    schema = SCORES.replace("n_tokens", "".join(f"{x} binary, " for x in extra) + "n_tokens")
+    packs = docs.mapInArrow(_all_documents(plan, tables.unseen, tables.end, extra), PACKED)
+    packs = packs.unionByName(tables.pairs.mapInArrow(_pairs_packed(plan, True), PACKED)).unionByName(tables.words.mapInArrow(_pairs_packed(plan, False), PACKED))
+    sums = packs.groupBy("bucket").applyInArrow(_score_shard(tables.d3), SUMS)
+    return sums.groupBy("pack").applyInArrow(_added(extra), schema)
+
+
+def deal(docs: DataFrame, words: DataFrame, shard: int = SHARD) -> Plan:
+    """The plan for a corpus: shards by its size, ranks for the most frequent training words, parts for heavy words."""
+    tokens = max(1, (docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // WORD_BYTES)
+    heavy = heavy_words(docs, tokens)
+    common = [r.w.encode() for r in words.orderBy(F.desc("n"), "w").limit(LISTED - FIRST - 1024).collect()]
+    listed = list(dict.fromkeys([*heavy, *common]))[: LISTED - FIRST]
+    rank = {w: i + FIRST for i, w in enumerate(listed[: len(heavy)])}
+    bits = max(1, int(np.ceil(np.log2(tokens / shard + 1))))
+    parts = {rank[w]: int(4 * n // shard) for w, n in heavy.items() if w in rank and 4 * n >= 2 * shard}
+    trained = words.agg(F.sum("n")).first()[0]
+    common = [r.w.encode() for r in words.filter(F.col("n") * COMMON >= trained).select("w").collect()]
+    return Plan(bits, listed, parts, frozenset(common) & frozenset(listed))
+
+
 def classify(
     docs: DataFrame,
     labels: DataFrame,
@@ -256,47 +589,54 @@ def classify(
     lang_col: str = "lang",
     label_col: str = "quality",
     held_out: int = 4,
-    max_ngrams: int = 1_500_000,
     quantile: float = 0.995,
-    least_trusted: int = 200,
+    prior_documents: float = 200.0,
     prior_tokens: float = 10.0,
+    shard: int = SHARD,
     keyed: bool = False,
 ) -> DataFrame:
     """doc_id, lang, n_tokens, perplexity, threshold, kept for every document, and key (rows.text_key) if keyed.
-    Of held_out trusted documents one is training text."""
+    Of held_out trusted documents one sets thresholds, the others are training text."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
     own = ["doc_id", "lang"]
     if keyed:
         source, own = source.withColumn("key", text_key()), [*own, "key"]
-    spark = docs.sparkSession
-    trusted = labels.groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).alias("q")).filter("q = 1 and doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"))
-    trusted = materialize(trusted, "trusted")
-    training = F.pmod("h", F.lit(held_out)) == 0
-    ids = trusted.filter(training).select("doc_id")
-    ids, _ = bounded(ids, ids.count(), 48)
-    sample = materialize(source.join(ids, "doc_id", "left_semi").select("text"), "trusted-texts")
-    model = train(sample, max_ngrams=max_ngrams)
-    discard(sample)
-    if model is None:
+    trusted = labels.groupBy(F.col(id_col).cast("long").alias("doc_id")).agg(F.max(label_col).alias("q")).filter("q = 1 and doc_id is not null")
+    held = F.pmod(F.xxhash64("doc_id"), F.lit(held_out)) == 0
+    trusted = materialize(trusted.select("doc_id", F.when(held, 2).otherwise(1).alias("train")), "trusted")
+    side, _ = bounded(trusted, trusted.count(), 32)
+    # train: 0 other documents, 1 training text, 2 held out
+    marked = source.join(side, "doc_id", "left").withColumn("train", F.coalesce("train", F.lit(0)))
+    sample = marked.filter("train = 1").select("text")
+    words = _word_table(sample)
+    if words.isEmpty():
         nothing = F.lit(None).cast("double")
         return source.select(*own, F.lit(None).cast("long").alias("n_tokens"), nothing.alias("perplexity"), nothing.alias("threshold"), F.lit(True).alias("kept"))
-    shared = spark.sparkContext.broadcast(model)
-    scores = materialize(source.mapInArrow(_scored(shared), SCORES.format(", key binary" * keyed)), "quality-scores")
-    held = scores.join(trusted.filter(~training).select("doc_id"), "doc_id", "left_semi")
-    held = materialize(held, "held-out")
-    if held.isEmpty():
-        held = scores
-    tokens, nll = held.agg(F.sum("n_tokens"), F.sum("nll")).first()
+    plan = deal(source, words, shard)
+    tables = train(sample, plan, words)
+    scores = materialize(score(marked.select(*own, "text", "train"), tables, plan, tuple(own[2:])), "quality-scores")
+    discard(words)
+    chosen = scores.filter("train = 2")
+    if chosen.isEmpty():
+        chosen = scores.filter("train = 1")
+    tokens, nll = chosen.agg(F.sum(_scored_tokens()), F.sum("nll")).first()
     mean = (nll or 0.0) / (tokens or 1)
-    perplexity = F.exp((F.col("nll") + prior_tokens * mean) / (F.col("n_tokens") + prior_tokens))
-    level = F.percentile_approx(perplexity, quantile, 10_000).alias("threshold")
-    everywhere = held.agg(level).first()[0]
-    by_lang = held.groupBy("lang").agg(level, F.count("*").alias("n")).filter(F.col("n") >= least_trusted).select(F.col("lang").alias("l"), F.col("threshold").alias("t"))
+    perplexity = F.exp((F.col("nll") + prior_tokens * mean) / (_scored_tokens() + prior_tokens))
+    level = F.log(F.percentile_approx(perplexity, quantile, 10_000))
+    everywhere = chosen.agg(level).first()[0]
+    by_lang = chosen.groupBy("lang").agg(level.alias("l"), F.count("*").alias("n"))
+    by_lang = by_lang.select(F.col("lang").alias("__lang"), F.exp((F.col("l") * F.col("n") + everywhere * prior_documents) / (F.col("n") + prior_documents)).alias("t"))
     by_lang, _ = bounded(by_lang, by_lang.count(), 64)
-    out = scores.join(by_lang, F.col("lang").eqNullSafe(F.col("l")), "left").select(*own, "n_tokens", perplexity.alias("perplexity"), F.coalesce("t", F.lit(everywhere)).alias("threshold"))
+    out = scores.join(by_lang, F.col("lang").eqNullSafe(F.col("__lang")), "left")
+    out = out.select(*own, "n_tokens", perplexity.alias("perplexity"), F.coalesce("t", F.exp(F.lit(everywhere))).alias("threshold"))
     return out.withColumn("kept", F.col("perplexity") <= F.col("threshold"))
 
 
+def _scored_tokens() -> Column:
+    """Words and the end of a document that has any."""
+    return F.col("n_tokens") + (F.col("n_tokens") > 0).cast("long")
+
+
 def trusted_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **how) -> DataFrame:
     """The rows of docs that are kept, with all their columns. The verdict is the row's own: its text and language decide, not its id."""
     lost = classify(docs, labels, id_col, text_col, lang_col, keyed=True, **how).filter(~F.col("kept")).select("doc_id", "lang", "key")
