@@ -20,7 +20,7 @@ from nnvote.operators.index import ENTRY_BYTES, VoteIndex, bucket_key
 from nnvote.operators.search import STEP, QuerySet, Rules
 
 #: Bytes of arrays that may be sent to every worker: by choice of the planner, and if asked for.
-PLANNED_BYTES, BASE_BYTES = 128 << 20, 1 << 30
+PLANNED_BYTES, BASE_BYTES = 128 << 20, 5 << 28
 WALKS = (
     "rule int, query_id long, stop string, level int, n_candidates long, buckets_read long, postings_read long, postings_recounted long, "
     "pages_find long, pages_dist long, vec_ids array<long>, dist2s array<long>"
@@ -29,7 +29,7 @@ WALKS = (
 
 def fits(index: VoteIndex, limit: int = PLANNED_BYTES) -> bool:
     """Whether the counted base stays within the limit as arrays."""
-    return index.vectors.count() * (8 * index.base.d + 16 * index.base.m) <= limit
+    return index.vectors.count() * (4 * index.base.d + 16 * index.base.m) <= limit
 
 
 @dataclass
@@ -54,7 +54,7 @@ class Sorted:
         by = np.argsort(bids, axis=0, kind="stable").T
         keys = bucket_key(np.arange(index.base.m)[:, None], np.take_along_axis(bids.T, by, 1)).ravel()
         new = np.concatenate([[True], keys[1:] != keys[:-1]]) if len(keys) else np.zeros(0, bool)
-        return cls(ids, x.astype(np.int32) if x.size and np.abs(x).max() < 1 << 31 else x, keys, by.ravel().astype(np.int32), np.concatenate([[0], np.cumsum(new)]))
+        return cls(ids, x.astype(np.int32) if x.size and np.abs(x).max() < 1 << 31 else x, keys, by.ravel().astype(np.int32), np.concatenate([[0], np.cumsum(new)]).astype(np.int32))
 
 
 def _joined(starts: np.ndarray, stops: np.ndarray) -> np.ndarray:

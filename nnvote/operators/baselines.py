@@ -269,17 +269,19 @@ class ZForest:
         place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("llcp"), "tree", "vec_id"))
         first = self._found(queries, budget).withColumn("place", place).filter(F.col("place") <= budget)
         read = with_distance(self.vectors, queries, first)
-        return self.stopped(materialize(read, "entries"), k) if distance_rule else read
+        return self.stopped(materialize(read, "entries"), {k: budget}).drop("k") if distance_rule else read
 
-    def stopped(self, read: DataFrame, k: int) -> DataFrame:
-        """What of the entries read for a budget comes before k of them lie within the current cell."""
+    def stopped(self, read: DataFrame, budgets: dict[int, int]) -> DataFrame:
+        """For each k and its budget, what of the entries read comes before k of them lie within the current cell."""
+        ks = F.broadcast(read.sparkSession.createDataFrame(list(budgets.items()), "k int, budget int"))
+        rows = read.crossJoin(ks).filter(F.col("place") <= F.col("budget")).drop("budget")
         cell = self.bits + 1 - F.ceil(F.log2(F.greatest(F.sqrt(F.col("dist2").cast("double")), F.lit(1.0)) / self.w))
         ripe = F.least(F.col("llcp"), self.k * cell + self.k - 1)
-        nth = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("ripe")))
+        nth = F.row_number().over(Window.partitionBy("k", "query_id").orderBy(F.desc("ripe")))
         # an object met in several trees is one answer: its longest prefix counts
-        own = read.groupBy("query_id", "vec_id").agg(F.max("llcp").alias("llcp"), F.first("dist2").alias("dist2"))
-        stop = own.withColumn("ripe", ripe).withColumn("nth", nth).filter(F.col("nth") == k).select("query_id", F.col("ripe").alias("stop"))
-        return read.join(stop, "query_id", "left").filter(F.col("stop").isNull() | (F.col("llcp") >= F.col("stop"))).drop("stop")
+        own = rows.groupBy("k", "query_id", "vec_id").agg(F.max("llcp").alias("llcp"), F.first("dist2").alias("dist2"))
+        stop = own.withColumn("ripe", ripe).withColumn("nth", nth).filter(F.col("nth") == F.col("k")).select("k", "query_id", F.col("ripe").alias("stop"))
+        return rows.join(stop, ["k", "query_id"], "left").filter(F.col("stop").isNull() | (F.col("llcp") >= F.col("stop"))).drop("stop")
 
     def knn(self, queries: DataFrame, k: int, budget: int, distance_rule: bool = True) -> DataFrame:
         seen = self.visited(queries, k, budget, distance_rule).select("query_id", "vec_id", "dist2").distinct()

@@ -82,7 +82,5 @@ def prefix_sum(df: DataFrame, key: str, order: str, value: str, slices: int = 64
 
 def lateral_top(outer: DataFrame, inner: DataFrame, correlated: str, k: int, order: str) -> DataFrame:
     """Per row of outer the first k rows of inner under a correlated condition, as a LATERAL subquery."""
-    spark = outer.sparkSession
-    outer.createOrReplaceTempView("__outer")
-    inner.createOrReplaceTempView("__inner")
-    return spark.sql(f"SELECT o.*, i.* FROM __outer o, LATERAL (SELECT * FROM __inner WHERE {correlated} ORDER BY {order} LIMIT {k}) i")
+    sql = "SELECT o.*, i.* FROM {outer} o, LATERAL (SELECT * FROM {inner} WHERE " + correlated + f" ORDER BY {order} LIMIT {k}) i"
+    return outer.sparkSession.sql(sql, outer=outer, inner=inner)

@@ -61,6 +61,26 @@ def property_rates(index: VoteIndex, queries: DataFrame, radius: int, criterion:
     return out.withColumn("p1_holds", F.col("n_near") == F.col("n_near_frequent")).withColumn("p2_holds", F.col("n_false") < index.params.n_extra)
 
 
+def scored(answers: DataFrame, truth: DataFrame) -> DataFrame:
+    """method, k, ratio, recall: averages over the query set of many methods' answers (method, k, query_id, rank, vec_id,
+    dist) at once; truth has the exact ranks (query_id, rank, vec_id, dist) up to the largest k."""
+    asked = F.broadcast(answers.select("method", "k").distinct())
+    t = truth.select("query_id", "rank", F.col("vec_id").alias("own"), F.col("dist").alias("true")).join(asked, F.col("rank") <= F.col("k"))
+    got = answers.select("method", "k", "query_id", "rank", F.col("dist").alias("got"))
+    hits = answers.select("method", "k", "query_id", F.col("vec_id").alias("own"), F.lit(1).alias("hit"))
+    rows = t.join(got, ["method", "k", "query_id", "rank"], "left").join(hits, ["method", "k", "query_id", "own"], "left")
+    each = rows.groupBy("method", "k", "query_id").agg(F.avg(ratio_of(F.col("got"), F.col("true"))).alias("ratio"), (F.count("hit") / F.count("*")).alias("recall"))
+    return each.groupBy("method", "k").agg(F.avg("ratio").alias("ratio"), F.avg("recall").alias("recall"))
+
+
+def tree_pages(read: DataFrame, trees: int, per_page: int) -> DataFrame:
+    """k, pages: mean pages of a Z-forest search from the entries (k, query_id, tree) it read: one leaf in every tree, and
+    the further leaves that the run of entries around the query's place fills."""
+    own = read.groupBy("k", "query_id", "tree").agg(F.count("*").alias("n"))
+    more = own.groupBy("k", "query_id").agg(F.sum(F.ceil(F.col("n") / per_page) - 1).alias("more"))
+    return more.groupBy("k").agg((F.avg("more") + trees).alias("pages"))
+
+
 def pages_of_vector(d: int, page_bytes: int) -> int:
     """Pages to fetch one vector of d 4-byte coordinates."""
     return max(1, math.ceil(4 * d / page_bytes))

@@ -8,7 +8,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from nnvote.operators import joins
-from nnvote.sources.storage import shared_dir
+from nnvote.sources.storage import materialize, shared_dir
 from nnvote.sources.tables import table
 
 QUERY, SQL = {}, {}
@@ -122,10 +122,11 @@ def rel_join_salted(spark, sf):
     return j.groupBy("c_mktsegment").agg(F.count("*").alias("n"), money("o_totalprice").alias("price"))
 
 
-@query("rel_self_join", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND a.ts = b.ts AND a.event_id < b.event_id")
+@query("rel_self_join", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND CAST(a.ts AS DATE) = CAST(b.ts AS DATE) AND a.event_type = 'purchase' AND b.event_type = 'purchase' AND a.event_id < b.event_id")
 def rel_self_join(spark, sf):
-    e = table(spark, sf, "events")
-    return e.select("user_id", "ts", F.col("event_id").alias("a")).join(e.select("user_id", "ts", F.col("event_id").alias("b")), ["user_id", "ts"]).filter("a < b").select("a", "b")
+    """Two purchases of one user on one day."""
+    e = table(spark, sf, "events").filter("event_type = 'purchase'").select("user_id", F.col("ts").cast("date").alias("day"), "event_id")
+    return e.withColumnRenamed("event_id", "a").join(e.withColumnRenamed("event_id", "b"), ["user_id", "day"]).filter("a < b").select("a", "b")
 
 
 @query("rel_agg_hash", f"SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS quantity, {MONEY.format('l_extendedprice')} AS price, min(l_shipdate) AS first_ship, max(l_shipdate) AS last_ship FROM lineitem GROUP BY ALL")
@@ -326,10 +327,10 @@ def rel_sample_rule(spark, sf):
     return table(spark, sf, "documents").filter(F.conv(F.substring(F.md5(F.col("doc_id").cast("string")), 1, 8), 16, 10).cast("long") % 10 == 3).select("doc_id")
 
 
-@query("rel_approx_distinct", "SELECT o_orderpriority, TRUE AS close FROM orders GROUP BY o_orderpriority")
+@query("rel_approx_distinct", "SELECT o_orderpriority, count(DISTINCT o_custkey) AS exact, TRUE AS close FROM orders GROUP BY o_orderpriority")
 def rel_approx_distinct(spark, sf):
     g = table(spark, sf, "orders").groupBy("o_orderpriority").agg(F.approx_count_distinct("o_custkey", 0.02).alias("a"), F.count_distinct("o_custkey").alias("e"))
-    return g.select("o_orderpriority", (F.abs(F.col("a") - F.col("e")) <= 0.1 * F.col("e")).alias("close"))
+    return g.select("o_orderpriority", F.col("e").alias("exact"), (F.abs(F.col("a") - F.col("e")) <= 0.1 * F.col("e")).alias("close"))
 
 
 @query("rel_udf_sql", "SELECT vec_id, CAST(list_sum(list_transform(c, lambda x: x * x)) AS BIGINT) AS norm2 FROM (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 1000.0 + 0.5) AS BIGINT)) AS c FROM embeddings)")
@@ -385,6 +386,14 @@ for _format in ("parquet", "csv", "json", "orc"):
         return spark.read.format(fmt).options(**({"header": "true"} if fmt == "csv" else {})).schema(df.schema).load(path)
 
 
+@query("rel_io_text", "SELECT n_name AS value FROM nation")
+def rel_io_text(spark, sf):
+    """One line a row."""
+    path = f"{shared_dir(spark)}/nnvote-io-{uuid.uuid4().hex}"
+    table(spark, sf, "nation").select(F.col("n_name").alias("value")).write.text(path)
+    return spark.read.text(path)
+
+
 @query("rel_io_partitioned", "SELECT o_orderstatus, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY ALL")
 def rel_io_partitioned(spark, sf):
     """Written by status, read with the partition pruned."""
@@ -393,13 +402,13 @@ def rel_io_partitioned(spark, sf):
     return spark.read.parquet(path).filter("o_orderstatus = 'F'").groupBy("o_orderstatus").agg(F.count("*").alias("n"))
 
 
-@query("rel_quantile_sketch", "SELECT l_returnflag, TRUE AS close FROM lineitem GROUP BY l_returnflag")
+@query("rel_quantile_sketch", "SELECT l_returnflag, count(*) AS n, TRUE AS close FROM lineitem GROUP BY l_returnflag")
 def rel_quantile_sketch(spark, sf):
     """Sketched median of the price per flag, within two hundredths of its rank."""
     li = table(spark, sf, "lineitem").select("l_returnflag", "l_extendedprice")
     mid = li.groupBy("l_returnflag").agg(F.percentile_approx("l_extendedprice", 0.5, 1000).alias("mid"))
-    ranks = li.join(F.broadcast(mid), "l_returnflag").groupBy("l_returnflag").agg(F.avg((F.col("l_extendedprice") <= F.col("mid")).cast("double")).alias("r"))
-    return ranks.select("l_returnflag", (F.abs(F.col("r") - 0.5) <= 0.02).alias("close"))
+    ranks = li.join(F.broadcast(mid), "l_returnflag").groupBy("l_returnflag").agg(F.count("*").alias("n"), F.avg((F.col("l_extendedprice") <= F.col("mid")).cast("double")).alias("r"))
+    return ranks.select("l_returnflag", "n", (F.abs(F.col("r") - 0.5) <= 0.02).alias("close"))
 
 
 @query("rel_bucketed_join", "SELECT count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey")
@@ -409,17 +418,20 @@ def rel_bucketed_join(spark, sf):
     for name, source, key in ((names[0], "orders", "o_orderkey"), (names[1], "lineitem", "l_orderkey")):
         table(spark, sf, source).select(key).write.bucketBy(4, key).sortBy(key).option("path", f"{shared_dir(spark)}/{name}").saveAsTable(name)
     a, b = spark.table(names[0]), spark.table(names[1])
-    return a.hint("merge").join(b, a.o_orderkey == b.l_orderkey).agg(F.count("*").alias("n"))
+    out = materialize(a.hint("merge").join(b, a.o_orderkey == b.l_orderkey).agg(F.count("*").alias("n")), "bucketed")
+    for name in names:
+        spark.sql(f"DROP TABLE {name}")
+    return out
 
 
-@query("rel_sample_by", "SELECT o_orderstatus, TRUE AS close FROM orders GROUP BY o_orderstatus")
+@query("rel_sample_by", "SELECT o_orderstatus, count(*) AS n, TRUE AS close FROM orders GROUP BY o_orderstatus")
 def rel_sample_by(spark, sf):
     """Stratified sampling, seeded: the shares come out near what was asked for."""
     o = table(spark, sf, "orders").select("o_orderstatus", "o_orderkey")
     want = {"F": 0.5, "O": 0.3, "P": 0.4}
     got = o.sampleBy("o_orderstatus", want, seed=3).groupBy("o_orderstatus").agg(F.count("*").alias("got"))
     asked = F.create_map(*[F.lit(x) for kv in want.items() for x in kv])
-    return o.groupBy("o_orderstatus").agg(F.count("*").alias("n")).join(got, "o_orderstatus", "left").select("o_orderstatus", (F.abs(F.coalesce("got", F.lit(0)) / F.col("n") - F.try_element_at(asked, F.col("o_orderstatus"))) < 0.1).alias("close"))
+    return o.groupBy("o_orderstatus").agg(F.count("*").alias("n")).join(got, "o_orderstatus", "left").select("o_orderstatus", "n", (F.abs(F.coalesce("got", F.lit(0)) / F.col("n") - F.try_element_at(asked, F.col("o_orderstatus"))) < 0.1).alias("close"))
 
 
 @query("rel_group_hint_rebalance", "SELECT o_orderstatus, count(*) AS n FROM orders GROUP BY o_orderstatus")

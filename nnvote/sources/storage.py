@@ -13,10 +13,13 @@ _own: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; where it is unset (tests, a laptop) a temporary folder of this process."""
+    """spark.checkpoint.dir of the session. Where it is unset a temporary folder of this process serves a local master;
+    on a cluster that is an error, since no other machine could read it."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
     if not _own:
         _own.append(tempfile.mkdtemp(prefix="nnvote-"))
     return _own[0]
@@ -26,7 +29,7 @@ def _file_system(spark: SparkSession, path: str):
     return spark._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark._jsc.hadoopConfiguration())
 
 
-def materialize(df: DataFrame, name: str = "t") -> DataFrame:
+def materialize(df: DataFrame, name: str = "t", compression: str | None = None) -> DataFrame:
     """Write df once as parquet in the shared folder and return a scan of it.
 
     It cuts the lineage like a reliable checkpoint, survives lost executors, is
@@ -35,7 +38,7 @@ def materialize(df: DataFrame, name: str = "t") -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/nnvote-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.parquet(path, compression=compression)
     _file_system(spark, path).deleteOnExit(spark._jvm.org.apache.hadoop.fs.Path(path))
     return spark.read.schema(df.schema).parquet(path)
 

@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import hashlib
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,8 +34,6 @@ def vector_stats(vecs: DataFrame) -> tuple[int, int, int]:
 
 def choose_scale(vecs: DataFrame, sample: int = 200) -> int:
     """Smallest power of ten that brings the median nearest distance of a bounded sample of real vectors to 100 or more."""
-    import numpy as np
-
     rows = vecs.orderBy(F.xxhash64("vec_id")).limit(sample).select("v").collect()
     x = np.array([r.v for r in rows], float)
     gaps = np.sqrt(np.maximum(((x[:, None] - x[None]) ** 2).sum(-1), 0))
@@ -53,26 +56,48 @@ def embeddings(spark: SparkSession, sf_dir: str, scale: int = 1000) -> DataFrame
     return e.select("vec_id", scale_to_int(F.col("embedding"), scale).alias("coords"))
 
 
-def text_counts(df: DataFrame, id_col: str, text_col: str, d: int) -> DataFrame:
-    """(vec_id, bin, n, total): token counts by hash bin. A text's tokens meet in the partial sum of its own task."""
-    words = F.filter(F.split(F.lower(F.col(text_col)), r"[ \t\n\r]+"), lambda x: x != "")
-    tokens = df.select(F.col(id_col).alias("vec_id"), F.explode(words).alias("token"))
-    bins = tokens.select("vec_id", (F.conv(F.substring(F.md5("token"), 1, 8), 16, 10).cast("long") % d).alias("bin"))
-    return bins.groupBy("vec_id", "bin").agg(F.count("*").alias("n"))
+#: Tokens whose bins a worker remembers, and the longest of them: some 60 MB at most.
+CACHE, CACHED_LETTERS = 300_000, 64
+BLANKS = str.maketrans("\t\n\r", "   ")
+
 
+class Bins(dict):
+    """Hash bin of a token."""
 
-def dense(counts: DataFrame, d: int, value: Column) -> DataFrame:
-    """Sparse (vec_id, bin, value) rows to coords arrays of d."""
-    cells = counts.select("vec_id", "bin", value.cast("long").alias("x")).groupBy("vec_id").agg(F.map_from_entries(F.collect_list(F.struct("bin", "x"))).alias("cells"))
-    return cells.select("vec_id", F.transform(F.sequence(F.lit(0), F.lit(d - 1)), lambda i: F.coalesce(F.try_element_at("cells", i.cast("long")), F.lit(0).cast("long"))).alias("coords"))
+    def __init__(self, d: int):
+        super().__init__()
+        self.d = d
+
+    def __missing__(self, token: str) -> int:
+        value = int.from_bytes(hashlib.md5(token.encode()).digest()[:4], "big") % self.d
+        if len(token) <= CACHED_LETTERS:
+            if len(self) >= CACHE:
+                self.clear()
+            self[token] = value
+        return value
 
 
 def text_histogram(df: DataFrame, id_col: str, text_col: str, d: int, unit: int = 1000) -> DataFrame:
-    """Share of each hash bin in a text's tokens, in 1/unit, rounded half up; texts without tokens have none."""
-    counts = text_counts(df, id_col, text_col, d)
-    totals = counts.groupBy("vec_id").agg(F.sum("n").alias("total"), F.map_from_entries(F.collect_list(F.struct("bin", "n"))).alias("cells"))
-    share = lambda i: F.floor(F.lit(float(unit)) * F.coalesce(F.try_element_at("cells", i.cast("long")), F.lit(0)) / F.col("total") + 0.5).cast("long")
-    return totals.select("vec_id", F.transform(F.sequence(F.lit(0), F.lit(d - 1)), share).alias("coords"))
+    """Share of each hash bin in a text's tokens, in 1/unit, rounded half up, for each row; texts without tokens have none.
+    It is a map: no token leaves its task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bins = Bins(d)
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                ids, rows = [], []
+                for vec_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                    tokens = [t for t in (text or "").translate(BLANKS).split(" ") if t]
+                    if tokens:
+                        n = np.bincount(np.fromiter(map(bins.__getitem__, tokens), np.int64, len(tokens)), minlength=d)
+                        ids.append(vec_id)
+                        rows.append(np.floor(float(unit) * n / len(tokens) + 0.5).astype(np.int64))
+                flat = np.concatenate(rows) if rows else np.zeros(0, np.int64)
+                coords = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, d), pa.int32()), pa.array(flat))
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), coords], names=["vec_id", "coords"])
+
+    return df.select(F.col(id_col).cast("long"), F.lower(F.col(text_col))).mapInArrow(run, "vec_id long, coords array<long>")
 
 
 def top_variance_dims(vecs: DataFrame, keep: int) -> list[int]:
@@ -124,10 +149,16 @@ def customer_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return o.groupBy(F.col("o_custkey").alias("vec_id")).agg(F.array(F.count("*"), F.floor(F.sum(F.col("o_totalprice").cast("decimal(18,2)")) / 1000).cast("long"), last.cast("long")).alias("coords"))
 
 
+#: Dimensions that types of events may become.
+MOST_TYPES = 1000
+
+
 def user_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts of the event types per user, types in the order of their names."""
     e = table(spark, sf_dir, "events")
-    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").limit(64).collect()]
+    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").limit(MOST_TYPES + 1).collect()]
+    if len(kinds) > MOST_TYPES:
+        raise ValueError(f"more than {MOST_TYPES} types: each is a dimension of its own")
     return e.groupBy(F.col("user_id").alias("vec_id")).agg(F.array(*[F.count_if(F.col("event_type") == k) for k in kinds]).alias("coords"))
 
 
