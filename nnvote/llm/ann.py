@@ -5,15 +5,18 @@ subspace is coded with 16 centroids: four bits. For maximum inner product an err
 along the vector itself changes high scores most, so the quantiser weighs the
 residual's parallel part eta times its orthogonal part, eta = (d-1) T^2 / (1-T^2) for
 a score threshold T. Codes come from coordinate descent over subspaces (the parallel
-part couples them), codebooks from the coupled least-squares system.
-
-Index: every row is coded. The codebook is fitted on the `sample` vectors of smallest
-id hash, the documented bound (default 8,192). Search: a task codes its batch, scans
-the code tables (two four-bit codes at a time) for all queries of a block, and reranks
-exactly, in double precision, the `rerank` best of the batch and whatever ties with the
-last of them; tasks keep k rows per query. Equal vectors of a batch are scanned once
-with their k+1 smallest ids, which loses nothing. Queries come in blocks of at most
-`block` rows, the only thing sent to every task.
+part couples them), codebooks from coordinate descent too: given the rest, a codeword solves a
+system of its subspace's width.
+
+Index: every row is coded, once; codes of two subspaces share a byte and are written beside
+their vectors, with the codebook (CodedVectors). The codebook is fitted on the `sample` vectors
+of smallest id hash, the documented bound (default 8,192). Search: a task scans the stored codes
+(a byte, two four-bit codes, a lookup) for all queries of a block, and reranks exactly, in double
+precision, the `rerank` best of the batch and whatever ties with the last of them; tasks keep k
+rows per query. Equal vectors of a batch are scanned once with their k+1 smallest ids, which
+loses nothing. Queries come in blocks of at most `block` rows, the only thing sent to every task.
+There is no coarse partition: on vectors without clusters, as the given ones, a partition that
+keeps nine tenths of the neighbours keeps most of the rows.
 
 Defined results: vectors that are null, zero, hold null or non-finite components or
 have another length than the most usual one of the sample take no part, neither do null ids. A query never
@@ -60,8 +63,18 @@ def _split(x: np.ndarray, width: int) -> np.ndarray:
     return padded.reshape(n, m, width)
 
 
+#: Bytes of cost tables that coding holds at once.
+CODING = 64 << 20
+
+
 def encode(book: Codebook, x: np.ndarray, passes: int = 2) -> np.ndarray:
-    """Codes (n, subspaces) of unit vectors."""
+    """Codes (n, subspaces) of unit vectors, in slices that bound the memory at any dimension."""
+    m = book.centres.shape[0]
+    step = max(16, CODING // (m * CENTROIDS * 8))
+    return np.concatenate([_encode(book, x[i : i + step], passes) for i in range(0, max(1, len(x)), step)])
+
+
+def _encode(book: Codebook, x: np.ndarray, passes: int) -> np.ndarray:
     parts = _split(x, book.centres.shape[2])
     n, m, _ = parts.shape
     costs = np.empty((m, n, CENTROIDS), np.float32)
@@ -106,33 +119,50 @@ def fit_codebook(x: np.ndarray, threshold: float = 0.2, width: int = 2, rounds:
     return Codebook(centres, eta, x.shape[1])
 
 
-def _solve(parts: np.ndarray, codes: np.ndarray, eta: float, old: np.ndarray) -> np.ndarray:
-    """Codewords that minimise the anisotropic loss for given codes: one linear system over all of them."""
+def _solve(parts: np.ndarray, codes: np.ndarray, eta: float, old: np.ndarray, sweeps: int = 2) -> np.ndarray:
+    """Codewords that lower the anisotropic loss for given codes, a subspace at a time.
+
+    With the other subspaces' parallel error r fixed, a codeword c of the rows x solves
+    sum(I + (eta-1) x x') c = sum(x + (eta-1) x (r + x.x)): a system of the subspace's width, whatever the dimension.
+    """
     n, m, width = parts.shape
-    size = m * CENTROIDS * width
-    slots = ((np.arange(m)[None] * CENTROIDS + codes)[:, :, None] * width + np.arange(width)).reshape(n, -1)
-    flat = parts.reshape(n, -1)
-    z = np.zeros((n, size), np.float32)
-    np.put_along_axis(z, slots, flat, axis=1)
-    counts = np.bincount(slots.ravel(), minlength=size).astype(np.float64)
-    left = (eta - 1) * (z.T @ z).astype(np.float64)
-    left[np.diag_indices(size)] += counts + 1e-3
-    right = np.bincount(slots.ravel(), weights=flat.ravel().astype(np.float64), minlength=size)
-    right = right + (eta - 1) * (z.T @ (flat * flat).sum(1)) + 1e-3 * old.ravel()
-    return np.linalg.solve(left, right).reshape(m, CENTROIDS, width).astype(np.float32)
-
-
-def scan(book: Codebook, codes: np.ndarray, queries: np.ndarray) -> np.ndarray:
-    """Approximate inner products (queries, rows) from the code tables alone, two codes a lookup."""
+    new = old.astype(np.float64).copy()
+    x = parts.astype(np.float64)
+    square = (x * x).sum(-1)
+    along = np.stack([square[:, j] - (x[:, j] * new[j][codes[:, j]]).sum(-1) for j in range(m)], 1)
+    total = along.sum(1)
+    for _ in range(sweeps):
+        for j in range(m):
+            own, rest = codes[:, j], total - along[:, j]
+            outer = (eta - 1) * x[:, j, :, None] * x[:, j, None, :] + np.eye(width)
+            right = x[:, j] * (1 + (eta - 1) * (rest + square[:, j]))[:, None]
+            left, sums = np.zeros((CENTROIDS, width, width)), np.zeros((CENTROIDS, width))
+            np.add.at(left, own, outer)
+            np.add.at(sums, own, right)
+            used = np.bincount(own, minlength=CENTROIDS) > 0
+            new[j][used] = np.linalg.solve(left[used] + 1e-6 * np.eye(width), (sums[used] + 1e-6 * new[j][used])[..., None])[..., 0]
+            along[:, j] = square[:, j] - (x[:, j] * new[j][own]).sum(-1)
+            total = rest + along[:, j]
+    return new.astype(np.float32)
+
+
+def paired(codes: np.ndarray) -> np.ndarray:
+    """Two four-bit codes a byte."""
+    m = codes.shape[1]
+    wide = np.concatenate([codes, np.zeros((len(codes), m % 2), np.uint8)], 1)
+    return wide[:, 0::2] << 4 | wide[:, 1::2]
+
+
+def scan(book: Codebook, pairs: np.ndarray, queries: np.ndarray) -> np.ndarray:
+    """Approximate inner products (queries, rows) from the code tables alone, a byte of two codes a lookup."""
     q = _split(queries.astype(np.float32), book.centres.shape[2])
     tables = np.einsum("qmw,mcw->mqc", q, book.centres)
-    m = tables.shape[0]
-    scores = np.zeros((len(queries), len(codes)), np.float32)
-    for j in range(0, m - 1, 2):
+    if len(tables) % 2:
+        tables = np.concatenate([tables, np.zeros((1, *tables.shape[1:]), np.float32)])
+    scores = np.zeros((len(queries), len(pairs)), np.float32)
+    for j in range(0, len(tables), 2):
         pair = (tables[j][:, :, None] + tables[j + 1][:, None, :]).reshape(len(queries), -1)
-        scores += pair[:, codes[:, j].astype(np.int32) * CENTROIDS + codes[:, j + 1]]
-    if m % 2:
-        scores += tables[m - 1][:, codes[:, m - 1]]
+        scores += pair[:, pairs[:, j // 2]]
     return scores
 
 
@@ -160,16 +190,14 @@ def unit(x: np.ndarray) -> np.ndarray:
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
-def _distinct(ids: np.ndarray, x: np.ndarray, copies: int) -> tuple[np.ndarray, np.ndarray]:
-    """Rows in id order with at most `copies` rows, those of smallest ids, of each distinct vector."""
+def _distinct(ids: np.ndarray, x: np.ndarray, copies: int) -> np.ndarray:
+    """Rows, in id order, with at most `copies` rows, those of smallest ids, of each distinct vector."""
     order = np.argsort(ids, kind="stable")
-    ids, x = ids[order], x[order]
-    _, group = np.unique(np.ascontiguousarray(x).view(np.dtype((np.void, x.shape[1] * 8))).ravel(), return_inverse=True)
+    _, group = np.unique(np.ascontiguousarray(x[order]).view(np.dtype((np.void, x.shape[1] * 8))).ravel(), return_inverse=True)
     by = np.argsort(group, kind="stable")
     start = np.concatenate([[0], np.flatnonzero(np.diff(group[by])) + 1])
     rank = np.arange(len(by)) - np.repeat(start, np.diff(np.append(start, len(by))))
-    keep = np.sort(by[rank < copies])
-    return ids[keep], x[keep]
+    return order[np.sort(by[rank < copies])]
 
 
 def _search(shared, k: int, rerank: int):
@@ -178,14 +206,14 @@ def _search(shared, k: int, rerank: int):
         units = unit(queries)
         best: list[list[np.ndarray]] = [[] for _ in query_ids]
         for batch in batches:
-            at, x = vectors_of(batch.column("v"), book.d)
-            ids = batch.column("vec_id").to_numpy(zero_copy_only=False)[at]
-            if not len(ids):
+            if not batch.num_rows:
                 continue
-            ids, x = _distinct(ids, x, k + 1)
-            codes = encode(book, unit(x).astype(np.float32))
+            ids, x = batch.column("vec_id").to_numpy(), batch.column("v").flatten().to_numpy().reshape(batch.num_rows, -1)
+            pairs = np.frombuffer(b"".join(batch.column("codes").to_pylist()), np.uint8).reshape(len(ids), -1)
+            some = _distinct(ids, x, k + 1)
+            ids, x, pairs = ids[some], x[some], pairs[some]
             for lo in range(0, len(query_ids), 256):
-                scores = scan(book, codes, units[lo : lo + 256])
+                scores = scan(book, pairs, units[lo : lo + 256])
                 top = min(rerank + k + 1, len(ids))
                 edges = np.partition(scores, len(ids) - top, axis=1)[:, len(ids) - top]
                 for i in range(len(scores)):
@@ -223,6 +251,53 @@ def _merged(parts: list[np.ndarray], k: int) -> np.ndarray:
     return _top(all_of["score"], all_of["id"], k)
 
 
+class CodedVectors(NamedTuple):
+    """A codebook and the written rows (vec_id, v, codes) of all usable vectors."""
+
+    book: Codebook
+    rows: DataFrame
+
+
+def build(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", sample: int = 8_192, threshold: float = 0.2) -> CodedVectors | None:
+    """Fit the codebook and write every vector with its codes, once for any number of searches; None without usable vectors."""
+    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).alias("v")).filter("vec_id is not null and v is not null")
+    _, fitted = vectors_of(rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("v").toArrow().column(0))
+    if not len(fitted):
+        return None
+    book = fit_codebook(unit(fitted), threshold)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at, x = vectors_of(batch.column("v"), book.d)
+            if len(at):
+                codes = paired(encode(book, unit(x).astype(np.float32)))
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, book.d), pa.int32()), pa.array(x.ravel()))
+                ids = batch.column("vec_id").to_numpy(zero_copy_only=False)[at]
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), lists, pa.array([c.tobytes() for c in codes], pa.binary())], names=["vec_id", "v", "codes"])
+
+    return CodedVectors(book, materialize(rows.mapInArrow(run, "vec_id long, v array<double>, codes binary"), "ann-codes"))
+
+
+def search(index: CodedVectors, is_query: Column, k: int = 5, rerank: int = 96, block: int = 8_192) -> DataFrame:
+    """query_id, rank, vec_id, score: the k nearest by cosine of the index's query rows among all its other rows."""
+    book, rows = index
+    spark = rows.sparkSession
+    asked = rows.filter(is_query).select("vec_id", "v")
+    blocks = max(1, -(-asked.count() // block))
+    found = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    for b in range(blocks):
+        part = asked if blocks == 1 else asked.filter(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b)
+        table = part.toArrow()
+        if not table.num_rows:
+            continue
+        query_ids, first = np.unique(table.column(0).to_numpy(), return_index=True)
+        queries = table.column(1).combine_chunks().flatten().to_numpy().reshape(table.num_rows, -1)[first]
+        shared = spark.sparkContext.broadcast((book, query_ids, queries))
+        hits = _ranked(rows.mapInArrow(_search(shared, k, rerank), FOUND), k)
+        found = found.unionByName(materialize(hits, "ann") if blocks > 1 else hits)
+    return found
+
+
 def nearest(
     vectors: DataFrame,
     is_query: Column | None = None,
@@ -234,30 +309,11 @@ def nearest(
     threshold: float = 0.2,
     block: int = 8_192,
 ) -> DataFrame:
-    """query_id, rank, vec_id, score: the k nearest by cosine of each query row among all other rows."""
-    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).alias("v")).filter("vec_id is not null and v is not null")
-    asked = rows.filter(is_query if is_query is not None else F.col("vec_id") % 50 == 0)
-    spark = vectors.sparkSession
-    empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    _, fitted = vectors_of(rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("v").toArrow().column(0))
-    if not len(fitted):
-        return empty
-    book = fit_codebook(unit(fitted), threshold)
-    n = asked.count()
-    blocks = -(-n // block)
-    found = None
-    for b in range(blocks):
-        part = asked if blocks == 1 else asked.filter(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b)
-        table = part.toArrow()
-        at, queries = vectors_of(table.column(1), book.d)
-        if not len(at):
-            continue
-        query_ids, first = np.unique(table.column(0).to_numpy()[at], return_index=True)
-        shared = spark.sparkContext.broadcast((book, query_ids, queries[first]))
-        hits = rows.mapInArrow(_search(shared, k, rerank), FOUND)
-        hits = materialize(_ranked(hits, k), "ann") if blocks > 1 else _ranked(hits, k)
-        found = hits if found is None else found.unionByName(hits)
-    return found if found is not None else empty
+    """build and search at once; is_query is a condition on vec_id."""
+    index = build(vectors, id_col, vector_col, sample, threshold)
+    if index is None:
+        return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    return search(index, is_query if is_query is not None else F.col("vec_id") % 50 == 0, k, rerank, block)
 
 
 def _ranked(hits: DataFrame, k: int) -> DataFrame:

@@ -35,25 +35,123 @@ from nnvote.sources.storage import materialize
 
 BITS = 64
 SEED = 42
+#: Least hashes of a document; BANDS of BAND of them meet, four bits of each are compared.
+HASHES, BANDS, BAND = 256, 32, 4
+ODD = np.random.default_rng(11).integers(0, 1 << 63, HASHES, np.uint64) * np.uint64(2) + np.uint64(1)
 
 
-def fingerprint(text: bytes, width: int = 3, chunk: int = 1 << 15) -> int:
+def fingerprint(text: bytes, width: int = 3) -> int:
     """SimHash of one text given as UTF-8; A-Z lower-cased, words split at ASCII white space."""
+    h = shingle_hashes(text, width)
+    return majority(h) if len(h) else 0
+
+
+def shingle_hashes(text: bytes, width: int) -> np.ndarray:
+    """Hash of every shingle of a text, repeats included; none for a text without words."""
     words = text.lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     ends = np.cumsum([len(w) + 1 for w in words])
     joined = b" ".join(words)
-    n = max(1, len(words) - width + 1)
-    starts = [0, *ends[: n - 1].tolist()]
-    stops = [len(joined)] if len(words) <= width else (ends[width - 1 :] - 1).tolist()
-    digest = xxhash.xxh64_intdigest
+    if len(words) <= width:
+        return np.array([xxhash.xxh64_intdigest(joined, SEED)], np.uint64)
+    starts = [0, *ends[: len(words) - width].tolist()]
+    return np.fromiter((xxhash.xxh64_intdigest(joined[i:j], SEED) for i, j in zip(starts, (ends[width - 1 :] - 1).tolist(), strict=True)), np.uint64)
+
+
+def majority(h: np.ndarray, chunk: int = 1 << 15) -> int:
+    """The fingerprint of shingle hashes."""
     ones = np.zeros(BITS, np.int64)
-    for at in range(0, n, chunk):
-        h = np.fromiter((digest(joined[i:j], SEED) for i, j in zip(starts[at : at + chunk], stops[at : at + chunk], strict=True)), np.uint64)
-        bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        ones += bits.sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * ones > n, bitorder="little").tobytes(), "little")
+    for at in range(0, len(h), chunk):
+        ones += np.unpackbits(h[at : at + chunk].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * ones > len(h), bitorder="little").tobytes(), "little")
+
+
+def least_hashes(h: np.ndarray, chunk: int = 1 << 12) -> np.ndarray:
+    """The least value of each of HASHES functions over a set of shingles."""
+    out = np.full(HASHES, 0xFFFFFFFF, np.uint32)
+    for at in range(0, len(h), chunk):
+        out = np.minimum(out, ((h[at : at + chunk, None] * ODD[None]) >> np.uint64(32)).min(axis=0).astype(np.uint32))
+    return out
+
+
+def _sketched(width: int):
+    """Fingerprint, band keys and sketch of every text, from one pass over its shingles."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                fps, bands, sketches = [], [], []
+                for text in part.column("text").cast(pa.binary()).to_pylist():
+                    h = shingle_hashes(text or b"", width)
+                    least = least_hashes(h)
+                    fps.append(majority(h) if len(h) else 0)
+                    bands.append([xxhash.xxh3_64_intdigest(least[i : i + BAND].tobytes()) for i in range(0, BANDS * BAND, BAND)])
+                    low = (least & 0xF).astype(np.uint8)
+                    sketches.append((low[0::2] << 4 | low[1::2]).tobytes())
+                own = [n for n in part.schema.names if n != "text"]
+                flat = np.array(bands, np.uint64).reshape(-1).view(np.int64)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, BANDS), pa.int32()), pa.array(flat))
+                yield pa.RecordBatch.from_arrays([*map(part.column, own), pa.array(np.array(fps, np.uint64).view(np.int64)), lists, pa.array(sketches, pa.binary())], names=[*own, "fp", "bands", "sketch"])
+
+    return run
+
+
+def agreement(sketches: np.ndarray, one: np.ndarray) -> np.ndarray:
+    """Estimated Jaccard similarity of sketches (rows, bytes) with one: chance agreements of four bits are taken off."""
+    x = sketches ^ one
+    same = ((x & 0xF0) == 0).sum(axis=1) + ((x & 0x0F) == 0).sum(axis=1)
+    return (same / HASHES - 1 / 16) / (1 - 1 / 16)
+
+
+def similar_forest(sketches: np.ndarray, ids: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """Edges of a spanning forest of the pairs whose estimate reaches `least`, by a breadth-first walk as in link_forest."""
+    left = np.argsort(ids, kind="stable")
+    roots, members = [], []
+    while len(left) > 1:
+        root, left = left[0], left[1:]
+        front = [root]
+        while front and len(left):
+            near = agreement(sketches[left], sketches[front.pop()]) >= least
+            if near.any():
+                roots.append(np.full(int(near.sum()), ids[root]))
+                members.append(ids[left[near]])
+                front += left[near].tolist()
+                left = left[~near]
+    none = np.zeros(0, np.int64)
+    return np.concatenate(roots or [none]), np.concatenate(members or [none])
+
+
+def _similar(least: float):
+    def run(group: pa.Table) -> pa.Table:
+        rows = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES // 2)
+        u, v = similar_forest(rows, group.column("node").to_numpy(), least)
+        return pa.table({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
+
+    return run
+
+
+def similar_links(nodes: DataFrame, similarity: float = 0.8, block_size: int = 4096) -> DataFrame:
+    """Edges (u, v) that connect the nodes (node, bands, sketch) whose estimated Jaccard similarity reaches the threshold.
+
+    Nodes meet where a band of their least hashes agrees: at a similarity of 0.8 all of 32
+    bands of 4 differ with a chance of 5e-8. Buckets over block_size, of a passage that many
+    unlike documents share, are dealt again by a second band of their members; a bucket of
+    both that stays large holds documents that are alike, which the walk links in few steps.
+    The estimate has a standard error of 0.026, of which one is conceded below the threshold.
+    """
+    least = similarity - 0.026
+    level = materialize(nodes.select("node", F.posexplode("bands").alias("t", "key")), "similar-bands")
+    sizes = materialize(level.groupBy("t", "key").agg(F.count("*").alias("n")).filter("n > 1"), "similar-sizes")
+    sketch = nodes.select("node", "sketch")
+    small = level.join(sizes.filter(F.col("n") <= block_size).select("t", "key"), ["t", "key"]).join(sketch, "node")
+    edges = small.groupBy("t", "key").applyInArrow(_similar(least), "u long, v long")
+    crowded = sizes.filter(F.col("n") > block_size).select("t", "key")
+    if not crowded.isEmpty():
+        rest = level.join(crowded, ["t", "key"]).join(nodes, "node").select("t", "key", "node", "sketch", F.posexplode("bands").alias("t2", "key2")).filter("t <> t2")
+        edges = edges.unionByName(rest.groupBy("t", "key", "t2", "key2").applyInArrow(_similar(least), "u long, v long"))
+    return materialize(edges.distinct(), "similar-links")
 
 
 def _fingerprints(width: int):
@@ -181,14 +279,26 @@ def _labelled(prints: DataFrame, classes: DataFrame) -> DataFrame:
     return _spread(prints, classes).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def without_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, radius: int = 3, block_size: int = 4096) -> DataFrame:
+def without_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, radius: int = 3, similarity: float = 0.8, block_size: int = 4096) -> DataFrame:
     """One row of each component, with all its columns: that of the smallest id (null last), then of the smallest text
-    key. Nodes are fingerprints, not ids, so null ids are linked like others and an id of two texts links nothing."""
+    key. Links are fingerprints within the radius and texts whose shingle sets are alike to the degree asked for: 64-bit
+    fingerprints of texts with a Jaccard similarity of 0.8 differ in ten bits, which no covering code of workable size
+    reaches, so those meet by least hashes. Vertices are fingerprints, not ids, so null ids are linked like others and an
+    id of two texts links nothing."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), text_key(text_col).alias("key"))
-    prints = materialize(source.mapInArrow(_fingerprints(width), "doc_id long, key binary, fp long"), "simhash")
+    prints = materialize(source.mapInArrow(_sketched(width), "doc_id long, key binary, fp long, bands array<long>, sketch binary"), "simhash").withColumn("node", F.xxhash64("sketch", "bands"))
+    sets = materialize(prints.groupBy("node").agg(F.min("fp").alias("fp"), F.max("fp").alias("other"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")), "shingle-sets")
+    prints = prints.drop("bands", "sketch")
     own = F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "key")
     nodes = materialize(prints.groupBy("fp").agg(F.min(own).alias("best"), F.count("*").alias("n")), "simhash-nodes")
-    labels = connected_components(near_links(nodes.select(F.col("fp").alias("node"), "fp"), radius, block_size))
+    alike = similar_links(sets, similarity, block_size)
+    at = sets.select("node", "fp")
+    alike = alike.join(at.select(F.col("node").alias("u"), F.col("fp").alias("a")), "u").join(at.select(F.col("node").alias("v"), F.col("fp").alias("b")), "v").select(F.col("a").alias("u"), F.col("b").alias("v"))
+    several = sets.filter("fp <> other").select("node", F.col("fp").alias("u"))  # one set of shingles, repeated differently
+    if not several.isEmpty():
+        alike = alike.unionByName(prints.select("node", F.col("fp").alias("v")).join(several, "node").select("u", "v").distinct())
+    links = near_links(nodes.select(F.col("fp").alias("node"), "fp"), radius, block_size)
+    labels = connected_components(links.unionByName(alike))
     member = nodes.join(labels.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "best", "n", F.coalesce("component", "fp").alias("component"))
     member = materialize(member, "simhash-members")
     heads = member.groupBy("component").agg(F.min("best").alias("head"), F.sum("n").alias("size")).filter("size > 1")

@@ -70,7 +70,7 @@ CACHE, CACHED_BYTES = 400_000, 64
 #: Fixed value: average bytes of a word and its space.
 WORD_BYTES = 6
 PACKED = "bucket long, kind int, pack long, data binary"
-COUNTS = "b long, c long, n long"
+COUNTS = "b long, c long, n long, t long, n1 long, n2 long, n3 long, head boolean"
 SUMS = "pack long, header boolean, data binary"
 SCORES = "doc_id long, lang string, n_tokens long, nll double, train int"
 
@@ -281,15 +281,30 @@ def _joined(blobs: list[bytes]) -> tuple[np.ndarray, ...]:
     return tuple(np.concatenate(x) for x in zip(*read, strict=True))
 
 
-def _count_shard(group: pa.Table) -> pa.Table:
-    """(b, c, n): n different words come before b c. b < 0 holds how many trigrams occur c = 1 to 4 times."""
-    a, b, c, _, n = _joined(group.column("data").to_pylist())
-    a, b, c, n = _summed(a, b, c, n)
-    order = np.lexsort((c, b))
-    b2, c2 = b[order], c[order]
-    new = np.flatnonzero(np.concatenate([[True], (b2[1:] != b2[:-1]) | (c2[1:] != c2[:-1])]))
-    many = [int((n == i).sum()) for i in (1, 2, 3, 4)]
-    return pa.table({"b": np.concatenate([b2[new], [-1] * 4]), "c": np.concatenate([c2[new], [1, 2, 3, 4]]), "n": np.concatenate([np.diff(np.append(new, len(b2))), many])}).cast(pa.schema([("b", pa.int64()), ("c", pa.int64()), ("n", pa.int64())]))
+def _count_shard(hot: tuple[int, ...]):
+    """(b, c, n, t, n1, n2, n3, head): n different words come before b c; of the n of all c after b, t is the sum and n1,
+    n2, n3 count the ones, twos and larger ones; head marks one c of each b. Rows with b = -3 or -2 hold how many trigrams occur, and bigrams have n, c = 1 to 4 times. Frequent
+    words, which several shards count, leave their sums to a join."""
+
+    def run(group: pa.Table) -> pa.Table:
+        a, b, c, _, n = _joined(group.column("data").to_pylist())
+        a, b, c, n = _summed(a, b, c, n)
+        order = np.lexsort((c, b))
+        b, c = b[order], c[order]
+        new = np.flatnonzero(np.concatenate([[True], (b[1:] != b[:-1]) | (c[1:] != c[:-1])]))
+        b, c, n2 = b[new], c[new], np.diff(np.append(new, len(b)))
+        first = np.flatnonzero(np.concatenate([[True], b[1:] != b[:-1]]))
+        spread = np.diff(np.append(first, len(b)))
+        sums = [np.repeat(np.add.reduceat(x, first), spread) for x in (n2, *((x).astype(np.int64) for x in (n2 == 1, n2 == 2, n2 > 2)))]
+        own = ~np.isin(b, hot)
+        many = [int((n == i).sum()) for i in (1, 2, 3, 4)] + [int((n2[own] == i).sum()) for i in (1, 2, 3, 4)]
+        extra = np.zeros(8, np.int64)
+        columns = [np.concatenate([b, [-3] * 4 + [-2] * 4]), np.concatenate([c, [1, 2, 3, 4] * 2]), np.concatenate([n2, many]), *(np.concatenate([x, extra]) for x in sums)]
+        head = np.zeros(len(columns[0]), bool)
+        head[first] = True
+        return pa.table({x: pa.array(v.astype(np.int64)) for x, v in zip(("b", "c", "n", "t", "n1", "n2", "n3"), columns, strict=True)} | {"head": pa.array(head)})
+
+    return run
 
 
 def discounts(n1: int, n2: int, n3: int, n4: int) -> list[float]:
@@ -365,17 +380,21 @@ def _coded(words: DataFrame, plan: Plan) -> DataFrame:
 def train(texts: DataFrame, plan: Plan, words: DataFrame) -> Tables:
     """The count tables of training text, and what they give, by joins."""
     spark = texts.sparkSession
-    counted = materialize(texts.mapInArrow(_training(plan), PACKED).groupBy("bucket").applyInArrow(_count_shard, COUNTS), "kn-counts")
-    many = {r.c: r.n for r in counted.filter("b < 0").groupBy("c").agg(F.sum("n").alias("n")).collect()}
-    d3 = discounts(*(many.get(i, 0) for i in (1, 2, 3, 4)))
-    bigrams = counted.filter("b >= 0")
+    counted = materialize(texts.mapInArrow(_training(plan), PACKED).groupBy("bucket").applyInArrow(_count_shard(tuple(plan.parts)), COUNTS), "kn-counts")
+    many = {(r.b, r.c): r.n for r in counted.filter("b < 0").groupBy("b", "c").agg(F.sum("n").alias("n")).collect()}
+    d3 = discounts(*(many.get((-3, i), 0) for i in (1, 2, 3, 4)))
+    bigrams, more = counted.filter("b >= 0"), [0] * 4
     if plan.parts:  # frequent words were counted in several shards, each with first words of its own
         hot = F.col("b").isin(list(plan.parts))
-        bigrams = materialize(bigrams.filter(~hot).unionByName(bigrams.filter(hot).groupBy("b", "c").agg(F.sum("n").alias("n"))), "kn-bigrams")
-    d2 = _of_counts(bigrams, "n")
+        summed = materialize(bigrams.filter(hot).groupBy("b", "c").agg(F.sum("n").alias("n")), "kn-hot")
+        more = summed.agg(*[F.count_if(F.col("n") == i) for i in (1, 2, 3, 4)]).first()
+        sums = summed.groupBy("b").agg(F.sum("n").alias("t"), F.count_if(F.col("n") == 1).alias("n1"), F.count_if(F.col("n") == 2).alias("n2"), F.count_if(F.col("n") > 2).alias("n3"), F.min("c").alias("least"))
+        whole = summed.join(F.broadcast(sums), "b").withColumn("head", F.col("c") == F.col("least")).drop("least")  # a row for each frequent word
+        bigrams = bigrams.filter(~hot).unionByName(whole.select(*bigrams.columns))
+    d2 = discounts(*(many.get((-2, i), 0) + more[i - 1] for i in (1, 2, 3, 4)))
     singles = materialize(bigrams.groupBy("c").agg(F.count("*").alias("n")), "kn-singles")
     d1 = _of_counts(singles, "n")
-    total, held = singles.agg(F.sum("n"), F.sum(F.least(_taken(F.col("n"), d1), F.col("n").cast("double")))).first()
+    total, held = singles.agg(F.sum("n"), F.sum(_taken(F.col("n"), d1))).first()
     coded = materialize(_coded(words, plan), "kn-coded")
     shapes = {r.shape: r.n for r in coded.groupBy("shape").agg(F.count("*").alias("n")).collect()}  # at most SHAPES rows
     types = np.ones(SHAPES)
@@ -385,15 +404,14 @@ def train(texts: DataFrame, plan: Plan, words: DataFrame) -> Tables:
     n_words = singles.count()
     by_shape = F.broadcast(spark.createDataFrame(pa.table({"shape": pa.array(np.arange(SHAPES, dtype=np.int32)), "q": pa.array(unseen)}), "shape int, q double"))
     p1 = singles.join(bounded(coded, n_words, 24)[0], "c", "left").join(by_shape, "shape", "left").withColumn("q", F.coalesce("q", F.lit(float(unseen[NO_SHAPE]))))
-    p1 = materialize(p1.select("c", "q", F.log(F.greatest(F.col("n") - _taken(F.col("n"), d1), F.lit(0.0)) / total + F.exp("q")).alias("p")), "kn-p1")
+    p1 = materialize(p1.select("c", "q", F.log((F.col("n") - _taken(F.col("n"), d1)) / total + F.exp("q")).alias("p")), "kn-p1")
     end = p1.filter(F.col("c") == END).first().p
-    backs = bigrams.groupBy("b").agg(F.sum("n").alias("t"), F.sum(F.least(_taken(F.col("n"), d2), F.col("n").cast("double"))).alias("held"))
-    backs = materialize(backs.select("b", "t", F.log(F.col("held") / F.col("t")).alias("back")), "kn-backs")
-    pairs = bigrams.join(bounded(p1.select("c", F.col("p").alias("q")), n_words, 24)[0], "c").join(bounded(backs, n_words, 32)[0], "b")
-    lp = F.log(F.greatest(F.col("n") - _taken(F.col("n"), d2), F.lit(0.0)) / F.col("t") + F.exp(F.col("back") + F.col("q")))
+    back = F.log((F.col("n1") * d2[0] + F.col("n2") * d2[1] + F.col("n3") * d2[2]) / F.col("t"))
+    own = ((F.col("n") - _taken(F.col("n"), d2)) / F.col("t")).cast("float").alias("own")
+    pairs = bigrams.select("b", "c", own, back.cast("float").alias("back")).join(bounded(p1.select("c", F.col("p").alias("q")), n_words, 24)[0], "c")
+    lp = F.log(F.col("own") + F.exp(F.col("back") + F.col("q")))
     pairs = pairs.select("b", "c", lp.cast("float").alias("p"), (lp - F.col("back") - F.col("q")).cast("float").alias("d"))
-    known = p1.withColumnRenamed("c", "b")
-    rows = backs.join(bounded(known, n_words, 32)[0], "b", "left")
+    rows = bigrams.filter("head").select("b", back.alias("back")).join(bounded(p1.withColumnRenamed("c", "b"), n_words, 32)[0], "b", "left")
     rows = rows.select("b", (F.coalesce(F.col("p") - F.col("q"), F.lit(0.0)) + F.col("back")).cast("float").alias("u"))
     return Tables(rows, pairs, d3, float(end), unseen)
 
@@ -571,7 +589,12 @@ def deal(docs: DataFrame, words: DataFrame, shard: int = SHARD) -> Plan:
     """The plan for a corpus: shards by its size, ranks for the most frequent training words, parts for heavy words."""
     tokens = max(1, (docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // WORD_BYTES)
     heavy = heavy_words(docs, tokens)
-    common = [r.w.encode() for r in words.orderBy(F.desc("n"), "w").limit(LISTED - FIRST - 1024).collect()]
+    by_count, room, least = sorted(((r.n, r["count"]) for r in words.groupBy("n").count().collect()), reverse=True), LISTED - FIRST - 1024, 1 << 62
+    for n, many in by_count:  # how often the rarest word is seen that gets a rank
+        if many > room:
+            break
+        room, least = room - many, n
+    common = [r.w.encode() for r in words.filter(F.col("n") >= least).orderBy(F.desc("n"), "w").collect()]
     listed = list(dict.fromkeys([*heavy, *common]))[: LISTED - FIRST]
     rank = {w: i + FIRST for i, w in enumerate(listed[: len(heavy)])}
     bits = max(1, int(np.ceil(np.log2(tokens / shard + 1))))

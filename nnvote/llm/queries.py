@@ -47,8 +47,9 @@ def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Token counts of every document before and after the revision edits."""
-    return token_counts.edited_counts(token_counts.revision(table(spark, sf_dir, "documents")))
+    """Token counts of every document before and after the revision edits, counted from the kept trees."""
+    kept = token_counts.tree_table(table(spark, sf_dir, "documents"))
+    return token_counts.edited_counts(token_counts.revision(kept), tree_col="tree")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -9,7 +9,9 @@ falls on an old boundary. Only those pre-tokens are encoded again; their leaf ch
 and so do the sums on the path to the root. A leaf that grows too long is split and
 the levels above are summed up again.
 
-Trees can be written beside the documents (to_bytes) and taken up by a later run.
+Trees are kept: `tree_table` writes them beside their documents, and `edited_counts` takes them up from there, so a
+later run encodes the touched regions alone, whatever the length of the texts, and hands on the changed trees. The query
+does both: it writes the trees of all documents, then counts a revision from them.
 
 Defined results: a null text is empty and has 0 tokens. Edits of a document apply in
 their order, each to the text the one before it left; offsets count characters and are
@@ -20,7 +22,6 @@ are ignored; an empty table gives no rows.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,6 +30,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from nnvote.sources.storage import materialize
+
 LEAF = 512
 #: Pre-tokens whose counts a worker keeps, and the longest among them: some 200 MB at most.
 CACHE, CACHED_LETTERS = 1_000_000, 64
@@ -58,6 +61,22 @@ class Counter(dict):
         return np.fromiter(map(self.__getitem__, pieces), np.int32, len(pieces))
 
 
+def _packed(x: np.ndarray) -> bytes:
+    """Integers in the least of 1, 2 or 4 bytes each, after their number and size."""
+    top = int(x.max()) if len(x) else 0
+    size = 1 if top < 1 << 8 else 2 if top < 1 << 16 else 4
+    return np.array([len(x), size], "<i4").tobytes() + x.astype(f"<u{size}").tobytes()
+
+
+def _unpacked(data: bytes) -> list[np.ndarray]:
+    out, at = [], 0
+    while at < len(data):
+        n, size = np.frombuffer(data, "<i4", 2, at)
+        out.append(np.frombuffer(data, f"<u{size}", n, at + 8).astype(np.int32))
+        at += 8 + int(n) * int(size)
+    return out
+
+
 class TokenTree:
     """Pre-token lengths and counts in leaves, and levels of (characters, tokens) sums above them."""
 
@@ -67,12 +86,12 @@ class TokenTree:
             pieces = counter.pattern.findall(text)
             lengths, counts = np.fromiter(map(len, pieces), np.int32, len(pieces)), counter.counts(pieces)
         else:
-            lengths, counts = np.frombuffer(zlib.decompress(state), np.int32).reshape(2, -1)
+            lengths, counts = _unpacked(state)
         self.leaves = [(lengths[i : i + LEAF], counts[i : i + LEAF]) for i in range(0, max(1, len(lengths)), LEAF)]
         self._sum_up()
 
     def to_bytes(self) -> bytes:
-        return zlib.compress(np.stack([np.concatenate([leaf[i] for leaf in self.leaves]) for i in (0, 1)]).astype(np.int32).tobytes(), 1)
+        return b"".join(_packed(np.concatenate([leaf[i] for leaf in self.leaves])) for i in (0, 1))
 
     def _sum_up(self) -> None:
         size = 1 << max(0, (len(self.leaves) - 1).bit_length())
@@ -171,32 +190,57 @@ def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
     return str(_tokenizer_assets.path(name))
 
 
-def _counted(path: str | None):
+def _trees(path: str | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counter = Counter(path or vocabulary_path())
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 256):
+                part = batch.slice(lo, 256)
+                built = [TokenTree(counter, text or "") for text in part.column("text").to_pylist()]
+                columns = [*part.columns, pa.array([t.to_bytes() for t in built], pa.binary()), pa.array([t.total for t in built], pa.int64())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "text", "tree", "n_tokens"])
+
+    return run
+
+
+def tree_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None) -> DataFrame:
+    """doc_id, text, tree, n_tokens of every row, written in the shared folder: what later revisions start from."""
+    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    return materialize(source.mapInArrow(_trees(tokenizer), "doc_id long, text string, tree binary, n_tokens long"), "token-trees", "zstd")
+
+
+def _counted(path: str | None, kept: bool, with_state: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = Counter(path or vocabulary_path())
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
                 rows = []
-                for doc_id, text, edits in zip(*(part.column(c).to_pylist() for c in ("doc_id", "text", "edits")), strict=True):
-                    tree = TokenTree(counter, text or "")
+                states = part.column("tree").to_pylist() if kept else [None] * part.num_rows
+                for doc_id, text, edits, state in zip(*(part.column(c).to_pylist() for c in ("doc_id", "text", "edits")), states, strict=True):
+                    tree = TokenTree(counter, text or "", state)
                     before, done = tree.total, 0
                     for e in edits or ():
                         if e is not None and e["start"] is not None:
                             tree.edit(e["start"], e["start"] if e["stop"] is None else e["stop"], e["replacement"] or "")
                             done += 1
-                    rows.append((doc_id, before, done, tree.total, tree.pretokens, tree.encoded))
-                names = ["doc_id", "n_tokens", "n_edits", "n_tokens_after", "pretokens_after", "pretokens_encoded"]
-                types = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+                    rows.append((doc_id, before, done, tree.total, tree.pretokens, tree.encoded, *((tree.text, tree.to_bytes()) if with_state else ())))
+                names = ["doc_id", "n_tokens", "n_edits", "n_tokens_after", "pretokens_after", "pretokens_encoded", *(("text", "tree") if with_state else ())]
+                types = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types)], names=names)
 
     return run
 
 
-def edited_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits_col: str = "edits", tokenizer: str | None = None) -> DataFrame:
-    """Token counts before and after each document's edits, an array of (start, stop, replacement). No shuffle."""
+def edited_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits_col: str = "edits", tree_col: str | None = None, tokenizer: str | None = None, with_state: bool = False) -> DataFrame:
+    """Token counts before and after each document's edits, an array of (start, stop, replacement). No shuffle.
+
+    tree_col names the kept trees; rows without one are tokenised whole. with_state adds the text and tree after the edits."""
     edits = F.transform(edits_col, lambda e: F.struct(e["start"].cast("long").alias("start"), e["stop"].cast("long").alias("stop"), e["replacement"].alias("replacement")))
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), edits.alias("edits")).mapInArrow(_counted(tokenizer), COUNTS)
+    columns = [F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), edits.alias("edits")]
+    if tree_col:
+        columns.append(F.col(tree_col).alias("tree"))
+    return docs.select(*columns).mapInArrow(_counted(tokenizer, tree_col is not None, with_state), COUNTS + ", text string, tree binary" * with_state)
 
 
 def with_edits(docs: DataFrame, edits: DataFrame, id_col: str = "doc_id") -> DataFrame:

@@ -6,11 +6,11 @@ from collections import defaultdict
 import xxhash
 
 
-def simhash(text):
+def simhash(text, width=3):
     words = (text or "").encode().lower().split()
     if not words:
         return 0
-    shingles = [b" ".join(words[i : i + 3]) for i in range(max(1, len(words) - 2))]
+    shingles = [b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))]
     hashes = [xxhash.xxh64_intdigest(s, 42) for s in shingles]
     return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes))
 
@@ -33,6 +33,30 @@ def components(prints, radius=3):
     return {i: root(i) for i in ids}
 
 
+def shingles(text, width=5):
+    words = (text or "").encode().lower().split()
+    return {b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
+
+
+def near_copies(texts, least, width=5, radius=3):
+    """[class] of texts linked by a Jaccard similarity of at least `least`, or fingerprints within the radius."""
+    sets, prints = [shingles(t, width) for t in texts], [simhash(t, width) for t in texts]
+    parent = list(range(len(texts)))
+
+    def root(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for a in range(len(texts)):
+        for b in range(a):
+            both = len(sets[a] & sets[b])
+            if (prints[a] ^ prints[b]).bit_count() <= radius or both >= least * (len(sets[a]) + len(sets[b]) - both):
+                x, y = sorted((root(a), root(b)))
+                parent[y] = x
+    return [root(i) for i in range(len(texts))]
+
+
 def substrings(docs, window=20):
     """{id: (n_words, n_removed, sha256)} for {id: text}."""
     words = {i: (t or "").encode().split() for i, t in docs.items()}

@@ -83,4 +83,35 @@ def test_anisotropic_codes_lower_the_weighted_loss():
     assert loss(aware, ann.encode(aware, x), eta) < loss(plain, ann.encode(plain, x), eta)
     codes = ann.encode(aware, x)
     y = np.concatenate([aware.centres[j][codes[:, j]] for j in range(16)], 1)
-    assert np.abs(ann.scan(aware, codes, x[:9]) - x[:9] @ y.T).max() < 1e-4
+    assert np.abs(ann.scan(aware, ann.paired(codes), x[:9]) - x[:9] @ y.T).max() < 1e-4
+
+
+@pytest.mark.parametrize(("n", "d"), [(50_000, 64), (3_000, 2_000)])
+def test_recall_on_many_and_on_long_vectors(spark, n, d):
+    """Full batches, of which a small part is reranked, and a dimension that a dense system over all codewords can't have."""
+    import pandas as pd
+
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(n, d)).astype(np.float32)
+    df = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(n), "embedding": list(x)})).repartition(2)
+    every = 500 if n > 10_000 else 100
+    index = ann.build(df)
+    assert index.rows.count() == n and index.book.centres.shape == (d // 2, 16, 2)
+    got = found(ann.search(index, ann.F.col("vec_id") % every == 0))
+    wide = x.astype(np.float64)
+    unit = wide / np.linalg.norm(wide, axis=1, keepdims=True)
+    hits = 0
+    for q in range(0, n, every):
+        scores = unit @ unit[q]
+        scores[q] = -2
+        hits += len({j for j, _ in got[q]} & set(np.argsort(-scores)[:5].tolist()))
+    assert hits / (5 * len(got)) >= 0.9
+
+
+def test_coding_in_slices_changes_nothing(monkeypatch):
+    rng = np.random.default_rng(6)
+    x = ann.unit(rng.normal(size=(700, 30))).astype(np.float32)
+    book = ann.fit_codebook(x)
+    whole = ann.encode(book, x)
+    monkeypatch.setattr(ann, "CODING", 1)
+    assert (ann.encode(book, x) == whole).all()

@@ -1,4 +1,5 @@
 import random
+from collections import Counter
 from itertools import combinations
 
 import numpy as np
@@ -51,9 +52,11 @@ def test_odd_rows(spark):
     want = brute.components(prints)
     assert len(got) == len(rows)
     assert all(r.component_id == want[r.doc_id] and r.fingerprint == f"{prints[r.doc_id]:016x}" for r in got)
-    kept = near_dedup.without_near_copies(spark.createDataFrame(rows, SCHEMA))
+    docs = spark.createDataFrame([*rows, (None, "lone words of nobody at all", "x"), (None, "other words of nobody", "x"), (7, "another text under one id", "x")], SCHEMA)
+    kept = near_dedup.without_near_copies(docs)
     assert kept.columns == ["doc_id", "text", "fp"]
-    assert {r.doc_id for r in kept.collect()} == set(want.values())
+    assert Counter((r.doc_id, r.text) for r in kept.collect()) == Counter([(1, None), (4, "One"), (6, "one two"), (7, long), (9, "Été été a b"), (7, "another text under one id"), (None, "lone words of nobody at all"), (None, "other words of nobody")])
+    assert near_dedup.without_near_copies(docs.limit(0)).count() == 0
     assert near_dedup.simhash_components(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
@@ -78,3 +81,31 @@ def test_components_of_chains_stars_and_rings(spark):
     edges = [(i, i + 1) for i in range(100, 200)] + [(5, i) for i in range(6, 90)] + [(300 + i, 300 + (i + 1) % 7) for i in range(7)] + [(7, 7)]
     got = {r.node: r.component for r in connected_components(spark.createDataFrame(edges, "u long, v long").repartition(8)).collect()}
     assert got == {**{i: 100 for i in range(100, 201)}, **{i: 5 for i in range(5, 90)}, **{i: 300 for i in range(300, 307)}}
+
+
+def _changed(words, share, rng):
+    out = list(words)
+    for i in rng.sample(range(len(words)), round(share * len(words))):
+        out[i] = f"new{rng.randrange(10**6)}"
+    return " ".join(out)
+
+
+def test_planted_copies_from_a_similarity_of_four_fifths(spark):
+    """Of pairs at 0.82 to 0.95 nearly all are found, of those below 0.7 none, and unlike texts with a shared passage stay."""
+    rng = random.Random(8)
+    texts, pairs = [], []
+    for n in range(240):
+        words = [f"w{rng.randrange(5000)}" for _ in range(rng.randint(80, 400))]
+        texts += [" ".join(words), _changed(words, rng.choice((0.004, 0.01, 0.015, 0.02, 0.06, 0.1)), rng)]
+        a, b = (brute.shingles(t) for t in texts[-2:])
+        pairs.append(len(a & b) / len(a | b))
+    shared = " ".join(f"s{i}" for i in range(60))
+    texts += [shared + " " + " ".join(f"u{rng.randrange(10**6)}" for _ in range(90)) for _ in range(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    for block in (4096, 20):
+        kept = {r.doc_id for r in near_dedup.without_near_copies(docs, block_size=block).collect()}
+        near, far = [i for i, s in enumerate(pairs) if s >= 0.82], [i for i, s in enumerate(pairs) if s < 0.7]
+        assert len(near) > 60 and len(far) > 30
+        assert sum(2 * i + 1 not in kept for i in near) >= 0.97 * len(near)
+        assert all(2 * i + 1 in kept for i in far) and all(2 * i in kept for i in range(240))
+        assert set(range(480, 540)) <= kept

@@ -31,8 +31,11 @@ def test_stages_one_by_one(spark):
                 best[key] = min(best.get(key, (1, 0)), (-len(r.text or ""), i))
             assert set(kept) == {i for _, i in best.values()}
         elif name == "near":
-            components = brute.components({i: brute.simhash(r.text) for i, r in rows.items()})
-            assert set(kept) == set(components.values())
+            ids = sorted(rows)
+            strong, weak = (brute.near_copies([rows[i].text for i in ids], least) for least in (0.87, 0.72))
+            by = {c: [i for i, x in zip(ids, weak) if x == c] for c in weak}
+            assert all(members[0] in kept for members in by.values())  # one of each class stays, and every clean document
+            assert max(Counter(x for i, x in zip(ids, strong) if i in kept).values()) == 1
         else:
             words = sum(len((r.text or "").encode().split()) for r in rows.values())
             taken = sum(len(r.text.encode().split()) for r in out.collect())

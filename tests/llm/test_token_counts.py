@@ -63,3 +63,29 @@ def test_odd_rows(spark):
     out = sorted((r.doc_id or 0, r.n_tokens, r.n_edits, r.n_tokens_after) for r in T.edited_counts(T.with_edits(docs, log)).collect())
     assert out == sorted([(1, 0, 1, 1), (2, 0, 0, 0), (3, whole("a" * 300_000), 1, whole("a" * 299_990)), (4, 2, 1, whole("long word  y")), (4, 2, 1, whole("long word  y")), (0, 1, 0, 1)])
     assert T.edited_counts(T.revision(docs.limit(0))).count() == 0
+
+
+def test_kept_trees_spare_the_next_revision_whole_texts(spark):
+    """Two revisions after another start from written trees: the same counts as anew, only touched regions encoded."""
+    docs = table(spark, "/root/testdata/sf0.001", "documents")
+    kept = T.tree_table(docs)
+    assert kept.columns == ["doc_id", "text", "tree", "n_tokens"]
+    first = T.edited_counts(T.revision(kept), tree_col="tree", with_state=True)
+    anew = {r.doc_id: r for r in T.edited_counts(T.revision(docs)).collect()}
+    rows = first.collect()
+    for r in rows:
+        own = anew[r.doc_id]
+        assert (r.n_tokens, r.n_tokens_after, r.pretokens_after, r.pretokens_encoded) == (own.n_tokens, own.n_tokens_after, own.pretokens_after, own.pretokens_encoded)
+    again = T.edited_counts(T.revision(first.select("doc_id", "text", "tree")), tree_col="tree").collect()
+    texts = {r.doc_id: r.text for r in rows}
+    for r in again:
+        assert r.n_tokens == whole(texts[r.doc_id])
+        assert r.pretokens_encoded <= 100
+    assert sum(r.pretokens_encoded for r in again) < 0.3 * sum(r.pretokens_after for r in again)
+
+
+def test_a_kept_tree_is_not_tokenised(monkeypatch):
+    text = "alpha beta " * 5000
+    state = T.TokenTree(COUNTER, text).to_bytes()
+    monkeypatch.setattr(T.Counter, "counts", lambda self, pieces: (_ for _ in ()).throw(AssertionError("tokenised")))
+    assert T.TokenTree(COUNTER, text, state).total == whole(text)
