@@ -123,15 +123,42 @@ def similar_forest(sketches: np.ndarray, ids: np.ndarray, least: float) -> tuple
     return np.concatenate(roots or [none]), np.concatenate(members or [none])
 
 
-def _similar(least: float):
+def _similar(least: float, keys: list[str]):
+    """Edges of many buckets that one group holds."""
+
     def run(group: pa.Table) -> pa.Table:
+        group = group.sort_by([(k, "ascending") for k in keys])
         rows = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES // 2)
-        u, v = similar_forest(rows, group.column("node").to_numpy(), least)
+        nodes = group.column("node").to_numpy()
+        new = np.zeros(len(nodes), bool)
+        for k in keys:
+            column = group.column(k).to_numpy()
+            new[1:] |= column[1:] != column[:-1]
+        cuts = [0, *np.flatnonzero(new).tolist(), len(nodes)]
+        found = [similar_forest(rows[a:b], nodes[a:b], least) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+        u, v = (np.concatenate(x) for x in zip(*found, strict=True))
         return pa.table({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
 
     return run
 
 
+def _alike(least: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                a, b = (np.frombuffer(b"".join(batch.column(x).to_pylist()), np.uint8).reshape(batch.num_rows, -1) for x in ("a", "b"))
+                near = pa.array(agreement(a, b) >= least)
+                yield pa.RecordBatch.from_arrays([batch.column("u").filter(near), batch.column("v").filter(near)], names=["u", "v"])
+
+    return run
+
+
+def _chunked(rows: DataFrame, keys: list[str], n: int, least: float, size: int = 100_000) -> DataFrame:
+    """Edges of all buckets of rows (keys, node, sketch), many small buckets a group."""
+    chunk = F.pmod(F.xxhash64(*keys), F.lit(max(1, n // size)))
+    return rows.withColumn("chunk", chunk).groupBy("chunk").applyInArrow(_similar(least, keys), "u long, v long")
+
+
 def similar_links(nodes: DataFrame, similarity: float = 0.8, block_size: int = 4096) -> DataFrame:
     """Edges (u, v) that connect the nodes (node, bands, sketch) whose estimated Jaccard similarity reaches the threshold.
 
@@ -143,14 +170,23 @@ def similar_links(nodes: DataFrame, similarity: float = 0.8, block_size: int = 4
     """
     least = similarity - 0.026
     level = materialize(nodes.select("node", F.posexplode("bands").alias("t", "key")), "similar-bands")
-    sizes = materialize(level.groupBy("t", "key").agg(F.count("*").alias("n")).filter("n > 1"), "similar-sizes")
+    # the same documents mostly meet in several bands: their bucket is judged once
+    members = [F.count("*").alias("n"), F.min("node").alias("u"), F.max("node").alias("v"), F.bit_xor(F.xxhash64("node")).alias("who")]
+    sizes = materialize(level.groupBy("t", "key").agg(*members).filter("n > 1").dropDuplicates(["n", "u", "v", "who"]), "similar-sizes")
     sketch = nodes.select("node", "sketch")
-    small = level.join(sizes.filter(F.col("n") <= block_size).select("t", "key"), ["t", "key"]).join(sketch, "node")
-    edges = small.groupBy("t", "key").applyInArrow(_similar(least), "u long, v long")
-    crowded = sizes.filter(F.col("n") > block_size).select("t", "key")
-    if not crowded.isEmpty():
-        rest = level.join(crowded, ["t", "key"]).join(nodes, "node").select("t", "key", "node", "sketch", F.posexplode("bands").alias("t2", "key2")).filter("t <> t2")
-        edges = edges.unionByName(rest.groupBy("t", "key", "t2", "key2").applyInArrow(_similar(least), "u long, v long"))
+    pairs = sizes.filter("n = 2").select("u", "v")
+    pairs = pairs.join(sketch.select(F.col("node").alias("u"), F.col("sketch").alias("a")), "u").join(sketch.select(F.col("node").alias("v"), F.col("sketch").alias("b")), "v")
+    edges = pairs.select("u", "v", "a", "b").mapInArrow(_alike(least), "u long, v long")
+    medium = sizes.filter((F.col("n") > 2) & (F.col("n") <= block_size))
+    n = medium.agg(F.sum("n")).first()[0]
+    if n:
+        rows = level.join(medium.select("t", "key"), ["t", "key"]).join(sketch, "node")
+        edges = edges.unionByName(_chunked(rows, ["t", "key"], n, least))
+    crowded = sizes.filter(F.col("n") > block_size)
+    n = crowded.agg(F.sum("n")).first()[0]
+    if n:
+        rest = level.join(crowded.select("t", "key"), ["t", "key"]).join(nodes, "node").select("t", "key", "node", "sketch", F.posexplode("bands").alias("t2", "key2")).filter("t <> t2")
+        edges = edges.unionByName(_chunked(rest, ["t", "key", "t2", "key2"], BANDS * n, least))
     return materialize(edges.distinct(), "similar-links")
 
 
