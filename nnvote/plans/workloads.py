@@ -60,9 +60,13 @@ def workload(name: str, vecs: DataFrame, every: int = 20, held: DataFrame | None
         chosen = F.broadcast(vecs.filter(F.col("vec_id") % every == 0).select("vec_id").orderBy("vec_id").limit(queries))
         base, out = vecs.join(chosen, "vec_id", "left_anti"), vecs.join(chosen, "vec_id", "left_semi").withColumnRenamed("vec_id", "query_id")
     out = materialize(out, f"{name}-queries")
-    n, d, top = vectors.vector_stats(base)
-    _, _, tq = vectors.vector_stats(out.select(F.col("query_id").alias("vec_id"), "coords"))
-    return Workload(name, base, out, n, d, t or max(top, tq, 1), page_bytes_for(d))
+    if t is not None:  # known bounds need no pass over the coordinates
+        n, d = base.count(), len(out.select("coords").first()[0])
+    else:
+        n, d, top = vectors.vector_stats(base)
+        _, _, tq = vectors.vector_stats(out.select(F.col("query_id").alias("vec_id"), "coords"))
+        t = max(top, tq, 1)
+    return Workload(name, base, out, n, d, t, page_bytes_for(d))
 
 
 #: Set -> how it is made, and every how many ids one may be a query.
