@@ -4,12 +4,16 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 #: Folder of this process where the session names none.
 _own: list[str] = []
+#: Tables written inside each open scratch block.
+_blocks: list[list[DataFrame]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -40,7 +44,25 @@ def materialize(df: DataFrame, name: str = "t", compression: str | None = None)
     path = f"{shared_dir(spark)}/nnvote-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path, compression=compression)
     _file_system(spark, path).deleteOnExit(spark._jvm.org.apache.hadoop.fs.Path(path))
-    return spark.read.schema(df.schema).parquet(path)
+    written = spark.read.schema(df.schema).parquet(path)
+    if _blocks:
+        _blocks[-1].append(written)
+    return written
+
+
+@contextmanager
+def scratch() -> Iterator[list[DataFrame]]:
+    """Tables written inside the block are deleted at its end, all but those put into the list that it gives, which
+    then belong to the block around it, if any."""
+    kept: list[DataFrame] = []
+    _blocks.append([])
+    try:
+        yield kept
+    finally:
+        made = _blocks.pop()
+        if _blocks:
+            _blocks[-1].extend(kept)
+        discard(*[t for t in made if not any(t is k for k in kept)])
 
 
 def discard(*tables: DataFrame) -> None:

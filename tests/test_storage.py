@@ -27,3 +27,26 @@ def test_a_session_without_checkpoint_dir(tmp_path):
         "import __spark_entry__ as e; assert e.entry(s).count() > 0"
     )
     subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True, timeout=200, env=os.environ | {"SPARK_CONF_DIR": str(tmp_path)})
+
+
+def test_scratch_tables_go_and_kept_ones_stay(spark):
+    there = lambda df: Path(df.inputFiles()[0].replace("file://", "")).exists()
+    with storage.scratch() as outer:
+        with storage.scratch() as inner:
+            a, b = (storage.materialize(spark.range(n), "s") for n in (3, 4))
+            inner.append(b)
+        assert not there(a) and b.count() == 4
+        c = storage.materialize(spark.range(5), "s")
+        outer.append(c)
+    assert not there(b) and there(c)
+
+
+def test_a_cluster_needs_a_shared_folder(spark, monkeypatch):
+    import pytest
+
+    class Elsewhere:
+        conf = type("C", (), {"get": staticmethod(lambda *a: None)})
+        sparkContext = type("S", (), {"getConf": staticmethod(lambda: type("C", (), {"get": staticmethod(lambda *a: None)})), "master": "spark://host:7077"})
+
+    with pytest.raises(ValueError):
+        storage.shared_dir(Elsewhere)
