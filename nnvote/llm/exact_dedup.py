@@ -64,9 +64,14 @@ def exact_dedup(
         "exact-groups",
     )
     n_groups = groups.count()
-    keys, _ = bounded(groups.select("h"), n_groups, 64)
+    keys, fits = bounded(groups.select("h"), n_groups, 64)
     again = hashed.select("doc_id", "points", "norm", hash_fn(F.col("norm")).alias("h"))
-    texts = again.join(keys, "h", "left_semi").groupBy("h", "norm").agg(F.count("*").alias("group_size"), best)
+    if fits:
+        repeated = again.join(keys, "h", "left_semi")
+    else:
+        salted, spread = _salted(again, groups, hot_rows, salts)
+        repeated = salted.join(spread.select("h", "salt"), ["h", "salt"], "left_semi")
+    texts = repeated.groupBy("h", "norm").agg(F.count("*").alias("group_size"), best)
     clashing = materialize(texts.groupBy("h").agg(F.count("*").alias("n")).filter("n > 1").select("h"), "exact-clashes")
     plain, apart = rows, None
     if not clashing.isEmpty():
@@ -89,14 +94,21 @@ def _apart(again: DataFrame, clashing: DataFrame, best: Column) -> DataFrame:
     )
 
 
+def _salted(rows: DataFrame, groups: DataFrame, hot_rows: int, salts: int) -> tuple[DataFrame, DataFrame]:
+    """rows and groups with a salt beside h: rows of hot groups are dealt to `salts` of them, where their group is repeated."""
+    hot = groups.filter(F.col("group_size") > hot_rows).select("h", F.lit(salts).alias("parts"))
+    hot, _ = bounded(hot, hot.count(), 32)
+    salt = F.pmod(F.xxhash64("doc_id", "points"), F.coalesce("parts", F.lit(1))).cast("int")
+    spread = groups.withColumn("salt", F.explode(F.sequence(F.lit(0), F.when(F.col("group_size") > hot_rows, salts - 1).otherwise(0))))
+    return rows.join(hot, "h", "left").withColumn("salt", salt).drop("parts"), spread
+
+
 def _verdicts(rows: DataFrame, groups: DataFrame, n_groups: int, hot_rows: int, salts: int) -> DataFrame:
     found, fits = bounded(groups, n_groups, 96)
     if fits:
         joined = rows.join(found, "h", "left")
     else:
-        hot = groups.filter(F.col("group_size") > hot_rows).select("h", F.lit(salts).alias("parts"))
-        salted = rows.join(F.broadcast(hot), "h", "left").withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.coalesce("parts", F.lit(1))).cast("int"))
-        spread = groups.withColumn("salt", F.explode(F.sequence(F.lit(0), F.when(F.col("group_size") > hot_rows, salts - 1).otherwise(0))))
+        salted, spread = _salted(rows, groups, hot_rows, salts)
         joined = salted.join(spread, ["h", "salt"], "left")
     keep = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
     return joined.select(

@@ -53,7 +53,7 @@ from pyspark.sql import functions as F
 
 from nnvote.llm.rows import text_key
 from nnvote.plans.broadcasts import bounded
-from nnvote.sources.storage import discard, materialize
+from nnvote.sources.storage import materialize, scratch
 
 START, END, AGAIN, FIRST = 0, 1, 2, 3
 #: Codes below this are ranks; an unlisted word has this bit and 40 bits of its hash.
@@ -631,14 +631,17 @@ def classify(
     # train: 0 other documents, 1 training text, 2 held out
     marked = source.join(side, "doc_id", "left").withColumn("train", F.coalesce("train", F.lit(0)))
     sample = marked.filter("train = 1").select("text")
-    words = _word_table(sample)
-    if words.isEmpty():
+    with scratch() as kept:
+        words = _word_table(sample)
+        scores = None
+        if not words.isEmpty():
+            plan = deal(source, words, shard)
+            tables = train(sample, plan, words)
+            scores = materialize(score(marked.select(*own, "text", "train"), tables, plan, tuple(own[2:])), "quality-scores")
+            kept.append(scores)
+    if scores is None:
         nothing = F.lit(None).cast("double")
         return source.select(*own, F.lit(None).cast("long").alias("n_tokens"), nothing.alias("perplexity"), nothing.alias("threshold"), F.lit(True).alias("kept"))
-    plan = deal(source, words, shard)
-    tables = train(sample, plan, words)
-    scores = materialize(score(marked.select(*own, "text", "train"), tables, plan, tuple(own[2:])), "quality-scores")
-    discard(words)
     chosen = scores.filter("train = 2")
     if chosen.isEmpty():
         chosen = scores.filter("train = 1")
