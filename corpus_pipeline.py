@@ -7,7 +7,8 @@ of documents:
 1. quality: documents whose perplexity under the model of trusted text exceeds their
    language's threshold go.
 2. exact: of equal texts one document stays.
-3. near: of each component of near-equal fingerprints the smallest id stays.
+3. near: of each component of near-equal fingerprints, or of texts with a Jaccard similarity of 0.8 in shingles of five
+   words, the smallest id stays.
 4. mix: documents come as often as the target weights ask, the one at a source's budget
    cut to the words taken; n_chars follows the text.
 5. pack: token pieces with their sequence and offset.
@@ -19,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nnvote.llm import exact_dedup, mixing, near_dedup, packing, quality
-from nnvote.sources.storage import materialize
+from nnvote.sources.storage import discard, materialize
 from nnvote.sources.tables import table
 
 #: No SQL can express the perplexity model, the shingle fingerprints or the tokenizer; tests hold run() against brute force.
@@ -58,7 +59,9 @@ STAGES = [
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents; every stage but the last is written and read again."""
-    docs = table(spark, sf_dir, "documents")
+    docs, last = table(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
         docs = materialize(stage(spark, docs, sf_dir), f"stage-{name}")
+        discard(*[last] * (last is not None))
+        last = docs
     return STAGES[-1][1](spark, docs, sf_dir)
