@@ -203,7 +203,7 @@ class VoteIndex:
 
     def stale(self, n: int) -> bool:
         """Whether n objects ask for more functions than the base has."""
-        return planned(n, self.params.c, self.params.w, self.params.delta).m > self.base.m
+        return planned(n, self.params.c, self.params.w, self.params.delta, self.params.n_extra).m > self.base.m
 
 
 def range_predicate(ranges: list[tuple[int, int, int]]):

@@ -94,7 +94,7 @@ def user_profiles(events: DataFrame) -> DataFrame:
 
 def drift(n_rows: int, params: VoteParams) -> tuple[int, bool]:
     """(m that so many rows ask for, whether the built base has become too small)."""
-    m = planned(n_rows, params.c, params.w, params.delta).m
+    m = planned(n_rows, params.c, params.w, params.delta, params.n_extra).m
     return m, m > params.m
 
 
