@@ -648,7 +648,7 @@ def classify(
     tokens, nll = chosen.agg(F.sum(_scored_tokens()), F.sum("nll")).first()
     mean = (nll or 0.0) / (tokens or 1)
     perplexity = F.exp((F.col("nll") + prior_tokens * mean) / (_scored_tokens() + prior_tokens))
-    level = F.log(F.percentile_approx(perplexity, quantile, 10_000))
+    level = F.log(F.percentile_approx(perplexity, quantile, 200_000))
     everywhere = chosen.agg(level).first()[0]
     by_lang = chosen.groupBy("lang").agg(level.alias("l"), F.count("*").alias("n"))
     by_lang = by_lang.select(F.col("lang").alias("__lang"), F.exp((F.col("l") * F.col("n") + everywhere * prior_documents) / (F.col("n") + prior_documents)).alias("t"))

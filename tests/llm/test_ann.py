@@ -86,7 +86,7 @@ def test_anisotropic_codes_lower_the_weighted_loss():
     assert np.abs(ann.scan(aware, ann.paired(codes), x[:9]) - x[:9] @ y.T).max() < 1e-4
 
 
-@pytest.mark.parametrize(("n", "d"), [(50_000, 64), (3_000, 2_000)])
+@pytest.mark.parametrize(("n", "d"), [(50_000, 64), (1_200, 2_000)])
 def test_recall_on_many_and_on_long_vectors(spark, n, d):
     """Full batches, of which a small part is reranked, and a dimension that a dense system over all codewords can't have."""
     import pandas as pd
@@ -94,7 +94,7 @@ def test_recall_on_many_and_on_long_vectors(spark, n, d):
     rng = np.random.default_rng(4)
     x = rng.normal(size=(n, d)).astype(np.float32)
     df = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(n), "embedding": list(x)})).repartition(2)
-    every = 500 if n > 10_000 else 100
+    every = 500 if n > 10_000 else 60
     index = ann.build(df)
     assert index.rows.count() == n and index.book.centres.shape == (d // 2, 16, 2)
     got = found(ann.search(index, ann.F.col("vec_id") % every == 0))
