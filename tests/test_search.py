@@ -169,6 +169,27 @@ def test_counts_match_in_both_layouts_and_with_early_stop(spark):
     assert all(wider[r.query_id, r.vec_id] >= r.votes for r in a.collect())
 
 
+def test_many_pairs_are_counted_without_a_shuffle(spark, monkeypatch):
+    index, queries = make(spark, 3)
+    joined = search.count_votes(index, queries, 243)
+    monkeypatch.setattr(search, "JOINED_PAIRS", 0)
+    monkeypatch.setattr(search, "SLAB", 100)
+    whole = search.count_votes(index, queries, 243)
+    assert whole.exceptAll(joined).isEmpty() and joined.exceptAll(whole).isEmpty()
+    assert "Exchange" not in whole._jdf.queryExecution().executedPlan().toString()
+    some = search.count_votes(index, queries, 243, 20)
+    assert some.exceptAll(search.frequent(joined, 20)).isEmpty() and search.frequent(joined, 20).exceptAll(some).isEmpty()
+
+
+def test_agreements_count_in_any_width():
+    rng = np.random.default_rng(0)
+    for top in (3, 40_000, 1 << 40):
+        bids, own = rng.integers(-top, top, (50, 600)), rng.integers(-2 * top, 2 * top, 600)
+        own[:300] = bids[7, :300]
+        other = search._columns(bids)
+        assert search.agreements(other, search._like(own, other)).tolist() == (bids == own).sum(1).tolist()
+
+
 def test_plan_of_counting(spark):
     index, queries = make(spark, 3)
     plan = search.count_votes(index, queries, 243)._jdf.queryExecution().executedPlan().toString()
