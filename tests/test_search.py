@@ -181,6 +181,20 @@ def test_many_pairs_are_counted_without_a_shuffle(spark, monkeypatch):
     assert some.exceptAll(search.frequent(joined, 20)).isEmpty() and search.frequent(joined, 20).exceptAll(some).isEmpty()
 
 
+def test_scan_writes_counts_and_answers_only(spark, monkeypatch):
+    """Also where buckets lie too far apart for flags."""
+    index, queries = make(spark, 3)
+    rules, seen, write = search.Rules(5, "strict"), {}, search.materialize
+    monkeypatch.setattr(search, "materialize", lambda df, name: seen.setdefault(name, write(df, name)))
+    got = answers(search.knn(index, queries, rules, "signatures"))
+    asked = queries.count()
+    assert seen["levels"].count() <= 4 * (asked * (index.base.levels + 1) + 1)
+    assert seen["answers"].filter("pos < 0").count() <= 4 * asked * rules.k
+    monkeypatch.setattr(search, "materialize", write)
+    monkeypatch.setattr(search, "BUCKET_FLAGS", 0)
+    assert answers(search.knn(index, queries, rules, "signatures")) == got == answers(search.knn(index, queries, rules, "windows"))
+
+
 def test_agreements_count_in_any_width():
     rng = np.random.default_rng(0)
     for top in (3, 40_000, 1 << 40):
