@@ -347,9 +347,77 @@ def _search_entries(shared):
     return run
 
 
+#: Bytes of sorted projections that may be sent to every worker.
+LINES_BYTES = 256 << 20
+
+
 def median_rank_knn(vectors: DataFrame, queries: DataFrame, base: FunctionBase, k: int) -> DataFrame:
     """query_id, rank, vec_id, median_rank: objects ordered by the rank they reach on more than half of the projections,
-    where a projection ranks objects by their gap to the query's."""
+    where a projection ranks objects by their gap to the query's.
+
+    The projections of a base of checked size go to every task, queries are dealt out; beyond the bound see
+    median_rank_windows."""
+    if vectors.count() * base.m * 12 > LINES_BYTES:
+        return median_rank_windows(vectors, queries, base, k)
+    spark, (asked, q) = vectors.sparkSession, collect_queries(queries)
+    a = base.a.T.astype(np.float64)
+
+    def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                h = (matrix(batch.column("coords")).astype(np.float64) @ a).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column("vec_id"), pa.array([x.tobytes() for x in h], pa.binary())], names=["vec_id", "h"])
+
+    t = vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(project, "vec_id long, h binary").toArrow()
+    ids = t.column(0).to_numpy()
+    lines = np.frombuffer(b"".join(t.column(1).to_pylist()), np.int64).reshape(len(ids), base.m)[by := np.argsort(ids, kind="stable")].T
+    order = np.argsort(lines, axis=1, kind="stable").astype(np.int32)
+    shared = spark.sparkContext.broadcast((ids[by], order, np.take_along_axis(lines, order, 1), asked, q.astype(np.float64) @ a if len(asked) else None))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, order, lines, asked, own = shared.value
+        for batch in batches:
+            for i in batch.column(0).to_pylist():
+                which, median = median_ranks(lines, order, own[i].astype(np.int64), k)
+                n = len(which)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, asked[i])), pa.array(np.arange(1, n + 1, dtype=np.int32)), pa.array(ids[which]), pa.array(median)], names=["query_id", "rank", "vec_id", "median_rank"])
+
+    n = len(asked) if len(ids) else 0
+    return spark.range(0, n, 1, max(1, min(n, 4 * spark.sparkContext.defaultParallelism))).mapInArrow(run, "query_id long, rank int, vec_id long, median_rank long")
+
+
+def median_ranks(lines: np.ndarray, order: np.ndarray, g: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(objects, median ranks) of the k objects that come first, from projections (m, n) in ascending order and the object
+    of each; objects are numbered by id. Only the nearest `reach` of each projection are ranked, doubled until k objects
+    have been met on more than half of the projections: nobody else can come before these."""
+    m, n = lines.shape
+    need, reach = m // 2 + 1, max(k, n // 16)
+    while True:
+        reach = min(2 * reach, n)
+        met = []
+        for line, own, at in zip(lines, order, g, strict=True):
+            place = int(np.searchsorted(line, at))
+            lo, hi = max(0, place - reach), min(n, place + reach)
+            lo, hi = int(np.searchsorted(line, line[lo], "left")), int(np.searchsorted(line, line[hi - 1], "right"))
+            found = own[lo:hi]
+            met.append(found[np.lexsort((found, np.abs(line[lo:hi] - at)))[:reach]])
+        times = np.bincount(np.concatenate(met), minlength=n)
+        some = np.flatnonzero(times >= need)
+        if len(some) >= k or reach >= n:
+            break
+    row = np.full(n, -1)
+    row[some] = np.arange(len(some))
+    ranks = np.full((len(some), m), n + 1, np.int64)
+    for fn, found in enumerate(met):
+        at = row[found]
+        ranks[at[at >= 0], fn] = np.flatnonzero(at >= 0) + 1
+    median = np.partition(ranks, need - 1, axis=1)[:, need - 1]
+    best = np.lexsort((some, median))[:k]
+    return some[best], median[best]
+
+
+def median_rank_windows(vectors: DataFrame, queries: DataFrame, base: FunctionBase, k: int) -> DataFrame:
+    """The same by windows over all pairs, for bases of any size."""
     queries, _ = stated(queries)
     lines = F.broadcast(base.frame(vectors.sparkSession))
     p = vectors.crossJoin(lines).select("vec_id", "fn", dot(F.col("a"), F.col("coords")).alias("h"))

@@ -2,6 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from nnvote.functions import hashing as H
 from nnvote.operators import baselines, exact, metrics
 from nnvote.sources import vectors
 
@@ -123,3 +124,16 @@ def test_median_rank(spark, sets):
                 ranks[i].append(n + 1)
         best = sorted((sorted(r)[4], i) for i, r in ranks.items())[:4]
         assert sorted(got[q.query_id]) == [(n + 1, m, i) for n, (m, i) in enumerate(best)]
+
+
+def test_median_ranks_without_pairs_of_all(spark):
+    """Copies, ties of gaps and fewer objects than answers included."""
+    rng = np.random.default_rng(5)
+    base = H.make_base(3, 16, 3, 50, seed=2)
+    for n in (4, 90):
+        rows = [(i, [int(v) for v in rng.integers(-3, 4, 3)]) for i in range(n)]
+        vecs = spark.createDataFrame(rows, "vec_id long, coords array<long>")
+        queries = spark.createDataFrame([(1000 + i, x) for i, x in rows[:4]], "query_id long, coords array<long>")
+        got, want = baselines.median_rank_knn(vecs, queries, base, 6), baselines.median_rank_windows(vecs, queries, base, 6)
+        assert "Window" not in got._jdf.queryExecution().executedPlan().toString()
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
