@@ -5,6 +5,7 @@ from itertools import combinations
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from nnvote.functions import hashing as H
 from nnvote.functions.params import derive_params
@@ -195,13 +196,26 @@ def test_scan_writes_counts_and_answers_only(spark, monkeypatch):
     assert answers(search.knn(index, queries, rules, "signatures")) == got == answers(search.knn(index, queries, rules, "windows"))
 
 
+def test_property_rates_send_sums_only(spark):
+    index, queries = make(spark, 3)
+    got = metrics.property_rates(index, queries, 243)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "CartesianProduct" not in plan
+    votes = {(r.query_id, r.vec_id): r.votes for r in search.count_votes(index, queries, 243).collect()}
+    near = index.vectors.crossJoin(queries.select("query_id", queries.coords.alias("q"))).select("query_id", "vec_id", H.dist2(F.col("coords"), F.col("q")).alias("d")).collect()
+    for r in got.collect():
+        own = [(x.d, votes.get((x.query_id, x.vec_id), 0) >= index.params.strict) for x in near if x.query_id == r.query_id]
+        want = sum(d <= 243**2 for d, _ in own), sum(d <= 243**2 and hit for d, hit in own), sum(d > 729**2 and hit for d, hit in own)
+        assert (r.n_near, r.n_near_frequent, r.n_false) == want
+
+
 def test_agreements_count_in_any_width():
     rng = np.random.default_rng(0)
     for top in (3, 40_000, 1 << 40):
         bids, own = rng.integers(-top, top, (50, 600)), rng.integers(-2 * top, 2 * top, 600)
         own[:300] = bids[7, :300]
-        other = search._columns(bids)
-        assert search.agreements(other, search._like(own, other)).tolist() == (bids == own).sum(1).tolist()
+        other = search.columns_of(bids)
+        assert search.agreements(other, search.in_type_of(own, other)).tolist() == (bids == own).sum(1).tolist()
 
 
 def test_plan_of_counting(spark):
