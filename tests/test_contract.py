@@ -86,3 +86,24 @@ def test_replayed_batches_change_nothing(spark, tmp_path):
     for state in ("s1", "s2"):  # a lost checkpoint replays everything under the same batch numbers
         pipelines.ingest_postings(pipelines.read_files(spark, str(tmp_path / "v"), vecs.schema), base, str(tmp_path / "p"), str(tmp_path / state))
     assert spark.read.parquet(str(tmp_path / "p")).count() == 40 * 4
+
+
+@pytest.mark.parametrize("name", ["delta_ranges_worked_example", "layout_plan", "level_ranges_worked_example", "params_table", "query_cost_model", "rel_cte_recursive"])
+def test_worked_figures_come_from_given_tables(spark, tmp_path, name):
+    """They fail where the tables are missing, and follow what the tables hold."""
+    run = registry.queries()[name]
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|does not exist"):
+        run(spark, str(tmp_path)).count()
+    a, b = (run(spark, f"/root/testdata/{sf}") for sf in ("sf0.001", "sf0.01"))
+    assert not b.exceptAll(a).isEmpty()
+
+
+def test_the_single_tree_has_the_keys_of_its_sql(spark):
+    """At a scale other than the one that the SQL was written at."""
+    from nnvote.plans import votes
+
+    key, _, _ = votes.z_sizes(votes.SQL_OBJECTS)
+    forest, _, budget = votes._forest(spark, "/root/testdata/sf0.01", False)
+    assert forest.k == key and budget == votes.z_sizes(votes.SQL_OBJECTS)[2]
+    wide, _, _ = votes._forest(spark, "/root/testdata/sf0.01", True)
+    assert wide.trees == votes.z_sizes(votes.sets(spark, "/root/testdata/sf0.01")[0].count())[1]
