@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, matrix, sign
-from nnvote.operators.exact import collect_queries, top_k
+from nnvote.operators.exact import collect_queries, squared, top_k
 from nnvote.operators.search import with_distance
 from nnvote.plans.broadcasts import bounded, stated
 from nnvote.sources.storage import materialize
@@ -107,12 +107,79 @@ class StaticTables:
 
     def ladder(self, queries: DataFrame, k: int) -> DataFrame:
         """Radii ascending: a query is answered by the first rung whose checked objects hold k within c times its radius;
-        queries that none answers get the checked objects of the last. All rungs are one plan."""
-        rungs = self.checked(queries, 3 * self.tables + k - 1)
-        reach = F.array(*[F.lit(float((self.c * r) ** 2)) for r in self.radii])
-        good = rungs.groupBy("query_id", "rung").agg(F.count_if(F.col("dist2") <= F.get(reach, F.col("rung"))).alias("n")).filter(F.col("n") >= k).groupBy("query_id").agg(F.min("rung").alias("at"))
-        at = queries.select("query_id").join(good, "query_id", "left").select("query_id", F.coalesce("at", F.lit(len(self.radii) - 1)).alias("rung"))
-        return top_k(rungs.join(at, ["query_id", "rung"]).select("query_id", "vec_id", "dist2"), k)
+        queries that none answers get the checked objects of the last.
+
+        Rungs are searched in turn, each for the queries that are still open and over the keys of that rung alone, so no
+        collision is counted on a rung that its query doesn't ask for."""
+        spark, budget, last = self.vectors.sparkSession, 3 * self.tables + k - 1, len(self.radii) - 1
+        ids, coords = collect_queries(queries)
+        found, waiting = [], np.ones(len(ids), bool)
+        for rung, radius in enumerate(self.radii):
+            if not waiting.any():
+                break
+            still, x = ids[waiting], coords[waiting]
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32()), pa.array(x.ravel()))
+            asked = spark.createDataFrame(pa.table({"query_id": pa.array(still), "coords": lists}), "query_id long, coords array<long>")
+            own = self._first(rung, asked, x, still, budget)
+            answered = still
+            if rung < last:
+                near = own.filter(F.col("dist2") <= float((self.c * radius) ** 2)).groupBy("query_id").agg(F.count("*").alias("n"))
+                answered = near.filter(F.col("n") >= k).select("query_id").toArrow().column(0).to_numpy()
+            if len(answered):
+                at = bounded(spark.createDataFrame(pa.table({"query_id": pa.array(answered)}), "query_id long"), len(answered), 16)[0]
+                found.append(own.join(at, "query_id", "left_semi"))
+                waiting &= ~np.isin(ids, answered)
+        out = spark.createDataFrame([], "query_id long, vec_id long, dist2 long")
+        for part in found:
+            out = out.unionByName(part)
+        return top_k(out, k)
+
+    def _first(self, rung: int, asked: DataFrame, coords: np.ndarray, ids: np.ndarray, budget: int) -> DataFrame:
+        """(query_id, vec_id, dist2) of the first `budget` objects that meet each query on the rung, by table, then id: a
+        task keeps as many of its own."""
+        width, k, tables = self.widths[rung], self.k, self.tables
+        a, u = self.a.T.astype(np.float64), self.u
+        hashed = lambda x: np.floor((x.astype(np.float64) @ a + np.floor(u * width)) / width).astype(np.int64).reshape(len(x), tables, k)
+        shared = asked.sparkSession.sparkContext.broadcast((ids, coords, [[r.tobytes() for r in row] for row in hashed(coords)]))
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, q, keys = shared.value
+            open_at = [{} for _ in range(tables)]
+            for i, row in enumerate(keys):
+                for tab, key in enumerate(row):
+                    open_at[tab].setdefault(key, []).append(i)
+            best: list[tuple | None] = [None] * len(ids)
+            for batch in batches:
+                for at in range(0, batch.num_rows, 2048):
+                    part = batch.slice(at, 2048)
+                    vec, x = part.column("vec_id").to_numpy(), matrix(part.column("coords"))
+                    g, first = hashed(x), {}
+                    for tab in range(tables):
+                        groups: dict[bytes, list[int]] = {}
+                        for j, row in enumerate(g[:, tab]):
+                            if (key := row.tobytes()) in open_at[tab]:
+                                groups.setdefault(key, []).append(j)
+                        for key, rows in groups.items():
+                            for i in open_at[tab][key]:
+                                table = first.get(i)
+                                if table is None:
+                                    table = first[i] = np.full(len(vec), tables, np.int32)
+                                table[rows] = np.minimum(table[rows], tab)
+                    for i, table in first.items():
+                        met = np.flatnonzero(table < tables)
+                        met = met[np.lexsort((vec[met], table[met]))[:budget]]
+                        new = table[met], vec[met], squared(x[met], q[i : i + 1])[0]
+                        old = new if best[i] is None else tuple(np.concatenate(z) for z in zip(best[i], new, strict=True))
+                        keep = np.lexsort((old[1], old[0]))[:budget]
+                        best[i] = tuple(z[keep] for z in old)
+            for i, own in enumerate(best):
+                if own is not None:
+                    columns = [np.full(len(own[0]), ids[i]), own[1], own[2], own[0].astype(np.int32)]
+                    yield pa.RecordBatch.from_arrays([pa.array(z) for z in columns], names=["query_id", "vec_id", "dist2", "tab"])
+
+        rows = self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(run, "query_id long, vec_id long, dist2 long, tab int")
+        place = F.row_number().over(Window.partitionBy("query_id").orderBy("tab", "vec_id"))
+        return materialize(rows.withColumn("place", place).filter(F.col("place") <= budget).select("query_id", "vec_id", "dist2"), "rung")
 
 
 def packed_keys(g: np.ndarray, bits: int) -> np.ndarray:

@@ -137,3 +137,12 @@ def test_median_ranks_without_pairs_of_all(spark):
         got, want = baselines.median_rank_knn(vecs, queries, base, 6), baselines.median_rank_windows(vecs, queries, base, 6)
         assert "Window" not in got._jdf.queryExecution().executedPlan().toString()
         assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_ladder_shuffles_no_collisions(spark, sets, monkeypatch):
+    """Rungs are searched for open queries alone, and no more rows than the budget are written a query and rung."""
+    written, write = [], baselines.materialize
+    monkeypatch.setattr(baselines, "materialize", lambda df, name: written.append(write(df, name)) or written[-1])
+    tables = baselines.StaticTables.build(sets[0], 64, 4, 4, 1000, radii=(100.0, 400.0, 1600.0), seed=2)
+    tables.ladder(sets[1], 3).collect()
+    assert written and all(r["count"] <= 3 * 4 + 3 - 1 for t in written for r in t.groupBy("query_id").count().collect())
