@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -12,7 +13,7 @@ from nnvote.functions.hashing import matrix, register_functions
 from nnvote.operators.baselines import StaticTables, ZForest
 from nnvote.operators.exact import knn_exact_scan, top_k
 from nnvote.operators.index import VoteIndex
-from nnvote.operators.search import Rules, knn, plan_layout, query_bids
+from nnvote.operators.search import QuerySet, Rules, count_batch, knn, plan_layout, query_bids
 from nnvote.plans.broadcasts import stated
 
 
@@ -45,11 +46,13 @@ def knn_complete(index: VoteIndex, queries: DataFrame, rules: Rules) -> DataFram
 
 
 def register_views(index: VoteIndex, queries: DataFrame | None = None) -> None:
-    """vote_vectors, vote_postings, vote_directory, vote_meta and, with queries, vote_queries (query_id, fn, h); and the
-    SQL functions, so that counting, the frequency filter and distances can be written as plain SQL."""
+    """vote_vectors, vote_signatures, vote_postings, vote_directory, vote_meta and, with queries, vote_queries (query_id, fn,
+    h); and the SQL functions, so that counting, the frequency filter and distances can be written as plain SQL. Few pairs
+    can be counted by joining vote_postings with vote_queries, many by votes_of (register_votes_function)."""
     spark = index.spark
     register_functions(spark)
     index.vectors.createOrReplaceTempView("vote_vectors")
+    index.signatures.createOrReplaceTempView("vote_signatures")
     index.postings.createOrReplaceTempView("vote_postings")
     index.directory.createOrReplaceTempView("vote_directory")
     p = index.params
@@ -58,6 +61,24 @@ def register_views(index: VoteIndex, queries: DataFrame | None = None) -> None:
         query_bids(index, queries).createOrReplaceTempView("vote_queries")
 
 
+def register_votes_function(index: VoteIndex, queries: DataFrame, name: str = "votes_of") -> None:
+    """A table function name(TABLE(vote_signatures), radius, least) of a stated query set: query_id, vec_id and votes of all
+    pairs with `least` votes. It maps batches of signatures, which have all functions side by side; nothing is shuffled."""
+    from pyspark.sql.functions import arrow_udtf
+
+    asked = QuerySet.of(index, queries)
+    shared = index.spark.sparkContext.broadcast((asked.ids, asked.bids))
+
+    class Votes:
+        def eval(self, rows: pa.RecordBatch, radius: pa.Array, least: pa.Array):
+            ids, bids = shared.value
+            r = radius[0].as_py()
+            for part in count_batch(rows, ids, np.floor_divide(bids, r), r, least[0].as_py()):
+                yield pa.Table.from_batches([part])
+
+    index.spark.udtf.register(name, arrow_udtf(Votes, returnType="query_id bigint, vec_id bigint, votes bigint"))
+
+
 def register_knn_function(index: VoteIndex, name: str = "knn", limit: int = 100_000) -> None:
     """A table function name(coords, k) over an index of checked size: votes by level over signatures, level order,
     lookahead threshold. For literals and small lateral joins; query frames go through knn()."""

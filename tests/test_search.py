@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 
 from nnvote.functions import hashing as H
 from nnvote.functions.params import derive_params
-from nnvote.operators import arrays, exact, metrics, search
+from nnvote.operators import api, arrays, exact, metrics, search
 from nnvote.operators.index import VoteIndex, Zones, bucket_key, range_predicate
+from nnvote.plans import votes
 from nnvote.sources import vectors
 from nnvote.streaming.pipelines import drift
 
@@ -182,6 +183,26 @@ def test_many_pairs_are_counted_without_a_shuffle(spark, monkeypatch):
     assert some.exceptAll(search.frequent(joined, 20)).isEmpty() and search.frequent(joined, 20).exceptAll(some).isEmpty()
 
 
+def test_votes_in_sql_shuffle_no_posting(spark):
+    index, queries = make(spark, 3)
+    api.register_views(index, queries)
+    api.register_votes_function(index, queries)
+    got = spark.sql("SELECT * FROM votes_of(TABLE(vote_signatures), 243, 20)")
+    want = spark.sql("SELECT q.query_id, p.vec_id, count(*) AS votes FROM vote_postings p JOIN vote_queries q ON p.fn = q.fn AND level_bid(p.bid, 243) = level_bid(q.h, 243) GROUP BY ALL HAVING votes >= 20")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) != []
+    plan = spark._jvm.PythonSQLUtils.explainString(votes.votes_in_sql(spark, SF)._jdf.queryExecution(), "formatted")
+    assert "Exchange" not in plan and "Join" not in plan
+
+
+def test_many_pairs_of_an_unwritten_index_are_searched_without_postings(spark, monkeypatch):
+    index, queries = make(spark, 3)
+    rules = search.Rules(5, "strict", "level")
+    want = answers(search.knn(index, queries, rules, "postings"))
+    monkeypatch.setattr(search, "JOINED_PAIRS", 0)
+    monkeypatch.setattr(search, "met", None)  # the join of postings
+    assert answers(search.knn(index, queries, rules, "postings")) == want != []
+
+
 def test_scan_writes_counts_and_answers_only(spark, monkeypatch):
     """Also where buckets lie too far apart for flags."""
     index, queries = make(spark, 3)
