@@ -203,6 +203,32 @@ def test_many_pairs_of_an_unwritten_index_are_searched_without_postings(spark, m
     assert answers(search.knn(index, queries, rules, "postings")) == want != []
 
 
+@pytest.mark.parametrize(("c", "scale", "n"), [(3, 1000, 480), (2, 100_000, 90), (3, 3, 90)])
+def test_walks_of_large_bases_equal_those_of_arrays(spark, monkeypatch, c, scale, n):
+    index, queries = make(spark, c, n, scale=scale)
+    rules = [search.Rules(1, "strict"), search.Rules(5), search.Rules(20), search.Rules(5, "strict", "level"), search.Rules(5, "strict", "step", "end"), search.Rules(200)]
+    want = sorted(map(tuple, arrays.walk_all(index, queries, rules, 256).collect()))
+    monkeypatch.setattr(arrays, "BASE_BYTES", 0)
+    monkeypatch.setattr(arrays, "Sorted", None)  # the base as arrays
+    if scale > 1000:  # too far apart for flags
+        monkeypatch.setattr(search, "BUCKET_FLAGS", 0)
+    assert sorted(map(tuple, arrays.walk_all(index, queries, rules, 256).collect())) == want != []
+
+
+def test_flags_of_buckets_rank_them():
+    rng = np.random.default_rng(0)
+    parts, task = [rng.integers(a, a + 900, (40, 3)) * [1, 1, 70] - 500 for a in (0, 300, -4000)], []
+    for p in parts:
+        own = search.Buckets(3)
+        assert own.add(p[:20]) and own.add(p[20:])
+        task.append((own.low, own.packed()))
+    whole = search.Buckets(3)
+    assert all(whole.merge(*t) for t in task)
+    asked = rng.integers(-400_000, 400_000, (500, 3))
+    distinct = [np.unique(np.concatenate(parts)[:, fn]) for fn in range(3)]
+    assert (whole.ranks().of(asked) == np.stack([np.searchsorted(d, asked[:, fn]) for fn, d in enumerate(distinct)], 1)).all()
+
+
 def test_scan_writes_counts_and_answers_only(spark, monkeypatch):
     """Also where buckets lie too far apart for flags."""
     index, queries = make(spark, 3)
