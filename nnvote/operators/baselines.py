@@ -14,7 +14,7 @@ from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, ma
 from nnvote.operators.exact import collect_queries, squared, top_k
 from nnvote.operators.search import with_distance
 from nnvote.plans.broadcasts import bounded, stated
-from nnvote.sources.storage import materialize
+from nnvote.sources.storage import materialize, scratch
 
 
 def compound_base(d: int, k: int, tables: int, t: int, w: float, radius: float = 1.0, seed: int = 0) -> FunctionBase:
@@ -200,26 +200,6 @@ def common_prefix(keys: np.ndarray, q: np.ndarray, length: int) -> np.ndarray:
     return np.where(byte == 0, length, np.minimum(8 * first + LEADING[byte], length))
 
 
-def nearest_in_order(keys: np.ndarray, ids: np.ndarray, q: np.ndarray, budget: int, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """(ids, prefix lengths) of the `budget` entries of longest common prefix with q, ties to the smaller id.
-
-    Keys are sorted: the best lie within budget places of q's place, and all that share a prefix with it are one run."""
-    text = np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel()
-    at = int(np.searchsorted(text, q.tobytes()))
-    lo, hi = max(0, at - budget), min(len(ids), at + budget)
-    near = common_prefix(keys[lo:hi], q, length)
-    if len(ids) > budget:
-        worst = int(np.partition(near, len(near) - budget)[len(near) - budget])
-        bits = np.unpackbits(q)
-        bits[worst:] = 0
-        low = np.packbits(bits).tobytes()
-        bits[worst:] = 1
-        lo, hi = int(np.searchsorted(text, low, "left")), int(np.searchsorted(text, np.packbits(bits).tobytes(), "right"))
-        near = common_prefix(keys[lo:hi], q, length)
-    order = np.lexsort((ids[lo:hi], -near))[:budget]
-    return ids[lo:hi][order], near[order]
-
-
 ENTRIES = "query_id long, vec_id long, tree int, llcp int"
 
 
@@ -290,14 +270,22 @@ class ZForest:
         return replace(self, path=path)
 
     def _found(self, queries: DataFrame, budget: int) -> DataFrame:
-        """ENTRIES rows: of each task's entries the `budget` best of every query (and tree), whatever ties with the last."""
+        """ENTRIES rows of the queries: all entries that share as long a prefix with one as its `budget` best do.
+
+        A first pass counts entries by prefix length, which says how long that prefix is; a second sends what has it."""
         ids, x = collect_queries(queries)
         spark, me = self.vectors.sparkSession, replace(self, vectors=None)
         asked = [keys for keys in self.tree_keys(x)] if len(ids) else []
-        shared = spark.sparkContext.broadcast((me, ids, asked, budget))
         if self.path is not None:
-            return self._stored(spark, asked, budget).select("vec_id", "key").mapInArrow(_search_entries(shared), ENTRIES)
-        return self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(_search_vectors(shared), ENTRIES)
+            rows, read = self._stored(spark, asked, budget).select("vec_id", "key"), _entry_runs
+        else:
+            rows, read = self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")), _vector_runs
+        shared = spark.sparkContext.broadcast((me, ids, asked, budget, None))
+        least = np.zeros((len(ids), self.bits * self.k + 1), np.int64)
+        for r in materialize(rows.mapInArrow(_count_entries(shared, read), "counts binary"), "prefixes").toLocalIterator():
+            least += np.frombuffer(bytes(r.counts), np.int32).reshape(least.shape)
+        shared = spark.sparkContext.broadcast((me, ids, asked, budget, prefix_needed(least, budget)))
+        return rows.mapInArrow(_send_entries(shared, read), ENTRIES)
 
     def _stored(self, spark, asked: list[np.ndarray], budget: int) -> DataFrame:
         """The zones around each query's place in each tree: as far as `budget` entries reach on either side, and as far as
@@ -351,65 +339,101 @@ class ZForest:
         return rows.join(stop, ["k", "query_id"], "left").filter(F.col("stop").isNull() | (F.col("llcp") >= F.col("stop"))).drop("stop")
 
     def knn(self, queries: DataFrame, k: int, budget: int, distance_rule: bool = True) -> DataFrame:
-        seen = self.visited(queries, k, budget, distance_rule).select("query_id", "vec_id", "dist2").distinct()
-        return top_k(seen, k)
+        """Queries are searched in blocks, so that the entries of one block at a time are held on disk."""
+        n = queries.count()
+        blocks = max(1, -(-n * budget // BLOCK_ENTRIES))
+        out = None
+        for i in range(blocks):
+            own = queries if blocks == 1 else queries.filter(F.pmod(F.xxhash64("query_id"), F.lit(blocks)) == i)
+            with scratch() as kept:
+                seen = self.visited(own, k, budget, distance_rule).select("query_id", "vec_id", "dist2").distinct()
+                kept.append(part := materialize(top_k(seen, k), "nearest"))
+            out = part if out is None else out.unionByName(part)
+        return out
+
+
+#: Entries that the queries of one block may read; pairs of entries and queries that a task compares at once.
+BLOCK_ENTRIES, COMPARED = 4_000_000, 1 << 17
+
+
+def prefix_needed(counts: np.ndarray, budget: int) -> np.ndarray:
+    """Per query, from entries by prefix length, the longest prefix that `budget` entries share (0 if there are fewer)."""
+    upto = np.cumsum(counts[:, ::-1], 1)[:, ::-1]
+    return np.maximum((upto >= budget).sum(1) - 1, 0)
+
+
+def prefix_runs(text: np.ndarray, q: np.ndarray, share: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Per query key (rows, bytes) the run of sorted keys that share its first `share` bits."""
+    bits = np.unpackbits(q, axis=1)
+    inside = np.arange(bits.shape[1]) < share[:, None]
+    ends = (np.packbits(np.where(inside, bits, x), axis=1).view(f"S{q.shape[1]}").ravel() for x in (0, 1))
+    return np.searchsorted(text, next(ends), "left"), np.searchsorted(text, next(ends), "right")
+
+
+def _pairs(keys: np.ndarray, q: np.ndarray, share: np.ndarray, length: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(query, entry, prefix length) of the sorted keys that share `share` bits with each query, some queries at a time."""
+    text = np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel()
+    lo, hi = prefix_runs(text, q, share)
+    block = np.cumsum(hi - lo) // COMPARED
+    for i in np.split(np.arange(len(q)), np.flatnonzero(np.diff(block)) + 1):
+        sizes = hi[i] - lo[i]
+        query = np.repeat(i, sizes)
+        entry = np.arange(len(query)) + np.repeat(lo[i] - np.cumsum(sizes) + sizes, sizes)
+        if len(query):
+            yield query, entry, common_prefix(keys[entry], q[query], length)
+
 
+def _sorted_run(keys: np.ndarray, vec: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    order = np.argsort(np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel(), kind="stable")
+    return keys[order], vec[order]
 
-def _best(found: list[tuple], budget: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(ids, tree, llcp) of the `budget` best entries of one query."""
-    ids, tree, llcp = (np.concatenate(x) for x in zip(*found, strict=True))
-    order = np.lexsort((ids, tree, -llcp))[:budget]
-    return ids[order], tree[order], llcp[order]
 
+def _vector_runs(forest: ZForest, batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(tree, sorted keys, ids) of a batch of vectors."""
+    vec, x = batch.column("vec_id").to_numpy(), matrix(batch.column("coords"))
+    for tree, keys in enumerate(forest.tree_keys(x)):
+        yield tree, *_sorted_run(keys, vec)
 
-def _emit(ids: np.ndarray, best: list[list[tuple]], budget: int) -> Iterator[pa.RecordBatch]:
-    for query, found in zip(ids, best, strict=True):
-        if found:
-            vec, tree, llcp = _best(found, budget)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(vec), query, np.int64)), pa.array(vec), pa.array(tree.astype(np.int32)), pa.array(llcp.astype(np.int32))], names=["query_id", "vec_id", "tree", "llcp"])
 
+def _entry_runs(forest: ZForest, batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """The same of a batch of stored entries."""
+    vec = batch.column("vec_id").to_numpy()
+    whole = np.frombuffer(b"".join(batch.column("key").to_pylist()), np.uint8).reshape(len(vec), -1)
+    tree_of = np.ascontiguousarray(whole[:, :4]).view(">u4").ravel().astype(np.int64)
+    for tree in np.unique(tree_of).tolist():
+        own = tree_of == tree
+        yield tree, *_sorted_run(whole[own][:, 4:], vec[own])
 
-def _add(best: list[list[tuple]], i: int, tree: int, vec: np.ndarray, llcp: np.ndarray, budget: int) -> None:
-    best[i].append((vec, np.full(len(vec), tree), llcp))
-    if len(best[i]) > 16:
-        best[i] = [_best(best[i], budget)]
 
+def _count_entries(shared, read):
+    """Entries of a task by query and prefix length; prefixes that a task has `budget` longer ones of are left out."""
 
-def _search_vectors(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        forest, ids, asked, budget = shared.value
-        best: list[list[tuple]] = [[] for _ in ids]
+        forest, ids, asked, budget, _ = shared.value
+        length = forest.bits * forest.k
+        counts = np.zeros((len(ids), length + 1), np.int32)
         for batch in batches:
             if not batch.num_rows or not len(ids):
                 continue
-            vec, x = batch.column("vec_id").to_numpy(), matrix(batch.column("coords"))
-            for tree, keys in enumerate(forest.tree_keys(x)):
-                order = np.argsort(np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel(), kind="stable")
-                keys, own = keys[order], vec[order]
-                for i in range(len(ids)):
-                    _add(best, i, tree, *nearest_in_order(keys, own, asked[tree][i], budget, forest.bits * forest.k), budget)
-        yield from _emit(ids, best, budget)
+            for tree, keys, _ in read(forest, batch):
+                for query, _, llcp in _pairs(keys, asked[tree], prefix_needed(counts, budget), length):
+                    lo, hi = query[0], query[-1] + 1
+                    counts[lo:hi] += np.bincount((query - lo) * (length + 1) + llcp, minlength=(hi - lo) * (length + 1)).reshape(hi - lo, -1).astype(np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array([counts.tobytes()], pa.binary())], names=["counts"])
 
     return run
 
 
-def _search_entries(shared):
+def _send_entries(shared, read):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        forest, ids, asked, budget = shared.value
-        best: list[list[tuple]] = [[] for _ in ids]
+        forest, ids, asked, _, least = shared.value
         for batch in batches:
             if not batch.num_rows or not len(ids):
                 continue
-            vec = batch.column("vec_id").to_numpy()
-            whole = np.frombuffer(b"".join(batch.column("key").to_pylist()), np.uint8).reshape(len(vec), -1)
-            tree_of = np.ascontiguousarray(whole[:, :4]).view(">u4").ravel().astype(np.int64)
-            for tree in np.unique(tree_of).tolist():
-                own = tree_of == tree
-                keys, mine = whole[own][:, 4:], vec[own]
-                order = np.argsort(np.ascontiguousarray(keys).view(f"S{keys.shape[1]}").ravel(), kind="stable")
-                for i in range(len(ids)):
-                    _add(best, i, tree, *nearest_in_order(keys[order], mine[order], asked[tree][i], budget, forest.bits * forest.k), budget)
-        yield from _emit(ids, best, budget)
+            for tree, keys, vec in read(forest, batch):
+                for query, entry, llcp in _pairs(keys, asked[tree], least, forest.bits * forest.k):
+                    columns = [ids[query], vec[entry], np.full(len(query), tree, np.int32), llcp.astype(np.int32)]
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["query_id", "vec_id", "tree", "llcp"])
 
     return run
 

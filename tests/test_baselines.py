@@ -98,6 +98,23 @@ def test_stored_forest_reads_few_zones_and_answers_the_same(spark, sets, tmp_pat
     assert 3 <= zones < 24
 
 
+def test_tasks_send_only_what_may_be_read(spark, sets, monkeypatch):
+    """What shares a shorter prefix than the budget's last entry stays in its task; blocks of queries change nothing."""
+    f = baselines.ZForest.build(sets[0].repartition(8), 64, 4, 3, 1000, seed=3)
+    ids, x = exact.collect_queries(sets[1])
+    base = sets[0].collect()
+    own, asked = list(f.tree_keys(np.array([r.coords for r in base]))), list(f.tree_keys(x))
+    want = []
+    for i, q in enumerate(ids.tolist()):
+        rows = [(int(n), tree, r.vec_id) for tree in range(3) for r, n in zip(base, baselines.common_prefix(own[tree], asked[tree][i], f.bits * 4), strict=True)]
+        least = sorted((n for n, _, _ in rows), reverse=True)[20 - 1]
+        want += [(q, v, tree, n) for n, tree, v in rows if n >= least]
+    assert sorted(map(tuple, f._found(sets[1], 20).collect())) == sorted(want)
+    one = sorted(map(tuple, f.knn(sets[1], 3, 20).collect()))
+    monkeypatch.setattr(baselines, "BLOCK_ENTRIES", 40)
+    assert sorted(map(tuple, f.knn(sets[1], 3, 20).collect())) == one != []
+
+
 def test_whole_budget_is_the_exact_answer_and_forests_beat_trees(spark, sets):
     truth = exact.knn_exact(*sets, 5)
     f = baselines.ZForest.build(sets[0], 64, 6, 4, 1000, seed=5)
