@@ -203,6 +203,39 @@ def test_many_pairs_of_an_unwritten_index_are_searched_without_postings(spark, m
     assert answers(search.knn(index, queries, rules, "postings")) == want != []
 
 
+def test_many_pairs_of_a_written_index_are_searched_without_postings(spark, monkeypatch, tmp_path):
+    index, _ = make(spark, 2)
+    queries = index.vectors.filter("vec_id < 40").withColumnRenamed("vec_id", "query_id")  # so many that they meet most postings
+    stored, rules = index.save(str(tmp_path / "s"), parts=3), search.Rules(5)
+    want = answers(search.knn(stored, queries, rules, "postings"))
+    monkeypatch.setattr(search, "JOINED_PAIRS", 0)
+    monkeypatch.setattr(search, "met", None)  # the join of postings
+    monkeypatch.setattr(search, "SLAB", 50)
+    assert answers(search.knn(stored, queries, rules, "postings")) == want != []
+
+
+@pytest.mark.parametrize(("c", "level"), [(2, 0), (2, 8), (3, 5), (3, 7)])
+def test_what_a_walk_has_read_at_a_position_is_what_is_reached_by_then(c, level):
+    """Windows of ranks against positions worked out one by one, at and around those of the objects."""
+    rng = np.random.default_rng(level)
+    base = H.make_base(8, 40, c, 1000, 1.0, 3)
+    x = rng.integers(-300, 300, (200, 8))
+    bids = base.bids(x)
+    buckets = search.Buckets(40)
+    assert buckets.add(bids)
+    ranks = buckets.ranks()
+    other = ranks.of(bids)
+    columns, low = search.offsets_of(other)
+    assert columns.dtype == np.uint8 and (columns.T + low == other).all()
+    for own in base.bids(x[:10] + rng.integers(-20, 20, (10, 8))):
+        ends = ranks.ends(own, c, level)
+        for need in (1, 5, 20):
+            pos = ends.reached(other.T, need)
+            for edge in np.unique(np.concatenate([pos - 1, pos, [0, search.STEP, search.FAR - 1]])).tolist():
+                if 0 <= edge < search.FAR:
+                    assert (ends.read(columns, low, need, edge) == (pos <= edge)).all()
+
+
 @pytest.mark.parametrize(("c", "scale", "n"), [(3, 1000, 480), (2, 100_000, 90), (3, 3, 90)])
 def test_walks_of_large_bases_equal_those_of_arrays(spark, monkeypatch, c, scale, n):
     index, queries = make(spark, c, n, scale=scale)
