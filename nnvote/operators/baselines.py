@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from nnvote.functions.hashing import BITS, FunctionBase, check_headroom, dot, matrix, sign
+from nnvote.functions.hashing import BITS, SIGNED, FunctionBase, check_headroom, dot, matrix, sign
 from nnvote.operators.exact import collect_queries, squared, top_k
 from nnvote.operators.search import with_distance
 from nnvote.plans.broadcasts import bounded, stated
@@ -184,7 +184,8 @@ class StaticTables:
 
 def packed_keys(g: np.ndarray, bits: int) -> np.ndarray:
     """Interleaved keys (rows, bytes) of compound hashes (rows, k): bits from the highest on, function by function within a bit."""
-    planes = (g[:, None, :] >> np.arange(bits - 1, -1, -1)[None, :, None]) & 1
+    kind = np.uint32 if bits <= 32 else np.int64
+    planes = (g.astype(kind)[:, None, :] >> np.arange(bits - 1, -1, -1, dtype=kind)[None, :, None]) & kind(1)
     return np.packbits(planes.reshape(len(g), -1).astype(np.uint8), axis=1)
 
 
@@ -262,13 +263,45 @@ class ZForest:
                         whole = np.concatenate([np.full((len(keys), 1), tree, ">u4").view(np.uint8).reshape(len(keys), 4), keys], axis=1)
                         yield pa.RecordBatch.from_arrays([ids, pa.array([r.tobytes() for r in whole], pa.binary())], names=["vec_id", "key"])
 
-        rows = self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")).mapInArrow(run, "vec_id long, key binary")
-        ranged = rows.repartitionByRange(parts, "key", "vec_id").withColumn("zone", F.spark_partition_id())
+        vectors, n = self.vectors.select("vec_id", F.col("coords").cast("array<bigint>").alias("coords")), self.vectors.count()
+        # a task holds the entries of one tree; where a zone is less than a tree, rows are dealt out
+        if parts <= self.trees and n <= TREE_ENTRIES:
+            ranged = self._gathered(vectors, parts)
+        else:
+            ranged = vectors.mapInArrow(run, "vec_id long, key binary").repartitionByRange(parts, "key", "vec_id").withColumn("zone", F.spark_partition_id())
         ranged.sortWithinPartitions("zone", "key", "vec_id").write.mode("overwrite").partitionBy("zone").parquet(f"{path}/entries")
         stored = self.vectors.sparkSession.read.parquet(f"{path}/entries")
         stored.groupBy("zone").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count("*").alias("n")).coalesce(1).write.mode("overwrite").parquet(f"{path}/zones")
         return replace(self, path=path)
 
+    def _gathered(self, vectors: DataFrame, parts: int) -> DataFrame:
+        """(vec_id, key, zone) in zones of whole trees. A task's keys travel as one array for each tree instead of a row for
+        each entry, and a tree is sorted at once."""
+        me, width = replace(self, vectors=None), 4 + -(-self.bits * self.k // 8)
+
+        def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for at in range(0, batch.num_rows, SIGNED):
+                    part = batch.slice(at, SIGNED)
+                    ids = part.column("vec_id").to_numpy().astype("<i8").tobytes()
+                    keys = [k.tobytes() for k in me.tree_keys(matrix(part.column("coords")))]
+                    trees = np.arange(me.trees)
+                    packs = [pa.array((trees * parts // me.trees).astype(np.int32)), pa.array(trees.astype(np.int32)), pa.array(keys, pa.binary()), pa.array([ids] * me.trees, pa.binary())]
+                    yield pa.RecordBatch.from_arrays(packs, names=["part", "tree", "keys", "ids"])
+
+        def together(t: pa.Table) -> pa.Table:
+            ids, keys = (np.frombuffer(b"".join(t.column(c).to_pylist()), k) for c, k in (("ids", "<i8"), ("keys", np.uint8)))
+            by_id = np.argsort(ids, kind="stable")
+            keys, ids = _sorted_run(keys.reshape(len(ids), -1)[by_id], ids[by_id])
+            whole = np.empty((len(ids), width), np.uint8)
+            whole[:, :4] = np.frombuffer(t.column("tree")[0].as_py().to_bytes(4, "big"), np.uint8)
+            whole[:, 4:] = keys
+            fixed = pa.Array.from_buffers(pa.binary(width), len(ids), [None, pa.py_buffer(whole.tobytes())]).cast(pa.binary())
+            return pa.table({"vec_id": pa.array(ids, pa.int64()), "key": fixed, "zone": pa.array(np.full(len(ids), t.column("part")[0].as_py(), np.int32))})
+
+        rows = vectors.mapInArrow(packed, "part int, tree int, keys binary, ids binary")
+        return rows.groupBy("part", "tree").applyInArrow(together, "vec_id long, key binary, zone int")
+
     def _found(self, queries: DataFrame, budget: int) -> DataFrame:
         """ENTRIES rows of the queries: all entries that share as long a prefix with one as its `budget` best do.
 
@@ -352,6 +385,8 @@ class ZForest:
         return out
 
 
+#: Entries of a tree that one task may hold.
+TREE_ENTRIES = 4_000_000
 #: Entries that the queries of one block may read; pairs of entries and queries that a task compares at once.
 BLOCK_ENTRIES, COMPARED = 4_000_000, 1 << 17
 

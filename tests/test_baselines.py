@@ -98,6 +98,19 @@ def test_stored_forest_reads_few_zones_and_answers_the_same(spark, sets, tmp_pat
     assert 3 <= zones < 24
 
 
+def test_stored_trees_are_whole_in_their_zones_and_hold_every_entry(spark, sets, tmp_path):
+    f = baselines.ZForest.build(sets[0].repartition(3), 64, 4, 7, 1000, seed=3)
+    rows = f.save(str(tmp_path / "w"), 3)
+    stored = spark.read.parquet(f"{rows.path}/entries").collect()
+    base = sets[0].collect()
+    keys = list(f.tree_keys(np.array([r.coords for r in base])))
+    want = sorted((t.to_bytes(4, "big") + k.tobytes(), r.vec_id) for t, own in enumerate(keys) for k, r in zip(own, base, strict=True))
+    assert sorted((bytes(r.key), r.vec_id) for r in stored) == want
+    assert [sorted({int.from_bytes(r.key[:4], "big") for r in stored if r.zone == z}) for z in range(3)] == [[0, 1, 2], [3, 4], [5, 6]]
+    a, b = (sorted(map(tuple, x.visited(sets[1], 3, 40, distance_rule=False).select("query_id", "vec_id", "tree", "llcp", "place").collect())) for x in (f, rows))
+    assert a == b
+
+
 def test_tasks_send_only_what_may_be_read(spark, sets, monkeypatch):
     """What shares a shorter prefix than the budget's last entry stays in its task; blocks of queries change nothing."""
     f = baselines.ZForest.build(sets[0].repartition(8), 64, 4, 3, 1000, seed=3)

@@ -4,12 +4,14 @@ import math
 from itertools import combinations
 
 import numpy as np
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
 from nnvote.functions import hashing as H
 from nnvote.functions.params import derive_params
 from nnvote.operators import api, arrays, exact, metrics, search
+from nnvote.operators import index as indexes
 from nnvote.operators.index import VoteIndex, Zones, bucket_key, range_predicate
 from nnvote.plans import votes
 from nnvote.sources import vectors
@@ -135,6 +137,21 @@ def test_saved_index_gives_the_same_answers_and_appends(spark, tmp_path):
     assert a.exceptAll(index.directory).isEmpty() and index.directory.exceptAll(a).isEmpty()
 
 
+def test_postings_are_written_without_a_row_each_in_the_shuffle(spark, monkeypatch, tmp_path):
+    index, _ = make(spark, 3)
+    want = sorted(map(tuple, index.postings.collect()))
+    monkeypatch.setattr(indexes, "postings_of", None)
+    early = VoteIndex.over(index.vectors.filter("vec_id % 3 > 0"), index.params, 1000, 64, 3).save(str(tmp_path / "p"), parts=5)
+    stored = early.append(index.vectors.filter("vec_id % 3 = 0"), parts=4)
+    rows = stored.postings.collect()
+    assert sorted((r.fn, r.bid, r.vec_id) for r in rows) == want
+    for zones in (range(5), range(5, 9)):
+        fns = [{r.fn for r in rows if r.zone == z} for z in zones]
+        assert all(fns) and sum(map(len, fns)) == index.base.m == len(set().union(*fns))
+    table = pq.read_table(next((tmp_path / "p" / "postings" / "zone=2").glob("*.parquet")), partitioning=None).to_pylist()
+    assert table == sorted(table, key=lambda r: (r["fn"], r["bid"], r["vec_id"])) != []
+
+
 def test_a_search_opens_only_the_zones_of_its_buckets(spark, tmp_path):
     """Lookahead on objects with neighbours near by: under a fifth of the zones, all levels of the search together."""
     rng = np.random.default_rng(2)
