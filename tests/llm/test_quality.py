@@ -1,11 +1,15 @@
 import math
+import time
+import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from nnvote.llm import quality
+from nnvote.sources.storage import SHUFFLES_FREED
 from nnvote.sources.tables import table
 
 SF = "/root/testdata/sf0.001"
@@ -123,6 +127,28 @@ def test_frequent_words_are_dealt_to_several_shards(spark):
     assert found == {b"the": 2700}
 
 
+def test_rounds_leave_no_shuffle_files(spark):
+    """Disk holds a round's trigrams at a time: what a round shuffles is gone after it."""
+    folders = list(spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirs())
+    held = lambda: {f.name for d in folders for f in Path(d.getPath()).rglob("shuffle_*.data")}
+    before, key = held(), next(iter(SHUFFLES_FREED))
+    setting = spark.conf.get(key, None)
+    out = quality.classify(table(spark, SF, "documents"), table(spark, SF, "labels"), shard=20_000)
+    for _ in range(50):
+        if not (left := held() - before):
+            break
+        time.sleep(0.2)
+    assert not left and spark.conf.get(key, None) == setting and out.count() == table(spark, SF, "documents").count()
+
+
+def test_shapes():
+    kind = lambda c: "a" if c.islower() else "A" if c.isupper() else "0" if c.isdigit() else c
+    for word in ("", "word", "Word", "a1b22", "\u00e9\u00c9t\u00e9", "\u4e2d\u4e2dx", "--..--..--..--", "McX99%%", "x" * 500 + "Y"):
+        runs = [c for i, c in enumerate(map(kind, word)) if not i or kind(word[i - 1]) != c][:8]
+        assert quality.shape(word) == "".join(runs)
+        assert quality.shape_of(word.encode()) == zlib.crc32("".join(runs).encode()) % quality.SHAPES
+
+
 def test_packs_are_read_back(spark):
     rng = np.random.default_rng(3)
     code = lambda n: np.where(rng.random(n) < 0.5, rng.integers(0, quality.LISTED, n), rng.integers(0, quality.HASHED, n) | quality.HASHED)
