@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from nnvote.functions import hashing as H
 from nnvote.functions.params import derive_params
-from nnvote.operators import api, arrays, exact, metrics, search
+from nnvote.operators import api, arrays, exact, listed, metrics, search, walks
 from nnvote.operators import index as indexes
 from nnvote.operators.index import VoteIndex, Zones, bucket_key, range_predicate
 from nnvote.plans import votes
@@ -265,6 +265,46 @@ def test_walks_of_large_bases_equal_those_of_arrays(spark, monkeypatch, c, scale
     assert sorted(map(tuple, arrays.walk_all(index, queries, rules, 256).collect())) == want != []
 
 
+@pytest.mark.parametrize(("c", "scale", "ranges"), [(2, 100_000, False), (3, 1000, True), (2, 3, True)])
+def test_walks_of_more_buckets_than_can_be_listed_equal_those_of_arrays(spark, monkeypatch, c, scale, ranges):
+    """From every so many-th bucket and looked-up ranks, with many copies of a vector and a repeated id."""
+    index, queries = make(spark, c, 90, scale=scale)
+    one = index.vectors.orderBy("vec_id").limit(1)
+    copies = one.select(F.explode(F.sequence(F.lit(1000).cast("long"), F.lit(1040).cast("long"))).alias("vec_id"), "coords")
+    index = index.append(copies.unionByName(one).repartition(2))
+    rules = [search.Rules(1, "strict"), search.Rules(5), search.Rules(20), search.Rules(5, "strict", "level"), search.Rules(5, "strict", "step", "end"), search.Rules(200)]
+    want = sorted(map(tuple, arrays.walk_all(index, queries, rules, 256).collect()))
+    monkeypatch.setattr(arrays, "BASE_BYTES", 0)
+    monkeypatch.setattr(search, "BUCKET_FLAGS", 0)
+    monkeypatch.setattr(walks, "LISTED", 0)
+    monkeypatch.setattr(listed, "THINNED", 700)
+    if ranges:
+        monkeypatch.setattr(listed, "RANGE", 20)
+    assert sorted(map(tuple, arrays.walk_all(index, queries, rules, 256).collect())) == want
+    assert any(row[2] == "C2" for row in want)
+
+
+def test_ranks_that_are_looked_up(spark, monkeypatch):
+    """Of buckets and of others, before the first and behind the last; from them back to buckets; and bounds from some."""
+    index, _ = make(spark, 3, 90)
+    monkeypatch.setattr(listed, "RANGE", 40)
+    monkeypatch.setattr(listed, "THINNED", 500)
+    table = listed.Listed(index)
+    bids = np.array([r.bids for r in index.signatures.collect()])
+    distinct = [np.unique(x) for x in bids.T]
+    m, rng = len(distinct), np.random.default_rng(0)
+    asked = np.concatenate([bids, rng.integers(bids.min() - 5, bids.max() + 5, (60, m)), np.full((1, m), -(10**9)), np.full((1, m), 10**9)])
+    want = np.stack([np.searchsorted(d, asked[:, fn]) for fn, d in enumerate(distinct)], 1)
+    assert table.n == sum(map(len, distinct)) and (table.known(bucket_key(np.arange(m), asked)).of(asked) == want).all()
+    assert (table.whole().of(asked) == want).all()
+    low, high = table.thinned().around(asked)
+    assert (low <= want).all() and (want <= high).all() and (low < high).any() and len(table.thinned().keys) < table.n
+    last = np.array([len(d) for d in distinct])
+    ranks = np.stack([np.zeros(m, np.int64), last // 2, last - 1, last])
+    got = table.bids(ranks)
+    assert (got[:3] == [[d[r] for d, r in zip(distinct, row)] for row in ranks[:3]]).all() and (got[3] > bids.max()).all()
+
+
 def test_flags_of_buckets_rank_them():
     rng = np.random.default_rng(0)
     parts, task = [rng.integers(a, a + 900, (40, 3)) * [1, 1, 70] - 500 for a in (0, 300, -4000)], []
